@@ -48,3 +48,8 @@ def filesystem(path: str):
 def crc32_of_id(column: str) -> Column:
     """crc32 of an id written as decimal text."""
     return F.crc32(F.col(column).cast("string").cast("binary"))
+
+
+def let(value: Column, body) -> Column:
+    """body(value), with the value computed once for each row even if the body uses it inside lambdas."""
+    return F.get(F.transform(F.array(value), body), F.lit(0))

@@ -6,12 +6,16 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import shared_dir, table
+from .decontaminate import contaminated
 from .lines import drop_boilerplate
 from .near import near_duplicates
 from .packing import pack_documents
+from .pii import find_personal
 from .quality import score_quality
 from .token_files import read_token_files, write_token_files
 from .toxicity import score_toxicity
+from .vectors import nearest
+from .warc import read_archives, write_archives
 
 
 def vocabulary(name: str) -> str:
@@ -20,6 +24,11 @@ def vocabulary(name: str) -> str:
     return str(_tokenizer_assets.path(name))
 
 
+def op1_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs, items = table(spark, sf_dir, "documents", "doc_id", "text"), table(spark, sf_dir, "benchmark", "item_id", "text")
+    return contaminated(docs, items).drop("row")
+
+
 def op2_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents", "doc_id", "source", "text")
     return drop_boilerplate(docs, F.col("source")).select("doc_id", "text", "n_lines", "n_dropped")
@@ -43,11 +52,24 @@ def op6_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pack_documents(table(spark, sf_dir, "documents", "doc_id", "text"), vocabulary("word_bpe_49k.json"))
 
 
+def op7_nearest(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return nearest(table(spark, sf_dir, "embeddings", "vec_id", "embedding"), F.col("vec_id") % 100 == 0)
+
+
+def op8_personal(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return find_personal(table(spark, sf_dir, "documents", "doc_id", "text"))
+
+
+def op9_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = shared_dir(spark, "warc")
+    return read_archives(spark, out, write_archives(table(spark, sf_dir, "pages", "page_id", "url", "html"), out))
+
+
 def op10_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(table(spark, sf_dir, "documents", "doc_id", "text"), percent=85)
 
 
-QUERIES = {f.__name__: f for f in (op2_line_dedup, op3_token_files, op4_toxicity, op5_quality, op6_packing, op10_near_duplicates)}
+QUERIES = {f.__name__: f for f in (op1_decontaminate, op2_line_dedup, op3_token_files, op4_toxicity, op5_quality, op6_packing, op7_nearest, op8_personal, op9_warc, op10_near_duplicates)}
 
 LINE_SQL = """
 WITH pages AS (SELECT doc_id, source, text, string_split(text, chr(10)) AS lines FROM documents),
@@ -77,4 +99,12 @@ least AS (SELECT x, min(y) AS component_id FROM reach GROUP BY x)
 SELECT s.doc_id, len(s.s) AS n_shingles, l.component_id, s.doc_id = l.component_id AS kept FROM sets s JOIN least l ON l.x = s.doc_id
 """
 
-ORACLE_SQL = {"op2_line_dedup": LINE_SQL, "op10_near_duplicates": NEAR_SQL}
+_BASE32 = "array_to_string(list_transform(range(0, 8), lambda g: array_to_string(list_transform(range(0, 4), lambda k: substr('ABCDEFGHIJKLMNOPQRSTUVWXYZ234567', (((('0x' || substr(s, g * 5 + 1, 5))::INT >> ((3 - k) * 5)) & 31) + 1)::INT, 1)), '')), '')"
+
+WARC_SQL = f"""
+WITH p AS (SELECT page_id, octet_length(encode(coalesce(html, ''))) AS payload_bytes, sha1(coalesce(html, '')) AS s FROM pages),
+q AS (SELECT page_id, payload_bytes, {_BASE32} AS payload_digest, min(page_id) OVER (PARTITION BY s) AS first FROM p)
+SELECT page_id, payload_bytes, payload_digest, CASE WHEN page_id = first THEN 'response' ELSE 'revisit' END AS record_type, CASE WHEN page_id <> first THEN first END AS refers_to FROM q
+"""
+
+ORACLE_SQL = {"op9_warc": WARC_SQL, "op2_line_dedup": LINE_SQL, "op10_near_duplicates": NEAR_SQL}
