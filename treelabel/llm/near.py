@@ -14,7 +14,8 @@ components, so a bucket first links its members to one pivot (the smallest, then
 each such link is confirmed on the full sets. Members already connected need no pair between them. Then all
 pairs in a bucket that lie in different components and within the distance bound are confirmed, block by block,
 so that nothing that the signatures can find is lost and a large group of copies costs a link for each
-member rather than one for each pair.
+member rather than one for each pair. Between the two steps, shingles that only one text of the open buckets
+has are counted: they bound the intersection, which rules out exactly what cannot be a link.
 
 A null text or one without words has an empty set and is linked with nothing; a shorter text's only shingle
 is its whole word sequence. A null id takes no part. Rows that repeat an id share its group. Lower-casing
@@ -99,26 +100,47 @@ def signed_sets(docs: DataFrame, k: int, id_col: str = "doc_id", text_col: str =
     return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col)).mapInArrow(sign, "doc_id long, n_shingles long, digest binary, sign binary")
 
 
+def _key_matrix(signs: np.ndarray) -> np.ndarray:
+    """Keys (n, m, CHUNK) of n signatures (n, m, CHUNK): the last index tells the symbol left out."""
+    n, m, _ = signs.shape
+    signs = signs.astype(np.uint64)
+    out = np.empty((n, m, CHUNK), dtype=np.uint64)
+    for gone in range(CHUNK):
+        key = np.arange(m, dtype=np.uint64)[None, :] * np.uint64(CHUNK) + np.uint64(gone) + np.zeros((n, 1), dtype=np.uint64)
+        for i in range(CHUNK):
+            if i != gone:
+                key = _mix(key * _MUL[2] + signs[:, :, i] + np.uint64(1))
+        out[:, :, gone] = key
+    return out
+
+
 def _keys(classes: DataFrame, m: int) -> DataFrame:
     """(key, doc_id) for each chunk and each symbol of it that is left out."""
 
     def enter(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
             for batch in (whole.slice(at, 1000) for at in range(0, whole.num_rows, 1000)):
-                signs = np.frombuffer(b"".join(batch.column(1).to_pylist()), dtype="<u2").reshape(batch.num_rows, m, CHUNK).astype(np.uint64)
-                out = np.empty((batch.num_rows, m, CHUNK), dtype=np.uint64)
-                for gone in range(CHUNK):
-                    key = np.arange(m, dtype=np.uint64)[None, :] * np.uint64(CHUNK) + np.uint64(gone) + np.zeros((batch.num_rows, 1), dtype=np.uint64)
-                    for i in range(CHUNK):
-                        if i != gone:
-                            key = _mix(key * _MUL[2] + signs[:, :, i] + np.uint64(1))
-                    out[:, :, gone] = key
+                signs = np.frombuffer(b"".join(batch.column(1).to_pylist()), dtype="<u2").reshape(batch.num_rows, m, CHUNK)
                 names = np.repeat(np.array(batch.column(0)), m * CHUNK)
-                yield pa.RecordBatch.from_arrays([pa.array(out.reshape(-1).view(np.int64)), pa.array(names)], names=["key", "doc_id"])
+                yield pa.RecordBatch.from_arrays([pa.array(_key_matrix(signs).reshape(-1).view(np.int64)), pa.array(names)], names=["key", "doc_id"])
 
     return classes.select("doc_id", "sign").mapInArrow(enter, "key long, doc_id long")
 
 
+def _alone(texts: DataFrame, docs: DataFrame) -> DataFrame:
+    """(doc_id, n_alone) of the given documents: how many of their shingles no other of them has."""
+
+    def explode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for name, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
+                found = shingles(text.as_py())
+                yield pa.RecordBatch.from_arrays([pa.array(found.view(np.int64)), pa.array(np.full(len(found), name, dtype=np.int64))], names=["shingle", "doc_id"])
+
+    each = texts.join(docs, "doc_id", "left_semi").select("doc_id", "text").mapInArrow(explode, "shingle long, doc_id long")
+    single = each.groupBy("shingle").agg(F.min("doc_id").alias("doc_id"), F.max("doc_id").alias("last")).where("doc_id = last")
+    return single.groupBy("doc_id").agg(F.count("*").alias("n_alone"))
+
+
 def connected(edges: DataFrame) -> DataFrame:
     """(doc_id, component) of every id in edges (a, b): the smallest id of its component.
 
@@ -143,23 +165,31 @@ def _distance(a: bytes, b: bytes) -> int:
     return int(np.count_nonzero(np.frombuffer(a, dtype="<u2") != np.frombuffer(b, dtype="<u2")))
 
 
+def _reachable(n_a, n_b, alone_a, alone_b):
+    """The largest intersection that two sets can have, given their sizes and shingles that no one shares."""
+    return F.least(n_a - alone_a, n_b - alone_b)
+
+
 class _Confirming:
     """Links candidate pairs (a, b) whose signatures are near and whose full sets are similar enough."""
 
     def __init__(self, classes: DataFrame, texts: DataFrame, m: int, percent: int):
+        """classes: doc_id, sign, n_shingles and n_alone (0 if not known)."""
         self.classes, self.texts, self.bound, self.percent = classes, texts, 2 * m - 1, percent
 
     def near(self, pairs: DataFrame) -> DataFrame:
-        """Pairs within the distance bound; sizes too different for the threshold go first."""
-        bound, percent = self.bound, self.percent
+        """Pairs within the distance bound; those whose sizes exclude the threshold go first."""
+        bound = self.bound
 
         def check(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for batch in batches:
                 keep = [_distance(x, y) <= bound for x, y in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True)]
                 yield batch.select([0, 1]).filter(pa.array(keep, pa.bool_()))
 
-        side = lambda c: self.classes.select(F.col("doc_id").alias(c), F.col("sign").alias(f"sign_{c}"), F.col("n_shingles").alias(f"n_{c}"))
-        joined = pairs.join(side("a"), "a").join(side("b"), "b").where(100 * F.least("n_a", "n_b") >= percent * F.greatest("n_a", "n_b"))
+        side = lambda c: self.classes.select(F.col("doc_id").alias(c), F.col("sign").alias(f"sign_{c}"), F.col("n_shingles").alias(f"n_{c}"), F.col("n_alone").alias(f"alone_{c}"))
+        joined = pairs.join(side("a"), "a").join(side("b"), "b")
+        most = _reachable(*(F.col(c) for c in ("n_a", "n_b", "alone_a", "alone_b")))
+        joined = joined.where(100 * most >= self.percent * (F.col("n_a") + F.col("n_b") - most))
         return joined.select("a", "b", "sign_a", "sign_b").mapInArrow(check, "a long, b long")
 
     def similar(self, pairs: DataFrame) -> DataFrame:
@@ -182,28 +212,35 @@ class _Confirming:
         return self.similar(self.near(pairs.distinct()).distinct())
 
 
-def _cross_pairs(members: DataFrame, bound: int) -> DataFrame:
-    """Pairs (a, b) of one bucket that lie in different components and within the distance bound.
+def _cross_pairs(members: DataFrame, bound: int, percent: int) -> DataFrame:
+    """Pairs (a, b) of one bucket that lie in different components, within the distance bound, and whose sizes
+    allow the threshold. A pair that shares several buckets comes from the first of them only.
 
-    members: key, n (the bucket's size), doc_id, component, sign. A bucket larger than a block is cut into blocks,
+    members: key, doc_id, component, sign, n_shingles, n_alone. A bucket larger than a block is cut into blocks,
     and each pair of blocks is a group of its own.
     """
     blocks = F.ceil(F.col("n") / BLOCK).cast("int")
-    own = F.pmod(F.xxhash64("doc_id"), blocks).cast("int")
-    placed = members.withColumn("own", own).withColumn("other", F.explode(F.sequence(F.lit(0), blocks - 1)))
-    placed = placed.select("key", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "doc_id", "component", "sign")
+    placed = members.join(members.groupBy("key").agg(F.count("*").alias("n")), "key")
+    placed = placed.withColumn("own", F.pmod(F.xxhash64("doc_id"), blocks).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), blocks - 1)))
+    placed = placed.select("key", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "doc_id", "component", "sign", "n_shingles", "n_alone")
 
     def pairs(group: pa.Table) -> pa.Table:
-        i, j = group.column("i")[0].as_py(), group.column("j")[0].as_py()
-        own, names, parts = (np.array(group.column(c)) for c in ("own", "doc_id", "component"))
-        signs = np.frombuffer(b"".join(group.column("sign").to_pylist()), dtype="<u2").reshape(len(names), -1)
+        key, i, j = (group.column(c)[0].as_py() for c in ("key", "i", "j"))
+        own, names, parts, n, alone = (np.array(group.column(c)) for c in ("own", "doc_id", "component", "n_shingles", "n_alone"))
+        signs = np.frombuffer(b"".join(group.column("sign").to_pylist()), dtype="<u2").reshape(len(names), -1, CHUNK)
+        _, chunk, gone = (x[0] for x in np.nonzero(_key_matrix(signs[:1]).view(np.int64) == key))
         left, right = np.flatnonzero(own == i), np.flatnonzero(own == j)
         a, b = [], []
         for x in left:
-            at = right[parts[right] != parts[x]]
+            most = np.minimum(n[right] - alone[right], n[x] - alone[x])
+            at = right[(parts[right] != parts[x]) & (100 * most >= percent * (n[right] + n[x] - most))]
             if i == j:
                 at = at[names[at] > names[x]]
-            at = at[(signs[at] != signs[x]).sum(axis=1) <= bound]
+            same = signs[at] == signs[x]
+            shared = same.sum(axis=2)
+            first = (shared >= CHUNK - 1).argmax(axis=1)  # the first chunk in which the two share a key
+            left_out = np.where(shared[np.arange(len(at)), first] == CHUNK, 0, same[np.arange(len(at)), first].argmin(axis=1))
+            at = at[(same.shape[1] * CHUNK - shared.sum(axis=1) <= bound) & (first == chunk) & (left_out == gone)]
             a += [names[x]] * len(at)
             b += names[at].tolist()
         return pa.table({"a": pa.array(a, pa.int64()), "b": pa.array(b, pa.int64())})
@@ -220,33 +257,41 @@ def near_duplicates(docs: DataFrame, percent: int = 80, rounds: int = 3, id_col:
 
     keyed = _keys(classes, m)
     shared = keyed.groupBy("key").agg(F.count("*").alias("n"), F.min("doc_id").alias("pivot")).where("n > 1")
-    members = written(keyed.join(shared, "key").select("key", "doc_id", "pivot", "n"), "members")
+    members = written(keyed.join(shared, "key").select("key", "doc_id", "pivot"), "members")
     wanted = members.select("doc_id").distinct()
     texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).join(wanted, "doc_id", "left_semi")
-    confirm = _Confirming(classes, written(texts, "texts"), m, percent)
+    texts = written(texts, "texts")
 
     # Each member to the pivot with which it shares most buckets.
     votes = members.where("doc_id > pivot").groupBy("doc_id", "pivot").agg(F.count("*").alias("votes"))
     first = votes.groupBy("doc_id").agg(F.max_by("pivot", F.struct("votes", -F.col("pivot"))).alias("pivot"))
+    confirm = _Confirming(classes.withColumn("n_alone", F.lit(0).cast("long")), texts, m, percent)
     links = written(confirm(first.select(F.col("doc_id").alias("a"), F.col("pivot").alias("b"))), "links")
     component = connected(links)
 
-    def split(component: DataFrame) -> DataFrame:
+    def split(members: DataFrame) -> DataFrame:
         """Members of the buckets that hold several components."""
         now = members.join(component, "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
         several = now.groupBy("key").agg((F.min("component") < F.max("component")).alias("several")).where("several").select("key")
         return now.join(several, "key")
 
+    # Shingles that no other text in an open bucket has can be in no intersection: texts with too many are done.
+    opened = written(split(members.select("key", "doc_id")), "open")
+    doubtful = opened.select("doc_id").distinct()
+    known = classes.join(doubtful, "doc_id", "left_semi").join(_alone(texts, doubtful), "doc_id", "left").withColumn("n_alone", F.coalesce("n_alone", F.lit(0)))
+    known = written(known.where(100 * (F.col("n_shingles") - F.col("n_alone")) >= percent * F.col("n_shingles")).select("doc_id", "sign", "n_shingles", "n_alone"), "known")
+    members = written(opened.select("key", "doc_id").join(known.select("doc_id"), "doc_id", "left_semi"), "members")
+    confirm = _Confirming(known, texts, m, percent)
+
     for k in range(rounds):
-        open_members = written(split(component), "open")
-        if open_members.isEmpty():
+        opened = written(split(members), "open")
+        if opened.isEmpty():
             break
         if k == rounds - 1:
-            signs = classes.select("doc_id", "sign")
-            pairs = confirm.similar(_cross_pairs(open_members.join(signs, "doc_id"), 2 * m - 1))
+            pairs = confirm.similar(_cross_pairs(opened.join(known, "doc_id"), 2 * m - 1, percent))
         else:
-            pick = open_members.groupBy("key").agg(F.min_by(F.struct("doc_id", "component"), F.xxhash64("doc_id", F.lit(k))).alias("pick"))
-            pairs = open_members.join(pick, "key").where("component <> pick.component").select(F.greatest("doc_id", "pick.doc_id").alias("a"), F.least("doc_id", "pick.doc_id").alias("b"))
+            pick = opened.groupBy("key").agg(F.min_by(F.struct("doc_id", "component"), F.xxhash64("doc_id", F.lit(k))).alias("pick"))
+            pairs = opened.join(pick, "key").where("component <> pick.component").select(F.greatest("doc_id", "pick.doc_id").alias("a"), F.least("doc_id", "pick.doc_id").alias("b"))
             pairs = confirm(pairs)
         links = links.union(written(pairs, "links"))
         component = connected(links)
