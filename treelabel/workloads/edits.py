@@ -286,7 +286,7 @@ def dense_labels(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _dotted(rows, "pre", "ed")
 
 
-@query(q.with_star("SELECT count(*) AS nodes, (count(*) - 999)::BIGINT AS changed FROM star"))
+@query(q.with_star("SELECT count(*) AS nodes, greatest(count(*) - 999, 0)::BIGINT AS changed FROM star"))
 def dense_insert(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = schemes.dense_insert(schemes.dense_label(_tree("star", spark, sf_dir), store), 1000)
     return rows.agg(F.count("*").alias("nodes"), F.sum((F.col("pre") != F.col("new_pre")).cast("bigint")).alias("changed"))
@@ -297,7 +297,7 @@ def local_labels(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _dotted(schemes.local_label(_tree("star", spark, sf_dir)), lb.to_dotted(F.col("up")).alias("up"), "position")
 
 
-@query(q.with_star("SELECT count(*) AS children, (count(*) - 9)::BIGINT AS changed FROM lv_customer WHERE c_nationkey = 2"))
+@query(q.with_star("SELECT count(*) AS children, greatest(count(*) - 9, 0)::BIGINT AS changed FROM lv_customer WHERE c_nationkey = 2"))
 def local_insert(spark: SparkSession, sf_dir: str) -> DataFrame:
     up = trees.star_levels(spark, sf_dir)["nation"].where("n_nationkey = 2").select("ords")
     rows = schemes.local_label(_tree("star", spark, sf_dir)).join(up.withColumnRenamed("ords", "up"), "up", "left_semi")
