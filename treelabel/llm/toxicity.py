@@ -19,6 +19,7 @@ from __future__ import annotations
 import math
 import re
 import unicodedata
+import zlib
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass, field
@@ -29,9 +30,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .fitting import fit_logistic, held_out, labelled_sample, logistic
+from .fitting import fit_logistic, held_out, labelled_sample
 
-CLASSES, LONGEST, REMEMBERED = 27, 40, 300_000
+CLASSES, LONGEST, REMEMBERED, HASH_BITS = 27, 40, 100_000, 21
 # Which letters a sign may stand for.
 SIGNS = {"0": "o", "1": "il", "2": "z", "3": "e", "4": "a", "5": "s", "6": "g", "7": "t", "8": "b", "9": "g", "@": "a", "$": "s", "!": "il", "|": "il", "+": "t", "(": "c", "€": "e", "¡": "i", "£": "l"}
 _SPACED = re.compile(r"(?<![^\W_])[^\W_](?:[ .\-_*][^\W_](?![^\W_])){2,}")
@@ -136,8 +137,8 @@ def _features(word: str) -> list[str]:
 class Evidence:
     """Features of a text, remembered by token: words and word beginnings, and that they come twice or four times."""
 
-    def __init__(self, model: np.ndarray, wanted: dict[str, int] | None = None):
-        self.restore, self.known = Restorer(model), {}
+    def __init__(self, model: np.ndarray, wanted: dict[str, int] | None = None, memory: int = REMEMBERED):
+        self.restore, self.known, self.memory = Restorer(model), {}, memory
         self.stems = None if wanted is None else {f.partition("#")[0] for f in wanted}
 
     def _of_words(self, words: list[str]) -> tuple[str, ...]:
@@ -151,7 +152,7 @@ class Evidence:
             else:
                 words = [core, *(w for w in re.split(r"[^\w]+", core) if w != core)]
             found = self._of_words(words)
-            if len(self.known) >= REMEMBERED:
+            if len(self.known) >= self.memory:
                 self.known.clear()
             self.known[token] = found
         return found
@@ -183,36 +184,49 @@ class ToxicityModel:
         x[[self.column[f] for f in found if f in self.column]] = 1
         return x
 
-    def score(self, texts: list[str | None], evidence: Evidence) -> np.ndarray:
-        if self.curve is None or not texts:
-            return np.full(len(texts), self.prior)
-        return np.array([logistic(self.row(evidence.of_text(t))[None], self.curve)[0] for t in texts])
+    def score(self, text: str | None, evidence: Evidence) -> float:
+        if self.curve is None:
+            return self.prior
+        margin = self.curve[0] + sum(self.curve[1 + self.column[f]] for f in evidence.of_text(text) if f in self.column)
+        return float(1 / (1 + np.exp(-np.clip(margin, -30, 30))))
 
 
-def fit_toxicity(sample: list[tuple[str, int]], letters: np.ndarray, least: int = 3, features: int = 800) -> ToxicityModel:
+def fit_toxicity(sample: list[tuple[str, int]], letters: np.ndarray, least: int = 3, features: int = 500) -> ToxicityModel:
     """Of the features that pass the test, the strongest `features` enter a ridge logistic regression."""
     toxic = sum(y for _, y in sample)
     model = ToxicityModel(toxic / len(sample) if sample else 0.5, letters)
     if not 0 < toxic < len(sample):
         return model
-    everything = Evidence(letters)
-    found = [everything.of_text(t) for t, _ in sample]
-    yes, no = (Counter(f for fs, (_, y) in zip(found, sample, strict=True) if y == k for f in fs) for k in (1, 0))
-    bar = 2 * math.log(max(2, sum(n + no[f] >= least for f, n in yes.items())))
-    rate, gains = toxic / len(sample), []
-    for f, n in yes.items():
-        p = n / (n + no[f])
-        if n >= least and p > rate:
-            gain = 2 * (n * math.log(p / rate) + (no[f] and no[f] * math.log((1 - p) / (1 - rate))))
-            if gain >= bar:
-                gains.append((-gain, f))
+    everything = Evidence(letters, memory=20_000)
+    rate = toxic / len(sample)
+
+    def gain(n, m):
+        """Twice the log likelihood ratio of n toxic and m other texts, 0 where few or no more toxic than usual."""
+        n, m = np.asarray(n, dtype=float), np.asarray(m, dtype=float)
+        p = np.clip(n / np.maximum(n + m, 1), 1e-12, 1 - 1e-12)
+        value = 2 * (n * np.log(p / rate) + m * np.log((1 - p) / (1 - rate)))
+        return np.where((n >= least) & (p > rate), value, 0)
+
+    # First by hashed features in fixed arrays, so that no table of all features is held; then the likely ones by name.
+    hashed = np.zeros((2, 1 << HASH_BITS), dtype=np.int32)
+    slot = lambda f: zlib.crc32(f.encode()) & ((1 << HASH_BITS) - 1)
+    for text, y in sample:
+        hashed[y, list({slot(f) for f in everything.of_text(text)})] += 1
+    bar = 2 * math.log(max(2, int(((hashed.sum(0) >= least) & (hashed[1] > 0)).sum())))
+    likely = gain(hashed[1], hashed[0]) >= bar / 2
+    named = (Counter(), Counter())
+    for text, y in sample:
+        named[y].update(f for f in everything.of_text(text) if likely[slot(f)])
+    names = sorted(named[1])
+    gains = [(-g, f) for f, g in zip(names, gain([named[1][f] for f in names], [named[0][f] for f in names]).tolist(), strict=True) if g >= bar]
     model.column = {f: k for k, (_, f) in enumerate(sorted(gains)[:features])}
-    x = np.array([model.row(fs) for fs in found])
+    own = model.evidence()
+    x = np.array([model.row(own.of_text(t)) for t, _ in sample])
     model.curve = fit_logistic(x, np.array([y for _, y in sample], dtype=float), ridge=2e-4)
     return model
 
 
-def score_toxicity(docs: DataFrame, labels: DataFrame, documents: int = 6000, characters: int = 40_000_000, modulus: int = 4, remainder: int = 2, threshold: float = 0.3) -> DataFrame:
+def score_toxicity(docs: DataFrame, labels: DataFrame, documents: int = 3000, characters: int = 10_000_000, modulus: int = 4, remainder: int = 2, threshold: float = 0.3) -> DataFrame:
     """doc_id, held_out, score and predicted of each document."""
     held = held_out(modulus, remainder)
     model = fit_toxicity(labelled_sample(docs, labels, "toxic", held, documents, characters), language_model(letter_counts(docs)))
@@ -220,7 +234,7 @@ def score_toxicity(docs: DataFrame, labels: DataFrame, documents: int = 6000, ch
     def score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         evidence = model.evidence()
         for batch in batches:
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(model.score(batch.column(1).to_pylist(), evidence), pa.float64())], names=["doc_id", "score"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([model.score(t.as_py(), evidence) for t in batch.column(1)], pa.float64())], names=["doc_id", "score"])
 
     rows = docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(score, "doc_id long, score double")
     return rows.select("doc_id", held.alias("held_out"), "score", (F.col("score") >= threshold).cast("int").alias("predicted"))
