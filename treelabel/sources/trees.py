@@ -154,6 +154,16 @@ def array_tree(rows: DataFrame, doc: str, array: str, top: str = "vector", item:
     return out.unionByName(each.select(*node(F.concat(one, F.array(own)), item, value=F.col("v").cast("string"), doc=F.col("doc_id"))))
 
 
+def json_tree(rows: DataFrame, doc: str, column: str, top: str = "object") -> DataFrame:
+    """An element for each member of a JSON object in a string column, in order of its keys; null or broken JSON gives the top alone."""
+    one = F.array(F.lit(1).cast("bigint"))
+    key = F.col(doc).cast("bigint")
+    out = rows.select(*node(one, top, doc=key))
+    members = F.array_sort(F.map_entries(F.from_json(F.col(column), "map<string,string>")))
+    each = rows.select(key.alias("doc_id"), F.posexplode(members).alias("i", "m"))
+    return out.unionByName(each.select(*node(F.concat(one, F.array((F.lit(2) * F.col("i") + 1).cast("bigint"))), F.col("m.key"), value=F.col("m.value"), doc=F.col("doc_id"))))
+
+
 def adjacency_tree(rows: DataFrame, key: str, parent: str, order: list[str], tag: Column, value: Column | None = None, doc: Column | None = None, most_levels: int = 1000, cut=None) -> DataFrame:
     """A tree given as child and parent keys, of any depth: one join for each level.
 

@@ -343,6 +343,15 @@ def sibling_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _dotted(rows, lb.to_dotted(F.col("before")).alias("before"), "place")
 
 
+@query(q.with_star("SELECT array_to_string(l.ords, '.') AS label_dotted, array_to_string(o.ords, '.') AS nearest FROM lv_lineitem l JOIN lv_order o ON l.l_orderkey = o.o_orderkey"))
+def nearest_preceding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """As-of in document order: for every line item the last order before it, within its customer's rows."""
+    rows = _tree("star", spark, sf_dir).where("tag in ('order', 'lineitem')").withColumn("top", lb.ancestor_at(F.col("ords"), 4))
+    before = Window.partitionBy("top").orderBy("ords").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    found = rows.withColumn("nearest", F.last(F.when(F.col("tag") == "order", F.col("ords")), ignorenulls=True).over(before)).where("tag = 'lineitem'")
+    return _dotted(found, lb.to_dotted(F.col("nearest")).alias("nearest"))
+
+
 @query(q.with_star("SELECT level, tag, grouping(level)::INT AS all_levels, grouping(tag)::INT AS all_tags, count(*) AS nodes FROM (SELECT len(ords)::INT AS level, tag FROM star) GROUP BY CUBE (level, tag)"))
 def level_cube(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = _tree("star", spark, sf_dir).cube("level", "tag").agg(F.grouping("level").cast("int").alias("all_levels"), F.grouping("tag").cast("int").alias("all_tags"), F.count("*").alias("nodes"))

@@ -145,6 +145,13 @@ def _pages(spark: SparkSession, sf_dir: str, mode: str, **options) -> DataFrame:
     return markup.shred_markup(trees.load_table(spark, sf_dir, "pages"), "page_id", "html", mode, **options)
 
 
+@query(
+    "SELECT event_id AS doc_id, '1' AS label_dotted, 'object' AS tag, NULL::VARCHAR AS value FROM events UNION ALL SELECT event_id, '1.1', 'k', json_extract_string(props, '$.k') FROM events WHERE json_extract_string(props, '$.k') IS NOT NULL"
+)
+def json_labels(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _dotted(trees.json_tree(trees.load_table(spark, sf_dir, "events"), "event_id", "props"), "doc_id", "tag", "value")
+
+
 @query()
 def page_nodes(spark: SparkSession, sf_dir: str) -> DataFrame:
     return shown(_pages(spark, sf_dir, "repair"))
