@@ -44,6 +44,8 @@ def test_templates_catch_other_numbers_and_names_but_not_inconsistent_ones(spark
     texts = [f"so: {QUESTION}", f"well, {other}", mixed, None, "", f"{LONG} {QUESTION.upper().replace('TOM', 'Tom').lower()}"]
     got = {(r.doc_id, r.item_id): r.changed for r in contaminated(docs_of(spark, texts), items).collect()}
     assert got[0, 7] is False and got[1, 7] is True and (2, 7) not in got and set(got) <= {(0, 7), (1, 7), (5, 7)}
+    nameless = spark.createDataFrame([(None, QUESTION), (None, "clean words only here and nothing else at all")], DOCS)
+    assert [r.doc_id for r in contaminated(nameless, items).collect()] == [None]
     assert contaminated(docs_of(spark, []), items).count() == 0 and contaminated(docs_of(spark, texts), items.limit(0)).count() == 0
     assert {r.doc_id for r in contaminated(docs_of(spark, texts), items, most_broadcast=0).collect()} == {d for d, _ in got}
 

@@ -8,7 +8,8 @@ item's values must stand for one value all through. Windows on diagonals that fa
 contaminated by an item if the windows that count cover at least `coverage` of the item's.
 
 Only DataFrame functions are used. Document windows are never shuffled while the benchmark's windows, which are
-counted first, are within `most_broadcast`; beyond it Spark joins them by shuffle. A window needs at least
+counted first, are within `most_broadcast`; beyond it Spark joins them by shuffle. The same holds for the few documents
+whose slots are compared. A window needs at least
 `literal` words that are no placeholders, and items shorter than a window (or without such windows) take no
 part, since chance agreement could not be told from theirs.
 
@@ -18,10 +19,10 @@ are null or repeated are safe (repeats are reported under each id).
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import let
+from .common import let, written
 
 WINDOW, LITERAL, COVERAGE = 8, 4, 0.5
 
@@ -31,12 +32,15 @@ NUMBER, UNIT, NAME = "", "", ""
 UNITS = "kg|g|mg|t|km|m|cm|mm|mi|miles?|ft|feet|in|inch|inches|yd|yards?|l|ml|gal|gallons?|lb|lbs|oz|s|sec|seconds?|min|minutes?|h|hrs?|hours?|days?|weeks?|months?|years?|kmh|mph|usd|eur|dollars?|euros?|cents?|percent|degrees?|kb|mb|gb|tb|hz|khz|mhz|w|kw|v"
 
 _NUMBER = r"\p{N}+(?:[.,]\p{N}+)*"
-_NAME = rf"(?<=[\p{{Ll}}\p{{N}},;:{NUMBER}{UNIT}{NAME}]\x20)\p{{Lu}}\p{{Ll}}+(?![\p{{L}}\p{{N}}])"
+_NAME = rf"\p{{Lu}}(?<=[\p{{Ll}}\p{{N}},;:{NUMBER}{UNIT}{NAME}]\x20\p{{Lu}})\p{{Ll}}++(?![\p{{L}}\p{{N}}])"
 _UNIT = rf"(?<={NUMBER}[\x20-]?)(?:{UNITS})(?![\p{{L}}\p{{N}}])"
 
 
 def _clean(text: Column) -> Column:
-    return F.translate(F.coalesce(text, F.lit("")), NUMBER + UNIT + NAME, "")
+    """The text, never null, without the placeholders' own characters."""
+    text = F.coalesce(text, F.lit(""))
+    marked = F.contains(text, F.lit(NUMBER)) | F.contains(text, F.lit(UNIT)) | F.contains(text, F.lit(NAME))
+    return F.when(marked, F.translate(text, NUMBER + UNIT + NAME, "")).otherwise(text)
 
 
 def template(text: Column) -> Column:
@@ -57,8 +61,8 @@ def _windows(tokens: Column, size: int) -> Column:
     none = F.array().cast("array<bigint>")
 
     def slide(hashed: Column) -> Column:
-        starts = F.sequence(F.lit(1), F.size(hashed) - size + 1)
-        return F.when(F.size(hashed) >= size, F.transform(starts, lambda i: F.xxhash64(F.slice(hashed, i, size)))).otherwise(none)
+        starts = F.sequence(F.lit(0), F.size(hashed) - size)
+        return F.when(F.size(hashed) >= size, F.transform(starts, lambda i: F.xxhash64(*[F.get(hashed, i + k) for k in range(size)]))).otherwise(none)
 
     return let(F.transform(tokens, lambda x: F.xxhash64(x)), slide)
 
@@ -81,11 +85,15 @@ def contaminated(docs: DataFrame, items: DataFrame, size: int = WINDOW, literal:
     row = F.xxhash64(F.coalesce("text", F.lit("")))
     windows = docs.select("doc_id", row.alias("row"), F.posexplode(_windows(template(F.col("text")), size)).alias("dpos", "window"))
     hits = windows.join(marks, "window").groupBy("doc_id", "row", "item_id", "n_windows", (F.col("dpos") - F.col("ipos")).alias("diagonal")).agg(F.collect_set("ipos").alias("at"))
+    hits = written(hits, "hits")  # the one pass over all windows
 
     # Slots are compared where enough windows match at all, on all diagonals together.
-    enough = hits.groupBy("doc_id", "row", "item_id").agg(F.sum(F.size("at")).alias("n")).where(F.col("n") > 0)
-    hits = hits.join(enough, ["doc_id", "row", "item_id"]).where(F.col("n") >= coverage * F.col("n_windows")).drop("n")
+    matched = F.sum(F.size("at")).over(Window.partitionBy("doc_id", "row", "item_id"))
+    hits = hits.withColumn("n", matched).where(F.col("n") >= coverage * F.col("n_windows")).drop("n")
+    hits = written(hits, "enough")
     touched = hits.select(F.col("doc_id").alias("d"), F.col("row").alias("r")).distinct()
+    if touched.count() <= most_broadcast:
+        touched = F.broadcast(touched)
     texts = docs.join(touched, docs["doc_id"].eqNullSafe(touched["d"]) & (row == touched["r"]), "left_semi").select(F.col("doc_id").alias("d"), row.alias("r"), surface(F.col("text")).alias("said")).dropDuplicates(["d", "r"])
     asked = items.select(F.col("item_id").alias("i"), template(F.col("text")).alias("t"), surface(F.col("text")).alias("wanted")).dropDuplicates(["i", "t", "wanted"])
     joined = hits.join(texts, hits["doc_id"].eqNullSafe(texts["d"]) & (hits["row"] == texts["r"])).join(asked, hits["item_id"] == asked["i"])
