@@ -72,8 +72,8 @@ def token_pieces(docs: DataFrame, tokenizer: str, capacity: int = 2048, end_id:
         end = np.array([end_id], dtype=ids_of.dtype).tobytes()
         for batch in batches:
             rows: list[tuple] = []
-            for name, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-                ids = np.frombuffer(ids_of(text.as_py()) + end, dtype=ids_of.dtype)
+            for name, found in zip(batch.column(0).to_pylist(), ids_of(t.as_py() for t in batch.column(1)), strict=True):
+                ids = np.frombuffer(found + end, dtype=ids_of.dtype)
                 for k, at in enumerate(range(0, len(ids), capacity)):
                     piece = ids[at : at + capacity]
                     rows.append((name, k, at, len(piece), zlib.crc32(piece.astype("<u4").tobytes())))
