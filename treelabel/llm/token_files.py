@@ -54,10 +54,9 @@ def write_token_files(docs: DataFrame, out: str, tokenizer: str, end_id: int = 0
                 store.create_dir(folder, recursive=True)
                 stream = store.open_output_stream(f"{folder}/{stem}.ids")
             names += [NULL_ID if x is None else x for x in batch.column(0).to_pylist()]
-            for text in batch.column(1):
-                ids = encode(text.as_py()) + end
-                lengths.append(len(ids) // encode.dtype.itemsize)
-                stream.write(ids)
+            for ids in encode(t.as_py() for t in batch.column(1)):
+                lengths.append(len(ids) // encode.dtype.itemsize + 1)
+                stream.write(ids + end)
         if stream is None:
             return
         stream.close()
