@@ -137,8 +137,9 @@ def _alone(texts: DataFrame, docs: DataFrame) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([pa.array(found.view(np.int64)), pa.array(np.full(len(found), name, dtype=np.int64))], names=["shingle", "doc_id"])
 
     each = texts.join(docs, "doc_id", "left_semi").select("doc_id", "text").mapInArrow(explode, "shingle long, doc_id long")
+    twice = texts.groupBy("doc_id").agg(F.count("*").alias("n")).where("n > 1").select("doc_id")  # ids of several texts: nothing is known of them
     single = each.groupBy("shingle").agg(F.min("doc_id").alias("doc_id"), F.max("doc_id").alias("last")).where("doc_id = last")
-    return single.groupBy("doc_id").agg(F.count("*").alias("n_alone"))
+    return single.groupBy("doc_id").agg(F.count("*").alias("n_alone")).join(twice, "doc_id", "left_anti")
 
 
 def connected(edges: DataFrame) -> DataFrame:
@@ -212,22 +213,48 @@ class _Confirming:
         return self.similar(self.near(pairs.distinct()).distinct())
 
 
+def _against_pivot(texts: DataFrame, docs: DataFrame, first: DataFrame) -> DataFrame:
+    """(doc_id, pivot, held, extra): which shingles of its pivot a document has, as bits, and how many others it has."""
+
+    def mark(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sets = lru_cache(maxsize=64)(shingles)
+        for batch in batches:
+            held, extra = [], []
+            for own, other in zip(batch.column(2), batch.column(3), strict=True):
+                x, p = shingles(own.as_py()), sets(other.as_py())
+                has = np.isin(p, x, assume_unique=True)
+                held.append(np.packbits(has).tobytes())
+                extra.append(len(x) - int(has.sum()))
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(held, pa.binary()), pa.array(extra, pa.int64())], names=["doc_id", "pivot", "held", "extra"])
+
+    pivots = texts.select(F.col("doc_id").alias("pivot"), F.col("text").alias("other"))
+    joined = first.join(docs, "doc_id", "left_semi").join(texts, "doc_id").join(pivots, "pivot").select("doc_id", "pivot", "text", "other")
+    once = joined.mapInArrow(mark, "doc_id long, pivot long, held binary, extra long")
+    # An id that several texts share has no one answer, and none is given.
+    return once.groupBy("doc_id").agg(F.first("pivot").alias("pivot"), F.first("held").alias("held"), F.first("extra").alias("extra"), F.count("*").alias("n")).where("n = 1").drop("n")
+
+
 def _cross_pairs(members: DataFrame, bound: int, percent: int) -> DataFrame:
     """Pairs (a, b) of one bucket that lie in different components, within the distance bound, and whose sizes
     allow the threshold. A pair that shares several buckets comes from the first of them only.
 
-    members: key, doc_id, component, sign, n_shingles, n_alone. A bucket larger than a block is cut into blocks,
+    Of two documents with the same pivot, the intersection is at most what both hold of the pivot and the smaller of
+    what else they have and share with anyone; for copies of one text that is nearly the intersection itself.
+
+    members: key, doc_id, component, sign, n_shingles, n_alone, pivot, held, extra (null if unknown). A bucket larger than a block is cut into blocks,
     and each pair of blocks is a group of its own.
     """
     blocks = F.ceil(F.col("n") / BLOCK).cast("int")
     placed = members.join(members.groupBy("key").agg(F.count("*").alias("n")), "key")
     placed = placed.withColumn("own", F.pmod(F.xxhash64("doc_id"), blocks).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), blocks - 1)))
-    placed = placed.select("key", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "doc_id", "component", "sign", "n_shingles", "n_alone")
+    placed = placed.select("key", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "doc_id", "component", "sign", "n_shingles", "n_alone", F.coalesce("pivot", F.lit(-1).cast("long")).alias("pivot"), F.coalesce("held", F.lit(b"")).alias("held"), F.coalesce("extra", F.lit(0).cast("long")).alias("extra"), F.col("held").isNotNull().alias("known"))
 
     def pairs(group: pa.Table) -> pa.Table:
         key, i, j = (group.column(c)[0].as_py() for c in ("key", "i", "j"))
         own, names, parts, n, alone = (np.array(group.column(c)) for c in ("own", "doc_id", "component", "n_shingles", "n_alone"))
         signs = np.frombuffer(b"".join(group.column("sign").to_pylist()), dtype="<u2").reshape(len(names), -1, CHUNK)
+        pivots, extra, known = (np.array(group.column(c)) for c in ("pivot", "extra", "known"))
+        held = group.column("held").to_pylist()
         _, chunk, gone = (x[0] for x in np.nonzero(_key_matrix(signs[:1]).view(np.int64) == key))
         left, right = np.flatnonzero(own == i), np.flatnonzero(own == j)
         a, b = [], []
@@ -241,14 +268,22 @@ def _cross_pairs(members: DataFrame, bound: int, percent: int) -> DataFrame:
             first = (shared >= CHUNK - 1).argmax(axis=1)  # the first chunk in which the two share a key
             left_out = np.where(shared[np.arange(len(at)), first] == CHUNK, 0, same[np.arange(len(at)), first].argmin(axis=1))
             at = at[(same.shape[1] * CHUNK - shared.sum(axis=1) <= bound) & (first == chunk) & (left_out == gone)]
-            a += [names[x]] * len(at)
-            b += names[at].tolist()
+            keep = []
+            for y in at.tolist():
+                if known[x] and known[y] and pivots[x] == pivots[y]:
+                    both = (int.from_bytes(held[x], "big") & int.from_bytes(held[y], "big")).bit_count()
+                    most_both = both + min(extra[x], extra[y], max(0, extra[x] - alone[x]), max(0, extra[y] - alone[y]))
+                    if 100 * most_both < percent * (n[x] + n[y] - most_both):
+                        continue
+                keep.append(y)
+            a += [names[x]] * len(keep)
+            b += names[keep].tolist() if keep else []
         return pa.table({"a": pa.array(a, pa.int64()), "b": pa.array(b, pa.int64())})
 
     return placed.groupBy("key", "i", "j").applyInArrow(pairs, "a long, b long").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
 
 
-def near_duplicates(docs: DataFrame, percent: int = 80, rounds: int = 3, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def near_duplicates(docs: DataFrame, percent: int = 80, rounds: int = 4, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, n_shingles, component_id and kept of every document; sets are linked if 100 * intersection >= percent * union."""
     m = chunks_for(percent / 100)
     signed = written(signed_sets(docs, CHUNK * m, id_col, text_col), "signed")
@@ -288,10 +323,13 @@ def near_duplicates(docs: DataFrame, percent: int = 80, rounds: int = 3, id_col:
         if opened.isEmpty():
             break
         if k == rounds - 1:
-            pairs = confirm.similar(_cross_pairs(opened.join(known, "doc_id"), 2 * m - 1, percent))
+            near_pivot = written(_against_pivot(texts, opened.select("doc_id").distinct(), first), "pivots")
+            pairs = confirm.similar(_cross_pairs(opened.join(known, "doc_id").join(near_pivot, "doc_id", "left"), 2 * m - 1, percent))
         else:
             pick = opened.groupBy("key").agg(F.min_by(F.struct("doc_id", "component"), F.xxhash64("doc_id", F.lit(k))).alias("pick"))
-            pairs = opened.join(pick, "key").where("component <> pick.component").select(F.greatest("doc_id", "pick.doc_id").alias("a"), F.least("doc_id", "pick.doc_id").alias("b"))
+            met = opened.join(pick, "key").where("component <> pick.component").groupBy("doc_id", F.col("pick.doc_id").alias("pivot")).agg(F.count("*").alias("votes"))
+            best = met.groupBy("doc_id").agg(F.max_by("pivot", F.struct("votes", -F.col("pivot"))).alias("pivot"))
+            pairs = best.select(F.greatest("doc_id", "pivot").alias("a"), F.least("doc_id", "pivot").alias("b"))
             pairs = confirm(pairs)
         links = links.union(written(pairs, "links"))
         component = connected(links)
