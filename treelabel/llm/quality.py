@@ -90,7 +90,7 @@ def fit_quality(sample: list[tuple[str, int]]) -> QualityModel:
     return model
 
 
-def score_quality(docs: DataFrame, labels: DataFrame, documents: int = 6000, characters: int = 40_000_000, modulus: int = 5, remainder: int = 0, threshold: float = 0.3, keep: bool = False) -> DataFrame:
+def score_quality(docs: DataFrame, labels: DataFrame, documents: int = 3000, characters: int = 8_000_000, modulus: int = 5, remainder: int = 0, threshold: float = 0.3, keep: bool = False) -> DataFrame:
     """doc_id, held_out, score and predicted of each document; with `keep` all its columns and these three."""
     held = held_out(modulus, remainder)
     model = fit_quality(labelled_sample(docs, labels, "quality", held, documents, characters))
