@@ -50,6 +50,19 @@ def test_templates_catch_other_numbers_and_names_but_not_inconsistent_ones(spark
     assert {r.doc_id for r in contaminated(docs_of(spark, texts), items, most_broadcast=0).collect()} == {d for d, _ in got}
 
 
+def test_slots_are_judged_by_place_and_short_items_by_short_windows(spark):
+    chance = "Look, there are 3 boxes on the old table and 3 friends open them all before the long winter evening ends at last."
+    words = "the river ran past mills where 1250 workers lived and Mara wrote letters about it until the town counted 1250 workers again when Mara left for good with every letter she kept"
+    short = "why did seven old sailors paint one small harbour green before dawn"
+    items = spark.createDataFrame([(1, chance), (2, words), (3, short)], "item_id bigint, text string")
+    again = chance.replace("3 boxes", "4 boxes").replace("3 friends", "7 friends")
+    altered = words.replace("counted 1250", "counted 1380")
+    texts = [again, altered, short.replace("small", "big"), short.replace("paint one small", "sell two dark").replace("sailors", "men"), f"{short[:20]} {LONG} {short[40:]}"]
+    texts += [words.replace("1250", "1380", 1).replace("Mara", "Nora", 1).replace("1250", "1777").replace("Mara left", "Zoe left")]
+    got = {(r.doc_id, r.item_id): r.changed for r in contaminated(docs_of(spark, texts), items).collect()}
+    assert got == {(0, 1): True, (1, 2): False, (2, 3): False}
+
+
 # 2 ------------------------------------------------------------------------------------------------------------------
 
 def test_lines_against_brute_force(spark):
