@@ -94,3 +94,16 @@ def test_choice_of_plan():
 
     assert choose_plan(10, 100_000, 50, 6) == "explore" and choose_plan(10**7, 100, 50, 6) == "climb" and choose_plan(10**7, 10**8, 50, 6) == "merge"
     assert choose_plan(10**6, 10**7, 50, 3, documents=10**6) == "docjoin" and "plan merge" in explain_containment(10**7, 10**8, 50, 6)
+
+
+def test_clustering_measures_every_root(spark, tmp_path):
+    from pyspark.sql import functions as F
+
+    from treelabel.operators import storage
+    from treelabel.operators.joins import stored
+
+    rows = spark.range(10_050).select(F.lit(0).cast("bigint").alias("doc_id"), F.array(F.lit(1).cast("bigint"), 2 * F.col("id") + 1).alias("ords"))
+    nodes = stored(rows.union(rows.selectExpr("doc_id", "array(1L, ords[1], 1L)")))
+    storage.write_clustered(nodes, str(tmp_path / "nodes"), 4)
+    found = storage.clustering(spark.read.parquet(str(tmp_path / "nodes")), nodes.where(F.size("ords") == 2))
+    assert found.agg(F.count("*"), F.min("nodes"), F.max("nodes"), F.max("files")).first()[:3] == (10_050, 2, 2)

@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..functions.label import ancestors
+
 
 def write_clustered(nodes: DataFrame, path: str, files: int | None = None, mode: str = "overwrite") -> None:
     """The primary index: Parquet in label order, files that don't overlap, so that a label range reads few of them."""
@@ -46,8 +48,12 @@ def descendants(nodes: DataFrame, label: bytes, bound: bytes, doc_id: int = 0) -
 
 
 def clustering(stored: DataFrame, roots: DataFrame) -> DataFrame:
-    """For each root (doc_id, label, bound): in how many files its subtree lies, and its size."""
-    rows = stored.select("doc_id", "label", F.col("_metadata.file_path").alias("file"))
-    r = roots.select(F.col("doc_id").alias("r_doc"), F.col("label").alias("root"), "bound")
-    joined = rows.join(F.broadcast(r.limit(10_000)), (F.col("doc_id") == F.col("r_doc")) & (F.col("label") >= F.col("root")) & (F.col("label") < F.col("bound")))
-    return joined.groupBy("r_doc", "root").agg(F.countDistinct("file").alias("files"), F.count("*").alias("nodes"))
+    """For each root, of any number (doc_id, ords, label): in how many files its subtree lies, and its size.
+
+    Every row names its ancestors and itself; these are counted by file, and equality finds the roots among them.
+    """
+    rows = stored.select("doc_id", F.col("_metadata.file_path").alias("file"), F.explode(ancestors(F.col("ords"), True)).alias("path"))
+    sizes = rows.groupBy("doc_id", "path", "file").agg(F.count("*").alias("n"))
+    r = roots.select(F.col("doc_id").alias("r_doc"), F.col("ords").alias("r_path"), F.col("label").alias("root"))
+    joined = sizes.join(r, (F.col("doc_id") == F.col("r_doc")) & (F.col("path") == F.col("r_path")))
+    return joined.groupBy("r_doc", "root").agg(F.countDistinct("file").alias("files"), F.sum("n").alias("nodes"))
