@@ -20,6 +20,23 @@ def test_label_stream_extends_in_order_and_marks_late_ones(spark, tmp_path):
     assert all([o for _, o in sorted(v)] == sorted(o for _, o in v) for v in by_user.values())
 
 
+def test_labels_of_a_user_who_returns_follow_the_old_ones(spark, tmp_path):
+    schema = "user_id bigint, event_id bigint, ts timestamp"
+    days = {1: 1, 2: 4, 3: 5, 4: 6, 5: 9}
+    for k, (event, day) in enumerate(days.items()):
+        row = spark.createDataFrame([(1 if event in (1, 5) else 2, event)], "user_id bigint, event_id bigint")
+        row.selectExpr("*", f"timestamp'2024-01-0{day} 00:00:00' AS ts").coalesce(1).write.mode("append").parquet(str(tmp_path / f"in{k}"))
+    q = None
+    for k in range(len(days)):
+        row = spark.read.parquet(str(tmp_path / f"in{k}"))
+        row.coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+        stream = spark.readStream.schema(schema).parquet(str(tmp_path / "in"))
+        q = st.label_stream(stream).writeStream.format("parquet").outputMode("append").option("path", str(tmp_path / "out")).option("checkpointLocation", str(tmp_path / "cp")).trigger(availableNow=True).start()
+        q.awaitTermination()
+    got = {r.event_id: list(r.ords) for r in spark.read.parquet(str(tmp_path / "out")).where("user_id = 1").collect()}
+    assert got == {1: [1, 1], 5: [1, 3]}
+
+
 def test_edit_stream_is_idempotent(spark, tmp_path):
     rows = [(i, 0, [1], [1, 1], [1, 3]) for i in range(5)] + [(9, 0, [1], [1, 3], None)]
     schema = "edit_id bigint, doc_id bigint, up array<bigint>, left array<bigint>, right array<bigint>"

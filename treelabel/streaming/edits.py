@@ -73,13 +73,11 @@ def label_stream(events: DataFrame, delay: str = "1 hour") -> DataFrame:
     """A stream of events (user_id, event_id, ts) with their ordinals, kept per user in state: the newest label's ordinal.
 
     Events in time order within a micro-batch extend their user's children at the right end; one that is older than the
-    newest known gets null ordinals, for place_batch to insert. State of a user idle for longer than a day of event time goes.
+    newest known gets null ordinals, for place_batch to insert. The two numbers of a user stay for good, since a user who comes back
+    must get labels after those issued before.
     """
 
     def assign(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
-        if state.hasTimedOut:
-            state.remove()
-            return
         last, newest = state.get if state.exists else (-1, -1)
         rows = pd.concat(frames).sort_values(["ts", "event_id"])
         out = []
@@ -91,11 +89,10 @@ def label_stream(events: DataFrame, delay: str = "1 hour") -> DataFrame:
             else:
                 out.append(None)
         state.update((last, newest))
-        state.setTimeoutTimestamp(max(newest // 1000, state.getCurrentWatermarkMs()) + 86_400_000)
         yield pd.DataFrame({"user_id": key[0], "event_id": rows.event_id.values, "ts": rows.ts.values, "ords": out})
 
     kept = events.withWatermark("ts", delay).select("user_id", "event_id", "ts")
-    return kept.groupBy("user_id").applyInPandasWithState(assign, _LABELS, "last bigint, newest bigint", "append", GroupStateTimeout.EventTimeTimeout)
+    return kept.groupBy("user_id").applyInPandasWithState(assign, _LABELS, "last bigint, newest bigint", "append", GroupStateTimeout.NoTimeout)
 
 
 def edit_stream(edits: DataFrame, append: Callable[[DataFrame, int], None], known: Callable[[], DataFrame | None], checkpoint: str):
