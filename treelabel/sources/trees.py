@@ -6,12 +6,15 @@ A node row has doc_id, ords, tag, node_type (1 element, 2 attribute, 4 text, 5 c
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions.label import level
 
 ELEMENT, ATTRIBUTE, TEXT, COMMENT, INSTRUCTION, DOCTYPE = 1, 2, 4, 5, 6, 7
+LEVELS_A_PLAN = 50
 COLUMNS = ("doc_id", "ords", "tag", "node_type", "value", "level")
 
 
@@ -164,26 +167,31 @@ def json_tree(rows: DataFrame, doc: str, column: str, top: str = "object") -> Da
     return out.unionByName(each.select(*node(F.concat(one, F.array((F.lit(2) * F.col("i") + 1).cast("bigint"))), F.col("m.key"), value=F.col("m.value"), doc=F.col("doc_id"))))
 
 
-def adjacency_tree(rows: DataFrame, key: str, parent: str, order: list[str], tag: Column, value: Column | None = None, doc: Column | None = None, most_levels: int = 1000, cut=None) -> DataFrame:
+def adjacency_tree(rows: DataFrame, key: str, parent: str, order: list[str], tag: Column, value: Column | None = None, doc: Column | None = None, most_levels: int | None = None, cut=None) -> DataFrame:
     """A tree given as child and parent keys, of any depth: one join for each level.
 
     Children of one parent are numbered once; `cut` stores a level (lineage ends there) and defaults to checkpoint().
-    Roots have a null parent and get 1, 3, 5 ... A cycle never gets a label, as it hangs on no root.
+    Roots have a null parent and get 1, 3, 5 ... A cycle never gets a label, as it hangs on no root. Nodes below `most_levels`, where that
+    is given, are an error. Levels are stored together by LEVELS_A_PLAN, so that the plan stays small.
     """
     cut = cut or (lambda df: df.checkpoint())
     numbered = rows.withColumn("tl_own", sibling_ordinal([parent], order))
     level_rows = numbered.where(F.col(parent).isNull()).withColumn("ords", F.array("tl_own"))
-    out, depth = None, 0
-    while depth < most_levels:
+    union = lambda parts: reduce(DataFrame.unionByName, parts)
+    blocks, parts, depth = [], [], 0
+    while True:
         level_rows = cut(level_rows)
         if level_rows.isEmpty():
             break
-        part = level_rows.select(*node(F.col("ords"), tag, value=value, doc=doc))
-        out = part if out is None else out.unionByName(part)
+        if depth == most_levels:
+            raise ValueError(f"the tree has more than {most_levels} levels")
+        parts.append(level_rows.select(*node(F.col("ords"), tag, value=value, doc=doc)))
+        if len(parts) == LEVELS_A_PLAN:
+            blocks, parts = [*blocks, cut(union(parts))], []
         up = level_rows.select(F.col(key).alias("tl_up"), F.col("ords").alias("tl_ords"))
         level_rows = numbered.join(up, F.col(parent) == F.col("tl_up")).withColumn("ords", F.concat("tl_ords", F.array("tl_own"))).drop("tl_up", "tl_ords")
         depth += 1
-    return out if out is not None else numbered.limit(0).select(*node(F.array("tl_own"), tag, value=value, doc=doc))
+    return union(blocks + parts) if depth else numbered.limit(0).select(*node(F.array("tl_own"), tag, value=value, doc=doc))
 
 
 def tag_dictionary(nodes: DataFrame) -> DataFrame:
