@@ -107,3 +107,43 @@ def test_clustering_measures_every_root(spark, tmp_path):
     storage.write_clustered(nodes, str(tmp_path / "nodes"), 4)
     found = storage.clustering(spark.read.parquet(str(tmp_path / "nodes")), nodes.where(F.size("ords") == 2))
     assert found.agg(F.count("*"), F.min("nodes"), F.max("nodes"), F.max("files")).first()[:3] == (10_050, 2, 2)
+
+
+@pytest.fixture(scope="module")
+def star_nodes(spark):
+    """(tag, node type) by ordinals, without and with attributes."""
+    from treelabel.sources.trees import star
+
+    return [{tuple(r.ords): (r.tag, r.node_type) for r in star(spark, DATA, full).collect()} for full in (False, True)]
+
+
+@pytest.mark.parametrize("name", "self child parent ancestor ancestor-or-self descendant descendant-or-self following preceding following-sibling preceding-sibling attribute".split())
+def test_axes_of_all_customers_against_brute_force(spark, star_nodes, name):
+    nodes = star_nodes[name == "attribute"]
+    context = {o for o, (tag, _) in nodes.items() if tag == "customer"}
+    above = {o[:k] for o in context for k in range(1, len(o))}
+    first, last = min(context), max(context)
+    below = lambda s: any(s[:k] in context for k in range(1, len(s)))
+    up = {}
+    for o in context:
+        up.setdefault(o[:-1], []).append(o)
+    on = {
+        "self": lambda s: s in context, "child": lambda s: s[:-1] in context, "attribute": lambda s: s[:-1] in context and nodes[s][1] == 2,
+        "parent": lambda s: s in {o[:-1] for o in context}, "ancestor": lambda s: s in above, "ancestor-or-self": lambda s: s in above or s in context,
+        "descendant": below, "descendant-or-self": lambda s: below(s) or s in context,
+        "following": lambda s: s > first and s[: len(first)] != first, "preceding": lambda s: s < last and last[: len(s)] != s,
+        "following-sibling": lambda s: s[:-1] in up and s > min(up[s[:-1]]), "preceding-sibling": lambda s: s[:-1] in up and s < max(up[s[:-1]]),
+    }[name]
+    want = sorted((".".join(map(str, o)), tag) for o, (tag, _) in nodes.items() if on(o))
+    got = QUERIES["axes_whole_" + name.replace("-", "_")](spark, DATA)
+    assert want and sorted((r.label_dotted, r.tag) for r in got.collect()) == want
+
+
+def test_common_ancestors_of_all_orders(spark):
+    from treelabel.sources.trees import star_levels
+
+    at = {r.o_orderkey: r.ords for r in star_levels(spark, DATA)["order"].select("o_orderkey", "ords").collect()}
+    dotted = lambda o: ".".join(map(str, o))
+    lca = lambda a, b: a[: next((k for k, (x, y) in enumerate(zip(a, b, strict=False)) if x != y), len(a))]
+    want = sorted((dotted(o), dotted(at[k + 7]), dotted(lca(o, at[k + 7]))) for k, o in at.items() if k + 7 in at)
+    assert want and sorted((r.a, r.b, r.lca) for r in QUERIES["common_ancestors_whole"](spark, DATA).collect()) == want

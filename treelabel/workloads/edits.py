@@ -315,8 +315,18 @@ def rollup_by_ancestor(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query(q.with_star(f"SELECT {q.dotted('p.a')} AS a, {q.dotted('p.b')} AS b, array_to_string(list_slice(p.a, 1, (SELECT max(i) FROM range(0, len(p.a) + 1) r(i) WHERE list_slice(p.a, 1, i) = list_slice(p.b, 1, i))), '.') AS lca FROM (SELECT x.ords AS a, y.ords AS b FROM lv_order x JOIN lv_order y ON y.o_orderkey = x.o_orderkey + 7 WHERE x.o_orderkey % 11 = 0) p"))
 def common_ancestors(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _common_ancestors(spark, sf_dir, "o_orderkey % 11 = 0")
+
+
+@query()
+def common_ancestors_whole(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same for every order."""
+    return _common_ancestors(spark, sf_dir, "true")
+
+
+def _common_ancestors(spark: SparkSession, sf_dir: str, which: str) -> DataFrame:
     orders = trees.star_levels(spark, sf_dir)["order"].select("o_orderkey", "ords")
-    x = orders.where("o_orderkey % 11 = 0").select((F.col("o_orderkey") + 7).alias("k"), F.col("ords").alias("x"))
+    x = orders.where(which).select((F.col("o_orderkey") + 7).alias("k"), F.col("ords").alias("x"))
     both = x.join(orders.select(F.col("o_orderkey").alias("k"), F.col("ords").alias("y")), "k")
     return both.select(lb.to_dotted(F.col("x")).alias("a"), lb.to_dotted(F.col("y")).alias("b"), lb.to_dotted(lb.lca(F.col("x"), F.col("y"))).alias("lca"))
 

@@ -423,17 +423,20 @@ _AXIS_SQL = {
 }
 
 
-def _on_axis(name: str):
+def _on_axis(name: str, context_of: str | None = "c_nationkey = 3 and c_custkey % 7 = 0"):
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         full = name == "attribute"
         levels = trees.star_levels(spark, sf_dir, attributes=full)
-        context = stored(levels["customer"].where("c_nationkey = 3 and c_custkey % 7 = 0").select(*trees.node(F.col("ords"), "customer")))
+        customers = levels["customer"] if context_of is None else levels["customer"].where(context_of)
+        context = stored(customers.select(*trees.node(F.col("ords"), "customer")))
         return _dotted(axis(context, stored(_tree("star_full" if full else "star", spark, sf_dir)), name), "tag")
 
     return run
 
 
 for _axis in AXES:
+    # All customers as context: a nested loop in DuckDB, so a test by brute force stands for SQL.
+    query(name="axes_whole_" + _axis.replace("-", "_"))(_on_axis(_axis, None))
     _key = "axes_" + _axis.replace("-", "_")
     if _axis == "attribute":
         query(q.with_star(f"SELECT {q.dotted('s.ords')} AS label_dotted, s.tag FROM star s JOIN ctx c ON {_UPPER.format('s.ords')} = c.ords WHERE s.node_type = 2", True, _CTX), _key)(_on_axis(_axis))
