@@ -19,7 +19,7 @@ from treelabel.llm.quality import fit_quality, score_quality
 from treelabel.llm.queries import vocabulary
 from treelabel.llm.token_files import read_token_files, write_token_files
 from treelabel.llm.tokenize import Encoder
-from treelabel.llm.toxicity import Restorer, language_model, letter_counts, score_toxicity
+from treelabel.llm.toxicity import Evidence, Restorer, language_model, letter_counts, score_toxicity
 from treelabel.llm.vectors import nearest
 from treelabel.llm.warc import chunked, read_archives, read_records, reassemble, unchunked, write_archives
 
@@ -181,6 +181,13 @@ def test_disguised_words_are_restored(spark):
         assert restore(shown) == meant
 
 
+def test_disguises_at_edges_between_separators_and_in_long_runs(spark):
+    found = Evidence(language_model(letter_counts(spark.read.parquet("/root/testdata/sf0.01/documents.parquet")))).of_text
+    shown = {"dumba$$": "dumbass", "a$$": "ass", "!diot": "idiot", "(m0r0n)": "moron", "i d ! o t": "idiot", "m 0 r @ n": "moran", "i  d\ni,o/t": "idiot", "id" + 45 * "i" + "ot": "idiot", "(idiot)": "idiot", "idiot!": "idiot"}
+    assert {s: w in found(f"so {s} then") for s, w in shown.items()} == dict.fromkeys(shown, True)
+    assert "idiot#2" not in found("so idiot! then")
+
+
 def test_compression_tells_kinds_apart():
     good = [f"the {w} of the {w} was and the house of {w} again number {i}" * 3 for i in range(40) for w in ("sea",)]
     bad = [f"BUY!!! N0W $$$ {i} CLICK### HERE*** {i}" * 4 for i in range(40)]

@@ -3,9 +3,10 @@
 1. A character language model: trigram counts of the letters of every text, counted in the executors and summed
    by Spark; 27 classes (a word's edge and 26 letters, accents folded), so the table's size is fixed.
 2. Restoring: a token that looks disguised (digits or signs among letters, a letter three or more times,
-   letters set apart by spaces, dots or dashes) becomes a lattice: each sign may stand for some letters, a
+   letters or signs set apart by white space or punctuation) becomes a lattice: each sign may stand for some letters, a
    run for one or two of them, a separator for nothing or a word's edge. Viterbi decoding under the
-   language model picks the likeliest letters. Tokens longer than LONGEST are keys or junk and stay as they are.
+   language model picks the likeliest letters. A token is decoded without the signs at its edges and, if some of these may be
+   letters, with them ('*' at an edge is emphasis). Tokens longer than LONGEST, runs counted as three, are keys or junk and stay as they are.
 3. Scoring: words and word beginnings that labelled texts tie to toxic ones (a likelihood-ratio test with the bar
    raised by the number of candidates) are the features of a ridge logistic regression.
 
@@ -35,9 +36,15 @@ from .fitting import fit_logistic, held_out, labelled_sample
 CLASSES, LONGEST, REMEMBERED, HASH_BITS = 27, 40, 100_000, 21
 # Which letters a sign may stand for.
 SIGNS = {"0": "o", "1": "il", "2": "z", "3": "e", "4": "a", "5": "s", "6": "g", "7": "t", "8": "b", "9": "g", "@": "a", "$": "s", "!": "il", "|": "il", "+": "t", "(": "c", "€": "e", "¡": "i", "£": "l"}
-_SPACED = re.compile(r"(?<![^\W_])[^\W_](?:[ .\-_*][^\W_](?![^\W_])){2,}")
+_SIGN = "".join(re.escape(c) for c in SIGNS if not c.isalnum())
+_ONE = rf"(?:[^\W_]|[{_SIGN}])"
+_BETWEEN = re.compile(r"[\s.,;:/\\~\-_*]+")
+_SPACED = re.compile(rf"(?<!{_ONE}){_ONE}(?:{_BETWEEN.pattern}+{_ONE}(?!{_ONE})){{2,}}")
 _DISGUISED = re.compile(r"(?:[^\W\d_].*[0-9@$!|+(€¡£*]|[0-9@$!|+(€¡£].*[^\W\d_]|([^\W\d_])\1\1)")
 _EDGE = re.compile(r"^[^\w@$€£¡(|+]+|[^\w]+$")
+_OUTSIDE = re.compile(rf"^[^\w{_SIGN}]+|[^\w{_SIGN}]+$")
+_BARE = re.compile(r"^[^\w]+|[^\w]+$")
+_RUN = re.compile(r"(.)\1{3,}")
 
 
 def _letter(char: str) -> int:
@@ -144,14 +151,22 @@ class Evidence:
     def _of_words(self, words: list[str]) -> tuple[str, ...]:
         return tuple(f for w in words if len(w) > 1 for f in _features(w) if self.stems is None or f in self.stems)
 
+    def _decoded(self, core: str) -> list[str] | None:
+        """Words of a token that looks disguised."""
+        short = _RUN.sub(r"\1\1\1", core) if len(core) > LONGEST else core
+        return self.restore(short).split() if len(short) <= LONGEST and _DISGUISED.search(short) else None
+
     def of_token(self, token: str) -> tuple[str, ...]:
         if (found := self.known.get(token)) is None:
-            core = _EDGE.sub("", token.lower())
-            if len(core) <= LONGEST and _DISGUISED.search(core):
-                words = self.restore(core).split()
-            else:
+            lower = token.lower()
+            core = _EDGE.sub("", lower)
+            words = self._decoded(core)
+            if words is None:
                 words = [core, *(w for w in re.split(r"[^\w]+", core) if w != core)]
             found = self._of_words(words)
+            for other in {_BARE.sub("", lower), _OUTSIDE.sub("", lower)} - {core}:
+                more = self._decoded(other) or ([other] if other.isalpha() else [])
+                found += tuple(f for f in dict.fromkeys(self._of_words(more)) if f not in found)
             if len(self.known) >= self.memory:
                 self.known.clear()
             self.known[token] = found
@@ -165,7 +180,7 @@ class Evidence:
             for f in self.of_token(token):
                 counts[f] += n
         for m in _SPACED.finditer(text):
-            counts.update(self._of_words(self.restore(m.group(0)).split()))
+            counts.update(self._of_words(self.restore(_BETWEEN.sub(" ", m.group(0))).split()))
         return {*counts, *(f"{f}#{k}" for f, n in counts.items() for k in (2, 4) if n >= k)}
 
 
