@@ -12,6 +12,7 @@ from pyspark.sql import functions as F
 from treelabel.llm import near as nr
 from treelabel.llm.common import shared_dir
 from treelabel.llm.decontaminate import contaminated
+from treelabel.llm.fitting import labelled_sample
 from treelabel.llm.lines import drop_boilerplate
 from treelabel.llm.packing import OpenBins, pack_documents
 from treelabel.llm.pii import base_spans, find_personal
@@ -188,6 +189,15 @@ def test_disguises_at_edges_between_separators_and_in_long_runs(spark):
     assert "idiot#2" not in found("so idiot! then")
 
 
+def test_a_long_text_does_not_end_the_sample(spark):
+    ids = [r.i for r in spark.range(20).select(F.col("id").alias("i")).orderBy(F.xxhash64(F.col("id").cast("string"))).collect()]
+    docs = spark.createDataFrame([(i, "x" * 5000 if i == ids[1] else f"text {i}") for i in ids], DOCS)
+    labels = docs.select("doc_id", (F.col("doc_id") % 2).cast("int").alias("quality"))
+    sample = lambda n: labelled_sample(docs, labels, "quality", F.lit(False), 100, n)
+    assert [t for t, _ in sample(1000)] == [f"text {i}" for i in ids if i != ids[1]]
+    assert len(sample(10_000)) == 20 and len(sample(14)) == 2 and len(sample(1)) == 1 and len(sample(1)[0][0]) == 6
+
+
 def test_compression_tells_kinds_apart():
     good = [f"the {w} of the {w} was and the house of {w} again number {i}" * 3 for i in range(40) for w in ("sea",)]
     bad = [f"BUY!!! N0W $$$ {i} CLICK### HERE*** {i}" * 4 for i in range(40)]

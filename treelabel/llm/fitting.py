@@ -17,24 +17,28 @@ def held_out(modulus: int, remainder: int, id_col: str = "doc_id") -> Column:
 def labelled_sample(docs: DataFrame, labels: DataFrame, target: str, held: Column, documents: int, characters: int) -> list[tuple[str, int]]:
     """Texts and labels of rows that may be learned from, in an order hashed from their ids.
 
-    Bounds: at most `documents` rows, and of these the first whose texts come to `characters` in all (one at least).
+    Bounds: at most `documents` rows, and of these, in order, each whose text still fits into `characters` in all; texts that
+    don't fit are passed over, so that one long text doesn't shut out those after it. Where none fits, the shortest is taken.
     Rows without a label of 0 or 1 don't count; a null text is the empty text. Rows that repeat an id all count.
     """
     chosen = labels.where(~held & F.col(target).isin(0, 1)).select("doc_id", F.col(target).cast("int").alias("label"))
     order = F.xxhash64(F.col("doc_id").cast("string"))
     chosen = chosen.orderBy(order, "doc_id", "label").limit(documents)
     both = docs.select("doc_id", F.coalesce(F.col("text"), F.lit("")).alias("text")).join(F.broadcast(chosen), "doc_id")
-    rows = written(both.withColumn("at", order).withColumn("size", F.length("text")), "sample")
-    total, last = 0, None
-    for at, name, size in sorted(tuple(r) for r in rows.select("at", "doc_id", "size").collect()):
-        total += size
-        if last is not None and total > characters:
-            break
-        last = (at, name)
-    if last is None:
+    both = both.withColumns({"at": order, "size": F.length("text"), "content": F.xxhash64("text"), "tl_row": F.monotonically_increasing_id()})
+    rows = written(both, "sample")
+    found = sorted(tuple(r) for r in rows.select("at", "doc_id", "label", "content", "size", "tl_row").collect())
+    total, kept = 0, []
+    for *_, size, number in found:
+        if total + size <= characters:
+            total += size
+            kept.append((number,))
+    if not found:
         return []
-    inside = (F.col("at") < last[0]) | ((F.col("at") == last[0]) & (F.col("doc_id") <= last[1]))
-    return [(r.text, r.label) for r in rows.where(inside).orderBy("at", "doc_id", "label", "text").select("text", "label").collect()]
+    kept = kept or [(min(found, key=lambda r: r[4])[5],)]
+    inside = docs.sparkSession.createDataFrame(kept, "tl_row long")
+    sample = rows.join(F.broadcast(inside), "tl_row", "left_semi")
+    return [(r.text, r.label) for r in sample.orderBy("at", "doc_id", "label", "text").select("text", "label").collect()]
 
 
 def fit_logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1e-3, steps: int = 60) -> np.ndarray:
