@@ -200,7 +200,8 @@ def plan_cost(n_a: int, n_d: int, subtree: float, level: float) -> dict[str, flo
 
 
 def contain(A: DataFrame, D: DataFrame, mode: str = "pairs", plan: str = "auto", stats: dict | None = None) -> DataFrame:
-    """The containment join by the named plan; auto chooses by statistics, counted here where they aren't given."""
+    """The containment join by the named plan; auto chooses by `stats` (see choose_plan). Without these both sides are counted, while
+    subtrees of 8, level 4 and one document are constants, not measured: docjoin is then never chosen. Results are the same."""
     if plan == "auto":
         stats = stats or {"n_a": A.count(), "n_d": D.count(), "subtree": 8.0, "level": 4.0}
         plan = choose_plan(**stats)
