@@ -11,10 +11,7 @@ from treelabel.workloads.queries import ORACLES, QUERIES
 def test_equals_sql(spark, duck, name):
     got, want = rows_of(QUERIES[name](spark, DATA)), rows_of(_Relation(duck, ORACLES[name]))
     assert got[0] == want[0]
-    if name == "event_hours":
-        assert len(got[1]) == len(want[1])
-    else:
-        assert got[1] == want[1]
+    assert got[1] == want[1]
 
 
 class _Relation:
@@ -37,10 +34,10 @@ def test_depth_bound_and_bits(spark):
 
 
 def test_growth_of_labels(spark):
-    rows = QUERIES["zigzag_growth"](spark, DATA).collect()
-    same = [r.bytes for r in rows if r.script == "same side"]
-    other = [r.bytes for r in rows if r.script != "same side"]
-    assert max(same) <= 4 and other == sorted(other) and other[-1] > 50
+    rows = sorted(QUERIES["zigzag_growth"](spark, DATA).where("code = 'wide-step'").collect(), key=lambda r: r["round"])
+    same = [r.max_bytes for r in rows if r.script == "same side"]
+    other = [r.max_bytes for r in rows if r.script != "same side"]
+    assert max(same) - min(same) <= 1 and other == sorted(other) and other[-1] > same[-1]
 
 
 def test_old_labels_never_change_in_caret_scheme(spark):
@@ -135,7 +132,7 @@ def test_axes_of_all_customers_against_brute_force(spark, star_nodes, name):
         "following-sibling": lambda s: s[:-1] in up and s > min(up[s[:-1]]), "preceding-sibling": lambda s: s[:-1] in up and s < max(up[s[:-1]]),
     }[name]
     want = sorted((".".join(map(str, o)), tag) for o, (tag, _) in nodes.items() if on(o))
-    got = QUERIES["axes_whole_" + name.replace("-", "_")](spark, DATA)
+    got = QUERIES["axes_" + name.replace("-", "_")](spark, DATA)
     assert want and sorted((r.label_dotted, r.tag) for r in got.collect()) == want
 
 
@@ -146,4 +143,4 @@ def test_common_ancestors_of_all_orders(spark):
     dotted = lambda o: ".".join(map(str, o))
     lca = lambda a, b: a[: next((k for k, (x, y) in enumerate(zip(a, b, strict=False)) if x != y), len(a))]
     want = sorted((dotted(o), dotted(at[k + 7]), dotted(lca(o, at[k + 7]))) for k, o in at.items() if k + 7 in at)
-    assert want and sorted((r.a, r.b, r.lca) for r in QUERIES["common_ancestors_whole"](spark, DATA).collect()) == want
+    assert want and sorted((r.a, r.b, r.lca) for r in QUERIES["common_ancestors"](spark, DATA).collect()) == want

@@ -7,11 +7,12 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.label import ancestors, parent
-from ..operators.flat import global_rank
+from ..operators.flat import with_ends
+from ..operators.numbering import Numbering
 
 
 def dewey_label(nodes: DataFrame) -> DataFrame:
@@ -29,20 +30,26 @@ def dewey_insert(nodes: DataFrame, parent_dewey: list[int], position: int, k: in
 
 def dense_label(nodes: DataFrame, store=None) -> DataFrame:
     """Nodes with preorder rank `pre` and the largest rank `ed` in their subtree."""
-    ranked = global_rank(nodes, ["doc_id", "ords"], "pre", store)
-    ups = ranked.select("doc_id", F.explode(ancestors(F.col("ords"), or_self=True)).alias("ords"), "pre")
-    return ranked.join(ups.groupBy("doc_id", "ords").agg(F.max("pre").alias("ed")), ["doc_id", "ords"])
+    return with_ends(nodes, store=store)
 
 
-def dense_insert(nodes: DataFrame, rank: int, k: int = 1) -> DataFrame:
-    """Ranks and ends after k nodes come in at a rank."""
-    return nodes.withColumns({"new_pre": F.when(F.col("pre") >= rank, F.col("pre") + k).otherwise(F.col("pre")), "new_ed": F.when(F.col("ed") >= rank - 1, F.when(F.col("pre") >= rank, F.col("ed") + k).when(F.col("ed") >= rank, F.col("ed") + k).otherwise(F.col("ed"))).otherwise(F.col("ed"))})
+def dense_insert(nodes: DataFrame, up: list[int], rank: int, k: int = 1) -> DataFrame:
+    """Ranks and ends of one document's nodes after k leaves come in at a rank, below the node with the ordinals `up`.
+
+    An end at or past the rank moves along; one right before it moves too if it is that of the parent or of an ancestor, whose
+    subtree the new nodes then close.
+    """
+    path = F.array(*[F.lit(o).cast("bigint") for o in up])
+    holds = F.slice(path, 1, F.size("ords")) == F.col("ords")
+    ends = (F.col("ed") >= rank) | ((F.col("ed") == rank - 1) & holds)
+    moved = lambda when, c: F.when(when, F.col(c) + k).otherwise(F.col(c))
+    return nodes.withColumns({"new_pre": moved(F.col("pre") >= rank, "pre"), "new_ed": moved(ends, "ed")})
 
 
 def local_label(nodes: DataFrame) -> DataFrame:
     """Nodes with the parent's path and a dense position among its children."""
     up = nodes.withColumn("up", parent(F.col("ords")))
-    return up.withColumn("position", F.row_number().over(Window.partitionBy("doc_id", "up").orderBy("ords")).cast("bigint"))
+    return Numbering(up, ["doc_id", "up"], ["ords"]).placed().withColumnRenamed("tl_place", "position")
 
 
 def local_insert(nodes: DataFrame, position: int, k: int = 1) -> DataFrame:
@@ -57,23 +64,28 @@ def insertion_costs(nodes: DataFrame, inserts: DataFrame, store=None) -> DataFra
     judged alone. Keys: dewey counts right siblings' subtrees, dense all nodes from the new rank on, local the right siblings.
     Other ids: the ends of renumbered nodes and of the parent and its ancestors (dense); those of the parent and
     the ancestors that share its end if the new node comes last (flat with ED).
+
+    All ranks come from one pass; an insertion then looks up its left sibling, its parent and the parent's ancestors in one join.
     """
-    ranked = dense_label(nodes, store)
-    per_doc = ranked.groupBy("doc_id").agg(F.max("pre").alias("last"))
-    kids = ranked.where("level > 1").select(F.col("doc_id").alias("k_doc"), parent(F.col("ords")).alias("k_up"), F.col("ords").alias("k_ords"), "pre", "ed")
+    store = store or (lambda rows: rows.checkpoint())
+    nodes = store(nodes.select("doc_id", "ords", "level"))
+    ranked = store(dense_label(nodes, lambda rows: rows))
+    last = ranked.groupBy("doc_id").agg(F.max("pre").alias("last"))
+    wanted = F.concat(F.transform(ancestors(F.col("up"), or_self=True), lambda x: F.struct(x.alias("path"), (x == F.col("up")).alias("is_up"), F.lit(False).alias("is_left"))), F.when(F.col("left").isNotNull(), F.array(F.struct(F.col("left").alias("path"), F.lit(False).alias("is_up"), F.lit(True).alias("is_left")))).otherwise(F.array()))
+    asked = inserts.select("edit_id", "doc_id", "up", "left", F.explode(wanted).alias("w"))
+    found = asked.select("*", F.col("w.path").alias("ords")).join(ranked, ["doc_id", "ords"])
+    up, left = F.col("w.is_up"), F.col("w.is_left")
+    above = F.collect_list(F.when(~left, F.col("ed")))
+    rows = found.groupBy("edit_id", "doc_id").agg(F.max(F.when(up, F.col("pre"))).alias("p_pre"), F.max(F.when(up, F.col("ed"))).alias("p_ed"), F.max(F.when(up, F.col("level"))).alias("p_level"), F.max(F.when(left, F.col("ed"))).alias("left_ed"), above.alias("above"))
+    after = F.coalesce("left_ed", "p_pre")  # the last old node before the new one
+    rows = rows.withColumns({"rank": after + 1, "below": F.col("p_ed") - after}).join(last, "doc_id")
+    kids = nodes.select(F.col("doc_id").alias("k_doc"), parent(F.col("ords")).alias("k_up"), F.col("ords").alias("k_ords"))
     right = inserts.join(kids, (F.col("doc_id") == F.col("k_doc")) & (F.col("up") == F.col("k_up")) & (F.col("left").isNull() | (F.col("k_ords") > F.col("left"))), "left")
-    shifts = right.groupBy("edit_id", "doc_id", "up").agg(F.count("k_ords").alias("siblings"), F.coalesce(F.sum(F.col("ed") - F.col("pre") + 1), F.lit(0)).alias("below"), F.min("pre").alias("first"))
-    ups = ranked.select(F.col("doc_id").alias("p_doc"), F.col("ords").alias("p_ords"), F.col("ed").alias("p_ed"), F.col("level").alias("p_level"))
-    rows = shifts.join(ups, (F.col("doc_id") == F.col("p_doc")) & (F.col("up") == F.col("p_ords"))).join(per_doc, "doc_id")
-    rows = rows.withColumn("rank", F.coalesce("first", F.col("p_ed") + 1))
-    chain = rows.where("first is null").select("edit_id", "doc_id", "p_ed", F.explode(ancestors(F.col("up"), or_self=True)).alias("path"))
-    r = ranked.select(F.col("doc_id").alias("r_doc"), F.col("ords").alias("r_ords"), F.col("ed").alias("r_ed"))
-    ends = chain.join(r, (F.col("doc_id") == F.col("r_doc")) & (F.col("path") == F.col("r_ords")) & (F.col("r_ed") == F.col("p_ed"))).groupBy("edit_id").agg(F.count("*").alias("ends"))
-    rows = rows.join(ends, "edit_id", "left")
-    later = F.col("last") - F.col("rank") + 1
+    rows = rows.join(right.groupBy("edit_id").agg(F.count("k_ords").alias("siblings")), "edit_id")
+    ends = F.when(F.col("below") == 0, F.size(F.filter("above", lambda e: e == F.col("p_ed")))).otherwise(0)
+    later, zero = F.col("last") - F.col("rank") + 1, F.lit(0)
     one = lambda scheme, keys, ids: F.struct(F.lit(scheme).alias("scheme"), keys.cast("bigint").alias("keys_changed"), ids.cast("bigint").alias("ids_changed"))
-    zero = F.lit(0)
-    costs = F.array(one("caret", zero, zero), one("dewey", F.col("below"), zero), one("dense", later, later + F.col("p_level")), one("local", F.col("siblings"), zero), one("flat with ED", zero, F.coalesce("ends", F.lit(0))))
+    costs = F.array(one("caret", zero, zero), one("dewey", F.col("below"), zero), one("dense", later, later + F.col("p_level")), one("local", F.col("siblings"), zero), one("flat with ED", zero, ends))
     return rows.select("edit_id", F.explode(costs).alias("c")).select("edit_id", "c.*")
 
 

@@ -8,10 +8,14 @@ from __future__ import annotations
 
 from functools import lru_cache
 
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
 from .codes import CodeTable, Row
+from .label import component_bits
 
 #: Widths that ranges may step through: small steps for small trees, larger ones for escapes.
-FAMILIES = {"small steps": (1, 2, 3, 4, 6, 8, 10, 12, 16, 20), "large steps": (3, 4, 6, 8, 12, 16, 32)}
+FAMILIES = {"small steps": (1, 2, 3, 4, 6, 8, 10, 12, 16, 20, 48), "large steps": (3, 4, 6, 8, 12, 16, 32, 48)}
 
 
 def _ranges(widths: tuple[int, ...]) -> list[tuple[int, int]]:
@@ -25,6 +29,23 @@ def _ranges(widths: tuple[int, ...]) -> list[tuple[int, int]]:
     return down[::-1] + up
 
 
+def range_counts(nodes: DataFrame, widths: tuple[int, ...]) -> dict[int, int]:
+    """How many components of all labels lie in each range, by the range's least ordinal: one row a range reaches the driver."""
+    lows = [low for low, _ in _ranges(widths)]
+    at = F.greatest(*[F.when(F.col("o") >= low, low) for low in lows])
+    rows = nodes.select(F.explode("ords").alias("o")).groupBy(at.alias("low")).agg(F.count("*").alias("n")).collect()
+    return {r.low: r.n for r in rows if r.low is not None}
+
+
+def mean_bits(nodes: DataFrame, codes: dict[str, CodeTable]) -> dict[str, float | None]:
+    """Mean bits of a component over all labels, by code; None for a code that can't write one of them."""
+    o = F.col("o")
+    bits = [F.avg(F.when(o.between(c.low, c.high), component_bits(o, c))).alias(k) for k, c in codes.items()]
+    fits = [F.min(o.between(c.low, c.high)).alias(f"{k}?") for k, c in codes.items()]
+    row = nodes.select(F.explode("ords").alias("o")).agg(*bits, *fits).first()
+    return {k: row[k] if row[f"{k}?"] else None for k in codes}
+
+
 def fit_code(histogram: dict[int, int], widths: tuple[int, ...], smoothing: float = 1e-3) -> CodeTable:
     """The code of least expected length over the given widths; ordinals never seen get a little weight."""
     ranges = _ranges(widths)

@@ -2,20 +2,29 @@
 
 from __future__ import annotations
 
+import pyarrow as pa
 from pyspark.sql import SparkSession
+from pyspark.sql import functions as F
 from pyspark.sql.functions import udtf
 
 from .codes import WIDE_STEP
+from .label import decode_batch
 
 
 def register(spark: SparkSession) -> None:
-    """SQL functions where SQL can express them, else Python ones."""
+    """SQL functions where SQL can express them; parsing labels runs on Arrow batches."""
     code = WIDE_STEP
-    spark.udf.register("tl_encode_list", lambda o: None if o is None else bytearray(code.to_bytes(o)), "binary")
-    spark.udf.register("tl_decode_list", lambda b: None if b is None else code.from_bytes(bytes(b)), "array<bigint>")
+
+    def parse(labels: pa.Array) -> pa.Array:
+        return pa.array(decode_batch(labels.to_pylist(), code), pa.list_(pa.int64()))
+
+    spark.udf.register("tl_decode", F.arrow_udf(parse, "array<bigint>"))
+    component = "CASE " + " ".join(f"WHEN x BETWEEN {r.low} AND {r.high} THEN concat('{r.prefix}', {f"lpad(bin(x - {r.low}L), {r.width}, '0')" if r.width else "''"})" for r in code.rows)
+    octet = "lpad(conv(rpad(substr(b, i * 8 + 1, 8), 8, '0'), 2, 16), 2, '0')"
     sql = {
-        "tl_encode(o ARRAY<BIGINT>) RETURNS BINARY": "tl_encode_list(o)",
-        "tl_decode(b BINARY) RETURNS ARRAY<BIGINT>": "tl_decode_list(b)",
+        "tl_bits(o ARRAY<BIGINT>) RETURNS STRING": f"array_join(transform(o, x -> {component} ELSE raise_error(concat('ordinal outside {code.name}: ', string(x))) END), '')",
+        "tl_pack(b STRING) RETURNS BINARY": f"unhex(if(b = '', '', array_join(transform(sequence(0, int((length(b) - 1) DIV 8)), i -> {octet}), '')))",
+        "tl_encode(o ARRAY<BIGINT>) RETURNS BINARY": "tl_pack(tl_bits(o))",
         "tl_level(o ARRAY<BIGINT>) RETURNS INT": "size(filter(o, x -> x % 2 <> 0))",
         "tl_carets(o ARRAY<BIGINT>) RETURNS INT": "size(filter(o, x -> x % 2 = 0))",
         "tl_dotted(o ARRAY<BIGINT>) RETURNS STRING": "array_join(transform(o, x -> string(x)), '.')",

@@ -10,22 +10,34 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.codes import WIDE_STEP, CodeTable
-from ..functions.label import ancestors, parent
+from ..functions.label import ancestors, parent, subtree_bound
 from .edit import gap_ordinals
+from .numbering import Numbering
 
 
 def global_rank(df: DataFrame, order: list[str], name: str = "rank", store=None) -> DataFrame:
-    """Adds the row's place, from 1, in a total order: a range partition is sorted, and each partition's base is
-    the sum of the sizes before it. Only those sizes, one for each partition, meet in one task.
+    """Adds the row's place, from 1, in a total order, in which rows are cut into buckets; only their sizes meet in one task.
 
-    `store` keeps the sorted rows so that both steps see the same partitions; it defaults to checkpoint().
+    `store` keeps the rows, which are read three times; it defaults to checkpoint().
     """
     store = store or (lambda rows: rows.checkpoint())
-    placed = store(df.repartitionByRange(*order).sortWithinPartitions(*order).withColumn("tl_part", F.spark_partition_id()))
-    sizes = placed.groupBy("tl_part").agg(F.count("*").alias("tl_n"))
-    base = sizes.select("tl_part", F.coalesce(F.sum("tl_n").over(Window.orderBy("tl_part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("tl_base"))
-    inside = F.row_number().over(Window.partitionBy("tl_part").orderBy(*order))
-    return placed.withColumn("tl_i", inside).join(F.broadcast(base), "tl_part").withColumn(name, (F.col("tl_i") + F.col("tl_base")).cast("bigint")).drop("tl_part", "tl_i", "tl_base")
+    return Numbering(store(df), [], order).placed().withColumnRenamed("tl_place", name)
+
+
+def with_ends(nodes: DataFrame, rank: str = "pre", end: str = "ed", store=None) -> DataFrame:
+    """Adds each node's place in document order over all documents and that of its last descendant (its own for a leaf).
+
+    A node enters the order twice, at its label and at its subtree's bound; the nodes counted up to the bound end its subtree.
+    """
+    store = store or (lambda rows: rows.checkpoint())
+    own = F.struct(F.col("ords").alias("key"), F.lit(1).alias("own"))
+    past = F.struct(subtree_bound(F.col("ords")).alias("key"), F.lit(0).alias("own"))
+    marks = store(nodes).withColumn("tl", F.explode(F.array(own, past)))
+    only = [F.when(F.col("tl.own") == 1, F.col(c)).alias(c) for c in nodes.columns if c not in ("doc_id", "ords")]
+    marks = marks.select("doc_id", "ords", *only, F.col("tl.key").alias("tl_key"), F.col("tl.own").cast("bigint").alias("tl_own"))
+    placed = Numbering(marks, [], ["doc_id", "tl_key", "tl_own"], weight="tl_own").placed()
+    both = placed.withColumn("tl_end", F.lead("tl_place").over(Window.partitionBy("doc_id", "ords").orderBy(F.desc("tl_own")))).where("tl_own = 1")
+    return both.select(*nodes.columns, F.col("tl_place").alias(rank), F.col("tl_end").alias(end))
 
 
 def flat_label(nodes: DataFrame, store=None) -> DataFrame:
@@ -34,17 +46,22 @@ def flat_label(nodes: DataFrame, store=None) -> DataFrame:
     return ranked.withColumn("flat", F.array((2 * F.col("tl_rank") - 1).cast("bigint"))).drop("tl_rank")
 
 
-def with_ed(flat: DataFrame) -> DataFrame:
-    """Adds `ed`, the largest flat label in the node's subtree (its own for a leaf)."""
-    ups = flat.select("doc_id", F.explode(ancestors(F.col("ords"), or_self=True)).alias("path"), "flat")
-    last = ups.groupBy("doc_id", "path").agg(F.max("flat").alias("ed"))
-    return flat.join(last.withColumnRenamed("path", "ords"), ["doc_id", "ords"])
+def with_ed(nodes: DataFrame, store=None) -> DataFrame:
+    """Nodes with `flat` and `ed`, the largest flat label in the node's subtree (its own for a leaf)."""
+    odd = lambda c: F.array((2 * F.col(c) - 1).cast("bigint"))
+    return with_ends(nodes, "tl_pre", "tl_ed", store).withColumns({"flat": odd("tl_pre"), "ed": odd("tl_ed")}).drop("tl_pre", "tl_ed")
+
 
+def flat_descendants_ed(nodes: DataFrame, roots: DataFrame, width: int = 100_000) -> DataFrame:
+    """Pairs (root, node) by end-descendant ids: nodes and roots have doc_id, flat and ed.
 
-def flat_descendants_ed(nodes: DataFrame, roots: DataFrame) -> DataFrame:
-    """Pairs (root, node) by end-descendant ids: nodes and roots have doc_id, flat and ed."""
-    a = roots.select("doc_id", F.col("flat").alias("a_flat"), F.col("ed").alias("a_ed"))
-    return nodes.select("doc_id", F.col("flat").alias("d_flat")).join(a, "doc_id").where((F.col("a_flat") < F.col("d_flat")) & (F.col("d_flat") <= F.col("a_ed")))
+    The order is cut into stretches of `width` ordinals. A node lies in one; a root is copied to each that its subtree
+    reaches, so that the equality is on the stretch and the range is tested within it.
+    """
+    stretch = lambda c: F.floor(F.element_at(c, 1) / width)
+    a = roots.select("doc_id", F.col("flat").alias("a_flat"), F.col("ed").alias("a_ed"), F.explode(F.sequence(stretch("flat"), stretch("ed"))).alias("tl_at"))
+    d = nodes.select("doc_id", F.col("flat").alias("d_flat"), stretch("flat").alias("tl_at"))
+    return d.join(a, ["doc_id", "tl_at"]).where((F.col("a_flat") < F.col("d_flat")) & (F.col("d_flat") <= F.col("a_ed"))).select("doc_id", "d_flat", "a_flat", "a_ed")
 
 
 def flat_descendants_path(nodes: DataFrame, roots: DataFrame) -> DataFrame:
@@ -67,13 +84,12 @@ def ed_updates(nodes: DataFrame, parents: DataFrame) -> DataFrame:
     nodes and parents have doc_id, ords and ed. A new child at any other place changes none.
     """
     ups = parents.select("doc_id", F.col("ed").alias("p_ed"), F.explode(ancestors(F.col("ords"), or_self=True)).alias("path"))
-    hit = nodes.join(ups, (nodes["doc_id"] == ups["doc_id"]) & (nodes["ords"] == ups["path"]) & (nodes["ed"] == ups["p_ed"]), "left_semi")
-    return hit
+    return nodes.join(ups, (nodes["doc_id"] == ups["doc_id"]) & (nodes["ords"] == ups["path"]) & (nodes["ed"] == ups["p_ed"]), "left_semi")
 
 
-def level_of_stored(nodes: DataFrame) -> DataFrame:
-    """Flat labels hold no level and no parent, so they are columns: level and parent's path."""
-    return nodes.withColumn("up", parent(F.col("ords")))
+def flat_table(nodes: DataFrame, store=None) -> DataFrame:
+    """Flat nodes as a table: as a flat label holds no level and no parent, these are columns: level, and the parent's path."""
+    return with_ed(nodes, store).withColumn("up", parent(F.col("ords")))
 
 
 def flat_column(flat: Column) -> Column:

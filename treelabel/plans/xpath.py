@@ -163,6 +163,18 @@ def _tested(nodes: DataFrame, step: Step) -> DataFrame:
     return nodes.where((F.col("tag") == step.test) & (F.col("node_type") == (2 if step.axis == "attribute" else 1)))
 
 
+@dataclass
+class Asked:
+    """A path from a node, and the condition on the nodes that it ends at."""
+
+    path: list[Step]
+    condition: Column | None
+
+    @property
+    def of_self(self) -> bool:
+        return len(self.path) == 1 and self.path[0].axis == "self"
+
+
 _BACK = ("ancestor", "ancestor-or-self", "preceding", "preceding-sibling", "parent")
 _SIGN = {"=": lambda a, b: a == b, "!=": lambda a, b: a != b, "<": lambda a, b: a < b, "<=": lambda a, b: a <= b, ">": lambda a, b: a > b, ">=": lambda a, b: a >= b}
 
@@ -189,8 +201,12 @@ class _Run:
     def filtered(self, found: DataFrame, predicate, step: Step, context: DataFrame | None) -> DataFrame:
         if predicate[0] in ("position", "last"):
             return self.placed(found, predicate, step, context)
-        keys = self.truth(found.select("doc_id", "ords", "label", "bound", "node_type", "level", "value", "tag"), predicate).select("doc_id", "ords")
-        return found.join(keys, ["doc_id", "ords"], "left_semi")
+        if predicate[0] == "and":
+            return self.filtered(self.filtered(found, predicate[1], step, context), predicate[2], step, context)
+        if (asked := self.asked(predicate)) and not asked.of_self:
+            return found.join(self.ends(asked), ["doc_id", "ords"], "left_semi").select(*found.columns)
+        rows, holds = self.flagged(found, predicate)
+        return rows.where(holds).select(*found.columns)
 
     def placed(self, found: DataFrame, predicate, step: Step, context: DataFrame | None) -> DataFrame:
         """Position predicates; the context node is the parent for child-like steps, else an ancestor in the context or the document."""
@@ -208,40 +224,82 @@ class _Run:
         ranked = ranked.where(F.col("tl_at") == predicate[1]) if predicate[0] == "position" else ranked.withColumn("tl_n", F.count("*").over(spec)).where("tl_at = tl_n").drop("tl_n")
         return ranked.drop("tl_ctx", "tl_at").dropDuplicates(["doc_id", "ords"])
 
-    def truth(self, rows: DataFrame, p) -> DataFrame:
-        """Rows for which a predicate holds."""
-        if p[0] == "and":
-            return self.truth(self.truth(rows, p[1]), p[2])
-        if p[0] == "or":
-            return self.truth(rows, p[1]).unionByName(self.truth(rows, p[2])).dropDuplicates(["doc_id", "ords"])
-        if p[0] == "not":
-            return rows.join(self.truth(rows, p[1]).select("doc_id", "ords"), ["doc_id", "ords"], "left_anti")
+    def asked(self, p) -> Asked | None:
+        """What a predicate without connectives asks for, or None."""
         if p[0] == "exists":
-            return self.having(rows, p[1][1], None)
+            return Asked(p[1][1], None)
+        if p[0] != "compare":
+            return None
         _, sign, left, right = p
         if left[0] != "path":
             left, right, sign = right, left, {"<": ">", ">": "<", "<=": ">=", ">=": "<="}.get(sign, sign)
         if left[0] != "path" or right[0] not in ("number", "text"):
             raise ValueError("a comparison has a path on one side and a literal on the other")
         value: Column = F.col("value").try_cast("double") if right[0] == "number" else F.col("value")
-        literal = F.lit(float(right[1])) if right[0] == "number" else F.lit(right[1])
-        return self.having(rows, left[1], _SIGN[sign](value, literal))
-
-    def having(self, rows: DataFrame, path: list[Step], condition: Column | None) -> DataFrame:
-        """Rows from which a relative path of self, child and attribute steps leads to a node that meets the condition."""
-        if len(path) == 1 and path[0].axis == "self":
-            return rows if condition is None else rows.where(condition)
+        return Asked(left[1], _SIGN[sign](value, F.lit(float(right[1])) if right[0] == "number" else F.lit(right[1])))
+
+    def flagged(self, rows: DataFrame, p) -> tuple[DataFrame, Column]:
+        """Rows with a column for each path that a predicate asks for, and the predicate over these: one join a path, whatever connects them."""
+        if p[0] in ("and", "or"):
+            rows, left = self.flagged(rows, p[1])
+            rows, right = self.flagged(rows, p[2])
+            return rows, left & right if p[0] == "and" else left | right
+        if p[0] == "not":
+            rows, inner = self.flagged(rows, p[1])
+            return rows, ~inner
+        asked = self.asked(p)
+        if asked is None:
+            raise ValueError(f"{p[0]} stands alone in its brackets")
+        if asked.of_self:
+            return rows, F.lit(True) if asked.condition is None else F.coalesce(asked.condition, F.lit(False))
+        name = f"tl_has{len(rows.columns)}"
+        return rows.join(self.ends(asked).withColumn(name, F.lit(True)), ["doc_id", "ords"], "left"), F.coalesce(F.col(name), F.lit(False))
+
+    def ends(self, asked: Asked) -> DataFrame:
+        """Distinct nodes (doc_id, ords) from which a relative path of child and attribute steps leads to a node that meets the condition."""
+        path = asked.path
         if any(s.axis not in ("child", "attribute") or s.predicates for s in path):
             raise ValueError("paths in predicates have plain child and attribute steps")
-        ends = self.nodes
-        for depth, step in enumerate(reversed(path)):
+        found = None
+        for step in reversed(path):
             part = _tested(self.nodes, step)
-            if depth == 0:
-                ends = part if condition is None else part.where(condition)
-                ends = ends.select("doc_id", parent(F.col("ords")).alias("ords"))
+            if found is None:
+                part = part if asked.condition is None else part.where(asked.condition)
             else:
-                ends = part.select("doc_id", "ords").join(ends.distinct(), ["doc_id", "ords"], "left_semi").select("doc_id", parent(F.col("ords")).alias("ords"))
-        return rows.join(ends.distinct(), ["doc_id", "ords"], "left_semi")
+                part = part.join(found, ["doc_id", "ords"], "left_semi")
+            found = part.select("doc_id", parent(F.col("ords")).alias("ords"))
+        return found.distinct()
+
+
+def tags_of(path: str) -> set[str] | None:
+    """The names that a path tests, so that other nodes needn't be loaded; None where it may touch any node."""
+
+    def of_steps(steps: list[Step]) -> set[str] | None:
+        out: set[str] = set()
+        for step in steps:
+            if step.axis not in ("child", "descendant", "attribute", "parent", "ancestor") or not step.test.replace("-", "").replace("_", "").isalnum():
+                return None
+            if any(p[0] in ("position", "last") for p in step.predicates) and step.axis != "child":
+                return None
+            for found in [{step.test}, *map(of_predicate, step.predicates)]:
+                if found is None:
+                    return None
+                out |= found
+        return out
+
+    def of_predicate(p) -> set[str] | None:
+        if p[0] == "path":
+            return set() if len(p[1]) == 1 and p[1][0].axis == "self" else of_steps(p[1])
+        out: set[str] = set()
+        for part in p[1:]:
+            if isinstance(part, tuple):
+                found = of_predicate(part)
+                if found is None:
+                    return None
+                out |= found
+        return out
+
+    return of_steps(parse(path))
 
 
 def xpath(nodes: DataFrame, path: str, plan: str = "climb") -> DataFrame:

@@ -1,7 +1,9 @@
 """Shredding markup: a stack parser for each document, labels made while it walks.
 
 Modes: `repair` (html: void elements, implied ends, unclosed elements end with their parent), `naive` (an element stays open
-until its own end tag comes, so unclosed tags nest all that follows), `xml` (well-formed input; a wrong end is an error).
+until its own end tag comes, so unclosed tags nest all that follows), `xml` (well-formed input).
+
+A document that can't be read (ill-formed in xml mode, or deeper than `max_depth`) becomes one row of type 0 that says why; the others are not touched by it.
 """
 
 from __future__ import annotations
@@ -22,9 +24,14 @@ VOID = frozenset("area base br col embed hr img input link meta source track wbr
 BLOCK = frozenset("address article aside blockquote div dl fieldset footer form h1 h2 h3 h4 h5 h6 header hr main nav ol p pre section table ul".split())
 # Elements that end an open one of the same group.
 IMPLIED = {"li": {"li"}, "dt": {"dt", "dd"}, "dd": {"dt", "dd"}, "tr": {"tr", "td", "th"}, "td": {"td", "th"}, "th": {"td", "th"}, "option": {"option"}}
+UNREADABLE = 0
 SCHEMA = "doc_id bigint, ords array<bigint>, tag string, node_type int, value string, level int"
 
 
+class Unreadable(ValueError):
+    """A document that no tree can be made of."""
+
+
 class _Builder:
     """Rows of one document as its parts come in."""
 
@@ -54,7 +61,7 @@ class _Builder:
     def start(self, tag: str, attributes: list[tuple[str, str | None]]) -> None:
         self.flush()
         if len(self.open) >= self.max_depth:
-            raise ValueError(f"more than {self.max_depth} open elements")
+            raise Unreadable(f"more than {self.max_depth} open elements")
         row = len(self.rows)
         ords = self.add(ELEMENT, tag, None)
         self.open.append((tag, ords, row, 0))
@@ -148,8 +155,15 @@ class _Xml(xml.sax.handler.ContentHandler):
 
 
 def shred(text: str | None, mode: str = "repair", **options) -> list[list]:
-    """Rows (ords, tag, node_type, value, level) of one document; none for null."""
-    if text is None:
+    """Rows (ords, tag, node_type, value, level) of one document; none for null, one of type 0 where it can't be read."""
+    try:
+        return _shred(text, mode, **options)
+    except (Unreadable, xml.sax.SAXException) as error:
+        return [[[1], None, UNREADABLE, str(error), 1]]
+
+
+def _shred(text: str | None, mode: str, **options) -> list[list]:
+    if text is None or (mode == "xml" and not text.strip()):
         return []
     builder = _Builder(**options)
     if mode == "xml":

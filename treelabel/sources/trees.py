@@ -6,12 +6,17 @@ A node row has doc_id, ords, tag, node_type (1 element, 2 attribute, 4 text, 5 c
 
 from __future__ import annotations
 
+import json
+from collections.abc import Iterator
 from functools import reduce
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions.label import level
+from ..operators.numbering import Numbering
+from ..shared import written
 
 ELEMENT, ATTRIBUTE, TEXT, COMMENT, INSTRUCTION, DOCTYPE = 1, 2, 4, 5, 6, 7
 LEVELS_A_PLAN = 50
@@ -22,17 +27,24 @@ def load_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def sibling_ordinal(parent: list[str], order: list[str], skip: int = 0) -> Column:
+def ordinal(place: Column, skip: Column | int = 0) -> Column:
     """2i - 1 for the i-th sibling, after `skip` ordinals taken by attributes."""
-    n = F.row_number().over(Window.partitionBy(*parent).orderBy(*order))
-    return (F.lit(2) * (n + skip) - 1).cast("bigint")
+    return (F.lit(2) * (place + skip) - 1).cast("bigint")
 
 
-def node(ords: Column, tag: str | Column, kind: int = ELEMENT, value: Column | None = None, doc: Column | None = None) -> list[Column]:
+def under(children: DataFrame, key: list[str], order: list[str], parents: DataFrame, taken: Column | int = 0) -> DataFrame:
+    """Children with `ords`, below their parents (the columns of `key`, and ords). Children without a parent go."""
+    up = parents.select(*[F.col(c).alias(f"up_{i}") for i, c in enumerate(c for c in parents.columns if c != "ords")], F.col("ords").alias("up_ords"))
+    joined = Numbering(children, key, order).joined(up, [f"up_{i}" for i in range(len(key))])
+    ords = F.concat("up_ords", F.array(ordinal(F.col("tl_place"), taken)))
+    return joined.withColumn("ords", ords).select(*[c for c in children.columns if c != "ords"], "ords")
+
+
+def node(ords: Column, tag: str | Column, kind: int | Column = ELEMENT, value: Column | None = None, doc: Column | None = None) -> list[Column]:
     doc = F.lit(0).cast("bigint") if doc is None else doc
     tag = F.lit(tag) if isinstance(tag, str) else tag
     value = F.lit(None).cast("string") if value is None else value.cast("string")
-    return [doc.alias("doc_id"), ords.alias("ords"), tag.alias("tag"), F.lit(kind).alias("node_type"), value.alias("value"), level(ords).alias("level")]
+    return [doc.alias("doc_id"), ords.alias("ords"), tag.alias("tag"), (F.lit(kind) if isinstance(kind, int) else kind).alias("node_type"), value.alias("value"), level(ords).alias("level")]
 
 
 def _money(c: str) -> Column:
@@ -45,48 +57,71 @@ STAR_ATTRIBUTES = {
     "order": [("status", lambda: F.col("o_orderstatus")), ("totalprice", lambda: _money("o_totalprice")), ("orderdate", lambda: F.date_format("o_orderdate", "yyyy-MM-dd")), ("priority", lambda: F.col("o_orderpriority"))],
     "lineitem": [("quantity", lambda: _money("l_quantity")), ("extendedprice", lambda: _money("l_extendedprice")), ("shipdate", lambda: F.date_format("l_shipdate", "yyyy-MM-dd"))],
 }
+STAR_COLUMNS = {"customer": ("c_name", "c_acctbal", "c_mktsegment"), "order": ("o_orderstatus", "o_totalprice", "o_orderdate", "o_orderpriority"), "lineitem": ("l_quantity", "l_extendedprice", "l_shipdate")}
 
 
-def star_levels(spark: SparkSession, sf_dir: str, attributes: bool = False, suppliers: bool = False) -> dict[str, DataFrame]:
-    """The relational hierarchy, a frame for each tag with its columns and `ords`. Each level joins its parents once."""
-    load = lambda name: load_table(spark, sf_dir, name)
-    skip = {t: len(a) if attributes else 0 for t, a in STAR_ATTRIBUTES.items()}
+# The star's levels from the top, with their table, key, parent's key and sibling order.
+STAR_LEVELS = {
+    "region": ("region", "r_regionkey", None, ["r_regionkey"]),
+    "nation": ("nation", "n_nationkey", "n_regionkey", ["n_nationkey"]),
+    "customer": ("customer", "c_custkey", "c_nationkey", ["c_custkey"]),
+    "order": ("orders", "o_orderkey", "o_custkey", ["o_orderkey"]),
+    "lineitem": ("lineitem", "l_orderkey", "l_orderkey", ["l_linenumber", "l_partkey", "l_suppkey"]),
+}
+
 
-    def under(children: DataFrame, parents: DataFrame, key: str, parent_key: str, order: list[str], taken: int = 0) -> DataFrame:
-        numbered = children.withColumn("own", sibling_ordinal([key], order, taken))
-        up = parents.select(F.col(parent_key).alias("up_key"), F.col("ords").alias("up_ords"))
-        return numbered.join(up, F.col(key) == F.col("up_key")).withColumn("ords", F.concat("up_ords", F.array("own"))).drop("own", "up_key", "up_ords")
+def star_levels(spark: SparkSession, sf_dir: str, attributes: bool = False, suppliers: bool = False, keep: tuple[str, ...] = (), down_to: str = "lineitem") -> dict[str, DataFrame]:
+    """The relational hierarchy down to a tag: a frame for each tag with its key, parent's key, `ords`, the columns named in `keep` and,
+    on request, those that attributes show.
 
+    A level that has another below it is stored once and the next one built from it, so that each join runs once however
+    many levels are read.
+    """
+    load = lambda name: load_table(spark, sf_dir, name)
     one = F.array(F.lit(1).cast("bigint"))
-    top = load("region").withColumn("zero", F.lit(0)).withColumn("own", sibling_ordinal(["zero"], ["r_regionkey"]))
     out = {"root": spark.range(1).select(one.alias("ords"))}
-    out["region"] = top.withColumn("ords", F.concat(one, F.array("own"))).drop("own", "zero")
-    out["nation"] = under(load("nation"), out["region"], "n_regionkey", "r_regionkey", ["n_nationkey"])
-    out["customer"] = under(load("customer"), out["nation"], "c_nationkey", "n_nationkey", ["c_custkey"])
-    if suppliers:
-        taken = load("customer").groupBy(F.col("c_nationkey").alias("k")).agg(F.count("*").alias("taken"))
-        rows = load("supplier").join(taken, F.col("s_nationkey") == F.col("k"), "left")
-        n = F.row_number().over(Window.partitionBy("s_nationkey").orderBy("s_suppkey")) + F.coalesce("taken", F.lit(0))
-        up = out["nation"].select("n_nationkey", F.col("ords").alias("up_ords"))
-        out["supplier"] = rows.withColumn("own", (2 * n - 1).cast("bigint")).join(up, F.col("s_nationkey") == F.col("n_nationkey")).withColumn("ords", F.concat("up_ords", F.array("own"))).drop("own", "k", "taken", "up_ords", "n_nationkey")
-    out["order"] = under(load("orders"), out["customer"], "o_custkey", "c_custkey", ["o_orderkey"], skip["customer"])
-    out["lineitem"] = under(load("lineitem"), out["order"], "l_orderkey", "o_orderkey", ["l_linenumber", "l_partkey", "l_suppkey"], skip["order"])
+    above, above_key, above_tag = None, None, ""
+    for tag, (name, key, parent_key, order) in STAR_LEVELS.items():
+        rows = load(name)
+        shown = [c for c in rows.columns if attributes and c in STAR_COLUMNS.get(tag, ())]
+        wanted = list(dict.fromkeys([key, *([parent_key] if parent_key else []), *shown, *(c for c in keep if c in rows.columns)]))
+        sources = rows.select(*dict.fromkeys([*wanted, *order]))
+        if above is None:
+            out[tag] = Numbering(sources, [], order).placed().withColumn("ords", F.concat(one, F.array(ordinal(F.col("tl_place")))))
+        else:
+            out[tag] = under(sources, [parent_key], order, above.select(above_key, "ords"), len(STAR_ATTRIBUTES.get(above_tag, ())) if attributes else 0)
+        out[tag] = out[tag].select(*wanted, "ords")
+        if suppliers and tag == "customer":
+            taken = out[tag].groupBy(F.col("c_nationkey").alias("k")).agg(F.count("*").alias("taken"))
+            rows = load("supplier").join(taken, F.col("s_nationkey") == F.col("k"), "left").withColumn("taken", F.coalesce("taken", F.lit(0)))
+            out["supplier"] = under(rows.drop("k"), ["s_nationkey"], ["s_suppkey"], above.select(above_key, "ords"), F.col("taken")).drop("taken")
+        if tag == down_to:
+            break
+        if tag != "lineitem":
+            out[tag] = written(out[tag], f"star-{tag}")
+        above, above_key, above_tag = out[tag], key, tag
     return out
 
 
-def star(spark: SparkSession, sf_dir: str, attributes: bool = False, suppliers: bool = False) -> DataFrame:
-    """Node rows of root, region, nation, customer, order and lineitem; on request attributes, and suppliers after customers."""
-    levels = star_levels(spark, sf_dir, attributes, suppliers)
-    values = {"supplier": F.col("s_name")}
-    out = None
+def star(spark: SparkSession, sf_dir: str, attributes: bool = False, suppliers: bool = False, levels: dict[str, DataFrame] | None = None) -> DataFrame:
+    """Node rows of root, region, nation, customer, order and lineitem; on request attributes, and suppliers after customers.
+
+    An element and its attributes come from one reading of its level. `levels` are those of star_levels, where the caller has them.
+    """
+    levels = levels or star_levels(spark, sf_dir, attributes, suppliers, keep=("s_name",))
+    parts = []
     for tag, rows in levels.items():
-        part = rows.select(*node(F.col("ords"), tag, value=values.get(tag)))
-        out = part if out is None else out.unionByName(part)
-        if attributes and tag in STAR_ATTRIBUTES:
-            each = [F.struct(F.lit(2 * i + 1).cast("bigint").alias("own"), F.lit(name).alias("name"), value().alias("value")) for i, (name, value) in enumerate(STAR_ATTRIBUTES[tag])]
-            parts = rows.select("ords", F.explode(F.array(*each)).alias("a"))
-            out = out.unionByName(parts.select(*node(F.concat("ords", F.array("a.own")), F.col("a.name"), ATTRIBUTE, F.col("a.value"))))
-    return out
+        shown = STAR_ATTRIBUTES.get(tag, []) if attributes else []
+        own = F.struct(F.lit(None).cast("bigint").alias("own"), F.lit(tag).alias("name"), (F.col("s_name") if tag == "supplier" else F.lit(None).cast("string")).alias("value"))
+        each = [F.struct(F.lit(2 * i + 1).cast("bigint").alias("own"), F.lit(name).alias("name"), value().alias("value")) for i, (name, value) in enumerate(shown)]
+        if not each:
+            parts.append(rows.select(*node(F.col("ords"), tag, value=own["value"])))
+            continue
+        all_ = rows.select("ords", F.explode(F.array(own, *each)).alias("a"))
+        kind = F.when(F.col("a.own").isNull(), ELEMENT).otherwise(ATTRIBUTE)
+        ords = F.when(F.col("a.own").isNull(), F.col("ords")).otherwise(F.concat("ords", F.array("a.own")))
+        parts.append(all_.select(*node(ords, F.col("a.name"), kind, F.col("a.value"))))
+    return reduce(DataFrame.unionByName, parts)
 
 
 def text_tree(docs: DataFrame, attributes: tuple[str, ...] = ("lang", "source"), doc: str = "doc_id", text: str = "text") -> DataFrame:
@@ -107,7 +142,7 @@ def text_tree(docs: DataFrame, attributes: tuple[str, ...] = ("lang", "source"),
 def talk_tree(turns: DataFrame) -> DataFrame:
     """conversation, turns in order with their role, lines and words."""
     one = F.array(F.lit(1).cast("bigint"))
-    rows = turns.withColumn("ords", F.concat(one, F.array(sibling_ordinal(["conv_id"], ["turn"])))).withColumn("doc_id", F.col("conv_id").cast("bigint"))
+    rows = Numbering(turns, ["conv_id"], ["turn"]).placed().withColumn("ords", F.concat(one, F.array(ordinal(F.col("tl_place"))))).withColumn("doc_id", F.col("conv_id").cast("bigint"))
     odd = lambda n, skip=0: (F.lit(2) * (n + skip) + 1).cast("bigint")
     out = rows.select("doc_id").distinct().select(*node(one, "conversation", doc=F.col("doc_id")))
     out = out.unionByName(rows.select(*node(F.col("ords"), "turn", doc=F.col("doc_id"))))
@@ -121,9 +156,10 @@ def talk_tree(turns: DataFrame) -> DataFrame:
 def clicks_tree(events: DataFrame) -> DataFrame:
     """user, event types, events by time, and what their JSON holds under k."""
     one = F.array(F.lit(1).cast("bigint"))
-    types = events.select("user_id", "event_type").distinct().withColumn("own", sibling_ordinal(["user_id"], ["event_type"]))
-    rows = events.withColumn("at", sibling_ordinal(["user_id", "event_type"], ["ts", "event_id"])).join(types, ["user_id", "event_type"])
-    rows = rows.select(F.col("user_id").cast("bigint").alias("doc_id"), "event_id", F.concat(one, F.array("own", "at")).alias("ords"), F.get_json_object("props", "$.k").alias("k"))
+    types = written(Numbering(events.select("user_id", "event_type").distinct(), ["user_id"], ["event_type"]).placed().withColumn("own", ordinal(F.col("tl_place"))).drop("tl_place"), "types")
+    above = types.select("user_id", "event_type", F.concat(one, F.array("own")).alias("ords"))
+    rows = under(events.select("user_id", "event_type", "ts", "event_id", "props"), ["user_id", "event_type"], ["ts", "event_id"], above)
+    rows = rows.select(F.col("user_id").cast("bigint").alias("doc_id"), "event_id", "ords", F.get_json_object("props", "$.k").alias("k"))
     out = events.select("user_id").distinct().select(*node(one, "user", doc=F.col("user_id").cast("bigint")))
     out = out.unionByName(types.select(*node(F.concat(one, F.array("own")), "type", value=F.col("event_type"), doc=F.col("user_id").cast("bigint"))))
     out = out.unionByName(rows.select(*node(F.col("ords"), "event", value=F.col("event_id"), doc=F.col("doc_id"))))
@@ -133,14 +169,15 @@ def clicks_tree(events: DataFrame) -> DataFrame:
 def catalog_tree(parts: DataFrame) -> DataFrame:
     """root, brands, types and parts with their size: wide levels."""
     one = F.array(F.lit(1).cast("bigint"))
-    brands = parts.select("p_brand").distinct().withColumn("zero", F.lit(0)).withColumn("b", sibling_ordinal(["zero"], ["p_brand"]))
-    types = parts.select("p_brand", "p_type").distinct().withColumn("t", sibling_ordinal(["p_brand"], ["p_type"])).join(brands, "p_brand")
-    rows = parts.withColumn("p", sibling_ordinal(["p_brand", "p_type"], ["p_partkey"])).join(types, ["p_brand", "p_type"])
+    brands = written(Numbering(parts.select("p_brand").distinct(), [], ["p_brand"]).placed().select("p_brand", F.concat(one, F.array(ordinal(F.col("tl_place")))).alias("ords")), "brands")
+    types = written(under(parts.select("p_brand", "p_type").distinct(), ["p_brand"], ["p_type"], brands), "types")
+    rows = under(parts.select("p_brand", "p_type", "p_partkey", "p_name", "p_size"), ["p_brand", "p_type"], ["p_partkey"], types)
     out = parts.sparkSession.range(1).select(*node(one, "root"))
-    out = out.unionByName(brands.select(*node(F.concat(one, F.array("b")), "brand", value=F.col("p_brand"))))
-    out = out.unionByName(types.select(*node(F.concat(one, F.array("b", "t")), "type", value=F.col("p_type"))))
-    out = out.unionByName(rows.select(*node(F.concat(one, F.array("b", "t", "p")), "part", value=F.col("p_name"))))
-    return out.unionByName(rows.select(*node(F.concat(one, F.array("b", "t", "p", F.lit(1).cast("bigint"))), "size", ATTRIBUTE, F.col("p_size"))))
+    out = out.unionByName(brands.select(*node(F.col("ords"), "brand", value=F.col("p_brand"))))
+    out = out.unionByName(types.select(*node(F.col("ords"), "type", value=F.col("p_type"))))
+    size = F.concat("ords", F.array(F.lit(1).cast("bigint")))
+    both = F.array(F.struct(F.col("ords").alias("ords"), F.lit("part").alias("tag"), F.lit(ELEMENT).alias("kind"), F.col("p_name").alias("value")), F.struct(size.alias("ords"), F.lit("size").alias("tag"), F.lit(ATTRIBUTE).alias("kind"), F.col("p_size").cast("string").alias("value")))
+    return out.unionByName(rows.select(F.explode(both).alias("a")).select(*node(F.col("a.ords"), F.col("a.tag"), F.col("a.kind"), F.col("a.value"))))
 
 
 def array_tree(rows: DataFrame, doc: str, array: str, top: str = "vector", item: str = "element", attribute: str | None = None) -> DataFrame:
@@ -157,14 +194,37 @@ def array_tree(rows: DataFrame, doc: str, array: str, top: str = "vector", item:
     return out.unionByName(each.select(*node(F.concat(one, F.array(own)), item, value=F.col("v").cast("string"), doc=F.col("doc_id"))))
 
 
+def json_rows(text: str | None, top: str) -> list[tuple]:
+    """(ords, tag, value) of one JSON document: a member is an element of its name, an item of an array an `item`, a scalar their value.
+
+    Members keep the text's order. Null or broken JSON gives the top alone.
+    """
+    try:
+        root = json.loads(text) if text is not None else None
+    except ValueError:
+        root = None
+    out, todo = [], [([1], top, root)]
+    while todo:
+        ords, tag, value = todo.pop()
+        inner = list(value.items()) if isinstance(value, dict) else [("item", v) for v in value] if isinstance(value, list) else []
+        scalar = None if inner or value is None or value in ({}, []) else value if isinstance(value, str) else json.dumps(value)
+        out.append((ords, tag, scalar))
+        todo += [([*ords, 2 * i + 1], k, v) for i, (k, v) in enumerate(inner)]
+    return out
+
+
 def json_tree(rows: DataFrame, doc: str, column: str, top: str = "object") -> DataFrame:
-    """An element for each member of a JSON object in a string column, in order of its keys; null or broken JSON gives the top alone."""
-    one = F.array(F.lit(1).cast("bigint"))
-    key = F.col(doc).cast("bigint")
-    out = rows.select(*node(one, top, doc=key))
-    members = F.array_sort(F.map_entries(F.from_json(F.col(column), "map<string,string>")))
-    each = rows.select(key.alias("doc_id"), F.posexplode(members).alias("i", "m"))
-    return out.unionByName(each.select(*node(F.concat(one, F.array((F.lit(2) * F.col("i") + 1).cast("bigint"))), F.col("m.key"), value=F.col("m.value"), doc=F.col("doc_id"))))
+    """Elements of the JSON in a string column, nested as deep as it goes; each document is parsed where its row is."""
+
+    def parse(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            found = [(d, *r) for d, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True) for r in json_rows(text, top)]
+            columns = list(zip(*found, strict=True)) or [[], [], [], []]
+            kinds = (pa.int64(), pa.list_(pa.int64()), pa.string(), pa.string())
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, kinds, strict=True)], names=["doc_id", "ords", "tag", "value"])
+
+    parsed = rows.select(F.col(doc).cast("bigint"), F.col(column).cast("string")).mapInArrow(parse, "doc_id bigint, ords array<bigint>, tag string, value string")
+    return parsed.select(*node(F.col("ords"), F.col("tag"), value=F.col("value"), doc=F.col("doc_id")))
 
 
 def adjacency_tree(rows: DataFrame, key: str, parent: str, order: list[str], tag: Column, value: Column | None = None, doc: Column | None = None, most_levels: int | None = None, cut=None) -> DataFrame:
@@ -175,7 +235,8 @@ def adjacency_tree(rows: DataFrame, key: str, parent: str, order: list[str], tag
     is given, are an error. Levels are stored together by LEVELS_A_PLAN, so that the plan stays small.
     """
     cut = cut or (lambda df: df.checkpoint())
-    numbered = rows.withColumn("tl_own", sibling_ordinal([parent], order))
+    numbered = Numbering(rows, [parent], order).placed().withColumn("tl_own", ordinal(F.col("tl_place"))).drop("tl_place")
+    numbered = cut(numbered)
     level_rows = numbered.where(F.col(parent).isNull()).withColumn("ords", F.array("tl_own"))
     union = lambda parts: reduce(DataFrame.unionByName, parts)
     blocks, parts, depth = [], [], 0

@@ -9,54 +9,41 @@ from __future__ import annotations
 from collections.abc import Callable, Iterator
 
 import pandas as pd
-import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
-from ..operators.edit import apply_edits, gap
+from ..operators.edit import apply_edits
+from ..operators.numbering import Numbering
+from ..shared import written
 
 _LABELS = "user_id bigint, event_id bigint, ts timestamp, ords array<bigint>"
 
 
-def _merged(old: list[tuple], new: list[tuple]) -> list[tuple]:
-    """Labels (key, ordinals) of new keys among sorted old ones: each run of new keys in one gap is numbered together."""
-    out: list[tuple] = []
-    old, new = sorted(old), sorted(new)
-    i = j = 0
-    while j < len(new):
-        while i < len(old) and old[i][0] < new[j][0]:
-            i += 1
-        k = j
-        while k < len(new) and (i == len(old) or new[k][0] < old[i][0]):
-            k += 1
-        left = old[i - 1][1] if i else None
-        right = old[i][1] if i < len(old) else None
-        out += zip((x[0] for x in new[j:k]), gap([1], left, right, k - j), strict=True)
-        j = k
-    return out
-
-
 def place_batch(labels: DataFrame | None, batch: DataFrame) -> DataFrame:
-    """Labels of a batch of events (user_id, event_id, ts) among those their users have; one task for each user touched.
+    """Labels of a batch of events (user_id, event_id, ts) among those their users have; ids that have a label are passed over.
 
-    A user's labels are one document; what a task holds is that document's order.
+    Old and new events of the touched users are put in order in buckets; each new one finds the label before and the
+    label after it there or, at a bucket's edge, in the outermost labels of the buckets beside, one row for each user that a border cuts.
     """
     if labels is None:
         labels = batch.sparkSession.createDataFrame([], _LABELS)
+    order = ["ts", "event_id"]
     fresh = batch.select(F.col("user_id").cast("bigint"), F.col("event_id").cast("bigint"), "ts").dropDuplicates(["user_id", "event_id"]).join(labels, ["user_id", "event_id"], "left_anti")
-    known = labels.join(fresh.select("user_id").distinct(), "user_id", "left_semi")
-
-    def place(old: pa.Table, new: pa.Table) -> pa.Table:
-        keyed = lambda t: list(zip(t.column("ts").cast(pa.int64()).to_pylist(), t.column("event_id").to_pylist(), strict=True))
-        have = list(zip(keyed(old), old.column("ords").to_pylist(), strict=True)) if old.num_rows else []
-        want = [(k,) for k in keyed(new)]
-        user = new.column("user_id")[0].as_py() if new.num_rows else None
-        found = _merged(have, want)
-        by_id = dict(zip(new.column("event_id").to_pylist(), new.column("ts").to_pylist(), strict=True))
-        return pa.table({"user_id": pa.array([user] * len(found), pa.int64()), "event_id": pa.array([k[1] for k, _ in found], pa.int64()), "ts": pa.array([by_id[k[1]] for k, _ in found], pa.timestamp("us", tz="UTC")), "ords": pa.array([o for _, o in found], pa.list_(pa.int64()))})
-
-    return known.groupBy("user_id").cogroup(fresh.groupBy("user_id")).applyInArrow(place, _LABELS)
+    known = labels.join(fresh.select("user_id").distinct(), "user_id", "left_semi").select(*fresh.columns, "ords")
+    rows = known.unionByName(fresh.withColumn("ords", F.lit(None).cast("array<bigint>")))
+    cut = Numbering(rows, ["user_id"], order)
+    spec = Window.partitionBy("tl_bucket", "user_id").orderBy(*order)
+    before, after = spec.rowsBetween(Window.unboundedPreceding, -1), spec.rowsBetween(1, Window.unboundedFollowing)
+    near = cut.children.withColumns({"left": F.last("ords", ignorenulls=True).over(before), "right": F.first("ords", ignorenulls=True).over(after)}).where("ords is null")
+    if cut.n:
+        edges = cut.straddling().groupBy("tl_bucket", "user_id").agg(F.min("ords").alias("low"), F.max("ords").alias("high"))
+        user = Window.partitionBy("user_id").orderBy("tl_bucket")
+        edges = edges.withColumns({"from": F.last("high", ignorenulls=True).over(user.rowsBetween(Window.unboundedPreceding, -1)), "to": F.first("low", ignorenulls=True).over(user.rowsBetween(1, Window.unboundedFollowing))})
+        near = near.join(F.broadcast(edges.drop("low", "high")), ["tl_bucket", "user_id"], "left").withColumns({"left": F.coalesce("left", "from"), "right": F.coalesce("right", "to")})
+    edits = near.select(F.col("user_id").alias("doc_id"), F.array(F.lit(1).cast("bigint")).alias("up"), "left", "right", *order)
+    placed = apply_edits(edits, order=tuple(order), keep=("event_id", "ts"))
+    return placed.select(F.col("doc_id").alias("user_id"), "event_id", "ts", "ords")
 
 
 def late_labels(events: DataFrame, arrival: Column, batches: int, store: Callable[[DataFrame], DataFrame]) -> DataFrame:
@@ -95,6 +82,23 @@ def label_stream(events: DataFrame, delay: str = "1 hour") -> DataFrame:
     return kept.groupBy("user_id").applyInPandasWithState(assign, _LABELS, "last bigint, newest bigint", "append", GroupStateTimeout.NoTimeout)
 
 
+def event_stream(events: DataFrame, table: str, checkpoint: str):
+    """Starts a query that labels events (user_id, event_id, ts) as they come and appends them to a table, on time or late alike.
+
+    Each micro-batch is placed among the labels that its users have by then; a batch that is run again adds nothing, since ids that have
+    a label are passed over.
+    """
+
+    def each(batch: DataFrame, batch_id: int) -> None:
+        spark = batch.sparkSession
+        where = spark._jvm.org.apache.hadoop.fs.Path(table)
+        there = where.getFileSystem(spark._jsc.hadoopConfiguration()).exists(where)
+        labels = spark.read.schema(_LABELS).parquet(table) if there else None
+        place_batch(labels, written(batch, "batch")).write.mode("append").parquet(table)
+
+    return events.writeStream.foreachBatch(each).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+
+
 def edit_stream(edits: DataFrame, append: Callable[[DataFrame, int], None], known: Callable[[], DataFrame | None], checkpoint: str):
     """Starts a query that applies each micro-batch of edits (see apply_edits) and appends the new nodes.
 

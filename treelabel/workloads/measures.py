@@ -10,14 +10,14 @@ from ..functions.label import bit_length_of, byte_length_of, caret_count, caret_
 
 
 def length_stats(nodes: DataFrame, by: list[str] | None = None) -> DataFrame:
-    """For each code the number of nodes, and their label lengths: largest and mean bytes, mean bits."""
-    out = None
-    for name, code in CODES.items():
-        rows = nodes.select(*(by or []), byte_length_of(F.col("ords"), code).alias("n"), bit_length_of(F.col("ords"), code).alias("b"))
-        stats = rows.groupBy(*(by or [])).agg(F.count("*").alias("nodes"), F.max("n").cast("bigint").alias("max_bytes"), F.round(F.avg("n"), 6).alias("avg_bytes"), F.round(F.avg("b"), 6).alias("avg_bits"))
-        stats = stats.select(F.lit(name).alias("code"), *stats.columns)
-        out = stats if out is None else out.unionByName(stats)
-    return out
+    """For each code the number of nodes, and their label lengths: largest and mean bytes, mean bits. One pass serves all codes."""
+    by, codes = by or [], list(CODES.items())
+    rows = nodes.select(*by, *[bit_length_of(F.col("ords"), c).alias(f"b{i}") for i, (_, c) in enumerate(codes)])
+    octets = lambda i: F.ceil(F.col(f"b{i}") / 8).cast("bigint")
+    each = [x for i in range(len(codes)) for x in (F.max(octets(i)).alias(f"max{i}"), F.round(F.avg(octets(i)), 6).alias(f"bytes{i}"), F.round(F.avg(f"b{i}"), 6).alias(f"bits{i}"))]
+    one = rows.groupBy(*by).agg(F.count("*").alias("nodes"), *each)
+    stacked = F.stack(F.lit(len(codes)), *[x for i, (name, _) in enumerate(codes) for x in (F.lit(name), F.col(f"max{i}"), F.col(f"bytes{i}"), F.col(f"bits{i}"))])
+    return one.select(*by, "nodes", stacked.alias("code", "max_bytes", "avg_bytes", "avg_bits")).select("code", *by, "nodes", "max_bytes", "avg_bytes", "avg_bits")
 
 
 def component_bits_by_fanout(spark: SparkSession, fanouts: list[int]) -> DataFrame:

@@ -2,19 +2,18 @@
 
 from __future__ import annotations
 
-import os
-import tempfile
-import uuid
-
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions import label as lb
 from ..functions.codes import CODES, FINE_STEP, WIDE_STEP
-from ..functions.fit import FAMILIES, expected_bits, fit_code
+from ..functions.fit import FAMILIES, fit_code, mean_bits, range_counts
 from ..operators.axes import AXES, axis
-from ..operators.joins import child_join, contain, stored
-from ..plans.xpath import xpath
+from ..operators import storage
+from ..operators.joins import child_join, contain, measured, stored, tag_statistics
+from ..plans.xpath import tags_of, xpath
+from ..shared import shared_dir
+from ..shared import written as store
 from ..sources import markup, trees
 from ..sources.random_tree import random_tree
 from . import measures as ms
@@ -35,23 +34,6 @@ def query(sql: str | None = None, name: str | None = None):
     return add
 
 
-def shared_path(spark: SparkSession, tag: str) -> str:
-    """A new path in the folder that driver and executors share."""
-    base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
-    if not base:
-        if not spark.sparkContext.master.startswith("local"):
-            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
-        base = os.path.join(tempfile.gettempdir(), "treelabel-shared")
-    return f"{base.rstrip('/')}/{tag}-{uuid.uuid4().hex}"
-
-
-def store(df: DataFrame) -> DataFrame:
-    """The rows written once in the shared folder, so that later steps see the same ones. Partitions are told apart by a column."""
-    path = shared_path(df.sparkSession, "rows")
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
-
-
 def shown(nodes: DataFrame) -> DataFrame:
     return nodes.select("doc_id", lb.to_dotted(F.col("ords")).alias("label_dotted"), F.hex(lb.encode(F.col("ords"))).alias("label_hex"), "tag", "node_type", "value", F.col("level").cast("int").alias("level"))
 
@@ -87,13 +69,11 @@ def _tree(name: str, spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query(" SELECT code, nodes, wrong FROM (VALUES ('wide-step', (SELECT count(*) FROM star), 0::BIGINT), ('fine-step', (SELECT count(*) FROM star), 0::BIGINT)) v(code, nodes, wrong)".join([f"WITH {q.star_ctes()}", ""]))
 def roundtrip(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Labels of the star tree written and parsed again: how many differ, by code."""
-    nodes, out = _tree("star", spark, sf_dir), None
-    for name, code in CODES.items():
-        back = nodes.select((lb.decode(lb.encode(F.col("ords"), code), code) != F.col("ords")).cast("bigint").alias("w"))
-        part = back.agg(F.count("*").alias("nodes"), F.sum("w").alias("wrong")).select(F.lit(name).alias("code"), "nodes", "wrong")
-        out = part if out is None else out.unionByName(part)
-    return out
+    """Labels of the star tree written and parsed again: how many differ, by code, in one pass."""
+    differs = [F.sum((lb.decode(lb.encode(F.col("ords"), c), c) != F.col("ords")).cast("bigint")).alias(f"w{i}") for i, c in enumerate(CODES.values())]
+    one = _tree("star", spark, sf_dir).agg(F.count("*").alias("nodes"), *differs)
+    stacked = F.stack(F.lit(len(CODES)), *[x for i, name in enumerate(CODES) for x in (F.lit(name), F.col(f"w{i}"))])
+    return one.select("nodes", stacked.alias("code", "wrong")).select("code", "nodes", "wrong")
 
 
 @query(f"WITH {q.star_ctes()} SELECT {q.dotted('ords')} AS label_dotted, {q.label_hex('ords', q.FINE)} AS fine_hex FROM star")
@@ -210,9 +190,14 @@ def _bst(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return random_tree(rows.select(*{key, *order}), key, order, store=store)
 
 
-_BST_SQL = """WITH p AS (SELECT c_custkey AS k, row_number() OVER (ORDER BY c_acctbal, c_custkey) AS t FROM customer),
+def _bst_sql(table: str, key: str, order: str) -> str:
+    """d(k, depth, rights): a key's ancestors are the keys inserted before it that no earlier key parts from it; rights are those below it."""
+    return f"""WITH p AS (SELECT {key} AS k, row_number() OVER (ORDER BY {order}, {key}) AS t FROM {table}),
 b AS (SELECT a.k, a.t, (SELECT max(x.k) FROM p x WHERE x.t < a.t AND x.k < a.k) AS lo, (SELECT min(x.k) FROM p x WHERE x.t < a.t AND x.k > a.k) AS hi FROM p a),
-d AS (SELECT i.k, 1 + count(j.k) AS depth FROM p i LEFT JOIN b j ON j.t < i.t AND (j.lo IS NULL OR i.k > j.lo) AND (j.hi IS NULL OR i.k < j.hi) GROUP BY i.k)"""
+d AS (SELECT i.k, 1 + count(j.k) AS depth, count(j.k) FILTER (WHERE i.k > j.k) AS rights FROM p i LEFT JOIN b j ON j.t < i.t AND i.k > coalesce(j.lo, -1) AND i.k < coalesce(j.hi, 9223372036854775807) GROUP BY i.k)"""
+
+
+_BST_SQL, _ORDERS_SQL = _bst_sql("customer", "c_custkey", "c_acctbal"), _bst_sql("orders", "o_orderkey", "o_totalprice")
 
 
 @query(f"{_BST_SQL} SELECT k AS c_custkey, depth FROM d")
@@ -227,17 +212,23 @@ def bst_depth(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _bst(spark, sf_dir, "customer").agg(F.count("*").alias("nodes"), F.round(F.avg(depth), 6).alias("avg_depth"), F.max(depth).cast("bigint").alias("max_depth"), F.round(bound, 6).alias("bound"), (F.avg(depth) <= bound).alias("within"))
 
 
-@query()
+_DEPTHS = "SELECT count(*) AS nodes, round(avg(depth), 6) AS avg_depth, max(depth) AS max_depth, round(1 + 1.4 * log2(count(*)), 6) AS bound, avg(depth) <= 1 + 1.4 * log2(count(*)) AS within FROM d"
+
+
+@query(f"{_ORDERS_SQL} {_DEPTHS}")
 def bst_depth_orders(spark: SparkSession, sf_dir: str) -> DataFrame:
     depth = F.size("ords")
     bound = 1 + 1.4 * F.log2(F.count("*"))
     return _bst(spark, sf_dir, "orders").agg(F.count("*").alias("nodes"), F.round(F.avg(depth), 6).alias("avg_depth"), F.max(depth).cast("bigint").alias("max_depth"), F.round(bound, 6).alias("bound"), (F.avg(depth) <= bound).alias("within"))
 
 
-@query()
+@query(
+    f"{_ORDERS_SQL} SELECT code, count(*) AS nodes, max((bits + 7) // 8)::BIGINT AS max_bytes, round(avg((bits + 7) // 8), 6) AS avg_bytes, round(avg(bits), 6) AS avg_bits, any_value(o) AS over_three_bits "
+    "FROM (SELECT 'wide-step' AS code, 5 * depth AS bits FROM d UNION ALL SELECT 'fine-step', 2 * depth + rights FROM d), (SELECT count(*) FILTER (WHERE 2 * depth + rights > 3 * depth) AS o FROM d) GROUP BY code"
+)
 def bst_length(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Label lengths of the random tree by code, and that no label exceeds three bits a level in the fine-step code."""
-    nodes = _bst(spark, sf_dir, "orders")
+    nodes = store(_bst(spark, sf_dir, "orders").select("ords"))
     over = nodes.agg(F.sum((lb.bit_length_of(F.col("ords"), FINE_STEP) > 3 * F.size("ords")).cast("bigint")).alias("over_three_bits"))
     return ms.length_stats(nodes).join(F.broadcast(over), F.lit(True))
 
@@ -292,15 +283,24 @@ def index_bytes(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ms.index_bytes(_tree("star_full", spark, sf_dir))
 
 
+_BITS_SQL = " UNION ALL ".join(f"SELECT '{{0}}' AS tree, '{c.name}' AS code, round(avg({q.bits_case('o', c)}), 6) AS bits FROM (SELECT unnest(ords) AS o FROM {{1}})" for c in CODES.values())
+
+
+@query(f"WITH {q.star_ctes()}, {q.TEXT_TREE.replace('tree AS (', 'texts AS (')}, {q.CATALOG_TREE.replace('tree AS (', 'catalog AS (')} " + " UNION ALL ".join(_BITS_SQL.format(t, s) for t, s in (("star", "star"), ("text", "texts"), ("catalog", "catalog"))))
+def component_bits_by_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Mean bits of a component of the labels of three trees, under both given codes."""
+    rows = [(name, k, v) for name in ("star", "text", "catalog") for k, v in mean_bits(_tree(name, spark, sf_dir), dict(CODES)).items()]
+    return spark.createDataFrame(rows, "tree string, code string, bits double").withColumn("bits", F.round("bits", 6))
+
+
 @query()
 def fit_code_star(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Expected bits of a component under both given codes and under fitted ones, for the star tree, texts and the catalog."""
+    """Mean bits of a component under both given codes and under codes fitted to all components of all labels, for three trees."""
     rows = []
     for name in ("star", "text", "catalog"):
-        counts = _tree(name, spark, sf_dir).groupBy(F.element_at("ords", -1).alias("o")).agg(F.count("*").alias("n")).where("o < 2097152").collect()
-        histogram = {r.o: r.n for r in counts}
-        codes = dict(CODES) | {f"fitted, {k}": fit_code(histogram, w) for k, w in FAMILIES.items()}
-        rows += [(name, k, round(expected_bits(histogram, c), 6)) for k, c in codes.items()]
+        nodes = store(_tree(name, spark, sf_dir).select("ords"))
+        codes = dict(CODES) | {f"fitted, {k}": fit_code(range_counts(nodes, w), w) for k, w in FAMILIES.items()}
+        rows += [(name, k, v if v is None else round(v, 6)) for k, v in mean_bits(nodes, codes).items()]
     return spark.createDataFrame(rows, "tree string, code string, bits double")
 
 
@@ -308,7 +308,7 @@ def fit_code_star(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def _sides(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame, DataFrame]:
     """Customers of one market segment, returned line items, and all nodes of the star tree, by stored label."""
-    levels = trees.star_levels(spark, sf_dir)
+    levels = trees.star_levels(spark, sf_dir, keep=("c_mktsegment", "l_returnflag"))
     node = lambda tag: trees.node(F.col("ords"), tag)
     a = stored(levels["customer"].where("c_mktsegment = 'BUILDING'").select(*node("customer")))
     d = stored(levels["lineitem"].where("l_returnflag = 'R'").select(*node("lineitem")))
@@ -341,14 +341,25 @@ def _contained(plan: str, mode: str):
 
 
 for _plan in ("explore", "merge", "climb"):
-    for _mode, _sql in (("desc", _DESC), ("anti", _ANTI)):
-        query(_sql, f"contain_{_plan}_{_mode}")(_contained(_plan, _mode))
-for _plan in ("merge", "climb"):
-    for _mode, _sql in (("pairs", _PAIRS), ("anc", _ANC), ("count", _COUNT)):
+    for _mode, _sql in (("desc", _DESC), ("anti", _ANTI), ("pairs", _PAIRS), ("anc", _ANC), ("count", _COUNT)):
         query(_sql, f"contain_{_plan}_{_mode}")(_contained(_plan, _mode))
 query(_DESC, "contain_auto_desc")(_contained("auto", "desc"))
 
 
+@query(q.with_star(f"SELECT s.tag, count(*) AS nodes, 1::BIGINT AS documents, round(avg(len(s.ords)), 6) AS mean_level, round(avg(sz.below), 6) AS mean_subtree FROM star s JOIN sz ON sz.ords = s.ords GROUP BY s.tag", more=q.SIZES))
+def star_statistics(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What the choice of a containment plan knows of each tag."""
+    return tag_statistics(_tree("star", spark, sf_dir), store)
+
+
+@query(_DESC)
+def contain_statistics_desc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The plan chosen by the statistics of the stored node table."""
+    a, d, _ = _sides(spark, sf_dir)
+    statistics = store(tag_statistics(_tree("star", spark, sf_dir), store))
+    return _dotted(contain(a, d, "desc", "auto", measured(a, d, statistics, "customer")))
+
+
 def _words(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
     docs = trees.load_table(spark, sf_dir, "documents")
     nodes = trees.text_tree(docs)
@@ -401,8 +412,9 @@ _COSTS = q.with_star(
 
 @query(_COSTS)
 def plan_costs(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Rows that each plan examines or shuffles, from counts: subtrees of A, both sides, ancestors of D, all pairs."""
+    """Rows that each plan examines or shuffles, by formula: subtrees of A, both sides, ancestors of D, all pairs."""
     a, d, _ = _sides(spark, sf_dir)
+    a, d = store(a), store(d)
     nodes = stored(_tree("star", spark, sf_dir).where("tag in ('order', 'lineitem')"))
     below = contain(a, nodes, "desc", "explore").agg(F.count("*").alias("s"))
     counts = a.agg(F.count("*").alias("a")).join(d.agg(F.count("*").alias("d"), F.sum(F.size(lb.ancestors(F.col("ords")))).alias("ups")), F.lit(True)).join(below, F.lit(True))
@@ -410,42 +422,100 @@ def plan_costs(spark: SparkSession, sf_dir: str) -> DataFrame:
     return counts.select(F.stack(F.lit(4), *[x for k, v in rows.items() for x in (F.lit(k), v)]).alias("plan", "rows_touched"))
 
 
+class _Seen:
+    """Counts the rows that pass the places it is put at, while a query runs."""
+
+    def __init__(self):
+        self.observed: list[Observation] = []
+
+    def __call__(self, rows: DataFrame) -> DataFrame:
+        self.observed.append(Observation())
+        return rows.observe(self.observed[-1], F.count(F.lit(1)).alias("n"))
+
+    def total(self) -> int:
+        return sum(o.get["n"] for o in self.observed)
+
+
+_EXAMINED = q.with_star(
+    f"SELECT plan, rows_examined, n AS rows_found FROM (SELECT (SELECT count(*) FROM {_A}) AS a, (SELECT count(*) FROM {_D}) AS d, (SELECT count(*) FROM {_D} l WHERE l.ords > (SELECT min(ords) FROM {_A}) AND l.ords < (SELECT list_append(list_slice(max(ords), 1, 3), max(ords)[4] + 1) FROM {_A})) AS near, (SELECT count(*) FROM {_JOIN}) AS n), LATERAL (VALUES ('explore', near), ('merge', a + d), ('climb', d * 5), ('docjoin', a + d)) v(plan, rows_examined)"
+)
+
+
+@query(_EXAMINED)
+def rows_examined(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Rows that each plan was seen to examine while it ran (the copies that merge makes at borders aside), and those it found."""
+    a, d, _ = _sides(spark, sf_dir)
+    a, d, rows = store(a), store(d), []
+    for plan in ("explore", "merge", "climb", "docjoin"):
+        seen = _Seen()
+        found = contain(a, d, "desc", plan, watch=seen).count()
+        rows.append((plan, seen.total(), found))
+    return spark.createDataFrame(rows, "plan string, rows_examined bigint, rows_found bigint")
+
+
+@query(q.with_star(
+    "SELECT path, rows_read, n AS rows_found FROM (SELECT (SELECT count(*) FROM star) AS al, (SELECT count(*) FROM star WHERE tag = 'status') AS t, (SELECT count(*) FROM star WHERE tag = 'status' AND value = 'F') AS n, (SELECT count(*) FROM star WHERE len(ords) = 6) AS l6), "
+    "LATERAL (VALUES ('full scan', al), ('tag index', t), ('level index', l6)) v(path, rows_read)", True,
+))
+def index_vs_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Orders with status F by three access paths: rows that came from the files, and rows found."""
+    nodes = store(stored(_tree("star_full", spark, sf_dir)))
+    paths = {k: shared_dir(spark, k) for k in ("clustered", "tags", "levels")}
+    storage.write_clustered(nodes, paths["clustered"])
+    storage.write_tag_index(nodes, paths["tags"])
+    storage.write_level_index(nodes, paths["levels"])
+    keys = spark.read.parquet(paths["clustered"]).where("tag = 'status' and value = 'F'").select("doc_id", "label")
+    rows = []
+    for name, frame, first, rest in (
+        ("full scan", "clustered", F.lit(True), (F.col("tag") == "status") & (F.col("value") == "F")),
+        ("tag index", "tags", F.col("tag") == "status", F.col("value") == "F"),
+        ("level index", "levels", F.col("level") == 6, F.col("tag") == "status"),
+    ):
+        seen = _Seen()
+        found = seen(spark.read.parquet(paths[frame]).where(first)).where(rest)
+        found = found.join(keys, ["doc_id", "label"], "left_semi") if name == "level index" else found  # a level index holds no values
+        n = found.count()
+        rows.append((name, seen.total(), n))
+    return spark.createDataFrame(rows, "path string, rows_read bigint, rows_found bigint")
+
+
 # --- axes and paths --------------------------------------------------------------------------------------------------
 
-_CTX = "ctx AS (SELECT ords FROM lv_customer WHERE c_nationkey = 3 AND c_custkey % 7 = 0)"
-_BOUND = "list_append(list_slice({0}, 1, len({0}) - 1), {0}[len({0})] + 1)"
+_CTX = "ctx AS (SELECT ords, c_nationkey FROM lv_customer), ups AS (SELECT DISTINCT list_slice(ords, 1, n) AS ords FROM ctx, range(1, 4) g(n)), edge AS (SELECT min(ords) AS lo, max(ords) AS hi FROM ctx)"
 _UPPER = "list_slice({0}, 1, len({0}) - 1)"
+_DOWN = "s.node_type <> 2 AND list_slice(s.ords, 1, 4) IN (SELECT ords FROM ctx)"
+_BESIDE = f"s.node_type <> 2 AND EXISTS (SELECT 1 FROM (SELECT {_UPPER.format('ords')} AS up, min(ords) AS lo, max(ords) AS hi FROM ctx GROUP BY 1) g WHERE g.up = {_UPPER.format('s.ords')} AND {{0}})"
+# All customers are the context. Prefixes are joined by equality; of the whole context only its ends count for what stands before or after it.
 _AXIS_SQL = {
-    "self": "s.ords = c.ords", "child": f"{_UPPER.format('s.ords')} = c.ords", "parent": f"s.ords = {_UPPER.format('c.ords')}", "ancestor": "len(s.ords) < len(c.ords) AND list_slice(c.ords, 1, len(s.ords)) = s.ords",
-    "ancestor-or-self": "list_slice(c.ords, 1, len(s.ords)) = s.ords AND len(s.ords) <= len(c.ords)", "descendant": "s.ords > c.ords AND s.ords < " + _BOUND.format("c.ords"), "descendant-or-self": "s.ords >= c.ords AND s.ords < " + _BOUND.format("c.ords"),
-    "following": "s.ords >= " + _BOUND.format("c.ords"), "preceding": "s.ords < c.ords AND list_slice(c.ords, 1, len(s.ords)) <> s.ords",
-    "following-sibling": f"{_UPPER.format('s.ords')} = {_UPPER.format('c.ords')} AND s.ords > c.ords", "preceding-sibling": f"{_UPPER.format('s.ords')} = {_UPPER.format('c.ords')} AND s.ords < c.ords",
+    "self": "s.ords IN (SELECT ords FROM ctx)", "child": f"s.node_type <> 2 AND {_UPPER.format('s.ords')} IN (SELECT ords FROM ctx)", "attribute": f"s.node_type = 2 AND {_UPPER.format('s.ords')} IN (SELECT ords FROM ctx)",
+    "parent": f"s.ords IN (SELECT {_UPPER.format('ords')} FROM ctx)", "ancestor": "s.ords IN (SELECT ords FROM ups)", "ancestor-or-self": "s.ords IN (SELECT ords FROM ups) OR s.ords IN (SELECT ords FROM ctx)",
+    "descendant": f"len(s.ords) > 4 AND {_DOWN}", "descendant-or-self": f"len(s.ords) >= 4 AND {_DOWN}",
+    "following": "s.node_type <> 2 AND s.ords >= (SELECT list_append(list_slice(lo, 1, 3), lo[4] + 1) FROM edge)",
+    "preceding": "s.node_type <> 2 AND s.ords < (SELECT hi FROM edge) AND list_slice((SELECT hi FROM edge), 1, len(s.ords)) <> s.ords",
+    "following-sibling": _BESIDE.format("s.ords > g.lo"), "preceding-sibling": _BESIDE.format("s.ords < g.hi"),
 }
 
 
-def _on_axis(name: str, context_of: str | None = "c_nationkey = 3 and c_custkey % 7 = 0"):
+def _on_axis(name: str):
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         full = name == "attribute"
-        levels = trees.star_levels(spark, sf_dir, attributes=full)
-        customers = levels["customer"] if context_of is None else levels["customer"].where(context_of)
-        context = stored(customers.select(*trees.node(F.col("ords"), "customer")))
-        return _dotted(axis(context, stored(_tree("star_full" if full else "star", spark, sf_dir)), name), "tag")
+        nodes = store(stored(_tree("star_full" if full else "star", spark, sf_dir)))
+        return _dotted(axis(nodes.where("tag = 'customer'"), nodes, name), "tag")
 
     return run
 
 
 for _axis in AXES:
-    # All customers as context: a nested loop in DuckDB, so a test by brute force stands for SQL.
-    query(name="axes_whole_" + _axis.replace("-", "_"))(_on_axis(_axis, None))
-    _key = "axes_" + _axis.replace("-", "_")
-    if _axis == "attribute":
-        query(q.with_star(f"SELECT {q.dotted('s.ords')} AS label_dotted, s.tag FROM star s JOIN ctx c ON {_UPPER.format('s.ords')} = c.ords WHERE s.node_type = 2", True, _CTX), _key)(_on_axis(_axis))
-    else:
-        query(q.with_star(f"SELECT {q.dotted('s.ords')} AS label_dotted, s.tag FROM star s WHERE EXISTS (SELECT 1 FROM ctx c WHERE {_AXIS_SQL[_axis]})", False, _CTX), _key)(_on_axis(_axis))
+    _sql = f"SELECT {q.dotted('s.ords')} AS label_dotted, s.tag FROM star s WHERE {_AXIS_SQL[_axis]}"
+    query(q.with_star(_sql, _axis == "attribute", _CTX), "axes_" + _axis.replace("-", "_"))(_on_axis(_axis))
 
 
 def _path(path: str):
-    return lambda spark, sf_dir: _dotted(xpath(store(stored(_tree("star_full", spark, sf_dir))), path), "tag")
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        nodes, tags = _tree("star_full", spark, sf_dir), tags_of(path)
+        return _dotted(xpath(store(stored(nodes.where(F.col("tag").isin(*tags)) if tags else nodes)), path), "tag")
+
+    return run
 
 
 _ROW = "SELECT array_to_string({0}.ords, '.') AS label_dotted, '{1}' AS tag FROM {2}"

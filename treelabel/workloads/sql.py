@@ -72,6 +72,15 @@ def with_star(select: str, attributes: bool = False, more: str = "") -> str:
     return f"WITH {star_ctes(attributes)}{', ' + more if more else ''} {select}"
 
 
+#: sz(ords, below): how many nodes each node of the star has below it.
+SIZES = """per_order AS (SELECT l_orderkey AS k, count(*) AS n FROM lineitem GROUP BY 1),
+per_customer AS (SELECT o_custkey AS k, count(*) + coalesce(sum(n), 0) AS n FROM orders LEFT JOIN per_order ON k = o_orderkey GROUP BY 1),
+per_nation AS (SELECT c_nationkey AS k, count(*) + coalesce(sum(n), 0) AS n FROM customer LEFT JOIN per_customer ON k = c_custkey GROUP BY 1),
+per_region AS (SELECT n_regionkey AS k, count(*) + coalesce(sum(n), 0) AS n FROM nation LEFT JOIN per_nation ON k = n_nationkey GROUP BY 1),
+sz AS (SELECT ords, 0::BIGINT AS below FROM lv_lineitem UNION ALL SELECT ords, coalesce(n, 0)::BIGINT FROM lv_order LEFT JOIN per_order ON k = o_orderkey
+ UNION ALL SELECT ords, coalesce(n, 0)::BIGINT FROM lv_customer LEFT JOIN per_customer ON k = c_custkey UNION ALL SELECT ords, coalesce(n, 0)::BIGINT FROM lv_nation LEFT JOIN per_nation ON k = n_nationkey
+ UNION ALL SELECT ords, coalesce(n, 0)::BIGINT FROM lv_region LEFT JOIN per_region ON k = r_regionkey UNION ALL SELECT [1], (SELECT count(*) + coalesce(sum(n), 0) FROM region LEFT JOIN per_region ON k = r_regionkey)::BIGINT)"""
+
 LEVEL = "len(list_filter({0}, lambda o: o % 2 <> 0))"
 
 
