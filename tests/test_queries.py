@@ -144,3 +144,17 @@ def test_common_ancestors_of_all_orders(spark):
     lca = lambda a, b: a[: next((k for k, (x, y) in enumerate(zip(a, b, strict=False)) if x != y), len(a))]
     want = sorted((dotted(o), dotted(at[k + 7]), dotted(lca(o, at[k + 7]))) for k, o in at.items() if k + 7 in at)
     assert want and sorted((r.a, r.b, r.lca) for r in QUERIES["common_ancestors"](spark, DATA).collect()) == want
+
+
+def test_scans_grow_with_predicates_one_by_one(spark):
+    from treelabel.operators.joins import stored
+    from treelabel.plans.xpath import tags_of, xpath
+    from treelabel.shared import written
+    from treelabel.sources.trees import star
+
+    nodes = written(stored(star(spark, DATA, True).where("tag in ('order', 'status', 'priority')")))
+    scans = [_plan(xpath(nodes, "//order" + "[@status = 'F' or @priority = '1-URGENT']" * n)).count("FileScan") for n in range(5)]
+    steps = {b - a for a, b in zip(scans, scans[1:], strict=False)}
+    assert len(steps) == 1 and steps.pop() <= 4
+    assert tags_of("//a[b/@c = 'x' and not(@d)]/e[1]") == {"a", "b", "c", "d", "e"}
+    assert tags_of("//a/*") is tags_of("//a[text()]") is tags_of("//a/following::b") is tags_of("//a//b[1]") is None

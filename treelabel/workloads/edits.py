@@ -21,7 +21,11 @@ from .queries import _dotted, _tree, query
 
 # --- subtrees and storage --------------------------------------------------------------------------------------------
 
-@query(q.with_star(f"SELECT {q.dotted('n.ords')} AS label_dotted, count(*) AS n FROM lv_nation n JOIN lv_customer c ON c.c_nationkey = n.n_nationkey JOIN (SELECT c_custkey AS k FROM lv_customer UNION ALL SELECT o_custkey FROM lv_order UNION ALL SELECT o_custkey FROM lv_lineitem l JOIN lv_order o ON l.l_orderkey = o.o_orderkey) x ON x.k = c.c_custkey GROUP BY 1"))
+@query(q.with_star((
+    f"SELECT {q.dotted('n.ords')} AS label_dotted, count(*) AS n FROM lv_nation n JOIN lv_customer c ON c.c_nationkey = n.n_nationkey "
+    f"JOIN (SELECT c_custkey AS k FROM lv_customer UNION ALL SELECT o_custkey FROM lv_order UNION ALL SELECT o_custkey "
+    f"FROM lv_lineitem l JOIN lv_order o ON l.l_orderkey = o.o_orderkey) x ON x.k = c.c_custkey GROUP BY 1"
+)))
 def subtree_count(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Descendants of every nation, as a difference of two running counts."""
     nodes = stored(_tree("star", spark, sf_dir))
@@ -37,7 +41,10 @@ def subtree_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _dotted(storage.descendants(spark.read.parquet(path), code.to_bytes([1, 3, 3]), code.to_bytes([1, 3, 4])), "tag")
 
 
-@query(q.with_star(f"SELECT {q.label_hex('s.ords', q.WIDE)} AS root, sz.below + 1 AS nodes, true AS together FROM star s JOIN sz ON sz.ords = s.ords WHERE s.tag IN ('nation', 'customer')", more=q.SIZES))
+@query(q.with_star((
+    f"SELECT {q.label_hex('s.ords', q.WIDE)} AS root, sz.below + 1 AS nodes, true AS together FROM star s JOIN sz ON sz.ords = s.ords "
+    f"WHERE s.tag IN ('nation', 'customer')"
+), more=q.SIZES))
 def clustering(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Of 16 clustered files, whether each nation's and customer's subtree lies in no more than its size needs, and one more at either end."""
     path = shared_dir(spark, "clustered")
@@ -89,7 +96,10 @@ def _ends(at: str, k: int):
 
 query(q.with_star(f"SELECT {q.dotted('list_append(up, coalesce(hi + 2, 1))')} AS label_dotted, 0::BIGINT AS seq FROM kids", more=_KIDS), "insert_last")(_ends("last", 1))
 query(q.with_star(f"SELECT {q.dotted('list_append(up, coalesce(lo - 2, 1))')} AS label_dotted, 0::BIGINT AS seq FROM kids", more=_KIDS), "insert_first")(_ends("first", 1))
-query(q.with_star("SELECT array_to_string(list_append(up, CASE WHEN lo IS NULL THEN s * 2 + 1 ELSE lo - 6 + 2 * s END), '.') AS label_dotted, s::BIGINT AS seq FROM kids, range(0, 3) r(s)", more=_KIDS), "insert_first_3")(_ends("first", 3))
+query(q.with_star((
+    "SELECT array_to_string(list_append(up, CASE WHEN lo IS NULL THEN s * 2 + 1 "
+    "ELSE lo - 6 + 2 * s END), '.') AS label_dotted, s::BIGINT AS seq FROM kids, range(0, 3) r(s)"
+), more=_KIDS), "insert_first_3")(_ends("first", 3))
 
 
 def _gaps(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -112,14 +122,20 @@ def insert_k(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _dotted(edit.insert_between(_gaps(spark, sf_dir), 3), "seq")
 
 
-@query(q.with_star("SELECT array_to_string(list_concat(up, x), '.') AS label_dotted, len(up)::INT + len(x)::INT - 1 AS level FROM two, (VALUES ([2, 1]), ([2, 1, 1]), ([2, 1, 3])) v(x)", more=_TWO))
+@query(q.with_star((
+    "SELECT array_to_string(list_concat(up, x), '.') AS label_dotted, len(up)::INT + len(x)::INT - 1 AS level "
+    "FROM two, (VALUES ([2, 1]), ([2, 1, 1]), ([2, 1, 3])) v(x)"
+), more=_TWO))
 def insert_subtree(spark: SparkSession, sf_dir: str) -> DataFrame:
     roots = edit.insert_between(_gaps(spark, sf_dir))
     new = edit.insert_subtree(roots, [[1], [3]])
     return new.select(lb.to_dotted(F.col("ords")).alias("label_dotted"), lb.level(F.col("ords")).alias("level"))
 
 
-@query(q.with_star("SELECT array_to_string(list_concat(up, flatten(list_transform(range(0, r), lambda i: [2, 1]))), '.') AS label_dotted, r AS round, r AS carets FROM two, range(1, 6) g(r)", more=_TWO))
+@query(q.with_star((
+    "SELECT array_to_string(list_concat(up, flatten(list_transform(range(0, r), lambda i: [2, 1]))), '.') AS label_dotted, r AS round, r AS carets "
+    "FROM two, range(1, 6) g(r)"
+), more=_TWO))
 def nested_carets(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Five rounds of a subtree inserted between two children of the subtree inserted before: a caret more each round."""
     gaps, out = _gaps(spark, sf_dir), None
@@ -132,7 +148,10 @@ def nested_carets(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out
 
 
-_GROWN = "list_concat(up, CASE WHEN script = 'same side' THEN [2, 2 * r - 1]::BIGINT[] ELSE list_append(list_transform(range(0, (r + 1) // 2), lambda i: 2::BIGINT), CASE WHEN r % 2 = 1 THEN 1 ELSE 3 END) END)"
+_GROWN = (
+    "list_concat(up, CASE WHEN script = 'same side' THEN [2, 2 * r - 1]::BIGINT[] "
+    "ELSE list_append(list_transform(range(0, (r + 1) // 2), lambda i: 2::BIGINT), CASE WHEN r % 2 = 1 THEN 1 ELSE 3 END) END)"
+)
 
 
 @query(q.with_star(
@@ -154,7 +173,11 @@ def zigzag_growth(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ms.length_stats(out, ["script", "round"]).drop("avg_bits")
 
 
-@query(q.with_star("SELECT edit_id, array_to_string(list_concat(up, [2, i * 2 - 1]), '.') AS label_dotted FROM (SELECT e AS edit_id, up, row_number() OVER (PARTITION BY up ORDER BY e) AS i FROM (SELECT up, row_number() OVER (ORDER BY up) * 10 + s AS e FROM two, range(0, 4) g(s) QUALIFY true))", more=_TWO).replace("row_number() OVER (ORDER BY up) * 10 + s", "dense_rank() OVER (ORDER BY up) * 10 + s").replace(" QUALIFY true", ""))
+@query(q.with_star((
+    "SELECT edit_id, array_to_string(list_concat(up, [2, i * 2 - 1]), '.') AS label_dotted "
+    "FROM (SELECT e AS edit_id, up, row_number() OVER (PARTITION BY up ORDER BY e) AS i "
+    "FROM (SELECT up, row_number() OVER (ORDER BY up) * 10 + s AS e FROM two, range(0, 4) g(s) QUALIFY true))"
+), more=_TWO).replace("row_number() OVER (ORDER BY up) * 10 + s", "dense_rank() OVER (ORDER BY up) * 10 + s").replace(" QUALIFY true", ""))
 def edit_batch(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Four edits to each gap in one batch: numbered by edit id, one caret for each gap."""
     gaps = _gaps(spark, sf_dir)
@@ -163,7 +186,10 @@ def edit_batch(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _dotted(edit.apply_edits(edits), "edit_id")
 
 
-@query(q.with_star(f"SELECT {q.dotted('s.ords')} AS label_dotted, s.tag FROM star s WHERE NOT EXISTS (SELECT 1 FROM lv_customer c WHERE c.c_nationkey = 5 AND s.ords >= c.ords AND s.ords < list_append(list_slice(c.ords, 1, 3), c.own + 1))"))
+@query(q.with_star((
+    f"SELECT {q.dotted('s.ords')} AS label_dotted, s.tag FROM star s WHERE NOT EXISTS (SELECT 1 FROM lv_customer c "
+    f"WHERE c.c_nationkey = 5 AND s.ords >= c.ords AND s.ords < list_append(list_slice(c.ords, 1, 3), c.own + 1))"
+)))
 def delete_subtree(spark: SparkSession, sf_dir: str) -> DataFrame:
     levels = trees.star_levels(spark, sf_dir)
     nodes = stored(trees.star(spark, sf_dir, levels=levels))
@@ -172,8 +198,16 @@ def delete_subtree(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 @query(q.with_star(
-    "SELECT array_to_string(CASE WHEN m.old IS NULL THEN s.ords ELSE list_concat(m.new, list_slice(s.ords, 5, len(s.ords))) END, '.') AS label_dotted, s.tag FROM star s LEFT JOIN m ON list_slice(s.ords, 1, 4) = m.old",
-    more="m AS (SELECT list_append(n.ords, 1) AS old, list_append(t.ords, t.hi + 2) AS new FROM lv_nation n, (SELECT n2.ords, max(c.own) AS hi FROM lv_nation n2 JOIN lv_customer c ON c.c_nationkey = n2.n_nationkey WHERE n2.n_nationkey = 7 GROUP BY n2.ords) t WHERE n.n_nationkey = 5)",
+    (
+        "SELECT array_to_string(CASE WHEN m.old IS NULL THEN s.ords "
+        "ELSE list_concat(m.new, list_slice(s.ords, 5, len(s.ords))) END, '.') AS label_dotted, s.tag FROM star s LEFT JOIN m "
+        "ON list_slice(s.ords, 1, 4) = m.old"
+    ),
+    more=(
+        "m AS (SELECT list_append(n.ords, 1) AS old, list_append(t.ords, t.hi + 2) AS new "
+        "FROM lv_nation n, (SELECT n2.ords, max(c.own) AS hi FROM lv_nation n2 JOIN lv_customer c ON c.c_nationkey = n2.n_nationkey "
+        "WHERE n2.n_nationkey = 7 GROUP BY n2.ords) t WHERE n.n_nationkey = 5)"
+    ),
 ))
 def move_subtree(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The first customer of one nation, with all below it, becomes the last of another."""
@@ -219,7 +253,10 @@ def late_event_carets(spark: SparkSession, sf_dir: str) -> DataFrame:
 # --- flat labels -----------------------------------------------------------------------------------------------------
 
 _PRE = "pre AS (SELECT ords, tag, row_number() OVER (ORDER BY ords) AS r FROM star)"
-_ED = f"{_PRE}, ed AS (SELECT a.ords, a.tag, a.r, a.r + (SELECT count(*) FROM pre b WHERE b.ords > a.ords AND b.ords < {{0}}) AS e FROM pre a)".format("list_append(list_slice(a.ords, 1, len(a.ords) - 1), a.ords[len(a.ords)] + 1)")
+_ED = (
+    f"{_PRE}, ed AS (SELECT a.ords, a.tag, a.r, a.r + (SELECT count(*) FROM pre b WHERE b.ords > a.ords AND b.ords < {{0}}) AS e "
+    f"FROM pre a)"
+).format("list_append(list_slice(a.ords, 1, len(a.ords) - 1), a.ords[len(a.ords)] + 1)")
 
 
 @query(q.with_star(f"SELECT {q.dotted('ords')} AS label_dotted, (r * 2 - 1)::BIGINT AS flat, {q.label_hex('[r * 2 - 1]', q.WIDE)} AS flat_hex FROM pre", more=_PRE))
@@ -228,7 +265,10 @@ def flat_labels(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _dotted(rows, F.element_at("flat", 1).alias("flat"), F.hex(lb.encode(F.col("flat"))).alias("flat_hex"))
 
 
-@query(q.with_star(f"SELECT {q.dotted('p.ords')} AS label_dotted, (p.r * 2 - 1)::BIGINT AS flat, ((p.r + s.below) * 2 - 1)::BIGINT AS ed FROM pre p JOIN sz s ON s.ords = p.ords", more=f"{_PRE}, {q.SIZES}"))
+@query(q.with_star((
+    f"SELECT {q.dotted('p.ords')} AS label_dotted, (p.r * 2 - 1)::BIGINT AS flat, ((p.r + s.below) * 2 - 1)::BIGINT AS ed FROM pre p "
+    f"JOIN sz s ON s.ords = p.ords"
+), more=f"{_PRE}, {q.SIZES}"))
 def flat_ed(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _dotted(flat.with_ed(_tree("star", spark, sf_dir), store), F.element_at("flat", 1).alias("flat"), F.element_at("ed", 1).alias("ed"))
 
@@ -252,7 +292,10 @@ ranked AS (SELECT *, row_number() OVER (PARTITION BY tree ORDER BY ords) AS r FR
 sized AS (SELECT tree, len(ords) - 1 AS up, {q.label_bytes('ords', q.WIDE)} AS p, {q.label_bytes('[r * 2 - 1]', q.WIDE)} AS f, {q.label_bytes('[(r + below) * 2 - 1]', q.WIDE)} AS e FROM ranked)"""
 
 
-@query(q.with_star("SELECT tree, count(*) AS nodes, sum(p)::BIGINT AS path_bytes, sum(f)::BIGINT AS flat_bytes, sum(f + p)::BIGINT AS flat_with_path_bytes, sum(f + e)::BIGINT AS flat_with_ed_bytes, sum(up)::BIGINT AS accesses FROM sized GROUP BY tree", more=_FLAT_COST))
+@query(q.with_star((
+    "SELECT tree, count(*) AS nodes, sum(p)::BIGINT AS path_bytes, sum(f)::BIGINT AS flat_bytes, sum(f + p)::BIGINT AS flat_with_path_bytes, sum(f + e)::BIGINT AS flat_with_ed_bytes, sum(up)::BIGINT AS accesses "
+    "FROM sized GROUP BY tree"
+), more=_FLAT_COST))
 def flat_costs(spark: SparkSession, sf_dir: str) -> DataFrame:
     """What flat labels save and cost, on the star and on a chain of 135 levels: bytes of path labels alone, of flat ones alone, with the
     path column and with ED, and the extra accesses to the node table by which the path column finds all nodes' ancestors."""
@@ -328,7 +371,10 @@ def dewey_labels(spark: SparkSession, sf_dir: str) -> DataFrame:
     return schemes.dewey_label(_tree("star", spark, sf_dir)).select(F.array_join("dewey", ".").alias("dewey"), "tag")
 
 
-@query(q.with_star("SELECT count(*) AS nodes, sum(CASE WHEN d[1:2] = [1, 2] AND len(d) > 2 AND d[3] >= 2 THEN 1 ELSE 0 END)::BIGINT AS changed FROM (SELECT list_transform(ords, lambda o: (o + 1) // 2) AS d FROM star)"))
+@query(q.with_star((
+    "SELECT count(*) AS nodes, sum(CASE WHEN d[1:2] = [1, 2] AND len(d) > 2 AND d[3] >= 2 THEN 1 ELSE 0 END)::BIGINT AS changed "
+    "FROM (SELECT list_transform(ords, lambda o: (o + 1) // 2) AS d FROM star)"
+)))
 def dewey_insert(spark: SparkSession, sf_dir: str) -> DataFrame:
     """A new second nation in one region."""
     rows = schemes.dewey_insert(schemes.dewey_label(_tree("star", spark, sf_dir)), [1, 2], 2)
@@ -340,10 +386,17 @@ def dense_labels(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _dotted(schemes.dense_label(_tree("star", spark, sf_dir), store), "pre", "ed")
 
 
-_INSERTED = f"{_PRE}, {q.SIZES}, ranked AS (SELECT p.ords, p.r AS pre, p.r + s.below AS ed FROM pre p JOIN sz s ON s.ords = p.ords), place AS (SELECT ed + 1 AS rank FROM ranked WHERE ords = [1, 1, 3]::BIGINT[])"
+_INSERTED = (
+    f"{_PRE}, {q.SIZES}, ranked AS (SELECT p.ords, p.r AS pre, p.r + s.below AS ed FROM pre p JOIN sz s "
+    f"ON s.ords = p.ords), place AS (SELECT ed + 1 AS rank FROM ranked WHERE ords = [1, 1, 3]::BIGINT[])"
+)
 
 
-@query(q.with_star("SELECT array_to_string(ords, '.') AS label_dotted, pre + CASE WHEN pre >= rank THEN 1 ELSE 0 END AS new_pre, ed + CASE WHEN ed >= rank OR (ed = rank - 1 AND ords IN ([1]::BIGINT[], [1, 1]::BIGINT[], [1, 1, 3]::BIGINT[])) THEN 1 ELSE 0 END AS new_ed FROM ranked, place", more=_INSERTED))
+@query(q.with_star((
+    "SELECT array_to_string(ords, '.') AS label_dotted, pre + CASE WHEN pre >= rank THEN 1 ELSE 0 END AS new_pre, ed + CASE "
+    "WHEN ed >= rank OR (ed = rank - 1 AND ords IN ([1]::BIGINT[], [1, 1]::BIGINT[], [1, 1, 3]::BIGINT[])) THEN 1 ELSE 0 END AS new_ed "
+    "FROM ranked, place"
+), more=_INSERTED))
 def dense_insert(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Ranks and ends of all nodes after one nation got a new last customer."""
     ranked = store(schemes.dense_label(_tree("star", spark, sf_dir), store))
@@ -352,7 +405,11 @@ def dense_insert(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _dotted(schemes.dense_insert(ranked, up, rank), "new_pre", "new_ed")
 
 
-@query(q.with_star("SELECT array_to_string(ords, '.') AS label_dotted, CASE WHEN len(ords) > 1 THEN array_to_string(list_slice(ords, 1, len(ords) - 1), '.') ELSE '' END AS up, (ords[len(ords)] + 1) // 2 AS position FROM star"))
+@query(q.with_star((
+    "SELECT array_to_string(ords, '.') AS label_dotted, CASE "
+    "WHEN len(ords) > 1 THEN array_to_string(list_slice(ords, 1, len(ords) - 1), '.') "
+    "ELSE '' END AS up, (ords[len(ords)] + 1) // 2 AS position FROM star"
+)))
 def local_labels(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _dotted(schemes.local_label(_tree("star", spark, sf_dir)), lb.to_dotted(F.col("up")).alias("up"), "position")
 
@@ -366,14 +423,21 @@ def local_insert(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 # --- operators around ------------------------------------------------------------------------------------------------
 
-@query(q.with_star(f"SELECT {q.dotted('n.ords')} AS label_dotted, round(sum(l_extendedprice), 2) AS revenue, count(*) AS items FROM lv_lineitem l JOIN lv_order o ON l.l_orderkey = o.o_orderkey JOIN lv_customer c ON o.o_custkey = c.c_custkey JOIN lv_nation n ON c.c_nationkey = n.n_nationkey GROUP BY 1"))
+@query(q.with_star((
+    f"SELECT {q.dotted('n.ords')} AS label_dotted, round(sum(l_extendedprice), 2) AS revenue, count(*) AS items FROM lv_lineitem l "
+    f"JOIN lv_order o ON l.l_orderkey = o.o_orderkey JOIN lv_customer c ON o.o_custkey = c.c_custkey JOIN lv_nation n "
+    f"ON c.c_nationkey = n.n_nationkey GROUP BY 1"
+)))
 def rollup_by_ancestor(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Sums over each nation's subtree, grouped by the ancestor at level 3: no join is needed, the label holds the path."""
     items = trees.star_levels(spark, sf_dir, keep=("l_extendedprice",))["lineitem"].withColumn("top", lb.ancestor_at(F.col("ords"), 3))
     return items.groupBy("top").agg(F.round(F.sum("l_extendedprice"), 2).alias("revenue"), F.count("*").alias("items")).select(lb.to_dotted(F.col("top")).alias("label_dotted"), "revenue", "items")
 
 
-@query(q.with_star(f"SELECT {q.dotted('p.a')} AS a, {q.dotted('p.b')} AS b, array_to_string(list_slice(p.a, 1, len(list_filter(range(1, 6), lambda i: list_slice(p.a, 1, i) = list_slice(p.b, 1, i)))), '.') AS lca FROM (SELECT x.ords AS a, y.ords AS b FROM lv_order x JOIN lv_order y ON y.o_orderkey = x.o_orderkey + 7) p"))
+@query(q.with_star((
+    f"SELECT {q.dotted('p.a')} AS a, {q.dotted('p.b')} AS b, array_to_string(list_slice(p.a, 1, len(list_filter(range(1, 6), lambda i: list_slice(p.a, 1, i) = list_slice(p.b, 1, i)))), '.') AS lca "
+    f"FROM (SELECT x.ords AS a, y.ords AS b FROM lv_order x JOIN lv_order y ON y.o_orderkey = x.o_orderkey + 7) p"
+)))
 def common_ancestors(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The lowest node above each order and the one seven keys on."""
     orders = store(trees.star_levels(spark, sf_dir, down_to="order")["order"].select("o_orderkey", "ords"))
@@ -382,21 +446,32 @@ def common_ancestors(spark: SparkSession, sf_dir: str) -> DataFrame:
     return both.select(lb.to_dotted(F.col("x")).alias("a"), lb.to_dotted(F.col("y")).alias("b"), lb.to_dotted(lb.lca(F.col("x"), F.col("y"))).alias("lca"))
 
 
-@query(q.with_star("SELECT c_mktsegment AS segment, array_to_string(list_slice(lo, 1, (SELECT max(i) FROM range(0, 5) r(i) WHERE list_slice(lo, 1, i) = list_slice(hi, 1, i))), '.') AS lca FROM (SELECT c_mktsegment, min(ords) AS lo, max(ords) AS hi FROM lv_customer GROUP BY 1)"))
+@query(q.with_star((
+    "SELECT c_mktsegment AS segment, array_to_string(list_slice(lo, 1, (SELECT max(i) FROM range(0, 5) r(i) "
+    "WHERE list_slice(lo, 1, i) = list_slice(hi, 1, i))), '.') AS lca FROM (SELECT c_mktsegment, min(ords) AS lo, max(ords) AS hi "
+    "FROM lv_customer GROUP BY 1)"
+)))
 def group_common_ancestor(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The common ancestor of a group is that of its smallest and largest label."""
     rows = trees.star_levels(spark, sf_dir, keep=("c_mktsegment",), down_to="customer")["customer"].groupBy(F.col("c_mktsegment").alias("segment")).agg(F.min("ords").alias("lo"), F.max("ords").alias("hi"))
     return rows.select("segment", lb.to_dotted(lb.lca(F.col("lo"), F.col("hi"))).alias("lca"))
 
 
-@query(q.with_star("SELECT array_to_string(ords, '.') AS label_dotted, n FROM (SELECT c.ords, count(*) AS n FROM lv_customer c JOIN lv_order o ON o.o_custkey = c.c_custkey GROUP BY 1 ORDER BY n DESC, c.ords LIMIT 10)"))
+@query(q.with_star((
+    "SELECT array_to_string(ords, '.') AS label_dotted, n FROM (SELECT c.ords, count(*) AS n FROM lv_customer c JOIN lv_order o "
+    "ON o.o_custkey = c.c_custkey GROUP BY 1 ORDER BY n DESC, c.ords LIMIT 10)"
+)))
 def widest_customers(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The ten customers with most orders, in order: a top-k report."""
     orders = trees.star_levels(spark, sf_dir, down_to="order")["order"].groupBy(lb.parent(F.col("ords")).alias("ords")).agg(F.count("*").alias("n"))
     return _dotted(orders.orderBy(F.desc("n"), "ords").limit(10), "n")
 
 
-@query(q.with_star("SELECT array_to_string(l.ords, '.') AS label_dotted, array_to_string(lag(o.ords) OVER (PARTITION BY o.o_custkey ORDER BY o.ords), '.') AS before, row_number() OVER (PARTITION BY o.o_custkey ORDER BY o.ords) AS place FROM lv_order o JOIN lv_order l ON l.o_orderkey = o.o_orderkey"))
+@query(q.with_star((
+    "SELECT array_to_string(l.ords, '.') AS label_dotted, array_to_string(lag(o.ords) OVER (PARTITION BY o.o_custkey "
+    "ORDER BY o.ords), '.') AS before, row_number() OVER (PARTITION BY o.o_custkey ORDER BY o.ords) AS place FROM lv_order o "
+    "JOIN lv_order l ON l.o_orderkey = o.o_orderkey"
+)))
 def sibling_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Every order with the sibling before it and its place among them."""
     w = Window.partitionBy(lb.parent(F.col("ords"))).orderBy("ords")
@@ -404,7 +479,10 @@ def sibling_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _dotted(rows, lb.to_dotted(F.col("before")).alias("before"), "place")
 
 
-@query(q.with_star("SELECT array_to_string(l.ords, '.') AS label_dotted, array_to_string(o.ords, '.') AS nearest FROM lv_lineitem l JOIN lv_order o ON l.l_orderkey = o.o_orderkey"))
+@query(q.with_star((
+    "SELECT array_to_string(l.ords, '.') AS label_dotted, array_to_string(o.ords, '.') AS nearest FROM lv_lineitem l JOIN lv_order o "
+    "ON l.l_orderkey = o.o_orderkey"
+)))
 def nearest_preceding(spark: SparkSession, sf_dir: str) -> DataFrame:
     """As-of in document order: for every line item the last order before it, within its customer's rows."""
     rows = _tree("star", spark, sf_dir).where("tag in ('order', 'lineitem')").withColumn("top", lb.ancestor_at(F.col("ords"), 4))
@@ -413,13 +491,19 @@ def nearest_preceding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _dotted(found, lb.to_dotted(F.col("nearest")).alias("nearest"))
 
 
-@query(q.with_star("SELECT level, tag, grouping(level)::INT AS all_levels, grouping(tag)::INT AS all_tags, count(*) AS nodes FROM (SELECT len(ords)::INT AS level, tag FROM star) GROUP BY CUBE (level, tag)"))
+@query(q.with_star((
+    "SELECT level, tag, grouping(level)::INT AS all_levels, grouping(tag)::INT AS all_tags, count(*) AS nodes "
+    "FROM (SELECT len(ords)::INT AS level, tag FROM star) GROUP BY CUBE (level, tag)"
+)))
 def level_cube(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = _tree("star", spark, sf_dir).cube("level", "tag").agg(F.grouping("level").cast("int").alias("all_levels"), F.grouping("tag").cast("int").alias("all_tags"), F.count("*").alias("nodes"))
     return rows.select(F.col("level").cast("int").alias("level"), "tag", "all_levels", "all_tags", "nodes")
 
 
-@query(q.with_star("SELECT array_to_string(ords, '.') AS label_dotted FROM ((SELECT ords FROM lv_customer WHERE c_acctbal > 0 INTERSECT SELECT ords FROM lv_customer WHERE c_mktsegment = 'BUILDING') EXCEPT SELECT ords FROM lv_customer WHERE c_nationkey = 1)"))
+@query(q.with_star((
+    "SELECT array_to_string(ords, '.') AS label_dotted FROM ((SELECT ords FROM lv_customer WHERE c_acctbal > 0 INTERSECT SELECT ords "
+    "FROM lv_customer WHERE c_mktsegment = 'BUILDING') EXCEPT SELECT ords FROM lv_customer WHERE c_nationkey = 1)"
+)))
 def node_sets(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = trees.star_levels(spark, sf_dir, keep=("c_acctbal", "c_mktsegment"), down_to="customer")["customer"]
     pick = lambda condition: rows.where(condition).select("ords")
@@ -432,13 +516,19 @@ def event_hours(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rows.select("event_type", F.col("w.start").alias("hour"), "events", "total")
 
 
-@query(q.with_star("SELECT level, tag, count(*) AS nodes, grouping(tag)::INT AS all_tags FROM (SELECT len(ords)::INT AS level, tag FROM star) GROUP BY ROLLUP (level, tag)"))
+@query(q.with_star((
+    "SELECT level, tag, count(*) AS nodes, grouping(tag)::INT AS all_tags FROM (SELECT len(ords)::INT AS level, tag FROM star) "
+    "GROUP BY ROLLUP (level, tag)"
+)))
 def level_rollup(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = _tree("star", spark, sf_dir).rollup("level", "tag").agg(F.count("*").alias("nodes"), F.grouping("tag").cast("int").alias("all_tags"))
     return rows.select(F.col("level").cast("int").alias("level"), "tag", "nodes", "all_tags")
 
 
-@query(q.with_star(f"SELECT tag, quantile_cont(b, 0.5) AS median_bits, quantile_cont(b, 0.9) AS high_bits FROM (SELECT tag, {q.label_bits('ords', q.WIDE)} AS b FROM star) GROUP BY tag"))
+@query(q.with_star((
+    f"SELECT tag, quantile_cont(b, 0.5) AS median_bits, quantile_cont(b, 0.9) AS high_bits "
+    f"FROM (SELECT tag, {q.label_bits('ords', q.WIDE)} AS b FROM star) GROUP BY tag"
+)))
 def length_percentiles(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Exact percentiles of label lengths by tag, from counts of each length: few rows reach the second step, however many nodes."""
     lengths = _tree("star", spark, sf_dir).groupBy("tag", lb.bit_length_of(F.col("ords")).alias("b")).agg(F.count("*").alias("n"))
@@ -452,7 +542,11 @@ def salted_distinct(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rows.groupBy("event_type", "salt").agg(F.countDistinct("user_id").alias("n")).groupBy("event_type").agg(F.sum("n").alias("users"))
 
 
-@query("SELECT user_id, event_id, ntile(4) OVER (PARTITION BY user_id ORDER BY ts, event_id)::INT AS quarter, count(*) OVER (PARTITION BY user_id ORDER BY epoch_us(ts) RANGE BETWEEN 3600000000 PRECEDING AND CURRENT ROW) AS last_hour FROM events")
+@query((
+    "SELECT user_id, event_id, ntile(4) OVER (PARTITION BY user_id "
+    "ORDER BY ts, event_id)::INT AS quarter, count(*) OVER (PARTITION BY user_id "
+    "ORDER BY epoch_us(ts) RANGE BETWEEN 3600000000 PRECEDING AND CURRENT ROW) AS last_hour FROM events"
+))
 def event_quarters(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Each event's quarter among its user's, and how many of them the hour up to it had."""
     at = F.unix_micros(F.col("ts").cast("timestamp"))
@@ -462,7 +556,10 @@ def event_quarters(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rows.select("user_id", "event_id", F.ntile(4).over(user.orderBy("at", "event_id")).alias("quarter"), F.count("*").over(hour).alias("last_hour"))
 
 
-@query(q.with_star(f"SELECT {q.dotted('c.ords')} AS customer, {q.dotted('o.ords')} AS first_order FROM lv_customer c LEFT JOIN (SELECT o_custkey, min(ords) AS ords FROM lv_order GROUP BY 1) o ON o.o_custkey = c.c_custkey"))
+@query(q.with_star((
+    f"SELECT {q.dotted('c.ords')} AS customer, {q.dotted('o.ords')} AS first_order FROM lv_customer c LEFT "
+    f"JOIN (SELECT o_custkey, min(ords) AS ords FROM lv_order GROUP BY 1) o ON o.o_custkey = c.c_custkey"
+)))
 def first_children(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Each customer with its first order, or none: an outer join on the parent's path."""
     levels = trees.star_levels(spark, sf_dir, down_to="order")
@@ -471,7 +568,10 @@ def first_children(spark: SparkSession, sf_dir: str) -> DataFrame:
     return joined.select(lb.to_dotted(F.col("ords")).alias("customer"), lb.to_dotted(F.col("first")).alias("first_order"))
 
 
-@query("SELECT page_id, upper(substr(split_part(url, '/', 3), 1, 8)) AS host, length(url) AS url_chars, regexp_extract(url, '[^/]*$') AS leaf, translate(lower(split_part(url, '/', 3)), '.', '_') AS key FROM pages")
+@query((
+    "SELECT page_id, upper(substr(split_part(url, '/', 3), 1, 8)) AS host, length(url) AS url_chars, regexp_extract(url, '[^/]*$') AS leaf, translate(lower(split_part(url, '/', 3)), '.', '_') AS key "
+    "FROM pages"
+))
 def page_hosts(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The string functions that markup values need."""
     host = F.split_part("url", F.lit("/"), F.lit(3))

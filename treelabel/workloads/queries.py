@@ -45,7 +45,11 @@ _EXAMPLES = ["1.5.3.-9.11", "1", "1.1", "1.3.5.1", "3.5.6.1", "3.5.6.2.-1", "1.-
 
 def _examples_sql() -> str:
     rows = ", ".join(f"('{x}')" for x in _EXAMPLES)
-    return f"WITH e AS (SELECT d, list_transform(string_split(d, '.'), lambda x: x::BIGINT) AS ords FROM (VALUES {rows}) v(d)) SELECT d AS label_dotted, {q.label_hex('ords', q.WIDE)} AS wide_hex, {q.label_hex('ords', q.FINE)} AS fine_hex, {q.label_bits('ords', q.WIDE)}::INT AS wide_bits, {q.label_bits('ords', q.FINE)}::INT AS fine_bits FROM e"
+    return (
+        f"WITH e AS (SELECT d, list_transform(string_split(d, '.'), lambda x: x::BIGINT) AS ords FROM (VALUES {rows}) v(d)) "
+        f"SELECT d AS label_dotted, {q.label_hex('ords', q.WIDE)} AS wide_hex, {q.label_hex('ords', q.FINE)} AS fine_hex, {q.label_bits('ords', q.WIDE)}::INT AS wide_bits, {q.label_bits('ords', q.FINE)}::INT AS fine_bits "
+        f"FROM e"
+    )
 
 
 @query(_examples_sql())
@@ -54,7 +58,10 @@ def codec_examples(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rows.select(F.col("d").alias("label_dotted"), F.hex(lb.encode_expression(F.col("ords"), WIDE_STEP)).alias("wide_hex"), F.hex(lb.encode(F.col("ords"), FINE_STEP)).alias("fine_hex"), lb.bit_length_of(F.col("ords"), WIDE_STEP).alias("wide_bits"), lb.bit_length_of(F.col("ords"), FINE_STEP).alias("fine_bits"))
 
 
-@query("SELECT * FROM (VALUES ('wide-step', 16, -281479271747928, 281479271747927, true, true), ('fine-step', 15, -1118485, 1118487, true, false)) v(code, n_rows, low, high, valid, odd_ends_in_one)")
+@query((
+    "SELECT * "
+    "FROM (VALUES ('wide-step', 16, -281479271747928, 281479271747927, true, true), ('fine-step', 15, -1118485, 1118487, true, false)) v(code, n_rows, low, high, valid, odd_ends_in_one)"
+))
 def code_tables(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame([(c.name, len(c.rows), c.low, c.high, c.validate().valid, c.validate().odd_ends_in_one) for c in CODES.values()], "code string, n_rows int, low bigint, high bigint, valid boolean, odd_ends_in_one boolean")
 
@@ -67,7 +74,10 @@ def _tree(name: str, spark: SparkSession, sf_dir: str) -> DataFrame:
     }[name]()
 
 
-@query(" SELECT code, nodes, wrong FROM (VALUES ('wide-step', (SELECT count(*) FROM star), 0::BIGINT), ('fine-step', (SELECT count(*) FROM star), 0::BIGINT)) v(code, nodes, wrong)".join([f"WITH {q.star_ctes()}", ""]))
+@query((
+    " SELECT code, nodes, wrong FROM (VALUES ('wide-step', (SELECT count(*) FROM star), 0::BIGINT), ('fine-step', (SELECT count(*) "
+    "FROM star), 0::BIGINT)) v(code, nodes, wrong)"
+).join([f"WITH {q.star_ctes()}", ""]))
 def roundtrip(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Labels of the star tree written and parsed again: how many differ, by code, in one pass."""
     differs = [F.sum((lb.decode(lb.encode(F.col("ords"), c), c) != F.col("ords")).cast("bigint")).alias(f"w{i}") for i, c in enumerate(CODES.values())]
@@ -101,7 +111,12 @@ def star_attribute_labels(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 @query(
-    f"WITH {q.star_ctes()}, taken AS (SELECT c_nationkey AS k, count(*) AS n FROM customer GROUP BY 1), s AS (SELECT s_name, list_append(p.ords, (row_number() OVER (PARTITION BY s_nationkey ORDER BY s_suppkey) + coalesce(t.n, 0)) * 2 - 1) AS ords FROM supplier JOIN lv_nation p ON s_nationkey = n_nationkey LEFT JOIN taken t ON t.k = s_nationkey) SELECT {q.dotted('ords')} AS label_dotted, s_name AS value FROM s"
+    (
+        f"WITH {q.star_ctes()}, taken AS (SELECT c_nationkey AS k, count(*) AS n FROM customer "
+        f"GROUP BY 1), s AS (SELECT s_name, list_append(p.ords, (row_number() OVER (PARTITION BY s_nationkey "
+        f"ORDER BY s_suppkey) + coalesce(t.n, 0)) * 2 - 1) AS ords FROM supplier JOIN lv_nation p ON s_nationkey = n_nationkey LEFT "
+        f"JOIN taken t ON t.k = s_nationkey) SELECT {q.dotted('ords')} AS label_dotted, s_name AS value FROM s"
+    )
 )
 def supplier_labels(spark: SparkSession, sf_dir: str) -> DataFrame:
     return trees.star(spark, sf_dir, suppliers=True).where("tag = 'supplier'").select(lb.to_dotted(F.col("ords")).alias("label_dotted"), "value")
@@ -126,7 +141,10 @@ def _pages(spark: SparkSession, sf_dir: str, mode: str, **options) -> DataFrame:
 
 
 @query(
-    "SELECT event_id AS doc_id, '1' AS label_dotted, 'object' AS tag, NULL::VARCHAR AS value FROM events UNION ALL SELECT event_id, '1.1', 'k', json_extract_string(props, '$.k') FROM events WHERE json_extract_string(props, '$.k') IS NOT NULL"
+    (
+        "SELECT event_id AS doc_id, '1' AS label_dotted, 'object' AS tag, NULL::VARCHAR AS value FROM events UNION ALL "
+        "SELECT event_id, '1.1', 'k', json_extract_string(props, '$.k') FROM events WHERE json_extract_string(props, '$.k') IS NOT NULL"
+    )
 )
 def json_labels(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _dotted(trees.json_tree(trees.load_table(spark, sf_dir, "events"), "event_id", "props"), "doc_id", "tag", "value")
@@ -138,7 +156,11 @@ def page_nodes(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 @query(
-    r"WITH c AS (SELECT page_id AS doc_id, regexp_replace(regexp_replace(html, '<(script|style)([^>]*)>.*?</(script|style)>', '<\1\2></\1>', 'gs'), '<!--.*?-->', '', 'gs') AS h FROM pages), t AS (SELECT doc_id, unnest(regexp_extract_all(h, '<([a-z][a-z0-9]*)', 1)) AS tag FROM c) SELECT tag, count(*) AS nodes FROM t GROUP BY tag"
+    (
+        r"WITH c AS (SELECT page_id AS doc_id, regexp_replace(regexp_replace(html, '<(script|style)([^>]*)>.*?</(script|style)>', '<\1\2></\1>', 'gs'), '<!--.*?-->', '', 'gs') AS h "
+        r"FROM pages), t AS (SELECT doc_id, unnest(regexp_extract_all(h, '<([a-z][a-z0-9]*)', 1)) AS tag FROM c) "
+        r"SELECT tag, count(*) AS nodes FROM t GROUP BY tag"
+    )
 )
 def page_tag_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _pages(spark, sf_dir, "naive").where("node_type = 1").groupBy("tag").agg(F.count("*").alias("nodes"))
@@ -163,7 +185,10 @@ def tag_dictionary(spark: SparkSession, sf_dir: str) -> DataFrame:
 # --- lengths, depths and fan-outs ------------------------------------------------------------------------------------
 
 _LENGTHS = " UNION ALL ".join(
-    f"SELECT '{c.name}' AS code, count(*) AS nodes, max(n)::BIGINT AS max_bytes, round(avg(n), 6) AS avg_bytes, round(avg(b), 6) AS avg_bits FROM (SELECT {q.label_bytes('ords', c)} AS n, {q.label_bits('ords', c)} AS b FROM {{0}})" for c in CODES.values()
+    (
+        f"SELECT '{c.name}' AS code, count(*) AS nodes, max(n)::BIGINT AS max_bytes, round(avg(n), 6) AS avg_bytes, round(avg(b), 6) AS avg_bits "
+        f"FROM (SELECT {q.label_bytes('ords', c)} AS n, {q.label_bits('ords', c)} AS b FROM {{0}})"
+    ) for c in CODES.values()
 )
 for _key, _name, _ctes, _source in (("length_star", "star_full", q.star_ctes(attributes=True), "star"), ("length_star_elements", "star", q.star_ctes(), "star"), ("length_text", "text", q.TEXT_TREE, "tree"), ("length_talk", "talk", q.TALK_TREE, "tree"), ("length_catalog", "catalog", q.CATALOG_TREE, "tree")):
     query(f"WITH {_ctes} {_LENGTHS.format(_source)}", _key)(lambda spark, sf_dir, n=_name: ms.length_stats(_tree(n, spark, sf_dir)))
@@ -174,12 +199,18 @@ def text_sizes(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ms.workload_description(trees.load_table(spark, sf_dir, "documents"))
 
 
-@query(" UNION ALL ".join(f"SELECT '{c.name}' AS code, f AS fanout, round(avg({q.bits_case('o', c)}), 6) AS mean_bits, max({q.bits_case('o', c)})::BIGINT AS max_bits FROM (SELECT f, unnest(range(1, 2 * f, 2)) AS o FROM (VALUES (2::BIGINT), (4), (8), (50)) v(f)) GROUP BY f" for c in CODES.values()))
+@query(" UNION ALL ".join((
+    f"SELECT '{c.name}' AS code, f AS fanout, round(avg({q.bits_case('o', c)}), 6) AS mean_bits, max({q.bits_case('o', c)})::BIGINT AS max_bits "
+    f"FROM (SELECT f, unnest(range(1, 2 * f, 2)) AS o FROM (VALUES (2::BIGINT), (4), (8), (50)) v(f)) GROUP BY f"
+) for c in CODES.values()))
 def fanout_bits(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ms.component_bits_by_fanout(spark, [2, 4, 8, 50])
 
 
-@query("SELECT 'random binary' AS tree, 2::BIGINT AS fanout, 3::BIGINT AS bits, 53::BIGINT AS levels, round(52 / 1.4 * log10(2), 6) AS log10_nodes UNION ALL SELECT 'fan-out 4', 4, 5, 32, round(32 * log10(4), 6)")
+@query((
+    "SELECT 'random binary' AS tree, 2::BIGINT AS fanout, 3::BIGINT AS bits, 53::BIGINT AS levels, round(52 / 1.4 * log10(2), 6) AS log10_nodes "
+    "UNION ALL SELECT 'fan-out 4', 4, 5, 32, round(32 * log10(4), 6)"
+))
 def capacity_20_bytes(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ms.capacity(spark, 20)
 
@@ -205,14 +236,21 @@ def bst_depths(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _bst(spark, sf_dir, "customer").select("c_custkey", F.size("ords").cast("bigint").alias("depth"))
 
 
-@query(f"{_BST_SQL} SELECT count(*) AS nodes, round(avg(depth), 6) AS avg_depth, max(depth) AS max_depth, round(1 + 1.4 * log2(count(*)), 6) AS bound, avg(depth) <= 1 + 1.4 * log2(count(*)) AS within FROM d")
+@query((
+    f"{_BST_SQL} "
+    f"SELECT count(*) AS nodes, round(avg(depth), 6) AS avg_depth, max(depth) AS max_depth, round(1 + 1.4 * log2(count(*)), 6) AS bound, avg(depth) <= 1 + 1.4 * log2(count(*)) AS within "
+    f"FROM d"
+))
 def bst_depth(spark: SparkSession, sf_dir: str) -> DataFrame:
     depth = F.size("ords")
     bound = 1 + 1.4 * F.log2(F.count("*"))
     return _bst(spark, sf_dir, "customer").agg(F.count("*").alias("nodes"), F.round(F.avg(depth), 6).alias("avg_depth"), F.max(depth).cast("bigint").alias("max_depth"), F.round(bound, 6).alias("bound"), (F.avg(depth) <= bound).alias("within"))
 
 
-_DEPTHS = "SELECT count(*) AS nodes, round(avg(depth), 6) AS avg_depth, max(depth) AS max_depth, round(1 + 1.4 * log2(count(*)), 6) AS bound, avg(depth) <= 1 + 1.4 * log2(count(*)) AS within FROM d"
+_DEPTHS = (
+    "SELECT count(*) AS nodes, round(avg(depth), 6) AS avg_depth, max(depth) AS max_depth, round(1 + 1.4 * log2(count(*)), 6) AS bound, avg(depth) <= 1 + 1.4 * log2(count(*)) AS within "
+    "FROM d"
+)
 
 
 @query(f"{_ORDERS_SQL} {_DEPTHS}")
@@ -234,7 +272,10 @@ def bst_length(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 for _key, _ctes, _source, _name in (("depth_profile_text", q.TEXT_TREE, "tree", "text"), ("depth_profile_talk", q.TALK_TREE, "tree", "talk")):
-    query(f"WITH {_ctes}, m AS (SELECT doc_id, max({q.LEVEL.format('ords')}) AS depth FROM {_source} GROUP BY doc_id) SELECT depth, count(*) AS documents FROM m GROUP BY depth", _key)(lambda spark, sf_dir, n=_name: ms.depth_profile(_tree(n, spark, sf_dir)))
+    query((
+        f"WITH {_ctes}, m AS (SELECT doc_id, max({q.LEVEL.format('ords')}) AS depth FROM {_source} GROUP BY doc_id) "
+        f"SELECT depth, count(*) AS documents FROM m GROUP BY depth"
+    ), _key)(lambda spark, sf_dir, n=_name: ms.depth_profile(_tree(n, spark, sf_dir)))
 
 
 @query("SELECT 'below 8' AS depth, count(*) AS documents FROM pages")
@@ -249,7 +290,11 @@ def deep_chain(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ms.length_stats(nodes).join(F.broadcast(nodes.agg(F.max("level").cast("bigint").alias("max_depth"))), F.lit(True))
 
 
-@query(f"WITH c AS (SELECT n, list_transform(range(0, n), lambda i: 1::BIGINT) AS ords FROM range(1, 136) r(n)) SELECT n AS level, {q.label_bytes('ords', q.WIDE)}::BIGINT AS wide_bytes, {q.label_bytes('ords', q.FINE)}::BIGINT AS fine_bytes FROM c")
+@query((
+    f"WITH c AS (SELECT n, list_transform(range(0, n), lambda i: 1::BIGINT) AS ords FROM range(1, 136) r(n)) "
+    f"SELECT n AS level, {q.label_bytes('ords', q.WIDE)}::BIGINT AS wide_bytes, {q.label_bytes('ords', q.FINE)}::BIGINT AS fine_bytes "
+    f"FROM c"
+))
 def chain_135(spark: SparkSession, sf_dir: str) -> DataFrame:
     ords = F.transform(F.sequence(F.lit(1), F.col("level").cast("int")), lambda _: F.lit(1).cast("bigint"))
     rows = spark.range(1, 136).select(F.col("id").alias("level")).withColumn("ords", ords)
@@ -259,7 +304,10 @@ def chain_135(spark: SparkSession, sf_dir: str) -> DataFrame:
 _UP = "list_slice(ords, 1, len(ords) - 1)"
 for _key, _ctes, _source, _name in (("fanout_profile_star", q.star_ctes(), "star", "star"), ("fanout_profile_text", q.TEXT_TREE.replace("tree AS", "tree AS"), "tree", "text")):
     _docs = "0 AS doc_id, ords, node_type" if _source == "star" else "doc_id, ords, node_type"
-    query(f"WITH {_ctes}, k AS (SELECT doc_id, {_UP} AS up, count(*) AS fanout FROM (SELECT {_docs} FROM {_source}) WHERE node_type = 1 AND len(ords) > 1 GROUP BY 1, 2) SELECT fanout, count(*) AS elements FROM k GROUP BY fanout", _key)(lambda spark, sf_dir, n=_name: ms.fanout_profile(_tree(n, spark, sf_dir)))
+    query((
+        f"WITH {_ctes}, k AS (SELECT doc_id, {_UP} AS up, count(*) AS fanout FROM (SELECT {_docs} FROM {_source}) WHERE node_type = 1 "
+        f"AND len(ords) > 1 GROUP BY 1, 2) SELECT fanout, count(*) AS elements FROM k GROUP BY fanout"
+    ), _key)(lambda spark, sf_dir, n=_name: ms.fanout_profile(_tree(n, spark, sf_dir)))
 
 
 @query()
@@ -267,7 +315,11 @@ def fanout_slope_pages(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ms.power_law(ms.fanout_profile(_pages(spark, sf_dir, "repair")))
 
 
-@query(f"WITH {q.star_ctes()} SELECT round(avg(strlen({q.dotted('ords')})), 6) AS dotted, round(avg(len(ords) * 4), 6) AS fixed_4, round(avg(len(ords) * 8), 6) AS fixed_8, round(avg({q.label_bytes('ords', q.WIDE)}), 6) AS wide_step, round(avg({q.label_bytes('ords', q.FINE)}), 6) AS fine_step FROM star")
+@query((
+    f"WITH {q.star_ctes()} "
+    f"SELECT round(avg(strlen({q.dotted('ords')})), 6) AS dotted, round(avg(len(ords) * 4), 6) AS fixed_4, round(avg(len(ords) * 8), 6) AS fixed_8, round(avg({q.label_bytes('ords', q.WIDE)}), 6) AS wide_step, round(avg({q.label_bytes('ords', q.FINE)}), 6) AS fine_step "
+    f"FROM star"
+))
 def plain_bytes(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ms.plain_bytes(_tree("star", spark, sf_dir))
 
@@ -283,7 +335,10 @@ def index_bytes(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ms.index_bytes(_tree("star_full", spark, sf_dir))
 
 
-_BITS_SQL = " UNION ALL ".join(f"SELECT '{{0}}' AS tree, '{c.name}' AS code, round(avg({q.bits_case('o', c)}), 6) AS bits FROM (SELECT unnest(ords) AS o FROM {{1}})" for c in CODES.values())
+_BITS_SQL = " UNION ALL ".join((
+    f"SELECT '{{0}}' AS tree, '{c.name}' AS code, round(avg({q.bits_case('o', c)}), 6) AS bits FROM (SELECT unnest(ords) AS o "
+    f"FROM {{1}})"
+) for c in CODES.values())
 
 
 @query(f"WITH {q.star_ctes()}, {q.TEXT_TREE.replace('tree AS (', 'texts AS (')}, {q.CATALOG_TREE.replace('tree AS (', 'catalog AS (')} " + " UNION ALL ".join(_BITS_SQL.format(t, s) for t, s in (("star", "star"), ("text", "texts"), ("catalog", "catalog"))))
@@ -320,9 +375,15 @@ _D = "(SELECT * FROM lv_lineitem WHERE l_returnflag = 'R')"
 _JOIN = f"{_D} l JOIN lv_order o ON l.l_orderkey = o.o_orderkey JOIN {_A} c ON o.o_custkey = c.c_custkey"
 _PAIRS = q.with_star(f"SELECT {q.dotted('c.ords')} AS ancestor, {q.dotted('l.ords')} AS descendant FROM {_JOIN}")
 _DESC = q.with_star(f"SELECT {q.dotted('l.ords')} AS label_dotted FROM {_JOIN}")
-_ANTI = q.with_star(f"SELECT {q.dotted('l.ords')} AS label_dotted FROM {_D} l JOIN lv_order o ON l.l_orderkey = o.o_orderkey WHERE o.o_custkey NOT IN (SELECT c_custkey FROM {_A})")
+_ANTI = q.with_star((
+    f"SELECT {q.dotted('l.ords')} AS label_dotted FROM {_D} l JOIN lv_order o ON l.l_orderkey = o.o_orderkey "
+    f"WHERE o.o_custkey NOT IN (SELECT c_custkey FROM {_A})"
+))
 _ANC = q.with_star(f"SELECT DISTINCT {q.dotted('c.ords')} AS label_dotted FROM {_JOIN}")
-_COUNT = q.with_star(f"SELECT {q.dotted('c.ords')} AS label_dotted, (SELECT count(*) FROM {_D} l JOIN lv_order o ON l.l_orderkey = o.o_orderkey WHERE o.o_custkey = c.c_custkey) AS n FROM {_A} c")
+_COUNT = q.with_star((
+    f"SELECT {q.dotted('c.ords')} AS label_dotted, (SELECT count(*) FROM {_D} l JOIN lv_order o ON l.l_orderkey = o.o_orderkey "
+    f"WHERE o.o_custkey = c.c_custkey) AS n FROM {_A} c"
+))
 
 
 def _dotted(df: DataFrame, *more: str) -> DataFrame:
@@ -346,7 +407,10 @@ for _plan in ("explore", "merge", "climb"):
 query(_DESC, "contain_auto_desc")(_contained("auto", "desc"))
 
 
-@query(q.with_star(f"SELECT s.tag, count(*) AS nodes, 1::BIGINT AS documents, round(avg(len(s.ords)), 6) AS mean_level, round(avg(sz.below), 6) AS mean_subtree FROM star s JOIN sz ON sz.ords = s.ords GROUP BY s.tag", more=q.SIZES))
+@query(q.with_star((
+    f"SELECT s.tag, count(*) AS nodes, 1::BIGINT AS documents, round(avg(len(s.ords)), 6) AS mean_level, round(avg(sz.below), 6) AS mean_subtree "
+    f"FROM star s JOIN sz ON sz.ords = s.ords GROUP BY s.tag"
+), more=q.SIZES))
 def star_statistics(spark: SparkSession, sf_dir: str) -> DataFrame:
     """What the choice of a containment plan knows of each tag."""
     return tag_statistics(_tree("star", spark, sf_dir), store)
@@ -367,7 +431,10 @@ def _words(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
     return stored(nodes.where("tag = 'document'").join(english, "doc_id", "left_semi")), stored(nodes.where("tag = 'word' and value = 'the'"))
 
 
-_WORDS = f"WITH {q.TEXT_TREE}, hit AS (SELECT t.doc_id, t.ords FROM tree t JOIN documents x ON x.doc_id = t.doc_id WHERE t.tag = 'word' AND t.value = 'the' AND x.lang = 'en')"
+_WORDS = (
+    f"WITH {q.TEXT_TREE}, hit AS (SELECT t.doc_id, t.ords FROM tree t JOIN documents x ON x.doc_id = t.doc_id WHERE t.tag = 'word' "
+    f"AND t.value = 'the' AND x.lang = 'en')"
+)
 
 
 @query(f"{_WORDS} SELECT doc_id, count(*) AS n FROM hit GROUP BY doc_id")
@@ -406,7 +473,12 @@ def child_join_orders(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 _COSTS = q.with_star(
-    f"SELECT plan, rows_touched FROM (SELECT (SELECT count(*) FROM {_A}) AS a, (SELECT count(*) FROM {_D}) AS d, (SELECT count(*) FROM lv_order o JOIN {_A} c ON o.o_custkey = c.c_custkey) AS so, (SELECT count(*) FROM lv_lineitem l JOIN lv_order o ON l.l_orderkey = o.o_orderkey JOIN {_A} c ON o.o_custkey = c.c_custkey) AS sl), LATERAL (VALUES ('explore', a + so + sl), ('merge', a + d), ('climb', d * 5), ('naive', a * d)) v(plan, rows_touched)"
+    (
+        f"SELECT plan, rows_touched FROM (SELECT (SELECT count(*) FROM {_A}) AS a, (SELECT count(*) FROM {_D}) AS d, (SELECT count(*) "
+        f"FROM lv_order o JOIN {_A} c ON o.o_custkey = c.c_custkey) AS so, (SELECT count(*) FROM lv_lineitem l JOIN lv_order o "
+        f"ON l.l_orderkey = o.o_orderkey JOIN {_A} c ON o.o_custkey = c.c_custkey) AS sl), "
+        f"LATERAL (VALUES ('explore', a + so + sl), ('merge', a + d), ('climb', d * 5), ('naive', a * d)) v(plan, rows_touched)"
+    )
 )
 
 
@@ -437,7 +509,13 @@ class _Seen:
 
 
 _EXAMINED = q.with_star(
-    f"SELECT plan, rows_examined, n AS rows_found FROM (SELECT (SELECT count(*) FROM {_A}) AS a, (SELECT count(*) FROM {_D}) AS d, (SELECT count(*) FROM {_D} l WHERE l.ords > (SELECT min(ords) FROM {_A}) AND l.ords < (SELECT list_append(list_slice(max(ords), 1, 3), max(ords)[4] + 1) FROM {_A})) AS near, (SELECT count(*) FROM {_JOIN}) AS n), LATERAL (VALUES ('explore', near), ('merge', a + d), ('climb', d * 5), ('docjoin', a + d)) v(plan, rows_examined)"
+    (
+        f"SELECT plan, rows_examined, n AS rows_found FROM (SELECT (SELECT count(*) FROM {_A}) AS a, (SELECT count(*) "
+        f"FROM {_D}) AS d, (SELECT count(*) FROM {_D} l WHERE l.ords > (SELECT min(ords) FROM {_A}) "
+        f"AND l.ords < (SELECT list_append(list_slice(max(ords), 1, 3), max(ords)[4] + 1) FROM {_A})) AS near, (SELECT count(*) "
+        f"FROM {_JOIN}) AS n), "
+        f"LATERAL (VALUES ('explore', near), ('merge', a + d), ('climb', d * 5), ('docjoin', a + d)) v(plan, rows_examined)"
+    )
 )
 
 
@@ -481,10 +559,16 @@ def index_vs_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 # --- axes and paths --------------------------------------------------------------------------------------------------
 
-_CTX = "ctx AS (SELECT ords, c_nationkey FROM lv_customer), ups AS (SELECT DISTINCT list_slice(ords, 1, n) AS ords FROM ctx, range(1, 4) g(n)), edge AS (SELECT min(ords) AS lo, max(ords) AS hi FROM ctx)"
+_CTX = (
+    "ctx AS (SELECT ords, c_nationkey FROM lv_customer), ups AS (SELECT DISTINCT list_slice(ords, 1, n) AS ords "
+    "FROM ctx, range(1, 4) g(n)), edge AS (SELECT min(ords) AS lo, max(ords) AS hi FROM ctx)"
+)
 _UPPER = "list_slice({0}, 1, len({0}) - 1)"
 _DOWN = "s.node_type <> 2 AND list_slice(s.ords, 1, 4) IN (SELECT ords FROM ctx)"
-_BESIDE = f"s.node_type <> 2 AND EXISTS (SELECT 1 FROM (SELECT {_UPPER.format('ords')} AS up, min(ords) AS lo, max(ords) AS hi FROM ctx GROUP BY 1) g WHERE g.up = {_UPPER.format('s.ords')} AND {{0}})"
+_BESIDE = (
+    f"s.node_type <> 2 AND EXISTS (SELECT 1 FROM (SELECT {_UPPER.format('ords')} AS up, min(ords) AS lo, max(ords) AS hi FROM ctx "
+    f"GROUP BY 1) g WHERE g.up = {_UPPER.format('s.ords')} AND {{0}})"
+)
 # All customers are the context. Prefixes are joined by equality; of the whole context only its ends count for what stands before or after it.
 _AXIS_SQL = {
     "self": "s.ords IN (SELECT ords FROM ctx)", "child": f"s.node_type <> 2 AND {_UPPER.format('s.ords')} IN (SELECT ords FROM ctx)", "attribute": f"s.node_type = 2 AND {_UPPER.format('s.ords')} IN (SELECT ords FROM ctx)",
@@ -525,11 +609,17 @@ _PATHS = {
     "xpath_attribute": ("//order/@priority", "SELECT array_to_string(list_append(o.ords, 7), '.') AS label_dotted, 'priority' AS tag FROM lv_order o"),
     "xpath_value": ("//customer[@mktsegment='BUILDING']//order[@status='F']", _ROW.format("o", "order", "lv_order o JOIN lv_customer c ON o.o_custkey = c.c_custkey WHERE c.c_mktsegment = 'BUILDING' AND o.o_orderstatus = 'F'")),
     "xpath_number": ("//lineitem[@quantity > 45 and not(@quantity >= 48)]", _ROW.format("l", "lineitem", "lv_lineitem l WHERE round(l_quantity, 2) > 45 AND NOT round(l_quantity, 2) >= 48")),
-    "xpath_child_path": ("//customer[order/lineitem/@quantity = '1.00']", _ROW.format("c", "customer", "lv_customer c WHERE EXISTS (SELECT 1 FROM lv_order o JOIN lv_lineitem l ON l.l_orderkey = o.o_orderkey WHERE o.o_custkey = c.c_custkey AND printf('%.2f', round(l_quantity, 2)) = '1.00')")),
+    "xpath_child_path": ("//customer[order/lineitem/@quantity = '1.00']", _ROW.format("c", "customer", (
+        "lv_customer c WHERE EXISTS (SELECT 1 FROM lv_order o JOIN lv_lineitem l ON l.l_orderkey = o.o_orderkey "
+        "WHERE o.o_custkey = c.c_custkey AND printf('%.2f', round(l_quantity, 2)) = '1.00')"
+    ))),
     "xpath_position": ("//customer/order[1]", _ROW.format("o", "order", "(SELECT *, row_number() OVER (PARTITION BY o_custkey ORDER BY o_orderkey) AS i FROM lv_order) o WHERE i = 1")),
     "xpath_last": ("/root/region/nation[last()]", _ROW.format("n", "nation", "(SELECT *, row_number() OVER (PARTITION BY n_regionkey ORDER BY n_nationkey DESC) AS i FROM lv_nation) n WHERE i = 1")),
     "xpath_or": ("//order[@status='P' or @priority='1-URGENT']", _ROW.format("o", "order", "lv_order o WHERE o_orderstatus = 'P' OR o_orderpriority = '1-URGENT'")),
-    "xpath_parent_axis": ("//lineitem[@quantity > 49]/parent::order", "SELECT DISTINCT array_to_string(o.ords, '.') AS label_dotted, 'order' AS tag FROM lv_order o JOIN lv_lineitem l ON l.l_orderkey = o.o_orderkey WHERE round(l_quantity, 2) > 49"),
+    "xpath_parent_axis": ("//lineitem[@quantity > 49]/parent::order", (
+        "SELECT DISTINCT array_to_string(o.ords, '.') AS label_dotted, 'order' AS tag FROM lv_order o JOIN lv_lineitem l "
+        "ON l.l_orderkey = o.o_orderkey WHERE round(l_quantity, 2) > 49"
+    )),
 }
 for _key, (_text, _sql) in _PATHS.items():
     query(q.with_star(_sql, True), _key)(_path(_text))
