@@ -28,7 +28,7 @@ from .queries import _dotted, _tree, query
 )))
 def subtree_count(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Descendants of every nation, as a difference of two running counts."""
-    nodes = stored(_tree("star", spark, sf_dir))
+    nodes = store(stored(_tree("star", spark, sf_dir)))
     return _dotted(contain(nodes.where("tag = 'nation'"), nodes, "count", "merge"), "n")
 
 
@@ -183,7 +183,7 @@ def edit_batch(spark: SparkSession, sf_dir: str) -> DataFrame:
     gaps = _gaps(spark, sf_dir)
     ranked = flat.global_rank(gaps, ["up"], "r", store)
     edits = ranked.select("doc_id", "up", "left", "right", F.explode(F.sequence(F.lit(0), F.lit(3))).alias("s"), "r").withColumn("edit_id", F.col("r") * 10 + F.col("s"))
-    return _dotted(edit.apply_edits(edits), "edit_id")
+    return _dotted(edit.apply_edits(store(edits)), "edit_id")
 
 
 @query(q.with_star((
@@ -594,3 +594,12 @@ def json_export(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows.write.json(path)
     back = spark.read.schema(rows.schema).json(path)
     return back.select("label_dotted", F.to_json("node").alias("node"))
+
+
+@query("SELECT c_custkey AS id, c_name AS name, c_mktsegment AS segment FROM customer")
+def xml_export(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Customers written by Spark's own XML sink, an element a row, and read back by its source."""
+    path = shared_dir(spark, "xml")
+    rows = trees.load_table(spark, sf_dir, "customer").select(F.col("c_custkey").alias("id"), F.col("c_name").alias("name"), F.col("c_mktsegment").alias("segment"))
+    rows.write.format("xml").option("rootTag", "customers").option("rowTag", "customer").save(path)
+    return spark.read.format("xml").option("rowTag", "customer").schema(rows.schema).load(path)

@@ -365,8 +365,8 @@ def _sides(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame, Data
     """Customers of one market segment, returned line items, and all nodes of the star tree, by stored label."""
     levels = trees.star_levels(spark, sf_dir, keep=("c_mktsegment", "l_returnflag"))
     node = lambda tag: trees.node(F.col("ords"), tag)
-    a = stored(levels["customer"].where("c_mktsegment = 'BUILDING'").select(*node("customer")))
-    d = stored(levels["lineitem"].where("l_returnflag = 'R'").select(*node("lineitem")))
+    a = store(stored(levels["customer"].where("c_mktsegment = 'BUILDING'").select(*node("customer"))))
+    d = store(stored(levels["lineitem"].where("l_returnflag = 'R'").select(*node("lineitem"))))
     return a, d, d
 
 
@@ -486,7 +486,6 @@ _COSTS = q.with_star(
 def plan_costs(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Rows that each plan examines or shuffles, by formula: subtrees of A, both sides, ancestors of D, all pairs."""
     a, d, _ = _sides(spark, sf_dir)
-    a, d = store(a), store(d)
     nodes = stored(_tree("star", spark, sf_dir).where("tag in ('order', 'lineitem')"))
     below = contain(a, nodes, "desc", "explore").agg(F.count("*").alias("s"))
     counts = a.agg(F.count("*").alias("a")).join(d.agg(F.count("*").alias("d"), F.sum(F.size(lb.ancestors(F.col("ords")))).alias("ups")), F.lit(True)).join(below, F.lit(True))
@@ -522,8 +521,7 @@ _EXAMINED = q.with_star(
 @query(_EXAMINED)
 def rows_examined(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Rows that each plan was seen to examine while it ran (the copies that merge makes at borders aside), and those it found."""
-    a, d, _ = _sides(spark, sf_dir)
-    a, d, rows = store(a), store(d), []
+    (a, d, _), rows = _sides(spark, sf_dir), []
     for plan in ("explore", "merge", "climb", "docjoin"):
         seen = _Seen()
         found = contain(a, d, "desc", plan, watch=seen).count()
@@ -625,7 +623,11 @@ for _key, (_text, _sql) in _PATHS.items():
     query(q.with_star(_sql, True), _key)(_path(_text))
 
 
-@query()
+@query(
+    r"""WITH nav AS (SELECT page_id AS doc_id, regexp_extract_all(regexp_extract(html, '<nav>(.*?)</nav>', 1, 's'), 'href="([^"]*)"', 1) AS links FROM pages),
+each AS (SELECT doc_id, unnest(links) AS value, generate_subscripts(links, 1) AS i FROM nav)
+SELECT doc_id, '3.5.1.1.' || (2 * i - 1)::VARCHAR || '.1.1' AS label_dotted, value FROM each"""
+)
 def xpath_pages(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Links of navigation lists in the pages."""
     nodes = stored(store(_pages(spark, sf_dir, "repair")))
