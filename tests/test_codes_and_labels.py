@@ -97,7 +97,13 @@ def test_algebra_in_spark(spark):
         assert r.bits == r.n == len(WIDE_STEP.bits(o)) and r.c == sum(x % 2 == 0 for x in o)
     one = spark.range(1)
     lit = lambda v: F.array(*[F.lit(x).cast("bigint") for x in v])
-    got = one.select(lb.lca(lit([3, 5, 6, 1]), lit([3, 5, 6, 3, 1])).alias("l"), lb.distance(lit([3]), lit([3, 5, 6, 2, 1])).alias("d"), lb.is_sibling(lit([3, 5, 5]), lit([3, 5, 6, 1])).alias("s"), lb.is_child(lit([3, 5]), lit([3, 5, 6, 2, 1])).alias("c"), lb.ancestor_at(lit([3, 5, 6, 2, 1]), 2).alias("k")).first()
+    got = one.select(
+        lb.lca(lit([3, 5, 6, 1]), lit([3, 5, 6, 3, 1])).alias("l"),
+        lb.distance(lit([3]), lit([3, 5, 6, 2, 1])).alias("d"),
+        lb.is_sibling(lit([3, 5, 5]), lit([3, 5, 6, 1])).alias("s"),
+        lb.is_child(lit([3, 5]), lit([3, 5, 6, 2, 1])).alias("c"),
+        lb.ancestor_at(lit([3, 5, 6, 2, 1]), 2).alias("k"),
+    ).first()
     assert (list(got.l), got.d, got.s, got.c, list(got.k)) == ([3, 5], 2, True, True, [3, 5])
 
 

@@ -109,7 +109,11 @@ def test_a_hot_gap_is_numbered_in_many_buckets(spark, many_buckets):
     rows = [(i, 0, [1], [1, 1], [1, 3]) for i in range(500)] + [(1000 + i, 0, [1], [1, 3], None) for i in range(40)] + [(2000 + i, 0, [1], None, [1, 1]) for i in range(40)]
     edits = spark.createDataFrame(rows, "edit_id bigint, doc_id bigint, up array<bigint>, left array<bigint>, right array<bigint>")
     got = {x.edit_id: list(x.ords) for x in edit.apply_edits(edits).collect()}
-    want = dict(zip(range(500), edit.gap([1], [1, 1], [1, 3], 500), strict=True)) | dict(zip(range(1000, 1040), edit.gap([1], [1, 3], None, 40), strict=True)) | dict(zip(range(2000, 2040), edit.gap([1], None, [1, 1], 40), strict=True))
+    want = dict(zip(range(500), edit.gap([1], [1, 1], [1, 3], 500), strict=True)) | dict(
+        zip(range(1000, 1040), edit.gap([1], [1, 3], None, 40), strict=True),
+    ) | dict(
+        zip(range(2000, 2040), edit.gap([1], None, [1, 1], 40), strict=True),
+    )
     assert got == want
 
 
@@ -146,7 +150,13 @@ def test_insertion_costs_against_brute_force(spark):
             later = sum(v >= at for v in rank.values())
             ups = [o for o in nodes if o == up or _below(o, up)]
             ends = sum(v >= at for o, v in rank.items()) + len(ups)
-            want[key] = {"caret": (0, 0), "dewey": (shifted, 0), "dense": (later, ends), "local": (len(right), 0), "flat with ED": (0, 0 if right else sum(end[tuple(o)] == end[tuple(up)] for o in ups))}
+            want[key] = {
+                "caret": (0, 0),
+                "dewey": (shifted, 0),
+                "dense": (later, ends),
+                "local": (len(right), 0),
+                "flat with ED": (0, 0 if right else sum(end[tuple(o)] == end[tuple(up)] for o in ups)),
+            }
     tree = spark.createDataFrame([(0, o, len(o)) for o in nodes], "doc_id bigint, ords array<bigint>, level int")
     inserts = spark.createDataFrame(cases, "edit_id bigint, doc_id bigint, up array<bigint>, left array<bigint>")
     got: dict = {}

@@ -114,7 +114,10 @@ def star_nodes(spark):
     return [{tuple(r.ords): (r.tag, r.node_type) for r in star(spark, DATA, full).collect()} for full in (False, True)]
 
 
-@pytest.mark.parametrize("name", "self child parent ancestor ancestor-or-self descendant descendant-or-self following preceding following-sibling preceding-sibling attribute".split())
+@pytest.mark.parametrize(
+    "name",
+    "self child parent ancestor ancestor-or-self descendant descendant-or-self following preceding following-sibling preceding-sibling attribute".split(),
+)
 def test_axes_of_all_customers_against_brute_force(spark, star_nodes, name):
     nodes = star_nodes[name == "attribute"]
     context = {o for o, (tag, _) in nodes.items() if tag == "customer"}

@@ -51,7 +51,12 @@ def test_edit_stream_is_idempotent(spark, tmp_path):
             return None
 
     for cp in ("a", "b"):
-        q = st.edit_stream(spark.readStream.schema(schema).parquet(str(tmp_path / "in")), lambda new, _: new.write.mode("append").parquet(out), known, str(tmp_path / cp))
+        q = st.edit_stream(
+            spark.readStream.schema(schema).parquet(str(tmp_path / "in")),
+            lambda new, _: new.write.mode("append").parquet(out),
+            known,
+            str(tmp_path / cp),
+        )
         q.awaitTermination()
     got = {r.edit_id: list(r.ords) for r in spark.read.parquet(out).collect()}
     assert spark.read.parquet(out).count() == 6

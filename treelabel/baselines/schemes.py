@@ -71,21 +71,47 @@ def insertion_costs(nodes: DataFrame, inserts: DataFrame, store=None) -> DataFra
     nodes = store(nodes.select("doc_id", "ords", "level"))
     ranked = store(dense_label(nodes, lambda rows: rows))
     last = ranked.groupBy("doc_id").agg(F.max("pre").alias("last"))
-    wanted = F.concat(F.transform(ancestors(F.col("up"), or_self=True), lambda x: F.struct(x.alias("path"), (x == F.col("up")).alias("is_up"), F.lit(False).alias("is_left"))), F.when(F.col("left").isNotNull(), F.array(F.struct(F.col("left").alias("path"), F.lit(False).alias("is_up"), F.lit(True).alias("is_left")))).otherwise(F.array()))
+    wanted = F.concat(
+        F.transform(ancestors(F.col("up"), or_self=True), lambda x: F.struct(x.alias("path"), (x == F.col("up")).alias("is_up"), F.lit(False).alias("is_left"))),
+        F.when(
+            F.col("left").isNotNull(),
+            F.array(F.struct(F.col("left").alias("path"), F.lit(False).alias("is_up"), F.lit(True).alias("is_left"))),
+        ).otherwise(F.array()),
+    )
     asked = inserts.select("edit_id", "doc_id", "up", "left", F.explode(wanted).alias("w"))
     found = asked.select("*", F.col("w.path").alias("ords")).join(ranked, ["doc_id", "ords"])
     up, left = F.col("w.is_up"), F.col("w.is_left")
     above = F.collect_list(F.when(~left, F.col("ed")))
-    rows = found.groupBy("edit_id", "doc_id").agg(F.max(F.when(up, F.col("pre"))).alias("p_pre"), F.max(F.when(up, F.col("ed"))).alias("p_ed"), F.max(F.when(up, F.col("level"))).alias("p_level"), F.max(F.when(left, F.col("ed"))).alias("left_ed"), above.alias("above"))
+    rows = found.groupBy("edit_id", "doc_id").agg(
+        F.max(F.when(up, F.col("pre"))).alias("p_pre"),
+        F.max(F.when(up, F.col("ed"))).alias("p_ed"),
+        F.max(F.when(up, F.col("level"))).alias("p_level"),
+        F.max(F.when(left, F.col("ed"))).alias("left_ed"),
+        above.alias("above"),
+    )
     after = F.coalesce("left_ed", "p_pre")  # the last old node before the new one
     rows = rows.withColumns({"rank": after + 1, "below": F.col("p_ed") - after}).join(last, "doc_id")
     kids = nodes.select(F.col("doc_id").alias("k_doc"), parent(F.col("ords")).alias("k_up"), F.col("ords").alias("k_ords"))
-    right = inserts.join(kids, (F.col("doc_id") == F.col("k_doc")) & (F.col("up") == F.col("k_up")) & (F.col("left").isNull() | (F.col("k_ords") > F.col("left"))), "left")
+    right = inserts.join(
+        kids,
+        (F.col("doc_id") == F.col("k_doc")) & (F.col("up") == F.col("k_up")) & (F.col("left").isNull() | (F.col("k_ords") > F.col("left"))),
+        "left",
+    )
     rows = rows.join(right.groupBy("edit_id").agg(F.count("k_ords").alias("siblings")), "edit_id")
     ends = F.when(F.col("below") == 0, F.size(F.filter("above", lambda e: e == F.col("p_ed")))).otherwise(0)
     later, zero = F.col("last") - F.col("rank") + 1, F.lit(0)
-    one = lambda scheme, keys, ids: F.struct(F.lit(scheme).alias("scheme"), keys.cast("bigint").alias("keys_changed"), ids.cast("bigint").alias("ids_changed"))
-    costs = F.array(one("caret", zero, zero), one("dewey", F.col("below"), zero), one("dense", later, later + F.col("p_level")), one("local", F.col("siblings"), zero), one("flat with ED", zero, ends))
+    one = lambda scheme, keys, ids: F.struct(
+        F.lit(scheme).alias("scheme"),
+        keys.cast("bigint").alias("keys_changed"),
+        ids.cast("bigint").alias("ids_changed"),
+    )
+    costs = F.array(
+        one("caret", zero, zero),
+        one("dewey", F.col("below"), zero),
+        one("dense", later, later + F.col("p_level")),
+        one("local", F.col("siblings"), zero),
+        one("flat with ED", zero, ends),
+    )
     return rows.select("edit_id", F.explode(costs).alias("c")).select("edit_id", "c.*")
 
 

@@ -43,7 +43,12 @@ def encode_expression(ords: Column, code: CodeTable = WIDE_STEP) -> Column:
     """The stored label, by built-in functions alone."""
     bits = F.array_join(F.transform(ords, lambda o: encode_component(o, code)), "")
     byte = lambda b, i: F.lpad(F.conv(F.rpad(F.substr(b, i * 8 + 1, F.lit(8)), 8, "0"), 2, 16), 2, "0")
-    hexed = let(bits, lambda b: F.when(F.length(b) == 0, F.lit("")).otherwise(F.array_join(F.transform(F.sequence(F.lit(0), F.floor((F.length(b) - 1) / 8).cast("int")), lambda i: byte(b, i)), "")))
+    hexed = let(
+        bits,
+        lambda b: F.when(F.length(b) == 0, F.lit("")).otherwise(
+            F.array_join(F.transform(F.sequence(F.lit(0), F.floor((F.length(b) - 1) / 8).cast("int")), lambda i: byte(b, i)), ""),
+        ),
+    )
     return F.unhex(hexed)
 
 
@@ -200,7 +205,10 @@ def subtree_bound(ords: Column) -> Column:
 
 def ancestors(ords: Column, or_self: bool = False) -> Column:
     """Ordinals of all ancestors, from the topmost down."""
-    ends = F.filter(F.sequence(F.lit(1), F.greatest(F.size(ords), F.lit(1))), lambda i: (i <= F.size(ords)) & _odd(F.get(ords, i - 1)) & (F.lit(or_self) | (i < F.size(ords))))
+    ends = F.filter(
+        F.sequence(F.lit(1), F.greatest(F.size(ords), F.lit(1))),
+        lambda i: (i <= F.size(ords)) & _odd(F.get(ords, i - 1)) & (F.lit(or_self) | (i < F.size(ords))),
+    )
     return F.transform(ends, lambda i: F.slice(ords, 1, i))
 
 
@@ -211,7 +219,11 @@ def ancestor_at(ords: Column, at: Column | int) -> Column:
 
 def lca(x: Column, y: Column) -> Column:
     """The lowest node that is x and y or an ancestor of both."""
-    shared = F.aggregate(F.sequence(F.lit(1), F.least(F.size(x), F.size(y))), F.lit(0), lambda n, i: F.when((n == i - 1) & (F.get(x, i - 1) == F.get(y, i - 1)), i).otherwise(n))
+    shared = F.aggregate(
+        F.sequence(F.lit(1), F.least(F.size(x), F.size(y))),
+        F.lit(0),
+        lambda n, i: F.when((n == i - 1) & (F.get(x, i - 1) == F.get(y, i - 1)), i).otherwise(n),
+    )
     prefix = F.when(F.least(F.size(x), F.size(y)) > 0, shared).otherwise(0)
     trimmed = lambda n: F.aggregate(F.sequence(F.lit(0), n), F.lit(0), lambda k, i: F.when((i > 0) & _odd(F.get(x, i - 1)), i).otherwise(k))
     return let(prefix, lambda n: F.slice(x, 1, trimmed(n)))

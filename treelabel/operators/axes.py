@@ -13,7 +13,20 @@ from pyspark.sql import functions as F
 from ..functions.label import ancestors, parent
 from .joins import contain
 
-AXES = ("self", "child", "parent", "ancestor", "ancestor-or-self", "descendant", "descendant-or-self", "following", "preceding", "following-sibling", "preceding-sibling", "attribute")
+AXES = (
+    "self",
+    "child",
+    "parent",
+    "ancestor",
+    "ancestor-or-self",
+    "descendant",
+    "descendant-or-self",
+    "following",
+    "preceding",
+    "following-sibling",
+    "preceding-sibling",
+    "attribute",
+)
 
 
 def _up(context: DataFrame, nodes: DataFrame, or_self: bool) -> DataFrame:

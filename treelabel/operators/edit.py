@@ -117,7 +117,11 @@ def nth_in_gap(up: Column, left: Column, right: Column, i: Column, n: Column, co
     i, n = i.cast("bigint"), n.cast("bigint")
     whole = left.isNotNull() & right.isNotNull()
     # Where the two part: with one of them missing, right after the parent.
-    parts = F.aggregate(F.sequence(F.lit(0), F.least(F.size(left), F.size(right)) - 1), F.lit(-1), lambda at, j: F.when((at < 0) & (F.get(left, j) != F.get(right, j)), j).otherwise(at))
+    parts = F.aggregate(
+        F.sequence(F.lit(0), F.least(F.size(left), F.size(right)) - 1),
+        F.lit(-1),
+        lambda at, j: F.when((at < 0) & (F.get(left, j) != F.get(right, j)), j).otherwise(at),
+    )
     parts = F.when(whole, parts).otherwise(F.size(up))
 
     def placed(at: Column) -> Column:
@@ -129,7 +133,12 @@ def nth_in_gap(up: Column, left: Column, right: Column, i: Column, n: Column, co
         tail = lambda c: F.slice(c, at + F.when(whole, 2).otherwise(1), F.size(c))
         suffix = F.when(caret | (left.isNull() & right.isNull()), first).when(lower, tail(right)).otherwise(tail(left))
         more = F.when(~whole, F.array().cast("array<bigint>")).otherwise(F.array(F.when(caret, even).when(lower, y).otherwise(x)))
-        state = F.struct(F.lit(False).alias("done"), F.concat(shared, more).alias("shared"), suffix.alias("suffix"), F.when(lower, n - 1 - i).otherwise(i).alias("i"))
+        state = F.struct(
+            F.lit(False).alias("done"),
+            F.concat(shared, more).alias("shared"),
+            suffix.alias("suffix"),
+            F.when(lower, n - 1 - i).otherwise(i).alias("i"),
+        )
         found = _beyond(state, F.when(lower, -1).otherwise(1), code)
         if not reuse_gaps:
             return found
@@ -147,7 +156,11 @@ def gap_ordinals(up: Column, left: Column, right: Column, k: Column, code: CodeT
 def neighbours(nodes: DataFrame, parents: DataFrame) -> DataFrame:
     """parents (doc_id, ords) with the first and last of their children, null if they have none."""
     kids = nodes.where("level > 1 and node_type <> 2").select(F.col("doc_id").alias("k_doc"), parent(F.col("ords")).alias("k_up"), "ords")
-    edges = kids.join(parents.select("doc_id", F.col("ords").alias("up")), (F.col("k_doc") == F.col("doc_id")) & (F.col("k_up") == F.col("up")), "left_semi").groupBy("k_doc", "k_up").agg(F.min("ords").alias("first"), F.max("ords").alias("last"))
+    edges = kids.join(
+        parents.select("doc_id", F.col("ords").alias("up")),
+        (F.col("k_doc") == F.col("doc_id")) & (F.col("k_up") == F.col("up")),
+        "left_semi",
+    ).groupBy("k_doc", "k_up").agg(F.min("ords").alias("first"), F.max("ords").alias("last"))
     return parents.join(edges, (parents["doc_id"] == edges["k_doc"]) & (parents["ords"] == edges["k_up"]), "left").drop("k_doc", "k_up")
 
 
@@ -193,7 +206,10 @@ def move_subtree(nodes: DataFrame, moves: DataFrame, most: int = FEW) -> DataFra
         same = (rows["doc_id"] == F.col("m_doc")) & (F.slice(rows["ords"], 1, length) == F.col("m_old"))
         found = rows.join(F.broadcast(keys) if few else keys, same, "left")
         first = F.col("tl_new").isNull() & F.col("m_new").isNotNull()
-        rows = found.withColumns({"tl_old": F.when(first, length).otherwise(F.col("tl_old")), "tl_new": F.when(first, F.col("m_new")).otherwise(F.col("tl_new"))}).drop("m_doc", "m_old", "m_new")
+        rows = found.withColumns({
+            "tl_old": F.when(first, length).otherwise(F.col("tl_old")),
+            "tl_new": F.when(first, F.col("m_new")).otherwise(F.col("tl_new")),
+        }).drop("m_doc", "m_old", "m_new")
     ords = F.when(F.col("tl_new").isNull(), F.col("ords")).otherwise(F.concat("tl_new", F.slice("ords", F.col("tl_old") + 1, F.size("ords"))))
     moved = rows.withColumn("ords", ords)
     return (moved.withColumn("level", level(F.col("ords"))) if "level" in nodes.columns else moved).select(*nodes.columns)

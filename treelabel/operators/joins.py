@@ -52,7 +52,11 @@ def _shape(pairs: DataFrame, ancestors_: DataFrame, descendants: DataFrame, mode
     side, column = (descendants, "d_label") if mode in ("desc", "anti") else (ancestors_, "a_label")
     keys = pairs.select("doc_id", F.col(column).alias("label"))
     if mode == "count":
-        return ancestors_.join(keys.groupBy("doc_id", "label").agg(F.count("*").alias("n")), ["doc_id", "label"], "left").withColumn("n", F.coalesce("n", F.lit(0).cast("bigint"))).select(*ancestors_.columns, "n")
+        return ancestors_.join(
+            keys.groupBy("doc_id", "label").agg(F.count("*").alias("n")),
+            ["doc_id", "label"],
+            "left",
+        ).withColumn("n", F.coalesce("n", F.lit(0).cast("bigint"))).select(*ancestors_.columns, "n")
     return side.join(keys, ["doc_id", "label"], "left_anti" if mode == "anti" else "left_semi").select(*side.columns)
 
 
@@ -173,7 +177,11 @@ class Borders:
     def carried(self, A: DataFrame) -> DataFrame:
         """Copies of A's rows for every later bucket whose first label they contain or equal: a border's ancestors at most."""
         rows = [(i + 1, doc, list(ords)) for i, (doc, _, ords) in enumerate(self.rows)]
-        spans = A.sparkSession.createDataFrame(rows, "bucket int, c_doc bigint, c_ords array<bigint>").select("bucket", "c_doc", F.explode(ancestors(F.col("c_ords"))).alias("path"))
+        spans = A.sparkSession.createDataFrame(rows, "bucket int, c_doc bigint, c_ords array<bigint>").select(
+            "bucket",
+            "c_doc",
+            F.explode(ancestors(F.col("c_ords"))).alias("path"),
+        )
         return A.join(F.broadcast(spans), (A["doc_id"] == spans["c_doc"]) & (A["ords"] == spans["path"])).select(*A.columns, "bucket")
 
 
@@ -189,7 +197,11 @@ def contain_merge(A: DataFrame, D: DataFrame, mode: str = "pairs", watch: Watch
     d = borders.bucketed(watch(D))
     if mode in ("desc", "anti"):
         marks = a.select("bucket", "doc_id", "label", "bound", F.lit(1).alias("side"))
-        every = d.select("*", F.lit(None).cast("binary").alias("tl_bound"), F.lit(0).alias("side")).unionByName(marks.withColumnRenamed("bound", "tl_bound"), allowMissingColumns=True)
+        every = d.select(
+            "*",
+            F.lit(None).cast("binary").alias("tl_bound"),
+            F.lit(0).alias("side"),
+        ).unionByName(marks.withColumnRenamed("bound", "tl_bound"), allowMissingColumns=True)
         before = Window.partitionBy("bucket", "doc_id").orderBy("label", "side").rowsBetween(Window.unboundedPreceding, Window.currentRow)
         seen = every.withColumn("tl_reach", F.max("tl_bound").over(before)).where("side = 0")
         inside = F.coalesce(F.col("tl_reach") > F.col("label"), F.lit(False))
@@ -211,7 +223,9 @@ def _merge_count(A: DataFrame, d: DataFrame, borders: Borders) -> DataFrame:
     all_buckets = A.sparkSession.range(len(borders.rows) + 1).select(F.col("id").cast("int").alias("bucket")).join(totals, "bucket", "left")
     base = all_buckets.select("bucket", F.coalesce(F.sum("n").over(Window.orderBy("bucket").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("base"))
     counted = every.withColumn("run", running).where("side <> 0").join(F.broadcast(base), "bucket").withColumn("at", F.col("run") + F.col("base"))
-    counts = counted.groupBy("doc_id", F.col("key").alias("label")).agg((F.sum(F.when(F.col("side") == -1, F.col("at")).otherwise(-F.col("at")))).cast("bigint").alias("n"))
+    counts = counted.groupBy("doc_id", F.col("key").alias("label")).agg(
+        (F.sum(F.when(F.col("side") == -1, F.col("at")).otherwise(-F.col("at")))).cast("bigint").alias("n"),
+    )
     return A.join(counts, ["doc_id", "label"]).select(*A.columns, "n")
 
 
@@ -234,7 +248,12 @@ def plan_cost(n_a: int, n_d: int, subtree: float, level: float) -> dict[str, flo
 def tag_statistics(nodes: DataFrame, store=None) -> DataFrame:
     """Of each tag: nodes, documents, mean level, and the mean number of nodes below one."""
     sized = with_ends(nodes.select("doc_id", "ords", "tag", "level"), store=store)
-    return sized.groupBy("tag").agg(F.count("*").alias("nodes"), F.countDistinct("doc_id").alias("documents"), F.round(F.avg("level"), 6).alias("mean_level"), F.round(F.avg(F.col("ed") - F.col("pre")), 6).alias("mean_subtree"))
+    return sized.groupBy("tag").agg(
+        F.count("*").alias("nodes"),
+        F.countDistinct("doc_id").alias("documents"),
+        F.round(F.avg("level"), 6).alias("mean_level"),
+        F.round(F.avg(F.col("ed") - F.col("pre")), 6).alias("mean_subtree"),
+    )
 
 
 def measured(A: DataFrame, D: DataFrame, statistics: DataFrame | None = None, a_tag: str | None = None) -> dict:

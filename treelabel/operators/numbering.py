@@ -67,7 +67,9 @@ class Numbering:
         rows = self.children.withColumn("tl_place", inside.cast("bigint"))
         if not self.n:
             return rows
-        counts = self.straddling().groupBy("tl_bucket", *self.key).agg((F.sum(self.weight) if self.weight else F.count("*")).alias("tl_n"))  # a row for each border and parent it names
+        counts = self.straddling().groupBy("tl_bucket", *self.key).agg(
+            (F.sum(self.weight) if self.weight else F.count("*")).alias("tl_n"),
+        )  # a row for each border and parent it names
         before = Window.partitionBy(*self.key).orderBy("tl_bucket").rowsBetween(Window.unboundedPreceding, -1)
         names = [f"tl_key{i}" for i in range(len(self.key))]
         base = counts.withColumn("tl_base", F.sum("tl_n").over(before)).where("tl_base > 0")

@@ -183,13 +183,30 @@ def shred_markup(docs: DataFrame, doc: str, text: str, mode: str = "repair", **o
     """Node rows of every document; each is parsed where its row is, without a shuffle."""
 
     def parse(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        schema = pa.schema([("doc_id", pa.int64()), ("ords", pa.list_(pa.int64())), ("tag", pa.string()), ("node_type", pa.int32()), ("value", pa.string()), ("level", pa.int32())])
+        schema = pa.schema([
+            ("doc_id", pa.int64()),
+            ("ords", pa.list_(pa.int64())),
+            ("tag", pa.string()),
+            ("node_type", pa.int32()),
+            ("value", pa.string()),
+            ("level", pa.int32()),
+        ])
         for batch in batches:
             for name, value in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
                 rows = shred(value.as_py(), mode, **options)
                 if rows:
                     o, t, k, v, n = zip(*rows, strict=True)
-                    yield pa.RecordBatch.from_arrays([pa.array([name] * len(rows), pa.int64()), pa.array(o, pa.list_(pa.int64())), pa.array(t, pa.string()), pa.array(k, pa.int32()), pa.array(v, pa.string()), pa.array(n, pa.int32())], schema=schema)
+                    yield pa.RecordBatch.from_arrays(
+                        [
+                            pa.array([name] * len(rows), pa.int64()),
+                            pa.array(o, pa.list_(pa.int64())),
+                            pa.array(t, pa.string()),
+                            pa.array(k, pa.int32()),
+                            pa.array(v, pa.string()),
+                            pa.array(n, pa.int32()),
+                        ],
+                        schema=schema,
+                    )
 
     return docs.select(F.col(doc).cast("bigint"), F.col(text)).mapInArrow(parse, SCHEMA)
 

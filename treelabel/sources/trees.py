@@ -44,7 +44,14 @@ def node(ords: Column, tag: str | Column, kind: int | Column = ELEMENT, value: C
     doc = F.lit(0).cast("bigint") if doc is None else doc
     tag = F.lit(tag) if isinstance(tag, str) else tag
     value = F.lit(None).cast("string") if value is None else value.cast("string")
-    return [doc.alias("doc_id"), ords.alias("ords"), tag.alias("tag"), (F.lit(kind) if isinstance(kind, int) else kind).alias("node_type"), value.alias("value"), level(ords).alias("level")]
+    return [
+        doc.alias("doc_id"),
+        ords.alias("ords"),
+        tag.alias("tag"),
+        (F.lit(kind) if isinstance(kind, int) else kind).alias("node_type"),
+        value.alias("value"),
+        level(ords).alias("level"),
+    ]
 
 
 def _money(c: str) -> Column:
@@ -54,10 +61,23 @@ def _money(c: str) -> Column:
 # Attributes of the star tree's tags, in order, and how they are written.
 STAR_ATTRIBUTES = {
     "customer": [("name", lambda: F.col("c_name")), ("acctbal", lambda: _money("c_acctbal")), ("mktsegment", lambda: F.col("c_mktsegment"))],
-    "order": [("status", lambda: F.col("o_orderstatus")), ("totalprice", lambda: _money("o_totalprice")), ("orderdate", lambda: F.date_format("o_orderdate", "yyyy-MM-dd")), ("priority", lambda: F.col("o_orderpriority"))],
-    "lineitem": [("quantity", lambda: _money("l_quantity")), ("extendedprice", lambda: _money("l_extendedprice")), ("shipdate", lambda: F.date_format("l_shipdate", "yyyy-MM-dd"))],
+    "order": [
+        ("status", lambda: F.col("o_orderstatus")),
+        ("totalprice", lambda: _money("o_totalprice")),
+        ("orderdate", lambda: F.date_format("o_orderdate", "yyyy-MM-dd")),
+        ("priority", lambda: F.col("o_orderpriority")),
+    ],
+    "lineitem": [
+        ("quantity", lambda: _money("l_quantity")),
+        ("extendedprice", lambda: _money("l_extendedprice")),
+        ("shipdate", lambda: F.date_format("l_shipdate", "yyyy-MM-dd")),
+    ],
+}
+STAR_COLUMNS = {
+    "customer": ("c_name", "c_acctbal", "c_mktsegment"),
+    "order": ("o_orderstatus", "o_totalprice", "o_orderdate", "o_orderpriority"),
+    "lineitem": ("l_quantity", "l_extendedprice", "l_shipdate"),
 }
-STAR_COLUMNS = {"customer": ("c_name", "c_acctbal", "c_mktsegment"), "order": ("o_orderstatus", "o_totalprice", "o_orderdate", "o_orderpriority"), "lineitem": ("l_quantity", "l_extendedprice", "l_shipdate")}
 
 
 # The star's levels from the top, with their table, key, parent's key and sibling order.
@@ -112,7 +132,11 @@ def star(spark: SparkSession, sf_dir: str, attributes: bool = False, suppliers:
     parts = []
     for tag, rows in levels.items():
         shown = STAR_ATTRIBUTES.get(tag, []) if attributes else []
-        own = F.struct(F.lit(None).cast("bigint").alias("own"), F.lit(tag).alias("name"), (F.col("s_name") if tag == "supplier" else F.lit(None).cast("string")).alias("value"))
+        own = F.struct(
+            F.lit(None).cast("bigint").alias("own"),
+            F.lit(tag).alias("name"),
+            (F.col("s_name") if tag == "supplier" else F.lit(None).cast("string")).alias("value"),
+        )
         each = [F.struct(F.lit(2 * i + 1).cast("bigint").alias("own"), F.lit(name).alias("name"), value().alias("value")) for i, (name, value) in enumerate(shown)]
         if not each:
             parts.append(rows.select(*node(F.col("ords"), tag, value=own["value"])))
@@ -142,12 +166,19 @@ def text_tree(docs: DataFrame, attributes: tuple[str, ...] = ("lang", "source"),
 def talk_tree(turns: DataFrame) -> DataFrame:
     """conversation, turns in order with their role, lines and words."""
     one = F.array(F.lit(1).cast("bigint"))
-    rows = Numbering(turns, ["conv_id"], ["turn"]).placed().withColumn("ords", F.concat(one, F.array(ordinal(F.col("tl_place"))))).withColumn("doc_id", F.col("conv_id").cast("bigint"))
+    rows = Numbering(turns, ["conv_id"], ["turn"]).placed().withColumn(
+        "ords",
+        F.concat(one, F.array(ordinal(F.col("tl_place")))),
+    ).withColumn("doc_id", F.col("conv_id").cast("bigint"))
     odd = lambda n, skip=0: (F.lit(2) * (n + skip) + 1).cast("bigint")
     out = rows.select("doc_id").distinct().select(*node(one, "conversation", doc=F.col("doc_id")))
     out = out.unionByName(rows.select(*node(F.col("ords"), "turn", doc=F.col("doc_id"))))
     out = out.unionByName(rows.select(*node(F.concat("ords", F.array(F.lit(1).cast("bigint"))), "role", ATTRIBUTE, F.col("role"), F.col("doc_id"))))
-    lines = rows.select("doc_id", "ords", F.posexplode(F.split("text", "\n", -1)).alias("i", "line")).withColumn("ords", F.concat("ords", F.array(odd(F.col("i"), 1))))
+    lines = rows.select(
+        "doc_id",
+        "ords",
+        F.posexplode(F.split("text", "\n", -1)).alias("i", "line"),
+    ).withColumn("ords", F.concat("ords", F.array(odd(F.col("i"), 1))))
     out = out.unionByName(lines.select(*node(F.col("ords"), "line", doc=F.col("doc_id"))))
     words = lines.select("doc_id", "ords", F.posexplode(F.split("line", " ", -1)).alias("j", "word"))
     return out.unionByName(words.select(*node(F.concat("ords", F.array(odd(F.col("j")))), "word", value=F.col("word"), doc=F.col("doc_id"))))
@@ -156,27 +187,42 @@ def talk_tree(turns: DataFrame) -> DataFrame:
 def clicks_tree(events: DataFrame) -> DataFrame:
     """user, event types, events by time, and what their JSON holds under k."""
     one = F.array(F.lit(1).cast("bigint"))
-    types = written(Numbering(events.select("user_id", "event_type").distinct(), ["user_id"], ["event_type"]).placed().withColumn("own", ordinal(F.col("tl_place"))).drop("tl_place"), "types")
+    types = written(
+        Numbering(
+            events.select("user_id", "event_type").distinct(),
+            ["user_id"],
+            ["event_type"],
+        ).placed().withColumn("own", ordinal(F.col("tl_place"))).drop("tl_place"),
+        "types",
+    )
     above = types.select("user_id", "event_type", F.concat(one, F.array("own")).alias("ords"))
     rows = under(events.select("user_id", "event_type", "ts", "event_id", "props"), ["user_id", "event_type"], ["ts", "event_id"], above)
     rows = rows.select(F.col("user_id").cast("bigint").alias("doc_id"), "event_id", "ords", F.get_json_object("props", "$.k").alias("k"))
     out = events.select("user_id").distinct().select(*node(one, "user", doc=F.col("user_id").cast("bigint")))
     out = out.unionByName(types.select(*node(F.concat(one, F.array("own")), "type", value=F.col("event_type"), doc=F.col("user_id").cast("bigint"))))
     out = out.unionByName(rows.select(*node(F.col("ords"), "event", value=F.col("event_id"), doc=F.col("doc_id"))))
-    return out.unionByName(rows.where("k is not null").select(*node(F.concat("ords", F.array(F.lit(1).cast("bigint"))), "k", ATTRIBUTE, F.col("k"), F.col("doc_id"))))
+    return out.unionByName(
+        rows.where("k is not null").select(*node(F.concat("ords", F.array(F.lit(1).cast("bigint"))), "k", ATTRIBUTE, F.col("k"), F.col("doc_id"))),
+    )
 
 
 def catalog_tree(parts: DataFrame) -> DataFrame:
     """root, brands, types and parts with their size: wide levels."""
     one = F.array(F.lit(1).cast("bigint"))
-    brands = written(Numbering(parts.select("p_brand").distinct(), [], ["p_brand"]).placed().select("p_brand", F.concat(one, F.array(ordinal(F.col("tl_place")))).alias("ords")), "brands")
+    brands = written(
+        Numbering(parts.select("p_brand").distinct(), [], ["p_brand"]).placed().select("p_brand", F.concat(one, F.array(ordinal(F.col("tl_place")))).alias("ords")),
+        "brands",
+    )
     types = written(under(parts.select("p_brand", "p_type").distinct(), ["p_brand"], ["p_type"], brands), "types")
     rows = under(parts.select("p_brand", "p_type", "p_partkey", "p_name", "p_size"), ["p_brand", "p_type"], ["p_partkey"], types)
     out = parts.sparkSession.range(1).select(*node(one, "root"))
     out = out.unionByName(brands.select(*node(F.col("ords"), "brand", value=F.col("p_brand"))))
     out = out.unionByName(types.select(*node(F.col("ords"), "type", value=F.col("p_type"))))
     size = F.concat("ords", F.array(F.lit(1).cast("bigint")))
-    both = F.array(F.struct(F.col("ords").alias("ords"), F.lit("part").alias("tag"), F.lit(ELEMENT).alias("kind"), F.col("p_name").alias("value")), F.struct(size.alias("ords"), F.lit("size").alias("tag"), F.lit(ATTRIBUTE).alias("kind"), F.col("p_size").cast("string").alias("value")))
+    both = F.array(
+        F.struct(F.col("ords").alias("ords"), F.lit("part").alias("tag"), F.lit(ELEMENT).alias("kind"), F.col("p_name").alias("value")),
+        F.struct(size.alias("ords"), F.lit("size").alias("tag"), F.lit(ATTRIBUTE).alias("kind"), F.col("p_size").cast("string").alias("value")),
+    )
     return out.unionByName(rows.select(F.explode(both).alias("a")).select(*node(F.col("a.ords"), F.col("a.tag"), F.col("a.kind"), F.col("a.value"))))
 
 

@@ -29,18 +29,32 @@ def place_batch(labels: DataFrame | None, batch: DataFrame) -> DataFrame:
     if labels is None:
         labels = batch.sparkSession.createDataFrame([], _LABELS)
     order = ["ts", "event_id"]
-    fresh = batch.select(F.col("user_id").cast("bigint"), F.col("event_id").cast("bigint"), "ts").dropDuplicates(["user_id", "event_id"]).join(labels, ["user_id", "event_id"], "left_anti")
+    fresh = batch.select(
+        F.col("user_id").cast("bigint"),
+        F.col("event_id").cast("bigint"),
+        "ts",
+    ).dropDuplicates(["user_id", "event_id"]).join(labels, ["user_id", "event_id"], "left_anti")
     known = labels.join(fresh.select("user_id").distinct(), "user_id", "left_semi").select(*fresh.columns, "ords")
     rows = known.unionByName(fresh.withColumn("ords", F.lit(None).cast("array<bigint>")))
     cut = Numbering(rows, ["user_id"], order)
     spec = Window.partitionBy("tl_bucket", "user_id").orderBy(*order)
     before, after = spec.rowsBetween(Window.unboundedPreceding, -1), spec.rowsBetween(1, Window.unboundedFollowing)
-    near = cut.children.withColumns({"left": F.last("ords", ignorenulls=True).over(before), "right": F.first("ords", ignorenulls=True).over(after)}).where("ords is null")
+    near = cut.children.withColumns({
+        "left": F.last("ords", ignorenulls=True).over(before),
+        "right": F.first("ords", ignorenulls=True).over(after),
+    }).where("ords is null")
     if cut.n:
         edges = cut.straddling().groupBy("tl_bucket", "user_id").agg(F.min("ords").alias("low"), F.max("ords").alias("high"))
         user = Window.partitionBy("user_id").orderBy("tl_bucket")
-        edges = edges.withColumns({"from": F.last("high", ignorenulls=True).over(user.rowsBetween(Window.unboundedPreceding, -1)), "to": F.first("low", ignorenulls=True).over(user.rowsBetween(1, Window.unboundedFollowing))})
-        near = near.join(F.broadcast(edges.drop("low", "high")), ["tl_bucket", "user_id"], "left").withColumns({"left": F.coalesce("left", "from"), "right": F.coalesce("right", "to")})
+        edges = edges.withColumns({
+            "from": F.last("high", ignorenulls=True).over(user.rowsBetween(Window.unboundedPreceding, -1)),
+            "to": F.first("low", ignorenulls=True).over(user.rowsBetween(1, Window.unboundedFollowing)),
+        })
+        near = near.join(
+            F.broadcast(edges.drop("low", "high")),
+            ["tl_bucket", "user_id"],
+            "left",
+        ).withColumns({"left": F.coalesce("left", "from"), "right": F.coalesce("right", "to")})
     edits = near.select(F.col("user_id").alias("doc_id"), F.array(F.lit(1).cast("bigint")).alias("up"), "left", "right", *order)
     placed = apply_edits(edits, order=tuple(order), keep=("event_id", "ts"))
     return placed.select(F.col("doc_id").alias("user_id"), "event_id", "ts", "ords")

@@ -94,8 +94,14 @@ def _ends(at: str, k: int):
     return run
 
 
-query(q.with_star(f"SELECT {q.dotted('list_append(up, coalesce(hi + 2, 1))')} AS label_dotted, 0::BIGINT AS seq FROM kids", more=_KIDS), "insert_last")(_ends("last", 1))
-query(q.with_star(f"SELECT {q.dotted('list_append(up, coalesce(lo - 2, 1))')} AS label_dotted, 0::BIGINT AS seq FROM kids", more=_KIDS), "insert_first")(_ends("first", 1))
+query(
+    q.with_star(f"SELECT {q.dotted('list_append(up, coalesce(hi + 2, 1))')} AS label_dotted, 0::BIGINT AS seq FROM kids", more=_KIDS),
+    "insert_last",
+)(_ends("last", 1))
+query(
+    q.with_star(f"SELECT {q.dotted('list_append(up, coalesce(lo - 2, 1))')} AS label_dotted, 0::BIGINT AS seq FROM kids", more=_KIDS),
+    "insert_first",
+)(_ends("first", 1))
 query(q.with_star((
     "SELECT array_to_string(list_append(up, CASE WHEN lo IS NULL THEN s * 2 + 1 "
     "ELSE lo - 6 + 2 * s END), '.') AS label_dotted, s::BIGINT AS seq FROM kids, range(0, 3) r(s)"
@@ -141,7 +147,11 @@ def nested_carets(spark: SparkSession, sf_dir: str) -> DataFrame:
     gaps, out = _gaps(spark, sf_dir), None
     for r in range(1, 6):
         roots = store(edit.insert_between(gaps))
-        part = roots.select(lb.to_dotted(F.col("ords")).alias("label_dotted"), F.lit(r).cast("bigint").alias("round"), lb.caret_count(F.col("ords")).cast("bigint").alias("carets"))
+        part = roots.select(
+            lb.to_dotted(F.col("ords")).alias("label_dotted"),
+            F.lit(r).cast("bigint").alias("round"),
+            lb.caret_count(F.col("ords")).cast("bigint").alias("carets"),
+        )
         out = part if out is None else out.unionByName(part)
         child = lambda n: F.concat("ords", F.array(F.lit(n).cast("bigint")))
         gaps = roots.select("doc_id", F.col("ords").alias("up"), child(1).alias("left"), child(3).alias("right"))
@@ -182,7 +192,14 @@ def edit_batch(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Four edits to each gap in one batch: numbered by edit id, one caret for each gap."""
     gaps = _gaps(spark, sf_dir)
     ranked = flat.global_rank(gaps, ["up"], "r", store)
-    edits = ranked.select("doc_id", "up", "left", "right", F.explode(F.sequence(F.lit(0), F.lit(3))).alias("s"), "r").withColumn("edit_id", F.col("r") * 10 + F.col("s"))
+    edits = ranked.select(
+        "doc_id",
+        "up",
+        "left",
+        "right",
+        F.explode(F.sequence(F.lit(0), F.lit(3))).alias("s"),
+        "r",
+    ).withColumn("edit_id", F.col("r") * 10 + F.col("s"))
     return _dotted(edit.apply_edits(store(edits)), "edit_id")
 
 
@@ -300,19 +317,30 @@ def flat_costs(spark: SparkSession, sf_dir: str) -> DataFrame:
     """What flat labels save and cost, on the star and on a chain of 135 levels: bytes of path labels alone, of flat ones alone, with the
     path column and with ED, and the extra accesses to the node table by which the path column finds all nodes' ancestors."""
     one = F.lit(1).cast("bigint")
-    chain = spark.range(1, 136).select(F.lit(0).cast("bigint").alias("doc_id"), F.transform(F.sequence(F.lit(1), F.col("id").cast("int")), lambda _: one).alias("ords"))
+    chain = spark.range(1, 136).select(
+        F.lit(0).cast("bigint").alias("doc_id"),
+        F.transform(F.sequence(F.lit(1), F.col("id").cast("int")), lambda _: one).alias("ords"),
+    )
     out = None
     for name, nodes in (("star", _tree("star", spark, sf_dir).select("doc_id", "ords")), ("chain of 135", chain)):
         rows = store(flat.with_ed(nodes, store))
         size = lambda c: lb.byte_length_of(F.col(c), CODES["wide-step"])
         both = flat.flat_descendants_path(rows, rows).count()  # every pair found is one row fetched by its flat label
-        part = rows.agg(F.count("*").alias("nodes"), F.sum(size("ords")).alias("path_bytes"), F.sum(size("flat")).alias("flat_bytes"), F.sum(size("flat") + size("ords")).alias("flat_with_path_bytes"), F.sum(size("flat") + size("ed")).alias("flat_with_ed_bytes"))
+        part = rows.agg(
+            F.count("*").alias("nodes"),
+            F.sum(size("ords")).alias("path_bytes"),
+            F.sum(size("flat")).alias("flat_bytes"),
+            F.sum(size("flat") + size("ords")).alias("flat_with_path_bytes"),
+            F.sum(size("flat") + size("ed")).alias("flat_with_ed_bytes"),
+        )
         part = part.select(F.lit(name).alias("tree"), "*", F.lit(both).cast("bigint").alias("accesses"))
         out = part if out is None else out.unionByName(part)
     return out
 
 
-@query(q.with_star("SELECT (p.r * 2)::VARCHAR || '.' || (s * 2 + 1)::VARCHAR AS flat, s::BIGINT AS seq FROM pre p, range(0, 3) g(s) WHERE p.tag = 'nation'", more=_PRE))
+@query(
+    q.with_star("SELECT (p.r * 2)::VARCHAR || '.' || (s * 2 + 1)::VARCHAR AS flat, s::BIGINT AS seq FROM pre p, range(0, 3) g(s) WHERE p.tag = 'nation'", more=_PRE),
+)
 def flat_insert(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Three nodes right after each nation in document order."""
     rows = flat.flat_label(_tree("star", spark, sf_dir), store).where("tag = 'nation'")
@@ -327,7 +355,18 @@ by_region AS (SELECT n_regionkey AS rk, max_by(coalesce(b.has, false), n.own) AS
 by_root AS (SELECT max_by(coalesce(b.has, false), r.own) AS has FROM lv_region r LEFT JOIN by_region b ON b.rk = r.r_regionkey)"""
 
 
-@query(q.with_star(" UNION ALL ".join(f"SELECT '{t}' AS tag, count(*) AS changed FROM {s}{w} HAVING count(*) > 0" for t, s, w in (("order", "lv_order", ""), ("customer", "busy", " WHERE has"), ("nation", "by_nation", " WHERE has"), ("region", "by_region", " WHERE has"), ("root", "by_root", " WHERE has"))), more=_LAST))
+@query(
+    q.with_star(
+        " UNION ALL ".join(f"SELECT '{t}' AS tag, count(*) AS changed FROM {s}{w} HAVING count(*) > 0" for t, s, w in (
+            ("order", "lv_order", ""),
+            ("customer", "busy", " WHERE has"),
+            ("nation", "by_nation", " WHERE has"),
+            ("region", "by_region", " WHERE has"),
+            ("root", "by_root", " WHERE has"),
+        )),
+        more=_LAST,
+    ),
+)
 def flat_ed_updates(spark: SparkSession, sf_dir: str) -> DataFrame:
     """A new last line item in every order: whose end-descendant id changes, by tag."""
     rows = store(flat.with_ed(_tree("star", spark, sf_dir), store))
@@ -338,7 +377,12 @@ def flat_ed_updates(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def _inserts(levels: dict[str, DataFrame]) -> DataFrame:
     """A new first order for every customer."""
-    return levels["customer"].select(F.col("c_custkey").alias("edit_id"), F.lit(0).cast("bigint").alias("doc_id"), F.col("ords").alias("up"), F.lit(None).cast("array<bigint>").alias("left"))
+    return levels["customer"].select(
+        F.col("c_custkey").alias("edit_id"),
+        F.lit(0).cast("bigint").alias("doc_id"),
+        F.col("ords").alias("up"),
+        F.lit(None).cast("array<bigint>").alias("left"),
+    )
 
 
 def _costs(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -381,7 +425,12 @@ def dewey_insert(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rows.agg(F.count("*").alias("nodes"), F.sum((F.col("dewey") != F.col("new_dewey")).cast("bigint")).alias("changed"))
 
 
-@query(q.with_star("SELECT array_to_string(p.ords, '.') AS label_dotted, p.r AS pre, p.r + s.below AS ed FROM pre p JOIN sz s ON s.ords = p.ords", more=f"{_PRE}, {q.SIZES}"))
+@query(
+    q.with_star(
+        "SELECT array_to_string(p.ords, '.') AS label_dotted, p.r AS pre, p.r + s.below AS ed FROM pre p JOIN sz s ON s.ords = p.ords",
+        more=f"{_PRE}, {q.SIZES}",
+    ),
+)
 def dense_labels(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _dotted(schemes.dense_label(_tree("star", spark, sf_dir), store), "pre", "ed")
 
@@ -414,7 +463,9 @@ def local_labels(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _dotted(schemes.local_label(_tree("star", spark, sf_dir)), lb.to_dotted(F.col("up")).alias("up"), "position")
 
 
-@query(q.with_star("SELECT sum(n)::BIGINT AS children, sum(greatest(n - 9, 0))::BIGINT AS changed FROM (SELECT count(*) AS n FROM lv_customer GROUP BY c_nationkey)"))
+@query(
+    q.with_star("SELECT sum(n)::BIGINT AS children, sum(greatest(n - 9, 0))::BIGINT AS changed FROM (SELECT count(*) AS n FROM lv_customer GROUP BY c_nationkey)"),
+)
 def local_insert(spark: SparkSession, sf_dir: str) -> DataFrame:
     """A new tenth customer in every nation."""
     rows = schemes.local_label(_tree("star", spark, sf_dir).where("tag = 'customer'"))
@@ -431,7 +482,10 @@ def local_insert(spark: SparkSession, sf_dir: str) -> DataFrame:
 def rollup_by_ancestor(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Sums over each nation's subtree, grouped by the ancestor at level 3: no join is needed, the label holds the path."""
     items = trees.star_levels(spark, sf_dir, keep=("l_extendedprice",))["lineitem"].withColumn("top", lb.ancestor_at(F.col("ords"), 3))
-    return items.groupBy("top").agg(F.round(F.sum("l_extendedprice"), 2).alias("revenue"), F.count("*").alias("items")).select(lb.to_dotted(F.col("top")).alias("label_dotted"), "revenue", "items")
+    return items.groupBy("top").agg(
+        F.round(F.sum("l_extendedprice"), 2).alias("revenue"),
+        F.count("*").alias("items"),
+    ).select(lb.to_dotted(F.col("top")).alias("label_dotted"), "revenue", "items")
 
 
 @query(q.with_star((
@@ -496,7 +550,11 @@ def nearest_preceding(spark: SparkSession, sf_dir: str) -> DataFrame:
     "FROM (SELECT len(ords)::INT AS level, tag FROM star) GROUP BY CUBE (level, tag)"
 )))
 def level_cube(spark: SparkSession, sf_dir: str) -> DataFrame:
-    rows = _tree("star", spark, sf_dir).cube("level", "tag").agg(F.grouping("level").cast("int").alias("all_levels"), F.grouping("tag").cast("int").alias("all_tags"), F.count("*").alias("nodes"))
+    rows = _tree("star", spark, sf_dir).cube("level", "tag").agg(
+        F.grouping("level").cast("int").alias("all_levels"),
+        F.grouping("tag").cast("int").alias("all_tags"),
+        F.count("*").alias("nodes"),
+    )
     return rows.select(F.col("level").cast("int").alias("level"), "tag", "all_levels", "all_tags", "nodes")
 
 
@@ -512,7 +570,10 @@ def node_sets(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query("SELECT event_type, time_bucket(INTERVAL '1 hour', ts) AS hour, count(*) AS events, round(sum(value), 6) AS total FROM events GROUP BY 1, 2")
 def event_hours(spark: SparkSession, sf_dir: str) -> DataFrame:
-    rows = trees.load_table(spark, sf_dir, "events").groupBy("event_type", F.window("ts", "1 hour").alias("w")).agg(F.count("*").alias("events"), F.round(F.sum("value"), 6).alias("total"))
+    rows = trees.load_table(spark, sf_dir, "events").groupBy("event_type", F.window("ts", "1 hour").alias("w")).agg(
+        F.count("*").alias("events"),
+        F.round(F.sum("value"), 6).alias("total"),
+    )
     return rows.select("event_type", F.col("w.start").alias("hour"), "events", "total")
 
 
@@ -575,7 +636,13 @@ def first_children(spark: SparkSession, sf_dir: str) -> DataFrame:
 def page_hosts(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The string functions that markup values need."""
     host = F.split_part("url", F.lit("/"), F.lit(3))
-    return trees.load_table(spark, sf_dir, "pages").select("page_id", F.upper(F.substring(host, 1, 8)).alias("host"), F.length("url").cast("bigint").alias("url_chars"), F.regexp_extract("url", "[^/]*$", 0).alias("leaf"), F.translate(F.lower(host), ".", "_").alias("key"))
+    return trees.load_table(spark, sf_dir, "pages").select(
+        "page_id",
+        F.upper(F.substring(host, 1, 8)).alias("host"),
+        F.length("url").cast("bigint").alias("url_chars"),
+        F.regexp_extract("url", "[^/]*$", 0).alias("leaf"),
+        F.translate(F.lower(host), ".", "_").alias("key"),
+    )
 
 
 @query("SELECT event_id, json_extract_string(props, '$.k') AS k FROM events")
@@ -590,7 +657,10 @@ def builtin_xpath(spark: SparkSession, sf_dir: str) -> DataFrame:
 def json_export(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Nodes written as JSON lines and read back."""
     path = shared_dir(spark, "json")
-    rows = trees.star_levels(spark, sf_dir, down_to="customer")["customer"].select(lb.to_dotted(F.col("ords")).alias("label_dotted"), F.struct(F.lit(4).alias("level"), F.col("ords").alias("path")).alias("node"))
+    rows = trees.star_levels(spark, sf_dir, down_to="customer")["customer"].select(
+        lb.to_dotted(F.col("ords")).alias("label_dotted"),
+        F.struct(F.lit(4).alias("level"), F.col("ords").alias("path")).alias("node"),
+    )
     rows.write.json(path)
     back = spark.read.schema(rows.schema).json(path)
     return back.select("label_dotted", F.to_json("node").alias("node"))

@@ -14,7 +14,11 @@ def length_stats(nodes: DataFrame, by: list[str] | None = None) -> DataFrame:
     by, codes = by or [], list(CODES.items())
     rows = nodes.select(*by, *[bit_length_of(F.col("ords"), c).alias(f"b{i}") for i, (_, c) in enumerate(codes)])
     octets = lambda i: F.ceil(F.col(f"b{i}") / 8).cast("bigint")
-    each = [x for i in range(len(codes)) for x in (F.max(octets(i)).alias(f"max{i}"), F.round(F.avg(octets(i)), 6).alias(f"bytes{i}"), F.round(F.avg(f"b{i}"), 6).alias(f"bits{i}"))]
+    each = [x for i in range(len(codes)) for x in (
+        F.max(octets(i)).alias(f"max{i}"),
+        F.round(F.avg(octets(i)), 6).alias(f"bytes{i}"),
+        F.round(F.avg(f"b{i}"), 6).alias(f"bits{i}"),
+    )]
     one = rows.groupBy(*by).agg(F.count("*").alias("nodes"), *each)
     stacked = F.stack(F.lit(len(codes)), *[x for i, (name, _) in enumerate(codes) for x in (F.lit(name), F.col(f"max{i}"), F.col(f"bytes{i}"), F.col(f"bits{i}"))])
     return one.select(*by, "nodes", stacked.alias("code", "max_bytes", "avg_bytes", "avg_bits")).select("code", *by, "nodes", "max_bytes", "avg_bytes", "avg_bits")
@@ -22,10 +26,16 @@ def length_stats(nodes: DataFrame, by: list[str] | None = None) -> DataFrame:
 
 def component_bits_by_fanout(spark: SparkSession, fanouts: list[int]) -> DataFrame:
     """Bits of the ordinals 1, 3 ... 2f - 1: mean and largest, for each code."""
-    rows = spark.createDataFrame([(f,) for f in fanouts], "fanout bigint").select("fanout", F.explode(F.sequence(F.lit(1).cast("bigint"), 2 * F.col("fanout") - 1, F.lit(2).cast("bigint"))).alias("o"))
+    rows = spark.createDataFrame([(f,) for f in fanouts], "fanout bigint").select(
+        "fanout",
+        F.explode(F.sequence(F.lit(1).cast("bigint"), 2 * F.col("fanout") - 1, F.lit(2).cast("bigint"))).alias("o"),
+    )
     out = None
     for name, code in CODES.items():
-        part = rows.groupBy("fanout").agg(F.round(F.avg(component_bits(F.col("o"), code)), 6).alias("mean_bits"), F.max(component_bits(F.col("o"), code)).cast("bigint").alias("max_bits"))
+        part = rows.groupBy("fanout").agg(
+            F.round(F.avg(component_bits(F.col("o"), code)), 6).alias("mean_bits"),
+            F.max(component_bits(F.col("o"), code)).cast("bigint").alias("max_bits"),
+        )
         part = part.select(F.lit(name).alias("code"), "fanout", "mean_bits", "max_bits")
         out = part if out is None else out.unionByName(part)
     return out
@@ -68,7 +78,10 @@ def power_law(profile: DataFrame) -> DataFrame:
 
 def caret_profile(nodes: DataFrame) -> DataFrame:
     """How many nodes have how many carets, and the longest run of them."""
-    return nodes.select(caret_count(F.col("ords")).cast("bigint").alias("carets"), caret_run(F.col("ords")).cast("bigint").alias("run")).groupBy("carets", "run").agg(F.count("*").alias("nodes"))
+    return nodes.select(
+        caret_count(F.col("ords")).cast("bigint").alias("carets"),
+        caret_run(F.col("ords")).cast("bigint").alias("run"),
+    ).groupBy("carets", "run").agg(F.count("*").alias("nodes"))
 
 
 def index_bytes(nodes: DataFrame, code: CodeTable = WIDE_STEP) -> DataFrame:
@@ -76,7 +89,13 @@ def index_bytes(nodes: DataFrame, code: CodeTable = WIDE_STEP) -> DataFrame:
     n = byte_length_of(F.col("ords"), code)
     value = F.coalesce(F.octet_length("value"), F.lit(0)).cast("bigint")
     rows = nodes.select(n.alias("n"), value.alias("v"), F.col("value").isNotNull().alias("has"))
-    one = rows.agg(F.sum("n").alias("primary"), F.sum(F.col("n") + 4).alias("tag"), F.sum(F.when(F.col("has"), F.col("n") + F.col("v")).otherwise(0)).alias("value"), F.sum(F.col("n") + 4).alias("level"), F.sum(F.col("n") + F.col("v") + 12).alias("rows"))
+    one = rows.agg(
+        F.sum("n").alias("primary"),
+        F.sum(F.col("n") + 4).alias("tag"),
+        F.sum(F.when(F.col("has"), F.col("n") + F.col("v")).otherwise(0)).alias("value"),
+        F.sum(F.col("n") + 4).alias("level"),
+        F.sum(F.col("n") + F.col("v") + 12).alias("rows"),
+    )
     return one.select(F.stack(F.lit(5), *[x for k in ("primary", "tag", "value", "level", "rows") for x in (F.lit(k), F.col(k))]).alias("part", "bytes"))
 
 

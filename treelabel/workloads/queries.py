@@ -35,7 +35,15 @@ def query(sql: str | None = None, name: str | None = None):
 
 
 def shown(nodes: DataFrame) -> DataFrame:
-    return nodes.select("doc_id", lb.to_dotted(F.col("ords")).alias("label_dotted"), F.hex(lb.encode(F.col("ords"))).alias("label_hex"), "tag", "node_type", "value", F.col("level").cast("int").alias("level"))
+    return nodes.select(
+        "doc_id",
+        lb.to_dotted(F.col("ords")).alias("label_dotted"),
+        F.hex(lb.encode(F.col("ords"))).alias("label_hex"),
+        "tag",
+        "node_type",
+        "value",
+        F.col("level").cast("int").alias("level"),
+    )
 
 
 # --- codes -----------------------------------------------------------------------------------------------------------
@@ -55,7 +63,13 @@ def _examples_sql() -> str:
 @query(_examples_sql())
 def codec_examples(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = spark.createDataFrame([(x,) for x in _EXAMPLES], "d string").withColumn("ords", lb.from_dotted(F.col("d")))
-    return rows.select(F.col("d").alias("label_dotted"), F.hex(lb.encode_expression(F.col("ords"), WIDE_STEP)).alias("wide_hex"), F.hex(lb.encode(F.col("ords"), FINE_STEP)).alias("fine_hex"), lb.bit_length_of(F.col("ords"), WIDE_STEP).alias("wide_bits"), lb.bit_length_of(F.col("ords"), FINE_STEP).alias("fine_bits"))
+    return rows.select(
+        F.col("d").alias("label_dotted"),
+        F.hex(lb.encode_expression(F.col("ords"), WIDE_STEP)).alias("wide_hex"),
+        F.hex(lb.encode(F.col("ords"), FINE_STEP)).alias("fine_hex"),
+        lb.bit_length_of(F.col("ords"), WIDE_STEP).alias("wide_bits"),
+        lb.bit_length_of(F.col("ords"), FINE_STEP).alias("fine_bits"),
+    )
 
 
 @query((
@@ -63,14 +77,22 @@ def codec_examples(spark: SparkSession, sf_dir: str) -> DataFrame:
     "FROM (VALUES ('wide-step', 16, -281479271747928, 281479271747927, true, true), ('fine-step', 15, -1118485, 1118487, true, false)) v(code, n_rows, low, high, valid, odd_ends_in_one)"
 ))
 def code_tables(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return spark.createDataFrame([(c.name, len(c.rows), c.low, c.high, c.validate().valid, c.validate().odd_ends_in_one) for c in CODES.values()], "code string, n_rows int, low bigint, high bigint, valid boolean, odd_ends_in_one boolean")
+    return spark.createDataFrame(
+        [(c.name, len(c.rows), c.low, c.high, c.validate().valid, c.validate().odd_ends_in_one) for c in CODES.values()],
+        "code string, n_rows int, low bigint, high bigint, valid boolean, odd_ends_in_one boolean",
+    )
 
 
 def _tree(name: str, spark: SparkSession, sf_dir: str) -> DataFrame:
     load = lambda t: trees.load_table(spark, sf_dir, t)
     return {
         "star": lambda: trees.star(spark, sf_dir), "star_full": lambda: trees.star(spark, sf_dir, attributes=True), "text": lambda: trees.text_tree(load("documents")), "talk": lambda: trees.talk_tree(load("conversations")),
-        "clicks": lambda: trees.clicks_tree(load("events")), "catalog": lambda: trees.catalog_tree(load("part")), "vec": lambda: trees.array_tree(load("embeddings"), "vec_id", "embedding", attribute="label"),
+        "clicks": lambda: trees.clicks_tree(load("events")), "catalog": lambda: trees.catalog_tree(load("part")), "vec": lambda: trees.array_tree(
+            load("embeddings"),
+            "vec_id",
+            "embedding",
+            attribute="label",
+        ),
     }[name]()
 
 
@@ -171,7 +193,10 @@ def page_roundtrip(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Pages shredded, written as markup and shredded again: documents whose nodes differ."""
     one = store(_pages(spark, sf_dir, "repair", fold_text=False))
     two = markup.shred_markup(markup.serialize(one), "doc_id", "markup", "repair", fold_text=False)
-    digest = lambda df, n: df.groupBy("doc_id").agg(F.count("*").alias(f"c_{n}"), F.sum(F.xxhash64("ords", "tag", "node_type", "value").cast("decimal(38,0)")).alias(f"h_{n}"))
+    digest = lambda df, n: df.groupBy("doc_id").agg(
+        F.count("*").alias(f"c_{n}"),
+        F.sum(F.xxhash64("ords", "tag", "node_type", "value").cast("decimal(38,0)")).alias(f"h_{n}"),
+    )
     both = digest(one, 1).join(digest(two, 2), "doc_id", "full")
     same = F.coalesce((F.col("c_1") == F.col("c_2")) & (F.col("h_1") == F.col("h_2")), F.lit(False))
     return both.agg(F.count("*").alias("documents"), F.coalesce(F.sum((~same).cast("bigint")), F.lit(0)).alias("changed"))
@@ -190,7 +215,13 @@ _LENGTHS = " UNION ALL ".join(
         f"FROM (SELECT {q.label_bytes('ords', c)} AS n, {q.label_bits('ords', c)} AS b FROM {{0}})"
     ) for c in CODES.values()
 )
-for _key, _name, _ctes, _source in (("length_star", "star_full", q.star_ctes(attributes=True), "star"), ("length_star_elements", "star", q.star_ctes(), "star"), ("length_text", "text", q.TEXT_TREE, "tree"), ("length_talk", "talk", q.TALK_TREE, "tree"), ("length_catalog", "catalog", q.CATALOG_TREE, "tree")):
+for _key, _name, _ctes, _source in (
+    ("length_star", "star_full", q.star_ctes(attributes=True), "star"),
+    ("length_star_elements", "star", q.star_ctes(), "star"),
+    ("length_text", "text", q.TEXT_TREE, "tree"),
+    ("length_talk", "talk", q.TALK_TREE, "tree"),
+    ("length_catalog", "catalog", q.CATALOG_TREE, "tree"),
+):
     query(f"WITH {_ctes} {_LENGTHS.format(_source)}", _key)(lambda spark, sf_dir, n=_name: ms.length_stats(_tree(n, spark, sf_dir)))
 
 
@@ -244,7 +275,13 @@ def bst_depths(spark: SparkSession, sf_dir: str) -> DataFrame:
 def bst_depth(spark: SparkSession, sf_dir: str) -> DataFrame:
     depth = F.size("ords")
     bound = 1 + 1.4 * F.log2(F.count("*"))
-    return _bst(spark, sf_dir, "customer").agg(F.count("*").alias("nodes"), F.round(F.avg(depth), 6).alias("avg_depth"), F.max(depth).cast("bigint").alias("max_depth"), F.round(bound, 6).alias("bound"), (F.avg(depth) <= bound).alias("within"))
+    return _bst(spark, sf_dir, "customer").agg(
+        F.count("*").alias("nodes"),
+        F.round(F.avg(depth), 6).alias("avg_depth"),
+        F.max(depth).cast("bigint").alias("max_depth"),
+        F.round(bound, 6).alias("bound"),
+        (F.avg(depth) <= bound).alias("within"),
+    )
 
 
 _DEPTHS = (
@@ -257,7 +294,13 @@ _DEPTHS = (
 def bst_depth_orders(spark: SparkSession, sf_dir: str) -> DataFrame:
     depth = F.size("ords")
     bound = 1 + 1.4 * F.log2(F.count("*"))
-    return _bst(spark, sf_dir, "orders").agg(F.count("*").alias("nodes"), F.round(F.avg(depth), 6).alias("avg_depth"), F.max(depth).cast("bigint").alias("max_depth"), F.round(bound, 6).alias("bound"), (F.avg(depth) <= bound).alias("within"))
+    return _bst(spark, sf_dir, "orders").agg(
+        F.count("*").alias("nodes"),
+        F.round(F.avg(depth), 6).alias("avg_depth"),
+        F.max(depth).cast("bigint").alias("max_depth"),
+        F.round(bound, 6).alias("bound"),
+        (F.avg(depth) <= bound).alias("within"),
+    )
 
 
 @query(
@@ -302,7 +345,10 @@ def chain_135(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 _UP = "list_slice(ords, 1, len(ords) - 1)"
-for _key, _ctes, _source, _name in (("fanout_profile_star", q.star_ctes(), "star", "star"), ("fanout_profile_text", q.TEXT_TREE.replace("tree AS", "tree AS"), "tree", "text")):
+for _key, _ctes, _source, _name in (
+    ("fanout_profile_star", q.star_ctes(), "star", "star"),
+    ("fanout_profile_text", q.TEXT_TREE.replace("tree AS", "tree AS"), "tree", "text"),
+):
     _docs = "0 AS doc_id, ords, node_type" if _source == "star" else "doc_id, ords, node_type"
     query((
         f"WITH {_ctes}, k AS (SELECT doc_id, {_UP} AS up, count(*) AS fanout FROM (SELECT {_docs} FROM {_source}) WHERE node_type = 1 "
@@ -341,7 +387,11 @@ _BITS_SQL = " UNION ALL ".join((
 ) for c in CODES.values())
 
 
-@query(f"WITH {q.star_ctes()}, {q.TEXT_TREE.replace('tree AS (', 'texts AS (')}, {q.CATALOG_TREE.replace('tree AS (', 'catalog AS (')} " + " UNION ALL ".join(_BITS_SQL.format(t, s) for t, s in (("star", "star"), ("text", "texts"), ("catalog", "catalog"))))
+@query(f"WITH {q.star_ctes()}, {q.TEXT_TREE.replace('tree AS (', 'texts AS (')}, {q.CATALOG_TREE.replace('tree AS (', 'catalog AS (')} " + " UNION ALL ".join(_BITS_SQL.format(t, s) for t, s in (
+    ("star", "star"),
+    ("text", "texts"),
+    ("catalog", "catalog"),
+)))
 def component_bits_by_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Mean bits of a component of the labels of three trees, under both given codes."""
     rows = [(name, k, v) for name in ("star", "text", "catalog") for k, v in mean_bits(_tree(name, spark, sf_dir), dict(CODES)).items()]
@@ -449,7 +499,9 @@ def contain_docjoin_desc(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _dotted(contain(a, d, "desc", "docjoin"), "doc_id")
 
 
-@query(q.with_star(f"SELECT {q.dotted('n.ords')} AS ancestor, {q.dotted('c.ords')} AS descendant FROM lv_nation n JOIN lv_customer c ON c.c_nationkey = n.n_nationkey"))
+@query(
+    q.with_star(f"SELECT {q.dotted('n.ords')} AS ancestor, {q.dotted('c.ords')} AS descendant FROM lv_nation n JOIN lv_customer c ON c.c_nationkey = n.n_nationkey"),
+)
 def contain_naive_small(spark: SparkSession, sf_dir: str) -> DataFrame:
     levels = trees.star_levels(spark, sf_dir)
     a, d = (stored(levels[t].select(*trees.node(F.col("ords"), t))) for t in ("nation", "customer"))
@@ -488,7 +540,10 @@ def plan_costs(spark: SparkSession, sf_dir: str) -> DataFrame:
     a, d, _ = _sides(spark, sf_dir)
     nodes = stored(_tree("star", spark, sf_dir).where("tag in ('order', 'lineitem')"))
     below = contain(a, nodes, "desc", "explore").agg(F.count("*").alias("s"))
-    counts = a.agg(F.count("*").alias("a")).join(d.agg(F.count("*").alias("d"), F.sum(F.size(lb.ancestors(F.col("ords")))).alias("ups")), F.lit(True)).join(below, F.lit(True))
+    counts = a.agg(F.count("*").alias("a")).join(
+        d.agg(F.count("*").alias("d"), F.sum(F.size(lb.ancestors(F.col("ords")))).alias("ups")),
+        F.lit(True),
+    ).join(below, F.lit(True))
     rows = {"explore": F.col("a") + F.col("s"), "merge": F.col("a") + F.col("d"), "climb": F.col("ups"), "naive": F.col("a") * F.col("d")}
     return counts.select(F.stack(F.lit(4), *[x for k, v in rows.items() for x in (F.lit(k), v)]).alias("plan", "rows_touched"))
 
@@ -605,14 +660,26 @@ _PATHS = {
     "xpath_descendant": ("//customer//lineitem", _ROW.format("l", "lineitem", "lv_lineitem l")),
     "xpath_children": ("/root/region/nation", _ROW.format("n", "nation", "lv_nation n")),
     "xpath_attribute": ("//order/@priority", "SELECT array_to_string(list_append(o.ords, 7), '.') AS label_dotted, 'priority' AS tag FROM lv_order o"),
-    "xpath_value": ("//customer[@mktsegment='BUILDING']//order[@status='F']", _ROW.format("o", "order", "lv_order o JOIN lv_customer c ON o.o_custkey = c.c_custkey WHERE c.c_mktsegment = 'BUILDING' AND o.o_orderstatus = 'F'")),
-    "xpath_number": ("//lineitem[@quantity > 45 and not(@quantity >= 48)]", _ROW.format("l", "lineitem", "lv_lineitem l WHERE round(l_quantity, 2) > 45 AND NOT round(l_quantity, 2) >= 48")),
+    "xpath_value": (
+        "//customer[@mktsegment='BUILDING']//order[@status='F']",
+        _ROW.format("o", "order", "lv_order o JOIN lv_customer c ON o.o_custkey = c.c_custkey WHERE c.c_mktsegment = 'BUILDING' AND o.o_orderstatus = 'F'"),
+    ),
+    "xpath_number": (
+        "//lineitem[@quantity > 45 and not(@quantity >= 48)]",
+        _ROW.format("l", "lineitem", "lv_lineitem l WHERE round(l_quantity, 2) > 45 AND NOT round(l_quantity, 2) >= 48"),
+    ),
     "xpath_child_path": ("//customer[order/lineitem/@quantity = '1.00']", _ROW.format("c", "customer", (
         "lv_customer c WHERE EXISTS (SELECT 1 FROM lv_order o JOIN lv_lineitem l ON l.l_orderkey = o.o_orderkey "
         "WHERE o.o_custkey = c.c_custkey AND printf('%.2f', round(l_quantity, 2)) = '1.00')"
     ))),
-    "xpath_position": ("//customer/order[1]", _ROW.format("o", "order", "(SELECT *, row_number() OVER (PARTITION BY o_custkey ORDER BY o_orderkey) AS i FROM lv_order) o WHERE i = 1")),
-    "xpath_last": ("/root/region/nation[last()]", _ROW.format("n", "nation", "(SELECT *, row_number() OVER (PARTITION BY n_regionkey ORDER BY n_nationkey DESC) AS i FROM lv_nation) n WHERE i = 1")),
+    "xpath_position": (
+        "//customer/order[1]",
+        _ROW.format("o", "order", "(SELECT *, row_number() OVER (PARTITION BY o_custkey ORDER BY o_orderkey) AS i FROM lv_order) o WHERE i = 1"),
+    ),
+    "xpath_last": (
+        "/root/region/nation[last()]",
+        _ROW.format("n", "nation", "(SELECT *, row_number() OVER (PARTITION BY n_regionkey ORDER BY n_nationkey DESC) AS i FROM lv_nation) n WHERE i = 1"),
+    ),
     "xpath_or": ("//order[@status='P' or @priority='1-URGENT']", _ROW.format("o", "order", "lv_order o WHERE o_orderstatus = 'P' OR o_orderpriority = '1-URGENT'")),
     "xpath_parent_axis": ("//lineitem[@quantity > 49]/parent::order", (
         "SELECT DISTINCT array_to_string(o.ords, '.') AS label_dotted, 'order' AS tag FROM lv_order o JOIN lv_lineitem l "

@@ -52,7 +52,12 @@ lv_region AS (SELECT *, [1, own]::BIGINT[] AS ords FROM (SELECT *, row_number()
 lv_nation AS (SELECT c.*, list_append(p.ords, c.own) AS ords FROM ({_numbered('nation', 'n_regionkey', 'n_nationkey')}) c JOIN lv_region p ON c.n_regionkey = p.r_regionkey),
 lv_customer AS (SELECT c.*, list_append(p.ords, c.own) AS ords FROM ({_numbered('customer', 'c_nationkey', 'c_custkey')}) c JOIN lv_nation p ON c.c_nationkey = p.n_nationkey),
 lv_order AS (SELECT c.*, list_append(p.ords, c.own) AS ords FROM ({_numbered('orders', 'o_custkey', 'o_orderkey', skip[0])}) c JOIN lv_customer p ON c.o_custkey = p.c_custkey),
-lv_lineitem AS (SELECT c.*, list_append(p.ords, c.own) AS ords FROM ({_numbered('lineitem', 'l_orderkey', 'l_linenumber, l_partkey, l_suppkey', skip[1])}) c JOIN lv_order p ON c.l_orderkey = p.o_orderkey),
+lv_lineitem AS (SELECT c.*, list_append(p.ords, c.own) AS ords FROM ({_numbered(
+    'lineitem',
+    'l_orderkey',
+    'l_linenumber, l_partkey, l_suppkey',
+    skip[1],
+)}) c JOIN lv_order p ON c.l_orderkey = p.o_orderkey),
 """
     parts = ["SELECT [1]::BIGINT[] AS ords, 'root' AS tag, 1 AS node_type, NULL::VARCHAR AS value"]
     parts += [f"SELECT ords, '{t}', 1, NULL FROM lv_{t}" for t in ("region", "nation", "customer", "order", "lineitem")]
