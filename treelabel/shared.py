@@ -44,11 +44,12 @@ def discard(*spent: DataFrame | str | None) -> None:
     for item in spent:
         path = item if isinstance(item, str) else _STORED.get(item) if item is not None else None
         spark = _MADE.pop(path, None) if path else None
-        if spark is None or spark.sparkContext._jsc is None:
+        jvm = spark.sparkContext._jvm if spark else None
+        if jvm is None:
             continue
-        jvm = spark.sparkContext._jvm
+        session = spark.sparkContext._jsc  # gone once the session is stopped
         where = jvm.org.apache.hadoop.fs.Path(path)
-        where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
+        where.getFileSystem(session.hadoopConfiguration() if session else jvm.org.apache.hadoop.conf.Configuration()).delete(where, True)
 
 
 @atexit.register

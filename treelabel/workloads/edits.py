@@ -673,3 +673,41 @@ def xml_export(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = trees.load_table(spark, sf_dir, "customer").select(F.col("c_custkey").alias("id"), F.col("c_name").alias("name"), F.col("c_mktsegment").alias("segment"))
     rows.write.format("xml").option("rootTag", "customers").option("rowTag", "customer").save(path)
     return spark.read.format("xml").option("rowTag", "customer").schema(rows.schema).load(path)
+
+
+@query(q.with_star(f"SELECT {q.dotted('ords')} AS label_dotted, {q.label_bits('ords', q.WIDE)}::INT AS bits, len(ords)::INT - 1 AS below_root, true AS valid, len(ords) = 3 AS is_nation FROM star"))
+def label_algebra(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Of every label: its bit length told by its last byte, how far it lies below the root, whether it is well formed, and whether a region is its parent."""
+    ords, root = F.col("ords"), F.array(F.lit(1).cast("bigint"))
+    region = lb.is_child(lb.ancestor_at(ords, 2), ords)
+    return _dotted(
+        _tree("star", spark, sf_dir),
+        lb.bits_from_bytes(lb.encode(ords)).alias("bits"),
+        lb.distance(root, ords).alias("below_root"),
+        lb.is_valid(ords).alias("valid"),
+        F.coalesce(region, F.lit(False)).alias("is_nation"),
+    )
+
+
+@query(
+    q.with_star(
+        "SELECT d.tag_id, count(*) AS nodes FROM star s JOIN (SELECT (row_number() OVER (ORDER BY min(ords)))::INT AS tag_id, tag FROM star GROUP BY tag) d ON d.tag = s.tag "
+        "GROUP BY d.tag_id"
+    )
+)
+def encoded_tags(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Nodes by the number that stands for their tag in the stored form."""
+    nodes = store(_tree("star", spark, sf_dir))
+    return trees.encode_tags(nodes, trees.tag_dictionary(nodes)).groupBy(F.col("tag").alias("tag_id")).agg(F.count("*").alias("nodes"))
+
+
+@query(
+    q.with_star(
+        f"SELECT {q.dotted('p.ords')} AS label_dotted, (p.r * 2 - 1)::BIGINT AS flat, len(p.ords)::INT AS level, {q.dotted('list_slice(p.ords, 1, len(p.ords) - 1)')} AS up FROM pre p",
+        more=_PRE,
+    )
+)
+def flat_table(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The flat node table: level and parent are columns, as the label holds neither."""
+    rows = flat.flat_table(_tree("star", spark, sf_dir), store)
+    return _dotted(rows, F.element_at("flat", 1).alias("flat"), F.col("level").cast("int").alias("level"), lb.to_dotted(F.col("up")).alias("up"))
