@@ -9,8 +9,8 @@ that most pages have costs each task one row. The few keys above the ratio go ba
 array for each page.
 
 A null host is a host of its own, a null text stays null, a page whose lines all go becomes the empty text.
-Repeated or null ids are safe: a page's array only ever removes lines that are boilerplate on its own host.
-Other columns pass unchanged, but for older ones named n_lines and n_dropped, which the new ones replace.
+Repeated or null ids are safe: pages are told apart by id and a hash of their text, and a page's array only ever removes lines that are
+boilerplate on its own host. Texts of any length are split in their own row. Other columns pass unchanged, but with `counts` for older ones named n_lines and n_dropped, which the new ones replace.
 """
 
 from __future__ import annotations
@@ -36,17 +36,19 @@ def boilerplate(pages: DataFrame, host: Column, text: str = "text", ratio: float
     return counts.join(sizes, "__tl_host").where(F.col("n_pages") > ratio * F.col("host_pages"))
 
 
-def drop_boilerplate(pages: DataFrame, host: Column, id_col: str = "doc_id", text: str = "text", ratio: float = 0.05, min_pages: int = 3) -> DataFrame:
-    """The pages with `text` cleaned and two more columns: n_lines and n_dropped."""
+def drop_boilerplate(pages: DataFrame, host: Column, id_col: str = "doc_id", text: str = "text", ratio: float = 0.05, min_pages: int = 3, counts: bool = True) -> DataFrame:
+    """The pages with `text` cleaned and, with `counts`, two more columns: n_lines and n_dropped."""
     keyed = F.coalesce(F.concat(F.lit("="), host), F.lit(""))
     found = boilerplate(pages, host, text, ratio, min_pages).select("__tl_key")
-    each = pages.select(F.col(id_col).alias("__tl_id"), F.explode(F.array_distinct(F.transform(_lines(text), lambda x: _key(keyed, x)))).alias("__tl_key"))
-    drops = each.join(found, "__tl_key", "left_semi").groupBy("__tl_id").agg(F.collect_set("__tl_key").alias("__tl_drop"))
-    joined = pages.join(drops, pages[id_col].eqNullSafe(drops["__tl_id"]), "left").withColumn("__tl_all", _lines(text))
+    each = pages.select(F.col(id_col).alias("__tl_id"), F.xxhash64(text).alias("__tl_text"), F.explode(F.array_distinct(F.transform(_lines(text), lambda x: _key(keyed, x)))).alias("__tl_key"))
+    drops = each.join(found, "__tl_key", "left_semi").groupBy("__tl_id", "__tl_text").agg(F.collect_set("__tl_key").alias("__tl_drop"))
+    same = pages[id_col].eqNullSafe(drops["__tl_id"]) & (F.xxhash64(pages[text]) == drops["__tl_text"])
+    joined = pages.join(drops, same, "left").withColumn("__tl_all", _lines(text))
     kept = F.filter("__tl_all", lambda x: (F.trim(x) == "") | ~F.array_contains("__tl_drop", _key(keyed, x)))
     joined = joined.withColumn("__tl_kept", F.when(F.col("__tl_drop").isNull(), F.col("__tl_all")).otherwise(kept))
     size = lambda c: F.coalesce(F.size(c), F.lit(0)).cast("long")
     n_lines = F.when(F.col("__tl_all").isNull(), F.lit(0).cast("long")).otherwise(size("__tl_all"))
     n_kept = F.when(F.col("__tl_kept").isNull(), F.lit(0).cast("long")).otherwise(size("__tl_kept"))
     clean = F.when(F.col("__tl_drop").isNull(), F.col(text)).otherwise(F.array_join("__tl_kept", "\n"))
-    return joined.select(*[clean.alias(text) if c == text else pages[c] for c in pages.columns if c not in ("n_lines", "n_dropped")], n_lines.alias("n_lines"), (n_lines - n_kept).alias("n_dropped"))
+    more = [n_lines.alias("n_lines"), (n_lines - n_kept).alias("n_dropped")] if counts else []
+    return joined.select(*[clean.alias(text) if c == text else pages[c] for c in pages.columns if not counts or c not in ("n_lines", "n_dropped")], *more)
