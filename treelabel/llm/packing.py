@@ -7,8 +7,8 @@ Pieces come in an order hashed from their ids, which no source or length decides
 placed for good when it comes; a task holds the open bins only.
 
 Documents longer than a sequence are cut into full pieces and a rest; no other document is cut.
-Null texts are empty documents (their end id only). Repeated ids are packed as separate documents.
-Empty input gives no pieces.
+Null texts are empty documents (their end id only). Repeated and null ids are packed as separate documents.
+Empty input gives no pieces. Other columns of the documents, whatever their names, are not read.
 """
 
 from __future__ import annotations
@@ -99,10 +99,10 @@ def pack(pieces: DataFrame, capacity: int = 2048, open_bins: int = 1024, sequenc
             placed = [bins.place(x) for x in batch.column(at).to_pylist()]
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array([first + b for b, _ in placed], pa.int64()), pa.array([o for _, o in placed], pa.int64())], names=[*columns, "sequence_id", "offset"])
 
-    order = F.xxhash64("doc_id", "piece")
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in pieces.schema)
-    mixed = pieces.repartition(tasks, order).sortWithinPartitions(order, *columns)
-    return mixed.mapInArrow(place, f"{schema}, sequence_id long, offset long")
+    order = F.xxhash64("tl_row", *columns)  # the row's number spreads repeated ids and pieces
+    mixed = pieces.withColumn("tl_row", F.monotonically_increasing_id()).withColumn("tl_at", order).repartition(tasks, "tl_at").sortWithinPartitions("tl_at")
+    return mixed.drop("tl_row", "tl_at").mapInArrow(place, f"{schema}, sequence_id long, offset long")
 
 
 def pack_documents(docs: DataFrame, tokenizer: str, capacity: int = 2048, end_id: int = 0, open_bins: int = 1024) -> DataFrame:
