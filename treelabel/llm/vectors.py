@@ -11,7 +11,8 @@ lists, one number each, reach the driver; lists and the queries that probe them
 or so a task.
 
 Equal vectors are one entry, which keeps its k + 1 smallest ids: as ties go to the smaller id, no other of its ids
-can be among anyone's k nearest. Equal query vectors are searched once.
+can be among anyone's k nearest. Equal query vectors are searched once, and each of their rows leaves out itself alone: another row with the same
+id or the same vector is a candidate like any other. Vectors keep the type they have, float or double.
 
 Vectors that are null, zero, or hold null or non-finite components take no part, nor do those of another length
 than most of the sample. Rows with a null id take no part. With fewer than k other vectors all are returned.
@@ -29,6 +30,7 @@ from pyspark.sql import functions as F
 
 from .common import written
 
+TARGET = 0.97  # share of neighbours to be found in the probed lists
 STEP, DOUBT, REFRESH = 16, 2.1, 256  # columns of a block, factor of the test, candidates between two looks at the best k
 
 
@@ -60,6 +62,20 @@ def fit_centroids(sample: np.ndarray, lists: int, seed: int = 11, steps: int = 8
     return centroids
 
 
+def share_to_probe(sample: np.ndarray, centroids: np.ndarray, k: int, target: float = TARGET, queries: int = 200) -> float:
+    """The share of lists, nearest centroids first, that hold `target` of the exact k nearest in the sample of some of its vectors."""
+    own = _nearest_centroids(sample, centroids, 1)[:, 0]
+    places = []
+    for at in np.linspace(0, len(sample) - 1, min(queries, len(sample)), dtype=int):
+        near = np.argsort(((sample - sample[at]) ** 2).sum(axis=1), kind="stable")
+        order = _nearest_centroids(sample[at][None, :], centroids, len(centroids))[0]
+        rank = np.empty(len(order), dtype=int)
+        rank[order] = np.arange(len(order))
+        places.append(rank[own[near[near != at][:k]]])
+    found = np.sort(np.concatenate(places)) if places else np.empty(0, int)
+    return float(found[min(len(found) - 1, math.ceil(target * len(found)))] + 1) / len(centroids) if len(found) else 1.0
+
+
 def rotation(dimension: int, seed: int = 7) -> np.ndarray:
     q, r = np.linalg.qr(np.random.default_rng(seed).normal(size=(dimension, dimension)))
     return q * np.sign(np.diag(r))
@@ -108,13 +124,14 @@ def _splits(sizes: dict[int, int]) -> Column:
     return F.coalesce(F.create_map(*pairs)[F.col("list")], F.lit(1)) if pairs else F.lit(1)
 
 
-def nearest(vectors: DataFrame, queries: Column, k: int = 10, sample: int = 20_000, most_lists: int = 1024, probed: float = 0.75, block: int = 4096) -> DataFrame:
+def nearest(vectors: DataFrame, queries: Column, k: int = 10, sample: int = 20_000, most_lists: int = 1024, probed: float | None = None, block: int = 4096) -> DataFrame:
     """query_id, rank, vec_id and score for each row of vectors (vec_id, embedding) that `queries` picks, against all others.
 
-    The number of lists is the root of the number of vectors, `most_lists` at most; `probed` is the share searched; the
-    given vectors spread almost evenly in all directions, so that a high share is needed (measured recall: README).
+    The number of lists is the root of the number of vectors, `most_lists` at most; `probed` is the share of them searched. Where it isn't
+    given, it is measured: the share in which TARGET of the sample's exact neighbours are found.
     """
-    rows = vectors.select(F.col("vec_id").cast("long"), F.col("embedding").cast("array<float>").alias("embedding")).where(F.col("vec_id").isNotNull() & _usable("embedding"))
+    kind = "array<float>" if dict(vectors.dtypes)["embedding"] == "array<float>" else "array<double>"
+    rows = vectors.select(F.col("vec_id").cast("long"), F.col("embedding").cast(kind).alias("embedding")).where(F.col("vec_id").isNotNull() & _usable("embedding"))
     spark = rows.sparkSession
     taken = [r.embedding for r in rows.orderBy(F.xxhash64("vec_id"), "vec_id").limit(sample).collect()]
     schema = "query_id long, rank int, vec_id long, score double"
@@ -131,12 +148,12 @@ def nearest(vectors: DataFrame, queries: Column, k: int = 10, sample: int = 20_0
     ids = ids.withColumn("at", F.row_number().over(over)).where(F.col("at") <= k + 1)
     entries = written(ids.groupBy("embedding").agg(F.sort_array(F.collect_list("vec_id")).alias("ids")), "entries")
     asked = rows.where(queries)
-    wanted = written(asked.groupBy("embedding").agg(F.min("vec_id").alias("query")), "wanted")
+    wanted = written(asked.select("embedding").distinct().withColumn("query", F.monotonically_increasing_id()), "wanted")
 
     n = entries.count()
     x = np.array([v for v in taken if len(v) == d], dtype=np.float64)
     centroids = fit_centroids(x, min(most_lists, max(1, round(math.sqrt(n)))))
-    turn, probes = rotation(d), max(1, math.ceil(probed * len(centroids)))
+    turn, probes = rotation(d), max(1, math.ceil((probed or share_to_probe(x, centroids, k)) * len(centroids)))
 
     def assign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -149,8 +166,8 @@ def nearest(vectors: DataFrame, queries: Column, k: int = 10, sample: int = 20_0
             at = np.repeat(np.arange(batch.num_rows), own.shape[1])
             yield pa.RecordBatch.from_arrays([*batch.take(pa.array(at, pa.int64())).columns, pa.array(own.reshape(-1), pa.int32())], names=["embedding", "query", "list"])
 
-    listed = written(entries.mapInArrow(assign, "embedding array<float>, ids array<long>, list int"), "lists")
-    probing = written(wanted.mapInArrow(probe, "embedding array<float>, query long, list int"), "probing")
+    listed = written(entries.mapInArrow(assign, f"embedding {kind}, ids array<long>, list int"), "lists")
+    probing = written(wanted.mapInArrow(probe, f"embedding {kind}, query long, list int"), "probing")
     by_list, by_query = _splits(_sizes(listed, block)), _splits(_sizes(probing, block))
     spread = lambda own, other, key: {
         "mine": F.pmod(F.xxhash64(key), own), "theirs": F.explode(F.sequence(F.lit(0), other - 1)),
@@ -177,5 +194,6 @@ def nearest(vectors: DataFrame, queries: Column, k: int = 10, sample: int = 20_0
     best = found.withColumn("at", F.row_number().over(Window.partitionBy("query").orderBy("score", "vec_id"))).where(F.col("at") <= k + 1)
     best = best.groupBy("query").agg(F.sort_array(F.collect_list(F.struct("score", "vec_id"))).alias("best"))
     names = asked.select("vec_id", "embedding").join(wanted, "embedding").select(F.col("vec_id").alias("query_id"), "query").join(best, "query")
-    others = F.slice(F.filter("best", lambda x: x["vec_id"] != F.col("query_id")), 1, k)
+    own = F.array_position("best", F.struct(F.lit(0.0).alias("score"), F.col("query_id").alias("vec_id")))  # the row itself: its id at no distance
+    others = F.slice(F.filter("best", lambda x, i: i != own - 1), 1, k)
     return names.select("query_id", F.posexplode(others).alias("rank", "hit")).select("query_id", (F.col("rank") + 1).cast("int").alias("rank"), "hit.vec_id", "hit.score")
