@@ -66,8 +66,8 @@ def _stump(x, gradient, hessian, rows, ridge, least):
 
 
 def fit_trees(x: np.ndarray, y: np.ndarray, features: list[str], rounds: int = 30, rate: float = 0.3, ridge: float = 1.0, least: int = 5) -> Trees:
-    """Boosting on two thirds of the rows, calibration of the sum on the rest."""
-    own = np.arange(len(y)) % 3 != 2
+    """Boosting on two quarters of the rows, calibration of the sum on a third; the last is left for thresholds."""
+    own, third = np.arange(len(y)) % 4 < 2, np.arange(len(y)) % 4 == 2
     xt, yt = x[own], y[own].astype(float)
     share = np.clip(yt.mean(), 1e-3, 1 - 1e-3)
     model = Trees(features, float(np.log(share / (1 - share))))
@@ -86,9 +86,9 @@ def fit_trees(x: np.ndarray, y: np.ndarray, features: list[str], rounds: int = 3
         tree = grow(np.arange(len(yt)), 2)
         model.nodes.append(tree)
         margin = model.margin(xt)
-    rest = model.margin(x[~own])
-    if len(rest) and 0 < y[~own].mean() < 1:
+    rest = model.margin(x[third])
+    if len(rest) and 0 < y[third].mean() < 1:
         from .fitting import fit_logistic
 
-        model.shift, model.slope = map(float, fit_logistic(rest[:, None], y[~own].astype(float), ridge=1e-3))
+        model.shift, model.slope = map(float, fit_logistic(rest[:, None], y[third].astype(float), ridge=1e-3))
     return model
