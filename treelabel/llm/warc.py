@@ -12,6 +12,7 @@ chunked framing. Files count once the writing job has returned their names, so t
 
 Null html is the empty payload. Payloads under `least` bytes are never revisits. A null page id is
 written as an empty field and comes back null. Rows that repeat a page id are records of their own.
+Payloads of any length are written segment by segment. Other columns of the pages, whatever their names, are not read.
 """
 
 from __future__ import annotations
@@ -32,6 +33,7 @@ from .common import filesystem
 
 _RECORD = "record_id string, record_type string, page_id long, refers_to long, payload_digest string, origin string, segment int, total long, block binary"
 _DATE = "2024-01-01T00:00:00Z"
+SALTS = 16  # parts that the copies of one payload are dealt to
 
 
 def chunked(payload: bytes, size: int = 8192) -> bytes:
@@ -62,6 +64,10 @@ def http_parts(block: bytes) -> tuple[dict[str, str], bytes]:
     return {k.strip().lower(): v.strip() for k, _, v in (x.partition(":") for x in lines)}, body
 
 
+def _one_line(url: str | None) -> str:
+    return "".join((url or "").split())
+
+
 def _member(fields: list[tuple[str, object]], block: bytes) -> bytes:
     head = "WARC/1.1\r\n" + "".join(f"{k}: {v}\r\n" for k, v in fields) + f"Content-Length: {len(block)}\r\n\r\n"
     packer = zlib.compressobj(4, zlib.DEFLATED, 31)
@@ -72,8 +78,12 @@ def write_archives(pages: DataFrame, out: str, segment: int = 32_768, least: int
     """Writes pages (page_id, url, html) to `out`; returns the files' names, one for each task."""
     payload = F.coalesce(F.col("html"), F.lit("")).cast("binary")
     rows = pages.select(F.col("page_id").cast("long"), F.col("url").cast("string"), payload.alias("payload"), F.sha1(payload).alias("sha1"))
-    firsts = rows.where((F.octet_length("payload") >= least) & F.col("page_id").isNotNull()).groupBy("sha1").agg(F.min("page_id").alias("first"), F.count("*").alias("n")).where("n > 1").drop("n")
-    joined = rows.join(firsts, "sha1", "left").select("page_id", "url", "payload", "sha1", F.when(F.col("first") != F.col("page_id"), F.col("first")).alias("first"))
+    # Payloads meet only the few digests that come more than once, and these are copied SALTS times, so that no task gets all copies of a page.
+    firsts = rows.where((F.octet_length("payload") >= least) & F.col("page_id").isNotNull()).groupBy("sha1").agg(F.min_by(F.struct("page_id", "url"), F.struct("page_id", "url")).alias("first"), F.count("*").alias("n")).where("n > 1").drop("n")
+    firsts = firsts.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    salted = rows.withColumn("salt", F.pmod(F.xxhash64("page_id", "url"), F.lit(SALTS)).cast("int"))
+    other = F.col("first.page_id") != F.col("page_id")
+    joined = salted.join(firsts, ["sha1", "salt"], "left").select("page_id", "url", "payload", "sha1", F.when(other, F.col("first.page_id")).alias("first"), F.when(other, F.col("first.url")).alias("first_url"))
 
     def write(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         store, folder = filesystem(out)
@@ -82,17 +92,18 @@ def write_archives(pages: DataFrame, out: str, segment: int = 32_768, least: int
             if stream is None and batch.num_rows:
                 store.create_dir(folder, recursive=True)
                 stream = store.open_output_stream(f"{folder}/{name}", compression=None)
-            for page, url, body, sha1, first in zip(*(batch.column(i) for i in range(5)), strict=True):
+            for page, url, body, sha1, first, first_url in zip(*(batch.column(i) for i in range(6)), strict=True):
                 page, first, body = page.as_py(), first.as_py(), body.as_py()
+                target = ("WARC-Target-URI", _one_line(url.as_py()))
                 digest = base64.b32encode(bytes.fromhex(sha1.as_py())).decode()
                 count += 1
                 record = f"<urn:uuid:{uuid.uuid5(uuid.NAMESPACE_OID, f'{name}/{count}')}>"
-                shared = [("WARC-Date", _DATE), ("WARC-Target-URI", "".join((url.as_py() or "").split())), ("WARC-Payload-Digest", f"sha1:{digest}"), ("Page-Id", "" if page is None else page)]
+                shared = [("WARC-Date", _DATE), target, ("WARC-Payload-Digest", f"sha1:{digest}"), ("Page-Id", "" if page is None else page)]
                 http = "HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\n"
                 if first is not None:
                     block = f"{http}Content-Length: {len(body)}\r\n\r\n".encode()
                     profile = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
-                    stream.write(_member([("WARC-Type", "revisit"), ("WARC-Record-ID", record), *shared, ("WARC-Profile", profile), ("Refers-To-Page-Id", first)], block))
+                    stream.write(_member([("WARC-Type", "revisit"), ("WARC-Record-ID", record), *shared, ("WARC-Profile", profile), ("WARC-Refers-To-Target-URI", _one_line(first_url.as_py())), ("WARC-Refers-To-Date", _DATE), ("Refers-To-Page-Id", first)], block))
                     continue
                 block = f"{http}Transfer-Encoding: chunked\r\n\r\n".encode() + chunked(body)
                 parts = [block[i : i + segment] for i in range(0, len(block), segment)]
@@ -101,7 +112,7 @@ def write_archives(pages: DataFrame, out: str, segment: int = 32_768, least: int
                 for k, part in enumerate(parts[1:], 2):
                     own = f"<urn:uuid:{uuid.uuid5(uuid.NAMESPACE_OID, f'{name}/{count}/{k}')}>"
                     total = [("WARC-Segment-Total-Length", len(block))] if k == len(parts) else []
-                    stream.write(_member([("WARC-Type", "continuation"), ("WARC-Record-ID", own), ("WARC-Date", _DATE), ("WARC-Segment-Origin-ID", record), ("WARC-Segment-Number", k), *total], part))
+                    stream.write(_member([("WARC-Type", "continuation"), ("WARC-Record-ID", own), ("WARC-Date", _DATE), target, ("WARC-Segment-Origin-ID", record), ("WARC-Segment-Number", k), *total], part))
         if stream is not None:
             stream.close()
             yield pa.RecordBatch.from_pydict({"name": [name]})
@@ -185,9 +196,12 @@ def reassemble(records: DataFrame) -> DataFrame:
     parts = records.where("segment is not null").groupBy("origin").agg(
         *[F.max(F.when(F.col("segment") == 1, F.col(c))).alias(c) for c in fields], F.max("total").alias("total"), F.sort_array(F.collect_list(F.struct("segment", "block"))).alias("parts")
     )
-    block = F.aggregate("parts", F.lit(b""), lambda a, x: F.concat(a, x["block"]))
+
+    def join(blocks: pa.Array) -> pa.Array:
+        return pa.array((b"".join(x.as_py()) for x in blocks), pa.binary())
+
     complete = F.transform("parts", lambda x: x["segment"]) == F.sequence(F.lit(1), F.size("parts"))
-    joined = parts.withColumn("block", block).withColumn("block", F.when(complete & (F.octet_length("block") == F.col("total")), F.col("block")).otherwise(F.raise_error(F.concat(F.lit("incomplete segments of "), "origin")).cast("binary")))
+    joined = parts.withColumn("block", F.arrow_udf(join, "binary")(F.transform("parts", lambda x: x["block"]))).withColumn("block", F.when(complete & (F.octet_length("block") == F.col("total")), F.col("block")).otherwise(F.raise_error(F.concat(F.lit("incomplete segments of "), "origin")).cast("binary")))
     return whole.unionByName(joined.select(*fields, "block"))
 
 
