@@ -81,13 +81,25 @@ def write_token_files(docs: DataFrame, out: str, tokenizer: str, end_id: int = 0
     return index
 
 
-def _mapped(store, path: str, dtype: str) -> np.ndarray:
-    """The file as an array: mapped into memory if it is local, else read."""
-    if os.path.exists(path):
-        with open(path, "rb") as f:
-            return np.frombuffer(mmap.mmap(f.fileno(), 0, access=mmap.ACCESS_READ), dtype=dtype)
-    with store.open_input_file(path) as f:
-        return np.frombuffer(f.read_buffer(), dtype=dtype)
+class _Array:
+    """A file of numbers: mapped into memory if it is local, else read in the stretches that are asked for."""
+
+    def __init__(self, store, path: str, dtype: str):
+        self.dtype, self.mapped, self.file = np.dtype(dtype), None, None
+        if os.path.exists(path):
+            with open(path, "rb") as f:
+                self.mapped = np.frombuffer(mmap.mmap(f.fileno(), 0, access=mmap.ACCESS_READ), dtype=dtype)
+        else:
+            self.file = store.open_input_file(path)
+
+    def __len__(self) -> int:
+        return len(self.mapped) if self.file is None else self.file.size() // self.dtype.itemsize
+
+    def __getitem__(self, cut: slice) -> np.ndarray:
+        if self.file is None:
+            return self.mapped[cut]
+        a, b, _ = cut.indices(len(self))
+        return np.frombuffer(self.file.read_at(max(0, b - a) * self.dtype.itemsize, a * self.dtype.itemsize), dtype=self.dtype)
 
 
 def read_token_files(spark: SparkSession, out: str, with_ids: bool = False, batch: int = 4096) -> DataFrame:
@@ -101,10 +113,11 @@ def read_token_files(spark: SparkSession, out: str, with_ids: bool = False, batc
         store, folder = filesystem(out)
         for given in batches:
             for stem, base in zip(*(given.column(i).to_pylist() for i in (0, 1)), strict=True):
-                ids, offsets, names = (_mapped(store, f"{folder}/{stem}.{s}", t) for s, t in (("ids", dtype), ("idx", "<u8"), ("doc", "<i8")))
+                ids, offsets, names = (_Array(store, f"{folder}/{stem}.{s}", t) for s, t in (("ids", dtype), ("idx", "<u8"), ("doc", "<i8")))
                 for at in range(0, len(names), batch):
                     cut = offsets[at : at + batch + 1].astype(np.int64)
-                    data = [ids[a:b].astype("<u4").tobytes() for a, b in zip(cut[:-1], cut[1:], strict=True)]
+                    held = ids[int(cut[0]) : int(cut[-1])]
+                    data = [held[a:b].astype("<u4").tobytes() for a, b in zip(cut[:-1] - cut[0], cut[1:] - cut[0], strict=True)]
                     yield pa.RecordBatch.from_arrays([
                         pa.array([None if x == NULL_ID else x for x in names[at : at + batch].tolist()], pa.int64()), pa.array(base + cut[:-1], pa.int64()), pa.array(np.diff(cut), pa.int64()),
                         pa.array([zlib.crc32(x) for x in data], pa.int64()), pa.array(data if with_ids else [None] * len(data), pa.binary()),
