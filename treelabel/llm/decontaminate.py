@@ -15,11 +15,13 @@ well: these contaminate if, on diagonals close to each other, they cover at leas
 Only DataFrame functions are used. Document windows are never shuffled while the benchmark's windows, which are
 counted first, are within `most_broadcast`; beyond it Spark joins them by shuffle. The same holds for the few documents
 whose slots are compared. A window needs at least
-`literal` words that are no placeholders (a short one `short_literal`), and items shorter than a window (or without such windows) take no
-part, since chance agreement could not be told from theirs.
+`literal` words that are no placeholders (a short one `short_literal`). Items without such a window (shorter than one, or nearly all
+numbers) have one window instead, all of their words and numbers as they stand: a document that holds these in a row is contaminated. Where an item
+has fewer than `LONE` of them, which any text may hold by chance, it must be the whole document.
 
-Null and empty texts match nothing. Rows that repeat an id are judged each by its own text. Benchmark rows that
-are null or repeated are safe (repeats are reported under each id).
+Null and empty texts match nothing, and neither do items without a word or number. Rows that repeat an id are judged each by its own text. Benchmark
+rows that are null or repeated are safe (repeats are reported under each id). Texts of any length are taken whole; other columns, whatever their names, are
+not read.
 """
 
 from __future__ import annotations
@@ -32,6 +34,7 @@ from .common import let, written
 WINDOW, LITERAL, COVERAGE = 8, 4, 0.5
 SHORT, SHORT_LITERAL, SHORT_COVERAGE = 4, 3, 0.7
 FIRM, CLOSE = 3, 8
+LONE = 3
 
 # Placeholders, from the private-use area so that no text holds them.
 NUMBER, UNIT, NAME = "", "", ""
@@ -92,6 +95,33 @@ def benchmark_windows(items: DataFrame, size: int = WINDOW, literal: int = LITER
     return rows.join(rows.groupBy("item_id", "size").agg(F.countDistinct("ipos").alias("n_windows"), _covered().alias("n_tokens")), ["item_id", "size"])
 
 
+def whole_matches(docs: DataFrame, items: DataFrame, marks: DataFrame, anchor: int = WINDOW) -> DataFrame:
+    """Documents (doc_id, row) that hold an item without windows (see benchmark_windows) word for word, once for each item.
+
+    The item's first words, `anchor` at most, are looked up by hash; where they are found, all of its words are compared.
+    """
+    lone = items.select("item_id", surface(F.col("text")).alias("wanted")).where(F.size("wanted") > 0).dropDuplicates()
+    lone = written(lone.join(marks.select("item_id").distinct(), "item_id", "left_anti"), "lone")
+    rows = docs.select("doc_id", F.xxhash64(F.coalesce("text", F.lit(""))).alias("row"), surface(F.col("text")).alias("said"))
+    lengths = sorted(r.n for r in lone.select(F.least(F.size("wanted"), F.lit(anchor)).alias("n")).distinct().collect())  # `anchor` of them at most
+    sizes = [n for n in lengths if n >= LONE]
+    tiny = lone.where(F.size("wanted") < LONE)
+    found = rows.join(tiny, F.col("said") == F.col("wanted")) if lengths and lengths[0] < LONE else rows.join(lone.limit(0), F.lit(False))
+    found = found.select("doc_id", "row", "item_id")
+    if sizes:
+        first = F.slice("wanted", 1, F.least(F.size("wanted"), F.lit(anchor)))
+        keyed = lone.where(F.size("wanted") >= LONE).withColumn("window", F.xxhash64(F.size(first), first))
+        cut = lambda i: F.array(*[F.xxhash64(F.lit(n), F.slice("said", i, n)) for n in sizes])
+        hashed = F.flatten(F.transform(F.sequence(F.lit(1), F.size("said")), cut))
+        windows = rows.where(F.size("said") >= sizes[0]).select("doc_id", "row", F.explode(F.array_distinct(hashed)).alias("window"))
+        near = windows.join(keyed, "window").select(F.col("doc_id").alias("d"), F.col("row").alias("r"), "item_id", "wanted")
+        texts = rows.dropDuplicates(["doc_id", "row"])
+        both = texts.join(near, texts["doc_id"].eqNullSafe(near["d"]) & (texts["row"] == near["r"]))
+        holds = F.exists(F.sequence(F.lit(1), F.size("said")), lambda i: F.slice("said", i, F.size("wanted")) == F.col("wanted"))
+        found = found.unionByName(both.where(holds).select("doc_id", "row", "item_id"))
+    return found.distinct()
+
+
 def _covered() -> Column:
     """How many of an item's tokens the windows of a group cover."""
     return F.size(F.array_distinct(F.flatten(F.collect_set(F.sequence(F.col("ipos"), F.col("ipos") + F.col("size") - 1)))))
@@ -100,7 +130,8 @@ def _covered() -> Column:
 def contaminated(docs: DataFrame, items: DataFrame, size: int = WINDOW, literal: int = LITERAL, coverage: float = COVERAGE, most_broadcast: int = 1_000_000, short: int = SHORT, short_literal: int = SHORT_LITERAL, short_coverage: float = SHORT_COVERAGE) -> DataFrame:
     """A row for each document and item that contaminates it: doc_id, item_id, n_matched, n_windows and changed
     (whether some slot has another value than the item's). The two numbers are of windows of `size` if these suffice, else of `short` ones."""
-    marks = benchmark_windows(items, size, literal, short, short_literal)
+    marks = written(benchmark_windows(items, size, literal, short, short_literal), "marks")
+    alone = whole_matches(docs, items, marks, size)
     counts = {r["size"]: r["count"] for r in marks.groupBy("size").count().collect()}
     sizes = sorted(counts) or [size]
     if sum(counts.values()) <= most_broadcast:
@@ -145,4 +176,6 @@ def contaminated(docs: DataFrame, items: DataFrame, size: int = WINDOW, literal:
     near = judged.where(~whole).withColumn("band", F.explode(bands)).groupBy(*group, "band").agg(*sums, _covered().alias("covered"))
     near = near.where(F.col("covered") >= short_coverage * F.col("n_tokens")).drop("band", "covered")
     best = F.max(F.struct("size", "n_matched", "n_windows", "changed")).alias("best")
-    return long.unionByName(near).groupBy("doc_id", "row", "item_id").agg(best).select("doc_id", "item_id", "best.n_matched", "best.n_windows", "best.changed", "row")
+    judged = long.unionByName(near).groupBy("doc_id", "row", "item_id").agg(best).select("doc_id", "item_id", "best.n_matched", "best.n_windows", "best.changed", "row")
+    one = F.lit(1).cast("bigint")
+    return judged.unionByName(alone.select("doc_id", "item_id", one.alias("n_matched"), one.alias("n_windows"), F.lit(False).alias("changed"), "row"))
