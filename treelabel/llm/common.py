@@ -1,41 +1,18 @@
-"""Reading tables, and the folder that the driver and all executors share."""
+"""Reading tables, and what several operators share."""
 
 from __future__ import annotations
 
-import os
-import tempfile
-import uuid
-
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..shared import discard, shared_dir, written  # noqa: F401  (for the operators)
+
 
 def table(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFrame:
     df = spark.read.parquet(f"{sf_dir}/{name}.parquet")
     return df.select(*columns) if columns else df
 
 
-def shared_dir(spark: SparkSession, tag: str) -> str:
-    """A new path in the folder named by spark.checkpoint.dir.
-
-    Where the setting is missing, a local session gets a temporary folder; a cluster session is refused,
-    as its executors would each write to their own disk.
-    """
-    base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
-    if not base:
-        if not spark.sparkContext.master.startswith("local"):
-            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
-        base = os.path.join(tempfile.gettempdir(), "treelabel-shared")
-    return f"{base.rstrip('/')}/{tag}-{uuid.uuid4().hex}"
-
-
-def written(df: DataFrame, tag: str) -> DataFrame:
-    """The rows of df, stored once as Parquet in the shared folder and read back: lineage ends here."""
-    path = shared_dir(df.sparkSession, tag)
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
-
-
 def filesystem(path: str):
     """A pyarrow file system and the path in it; a path without scheme is local."""
     from pyarrow import fs
