@@ -20,17 +20,18 @@ from treelabel.llm.decontaminate import contaminated
 from treelabel.llm.lines import drop_boilerplate
 from treelabel.llm.near import near_duplicates
 from treelabel.llm.packing import pack_documents
-from treelabel.llm.quality import score_quality
+from treelabel.llm.quality import quality_score
 from treelabel.llm.queries import vocabulary
 
+THRESHOLD = 0.3  # of the quality score
+
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    scored = score_quality(docs, table(spark, sf_dir, "labels"), keep=True)
-    return scored.where("predicted = 1").select(*docs.columns)
+    return docs.where(quality_score(docs, table(spark, sf_dir, "labels")) >= THRESHOLD)
 
 
 def lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    clean = drop_boilerplate(docs, F.col("source"))
+    clean = drop_boilerplate(docs, F.col("source"), counts=False)
     return clean.select(*[F.length("text").cast("long").alias(c) if c == "n_chars" else F.col(c) for c in docs.columns])
 
 

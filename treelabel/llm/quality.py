@@ -1,13 +1,15 @@
 """Compression classifier for quality.
 
 Two zstandard dictionaries are built, from good and from bad labelled texts. A text is compressed with
-each; the difference of the two sizes over the larger one says which kind it resembles. Together
-with both sizes over the text's own size (which tell mere repetition from likeness) it is turned into a
-probability by a logistic curve of second order, fitted on labelled texts that built no dictionary.
+each; the difference of the two sizes over the larger one says which kind it resembles. The same difference is taken for each
+piece of `PIECE` bytes, as a text may be bad in places only: its least, largest and mean value count too, and both whole sizes over
+the text's own, which tell mere repetition from likeness. A logistic curve of second order, fitted on labelled texts
+that built no dictionary, turns these into a probability.
 
 Fitting uses a bounded sample of labelled rows (`documents`, `characters`); scoring covers every whole text.
 Null and empty texts are scored like any other (their sizes are those of nothing). With labels of one kind only,
-or none, every score is that kind's share, or 0.5.
+or none, every score is that kind's share, or 0.5. Rows that repeat an id are scored each by its own text, and a null id counts as held
+out. Only texts go to Python; other columns of the documents, whatever their names, are not read.
 """
 
 from __future__ import annotations
@@ -18,19 +20,20 @@ from dataclasses import dataclass
 import numpy as np
 import pyarrow as pa
 import zstandard
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .fitting import fit_logistic, held_out, labelled_sample, logistic
 
-DICTIONARY_BYTES, CHUNK, LEVEL = 112_640, 1000, 3
+DICTIONARY_BYTES, CHUNK, CHUNKS, LEVEL, PIECE = 112_640, 1000, 8000, 3, 300
 
 
 def _dictionary(texts: list[str]) -> bytes:
-    """Trained from chunks of all the texts; from their plain bytes where there are too few to train on."""
-    chunks = [data[i : i + CHUNK] for data in (t.encode() for t in texts) for i in range(0, len(data), CHUNK)]
+    """Trained from chunks that lie evenly over the texts, some CHUNKS at most; from their plain bytes where there are too few to train on."""
+    step = max(1, sum(-(-len(t) // CHUNK) for t in texts) // CHUNKS)
+    chunks = [t[i : i + CHUNK].encode() for k, (t, i) in enumerate((t, i) for t in texts for i in range(0, len(t), CHUNK)) if k % step == 0]
     try:
-        return zstandard.train_dictionary(DICTIONARY_BYTES, chunks[:: max(1, len(chunks) // 8000)]).as_bytes()
+        return zstandard.train_dictionary(DICTIONARY_BYTES, chunks).as_bytes()
     except zstandard.ZstdError:
         return b"".join(chunks)[:DICTIONARY_BYTES]
 
@@ -43,14 +46,25 @@ class _Sizes:
         dictionaries = [zstandard.ZstdCompressionDict(d) for d in (good, bad)]
         for d in dictionaries:
             d.precompute_compress(level=LEVEL)
-        self.good, self.bad = (zstandard.ZstdCompressor(level=LEVEL, dict_data=d) for d in dictionaries)
-        self.alone = zstandard.ZstdCompressor(level=1)
+        self.good, self.bad = (zstandard.ZstdCompressor(level=LEVEL, dict_data=d).compress for d in dictionaries)
+
+    def difference(self, data: bytes) -> tuple[float, int, int]:
+        """The normalised difference, and the two sizes."""
+        good, bad = len(self.good(data)), len(self.bad(data))
+        return (bad - good) / max(good, bad), good, bad
 
     def __call__(self, text: str | None) -> list[float]:
-        data = (text or "").encode()
-        good, bad, alone = (len(c.compress(data)) for c in (self.good, self.bad, self.alone))
+        data = (text or "").encode("utf-8", "replace")
+        whole, good, bad = self.difference(data)
+        least = largest = total = whole
+        pieces = 1
+        if len(data) > PIECE:
+            least, largest, total, pieces = 1.0, -1.0, 0.0, -(-len(data) // PIECE)
+            for at in range(0, len(data), PIECE):
+                value = self.difference(data[at : at + PIECE])[0]
+                least, largest, total = min(least, value), max(largest, value), total + value
         own = len(data) + 16
-        return [(bad - good) / max(good, bad), good / own, bad / own, alone / own, 1 / np.log(own + 3)]
+        return [whole, good / own, bad / own, least, largest, total / pieces]
 
 
 @dataclass
@@ -90,21 +104,19 @@ def fit_quality(sample: list[tuple[str, int]]) -> QualityModel:
     return model
 
 
-def score_quality(docs: DataFrame, labels: DataFrame, documents: int = 3000, characters: int = 8_000_000, modulus: int = 5, remainder: int = 0, threshold: float = 0.3, keep: bool = False) -> DataFrame:
-    """doc_id, held_out, score and predicted of each document; with `keep` all its columns and these three."""
-    held = held_out(modulus, remainder)
-    model = fit_quality(labelled_sample(docs, labels, "quality", held, documents, characters))
+def quality_score(docs: DataFrame, labels: DataFrame, documents: int = 3000, characters: int = 8_000_000, modulus: int = 5, remainder: int = 0) -> Column:
+    """The score as a column over `text`, by a model fitted on the labelled documents."""
+    model = fit_quality(labelled_sample(docs, labels, "quality", held_out(modulus, remainder), documents, characters))
 
-    def score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def score(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
         sizes = _Sizes(model.good, model.bad) if model.weights is not None else None
-        for batch in batches:
-            texts = batch.column(0).to_pylist()
-            values = model.score(texts, sizes)
-            yield pa.RecordBatch.from_arrays([*batch.columns[1:], pa.array(values, pa.float64())], names=[*batch.schema.names[1:], "score"])
-
-    new = ("held_out", "score", "predicted")
-    others = [c for c in docs.columns if c not in new] if keep else ["doc_id"]
-    rows = docs.select(F.col("text").alias("__tl_text"), *others)
-    schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema[1:])
-    scored = rows.mapInArrow(score, f"{schema}, score double")
-    return scored.select(*others, held.alias("held_out"), "score", (F.col("score") >= threshold).cast("int").alias("predicted"))
+        for texts in batches:
+            yield pa.array(model.score(texts.to_pylist(), sizes), pa.float64())
+
+    return F.arrow_udf(score, "double")(F.col("text").cast("string"))
+
+
+def score_quality(docs: DataFrame, labels: DataFrame, documents: int = 3000, characters: int = 8_000_000, modulus: int = 5, remainder: int = 0, threshold: float = 0.3) -> DataFrame:
+    """doc_id, held_out, score and predicted of each document."""
+    scored = docs.select("doc_id", quality_score(docs, labels, documents, characters, modulus, remainder).alias("score"))
+    return scored.select("doc_id", held_out(modulus, remainder).alias("held_out"), "score", (F.col("score") >= threshold).cast("int").alias("predicted"))
