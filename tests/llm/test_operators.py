@@ -10,6 +10,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from treelabel.llm import near as nr
+from treelabel.llm import token_files as tf
 from treelabel.llm.common import shared_dir
 from treelabel.llm.decontaminate import contaminated
 from treelabel.llm.fitting import labelled_sample
@@ -39,7 +40,7 @@ QUESTION = "Tom buys 3 kg of apples and Ann buys 5 kg of pears so how many kg do
 
 
 def test_templates_catch_other_numbers_and_names_but_not_inconsistent_ones(spark):
-    items = spark.createDataFrame([(7, QUESTION), (8, None), (9, "too short"), (7, QUESTION)], "item_id bigint, text string")
+    items = spark.createDataFrame([(7, QUESTION), (8, None), (9, "too short for a window"), (7, QUESTION)], "item_id bigint, text string")
     other = QUESTION.replace("Tom", "Bob").replace("Ann", "Eve").replace("3", "17").replace("5", "9")
     mixed = "well, Bob buys 7 kg of apples and Eve buys 9 kg of pears so how many kg do Zoe and Kim carry home in all?"
     texts = [f"so: {QUESTION}", f"well, {other}", mixed, None, "", f"{LONG} {QUESTION.upper().replace('TOM', 'Tom').lower()}"]
@@ -104,6 +105,13 @@ def test_token_files_round_trip(spark):
         assert (r.start, r.n_tokens, r.ids_crc32) == (at, len(ids), zlib.crc32(bytes(r.ids))) and ids[-1] == 0
         at += len(ids)
     assert at == index["ids"] and sorted(np.frombuffer(r.ids, "<u4")[:-1].tolist() for r in rows) == sorted(e.model.encode(t, add_special_tokens=False).ids for _, t in want)
+    from pyarrow import fs
+
+    local = fs.LocalFileSystem()
+    stem = index["parts"][0]["stem"]
+    near, far = (tf._Array(local, f"{out}/{stem}.ids", index["dtype"]) for _ in range(2))
+    far.mapped, far.file = None, local.open_input_file(f"{out}/{stem}.ids")  # as for a remote file
+    assert len(near) == len(far) and all((near[a:b] == far[a:b]).all() for a, b in ((0, 1), (3, 9), (0, len(near))))
     empty = shared_dir(spark, "tokens")
     write_token_files(df.limit(0), empty, vocabulary("byte_bpe_50k.json"))
     assert read_token_files(spark, empty).count() == 0
@@ -341,6 +349,8 @@ def test_near_duplicates_equal_brute_force(spark):
         want = _brute_components(rows, percent)
         assert all(g.component_id == want[g.doc_id] and g.kept == (g.doc_id == want[g.doc_id]) and g.n_shingles == len(nr.shingles(texts[g.doc_id])) for g in got if g.doc_id is not None)
         assert len(got) == len(rows) + 2
+        stars = {g.doc_id: g.component_id for g in nr.near_duplicates(df, percent, rounds=1, local=0).collect() if g.doc_id is not None}
+        assert stars == want  # as many links as there are, found without any one task
     assert nr.near_duplicates(df.limit(0)).count() == 0
 
 
@@ -355,5 +365,6 @@ def test_components_and_blocks(spark, monkeypatch):
     edges = spark.createDataFrame([(i, i + 1) for i in range(1, 30)] + [(50, 40), (45, 50), (7, 7)], "a bigint, b bigint")
     got = {r.doc_id: r.component for r in nr.connected(edges).collect()}
     assert got == {i: 1 for i in range(1, 31)} | {40: 40, 45: 40, 50: 40}
+    assert {r.doc_id: r.component for r in nr.connected(edges, local=0).collect()} == got
     assert nr.connected(edges.limit(0)).count() == 0
     assert all(nr.chunks_for(p) > 2 for p in (0.8, 0.85, 0.9))
