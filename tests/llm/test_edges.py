@@ -47,15 +47,31 @@ def test_windows_against_brute_force(spark):
         n = sum(x in there for x in own)
         if n >= 0.5 * len(own):
             want[d, i] = (n, len(own))
-    rows = contaminated(spark.createDataFrame([(d, " ".join(w)) for d, w in docs.items()], DOCS), spark.createDataFrame([(i, " ".join(q)) for i, q in items.items()], "item_id bigint, text string"))
+    rows = contaminated(
+        spark.createDataFrame([(d, " ".join(w)) for d, w in docs.items()], DOCS),
+        spark.createDataFrame([(i, " ".join(q)) for i, q in items.items()], "item_id bigint, text string"),
+    )
     got = {(x.doc_id, x.item_id): (x.n_matched, x.n_windows) for x in rows.collect()}
     assert want and got == want
 
 
 def test_items_without_windows_are_found_word_for_word(spark):
     items = [(1, "What is the capital of France?"), (2, "Yes"), (3, "1 2 3 4 5 6 7 8 9 10"), (4, None), (5, ""), (6, "?!")]
-    docs = [(1, "Well: what is  the capital of FRANCE? Paris."), (2, "what is the capital of spain"), (None, "yes"), (3, "Yes."), (4, "yes sir"), (5, None), (6, "x 1 2 3 4 5 6 7 8 9 10 y"), (7, "1 2 3 4 5 6 7 8 9 11"), (1, "another text")]
-    got = contaminated(spark.createDataFrame(docs, DOCS).withColumn("row", F.lit("clash")).withColumn("window", F.lit(1)), spark.createDataFrame(items, "item_id bigint, text string"))
+    docs = [
+        (1, "Well: what is  the capital of FRANCE? Paris."),
+        (2, "what is the capital of spain"),
+        (None, "yes"),
+        (3, "Yes."),
+        (4, "yes sir"),
+        (5, None),
+        (6, "x 1 2 3 4 5 6 7 8 9 10 y"),
+        (7, "1 2 3 4 5 6 7 8 9 11"),
+        (1, "another text"),
+    ]
+    got = contaminated(
+        spark.createDataFrame(docs, DOCS).withColumn("row", F.lit("clash")).withColumn("window", F.lit(1)),
+        spark.createDataFrame(items, "item_id bigint, text string"),
+    )
     assert sorted((str(x.doc_id), x.item_id) for x in got.collect()) == [("1", 1), ("3", 2), ("6", 3), ("None", 2)]
 
 
@@ -159,7 +175,13 @@ def test_bins_against_a_list_of_bins():
 
 
 def test_repeated_pieces_are_spread_over_tasks(spark):
-    rows = spark.range(2000).select(F.lit(None).cast("long").alias("doc_id"), F.lit(0).alias("piece"), F.lit(0).cast("long").alias("start"), F.lit(100).cast("long").alias("length"), F.lit(5).cast("long").alias("ids_crc32"))
+    rows = spark.range(2000).select(
+        F.lit(None).cast("long").alias("doc_id"),
+        F.lit(0).alias("piece"),
+        F.lit(0).cast("long").alias("start"),
+        F.lit(100).cast("long").alias("length"),
+        F.lit(5).cast("long").alias("ids_crc32"),
+    )
     placed = pack(rows, sequences_a_task=10).select("sequence_id", "length").collect()
     tasks = Counter(x.sequence_id >> 40 for x in placed)
     assert len(placed) == 2000 and len(tasks) > 5 and max(tasks.values()) < 800
@@ -239,7 +261,15 @@ def odd(spark):
     """Real documents, and among them null ids and texts, repeated rows, empty and very long texts; columns that clash with inner names."""
     docs = spark.read.parquet(f"{DATA}/documents.parquet")
     first = docs.orderBy("doc_id").first()
-    rows = [(None, None, "en", "s", 0), (None, "", "en", None, 0), (None, first.text, "en", "s", 0), (10**6, None, None, "s", None), (10**6, None, None, "s", None), (10**6 + 1, "", "en", "s", 0), (10**6 + 2, "word " * 60_000, "en", "s", 300_000)]
+    rows = [
+        (None, None, "en", "s", 0),
+        (None, "", "en", None, 0),
+        (None, first.text, "en", "s", 0),
+        (10**6, None, None, "s", None),
+        (10**6, None, None, "s", None),
+        (10**6 + 1, "", "en", "s", 0),
+        (10**6 + 2, "word " * 60_000, "en", "s", 300_000),
+    ]
     more = spark.createDataFrame(rows, docs.schema)
     clash = ["score", "predicted", "held_out", "n_lines", "row", "key", "component", "kept", "piece", "length", "window", "at", "size", "d", "r", "tl_id", "n"]
     df = docs.unionByName(more).unionByName(docs.where(F.col("doc_id") == first.doc_id))

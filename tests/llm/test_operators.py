@@ -27,7 +27,27 @@ from treelabel.llm.warc import chunked, read_archives, read_records, reassemble,
 
 DOCS = "doc_id bigint, text string"
 LONG = "word " * 30_000
-ODD = [None, "", " ", "a", " a", "a\n\nb", "a  b", "x\t y", "it's 'll", "<|endoftext|> x", "A\x1cB c\x85d", "\x00 z", "日本 語 ñandú", "a \nb", "a\n b", "\na", "a\n", "12 34,5\n6", LONG]
+ODD = [
+    None,
+    "",
+    " ",
+    "a",
+    " a",
+    "a\n\nb",
+    "a  b",
+    "x\t y",
+    "it's 'll",
+    "<|endoftext|> x",
+    "A\x1cB c\x85d",
+    "\x00 z",
+    "日本 語 ñandú",
+    "a \nb",
+    "a\n b",
+    "\na",
+    "a\n",
+    "12 34,5\n6",
+    LONG,
+]
 
 
 def docs_of(spark, texts, extra=""):
@@ -59,7 +79,13 @@ def test_slots_are_judged_by_place_and_short_items_by_short_windows(spark):
     items = spark.createDataFrame([(1, chance), (2, words), (3, short)], "item_id bigint, text string")
     again = chance.replace("3 boxes", "4 boxes").replace("3 friends", "7 friends")
     altered = words.replace("counted 1250", "counted 1380")
-    texts = [again, altered, short.replace("small", "big"), short.replace("paint one small", "sell two dark").replace("sailors", "men"), f"{short[:20]} {LONG} {short[40:]}"]
+    texts = [
+        again,
+        altered,
+        short.replace("small", "big"),
+        short.replace("paint one small", "sell two dark").replace("sailors", "men"),
+        f"{short[:20]} {LONG} {short[40:]}",
+    ]
     texts += [words.replace("1250", "1380", 1).replace("Mara", "Nora", 1).replace("1250", "1777").replace("Mara left", "Zoe left")]
     got = {(r.doc_id, r.item_id): r.changed for r in contaminated(docs_of(spark, texts), items).collect()}
     assert got == {(0, 1): True, (1, 2): False, (2, 3): False}
@@ -68,7 +94,12 @@ def test_slots_are_judged_by_place_and_short_items_by_short_windows(spark):
 # 2 ------------------------------------------------------------------------------------------------------------------
 
 def test_lines_against_brute_force(spark):
-    rows = [(i, f"menu\nbody {i}\n\n {'x' if i % 2 else 'menu'}", "h" if i < 8 else None, "keep") for i in range(10)] + [(10, None, "h", "k"), (11, "", "h", "k"), (0, "menu\nagain", "h", "k")]
+    rows = [(
+        i,
+        f"menu\nbody {i}\n\n {'x' if i % 2 else 'menu'}",
+        "h" if i < 8 else None,
+        "keep",
+    ) for i in range(10)] + [(10, None, "h", "k"), (11, "", "h", "k"), (0, "menu\nagain", "h", "k")]
     df = spark.createDataFrame(rows, "doc_id bigint, text string, source string, n_dropped string")
     got = {(r.doc_id, r.text) for r in drop_boilerplate(df, F.col("source"), ratio=0.4).collect()}
     seen: dict = {}
@@ -77,7 +108,10 @@ def test_lines_against_brute_force(spark):
         size[h] = size.get(h, 0) + 1
         for x in {y.strip(" ") for y in (t or "").split("\n")} - {""}:
             seen[h, x] = seen.get((h, x), 0) + 1
-    want = {(d, None if t is None else "\n".join(x for x in t.split("\n") if not (seen.get((h, x.strip(" ")), 0) >= 3 and seen[h, x.strip(" ")] > 0.4 * size[h]))) for d, t, h, _ in rows}
+    want = {(
+        d,
+        None if t is None else "\n".join(x for x in t.split("\n") if not (seen.get((h, x.strip(" ")), 0) >= 3 and seen[h, x.strip(" ")] > 0.4 * size[h])),
+    ) for d, t, h, _ in rows}
     assert got == want and drop_boilerplate(df.limit(0), F.col("source")).count() == 0
 
 
@@ -186,13 +220,32 @@ def test_disguised_words_are_restored(spark):
     small = letter_counts(text)
     assert small[0, 0, 1] == 1 and small[0, 1, 1] == 1 and small[1, 1, 2] == 1 and small[2, 0, 2] == 1
     restore = Restorer(language_model(counts))
-    for shown, meant in {"1d10t": "idiot", "l0s3r": "loser", "stuuuupid": "stupid", "$tup1d": "stupid", "p a t h e t i c": "pathetic", "t.r.a.s.h": "trash", "worthle55": "worthless"}.items():
+    for shown, meant in {
+        "1d10t": "idiot",
+        "l0s3r": "loser",
+        "stuuuupid": "stupid",
+        "$tup1d": "stupid",
+        "p a t h e t i c": "pathetic",
+        "t.r.a.s.h": "trash",
+        "worthle55": "worthless",
+    }.items():
         assert restore(shown) == meant
 
 
 def test_disguises_at_edges_between_separators_and_in_long_runs(spark):
     found = Evidence(language_model(letter_counts(spark.read.parquet("/root/testdata/sf0.01/documents.parquet")))).of_text
-    shown = {"dumba$$": "dumbass", "a$$": "ass", "!diot": "idiot", "(m0r0n)": "moron", "i d ! o t": "idiot", "m 0 r @ n": "moran", "i  d\ni,o/t": "idiot", "id" + 45 * "i" + "ot": "idiot", "(idiot)": "idiot", "idiot!": "idiot"}
+    shown = {
+        "dumba$$": "dumbass",
+        "a$$": "ass",
+        "!diot": "idiot",
+        "(m0r0n)": "moron",
+        "i d ! o t": "idiot",
+        "m 0 r @ n": "moran",
+        "i  d\ni,o/t": "idiot",
+        "id" + 45 * "i" + "ot": "idiot",
+        "(idiot)": "idiot",
+        "idiot!": "idiot",
+    }
     assert {s: w in found(f"so {s} then") for s, w in shown.items()} == dict.fromkeys(shown, True)
     assert "idiot#2" not in found("so idiot! then")
 
@@ -219,7 +272,14 @@ def test_compression_tells_kinds_apart():
 def test_nearest_with_ties_copies_and_bad_vectors(spark):
     rng = np.random.default_rng(5)
     rows = [(i, rng.normal(size=16).astype("f4").tolist()) for i in range(600)]
-    rows += [(600 + i, rows[0][1]) for i in range(60)] + [(900, None), (901, [0.0] * 16), (902, [float("nan")] * 16), (903, [1.0, None] * 8), (904, [1.0] * 3), (905, [float("inf")] * 16)]
+    rows += [(600 + i, rows[0][1]) for i in range(60)] + [
+        (900, None),
+        (901, [0.0] * 16),
+        (902, [float("nan")] * 16),
+        (903, [1.0, None] * 8),
+        (904, [1.0] * 3),
+        (905, [float("inf")] * 16),
+    ]
     df = spark.createDataFrame(rows, "vec_id bigint, embedding array<float>")
     got: dict = {}
     for r in nearest(df, F.col("vec_id") % 100 == 0, probed=1.0).collect():
@@ -239,7 +299,12 @@ def test_nearest_with_ties_copies_and_bad_vectors(spark):
 
 # 8 ------------------------------------------------------------------------------------------------------------------
 
-PLAIN = {"email": r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", "ip": r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", "card": r"[0-9]([\x20-]?[0-9])+", "phone": r"\+[0-9][\x20().0-9-]+[0-9]"}
+PLAIN = {
+    "email": r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+",
+    "ip": r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)",
+    "card": r"[0-9]([\x20-]?[0-9])+",
+    "phone": r"\+[0-9][\x20().0-9-]+[0-9]",
+}
 
 
 def _luhn(d):
@@ -251,7 +316,12 @@ def _plain_spans(text):
     for kind, pattern in PLAIN.items():
         for m in re.finditer(pattern, text):
             d = re.sub("[^0-9]", "", m[0])
-            if {"email": True, "ip": kind == "ip" and all(int(x) <= 255 for x in m[0].split(".")), "card": 13 <= len(d) <= 19 and _luhn(d), "phone": 9 <= len(d) <= 15}[kind]:
+            if {
+                "email": True,
+                "ip": kind == "ip" and all(int(x) <= 255 for x in m[0].split(".")),
+                "card": 13 <= len(d) <= 19 and _luhn(d),
+                "phone": 9 <= len(d) <= 15,
+            }[kind]:
                 out.append(f"{kind}:{m.start()}:{m.end()}")
     return out
 
@@ -260,8 +330,37 @@ def test_base_spans_equal_plain_patterns(spark):
     import random
 
     r = random.Random(8)
-    pieces = ["a.b@c.d", "@", "a@b", ".e", "é", " ", "1.2.3.4", "255.255.0.01", "256.1.1.1", ".5", "4111 1111 1111 1111", "4111-1111-1111-1111", "4785380592391139", "+1 (743) 555-3824", "+", "(", "12", "\n", "x_y%z@q-r.s", "00000000000000000", "日"]
-    texts = ["".join(r.choice(pieces) for _ in range(r.randint(0, 14))) for _ in range(400)] + [None, "", "9" * 20_000, "a" * 20_000 + "@", "1.2.3.4.5.6.7.8", "a@b.c@d.e f@g.h_i@j.k"]
+    pieces = [
+        "a.b@c.d",
+        "@",
+        "a@b",
+        ".e",
+        "é",
+        " ",
+        "1.2.3.4",
+        "255.255.0.01",
+        "256.1.1.1",
+        ".5",
+        "4111 1111 1111 1111",
+        "4111-1111-1111-1111",
+        "4785380592391139",
+        "+1 (743) 555-3824",
+        "+",
+        "(",
+        "12",
+        "\n",
+        "x_y%z@q-r.s",
+        "00000000000000000",
+        "日",
+    ]
+    texts = ["".join(r.choice(pieces) for _ in range(r.randint(0, 14))) for _ in range(400)] + [
+        None,
+        "",
+        "9" * 20_000,
+        "a" * 20_000 + "@",
+        "1.2.3.4.5.6.7.8",
+        "a@b.c@d.e f@g.h_i@j.k",
+    ]
     rows = {x.doc_id: x for x in find_personal(docs_of(spark, texts)).collect()}
     for i, t in enumerate(texts):
         want = _plain_spans(t or "")
@@ -272,7 +371,13 @@ def test_base_spans_equal_plain_patterns(spark):
 
 
 def test_trees_add_written_out_data_and_leave_lookalikes(spark):
-    texts = ["write to ana.lu [at] mosen [dot] org please", "call 743-555-3824 today", "order 743-555-3824 is late", "he was at home.com yesterday", "the gateway 10[.]0[.]0[.]7 is down"]
+    texts = [
+        "write to ana.lu [at] mosen [dot] org please",
+        "call 743-555-3824 today",
+        "order 743-555-3824 is late",
+        "he was at home.com yesterday",
+        "the gateway 10[.]0[.]0[.]7 is down",
+    ]
     added = [r.n_added for r in find_personal(docs_of(spark, texts)).orderBy("doc_id").collect()]
     assert added == [1, 1, 0, 0, 1]
 
@@ -280,7 +385,17 @@ def test_trees_add_written_out_data_and_leave_lookalikes(spark):
 # 9 ------------------------------------------------------------------------------------------------------------------
 
 def test_archives_round_trip_with_segments_and_revisits(spark):
-    pages = [(5, "u", "same"), (2, "u", "same"), (9, None, "é" * 40_000), (1, "u v\nw", None), (7, "u", ""), (3, "u", "x" * 100_000), (None, "u", "same"), (4, "u", "x" * 100_000), (4, "u", "x" * 100_000)]
+    pages = [
+        (5, "u", "same"),
+        (2, "u", "same"),
+        (9, None, "é" * 40_000),
+        (1, "u v\nw", None),
+        (7, "u", ""),
+        (3, "u", "x" * 100_000),
+        (None, "u", "same"),
+        (4, "u", "x" * 100_000),
+        (4, "u", "x" * 100_000),
+    ]
     df = spark.createDataFrame(pages, "page_id bigint, url string, html string")
     out = shared_dir(spark, "warc")
     names = write_archives(df, out, segment=30_000)
@@ -291,7 +406,13 @@ def test_archives_round_trip_with_segments_and_revisits(spark):
     for i, _, h in pages:
         if i is not None:
             first[h or ""] = min(first.get(h or "", i), i)
-    want = sorted((repr(i), len((h or "").encode()), base64.b32encode(hashlib.sha1((h or "").encode()).digest()).decode(), "response" if first[h or ""] == i or i is None else "revisit", repr(None if first[h or ""] == i or i is None else first[h or ""])) for i, _, h in pages)
+    want = sorted((
+        repr(i),
+        len((h or "").encode()),
+        base64.b32encode(hashlib.sha1((h or "").encode()).digest()).decode(),
+        "response" if first[h or ""] == i or i is None else "revisit",
+        repr(None if first[h or ""] == i or i is None else first[h or ""]),
+    ) for i, _, h in pages)
     assert sorted((repr(r.page_id), r.payload_bytes, r.payload_digest, r.record_type, repr(r.refers_to)) for r in rows) == want
     assert {r.page_id: bytes(r.payload) for r in rows if r.record_type == "response"}[9] == ("é" * 40_000).encode()
     with pytest.raises(Exception, match="incomplete segments"):

@@ -138,19 +138,37 @@ def contaminated(docs: DataFrame, items: DataFrame, size: int = WINDOW, literal:
         marks = F.broadcast(marks)
     row = F.xxhash64(F.coalesce("text", F.lit("")))
     windows = docs.select("doc_id", row.alias("row"), F.posexplode(_windows(template(F.col("text")), sizes)).alias("j", "window"))
-    hits = windows.join(marks, "window").groupBy("doc_id", "row", "item_id", "size", "n_windows", "n_tokens", (_place("j", sizes) - F.col("ipos")).alias("diagonal")).agg(F.collect_set("ipos").alias("at"))
+    hits = windows.join(marks, "window").groupBy(
+        "doc_id",
+        "row",
+        "item_id",
+        "size",
+        "n_windows",
+        "n_tokens",
+        (_place("j", sizes) - F.col("ipos")).alias("diagonal"),
+    ).agg(F.collect_set("ipos").alias("at"))
     hits = written(hits, "hits")  # the one pass over all windows
 
     # Slots are compared where enough windows match at all, on all diagonals together.
     whole = F.col("size") == size
     matched = F.sum(F.size("at")).over(Window.partitionBy("doc_id", "row", "item_id", "size"))
-    hits = hits.withColumn("n", matched).where(F.when(whole, F.col("n") >= coverage * F.col("n_windows")).otherwise(F.col("n") * short >= short_coverage * F.col("n_tokens"))).drop("n")
+    hits = hits.withColumn("n", matched).where(
+        F.when(whole, F.col("n") >= coverage * F.col("n_windows")).otherwise(F.col("n") * short >= short_coverage * F.col("n_tokens")),
+    ).drop("n")
     hits = written(hits, "enough")
     touched = hits.select(F.col("doc_id").alias("d"), F.col("row").alias("r")).distinct()
     if touched.count() <= most_broadcast:
         touched = F.broadcast(touched)
-    texts = docs.join(touched, docs["doc_id"].eqNullSafe(touched["d"]) & (row == touched["r"]), "left_semi").select(F.col("doc_id").alias("d"), row.alias("r"), surface(F.col("text")).alias("said")).dropDuplicates(["d", "r"])
-    asked = items.select(F.col("item_id").alias("i"), template(F.col("text")).alias("t"), surface(F.col("text")).alias("wanted")).dropDuplicates(["i", "t", "wanted"])
+    texts = docs.join(
+        touched,
+        docs["doc_id"].eqNullSafe(touched["d"]) & (row == touched["r"]),
+        "left_semi",
+    ).select(F.col("doc_id").alias("d"), row.alias("r"), surface(F.col("text")).alias("said")).dropDuplicates(["d", "r"])
+    asked = items.select(
+        F.col("item_id").alias("i"),
+        template(F.col("text")).alias("t"),
+        surface(F.col("text")).alias("wanted"),
+    ).dropDuplicates(["i", "t", "wanted"])
     joined = hits.join(texts, hits["doc_id"].eqNullSafe(texts["d"]) & (hits["row"] == texts["r"])).join(asked, hits["item_id"] == asked["i"])
 
     within = lambda p, place: (place >= p) & (place < p + F.col("size"))
@@ -158,7 +176,10 @@ def contaminated(docs: DataFrame, items: DataFrame, size: int = WINDOW, literal:
     slots = F.filter(places, lambda p: F.get("t", p).isin(NUMBER, UNIT, NAME))
     digits = lambda p: F.length(F.regexp_replace(F.get("wanted", p), r"\P{N}", ""))
     firm = lambda p: (F.get("t", p) == NAME) | ((F.get("t", p) == NUMBER) & (digits(p) >= FIRM))
-    pairs = F.transform(slots, lambda p: F.struct(p.alias("p"), F.get("wanted", p).alias("item"), F.get("said", p + F.col("diagonal")).alias("doc"), firm(p).alias("firm")))
+    pairs = F.transform(
+        slots,
+        lambda p: F.struct(p.alias("p"), F.get("wanted", p).alias("item"), F.get("said", p + F.col("diagonal")).alias("doc"), firm(p).alias("firm")),
+    )
     group = ["doc_id", "row", "item_id", "size", "n_windows", "n_tokens"]
     joined = joined.select(*group, "diagonal", "at", pairs.alias("pairs"))
     same = lambda x: F.filter("pairs", lambda y: y["item"] == x["item"])
@@ -176,6 +197,13 @@ def contaminated(docs: DataFrame, items: DataFrame, size: int = WINDOW, literal:
     near = judged.where(~whole).withColumn("band", F.explode(bands)).groupBy(*group, "band").agg(*sums, _covered().alias("covered"))
     near = near.where(F.col("covered") >= short_coverage * F.col("n_tokens")).drop("band", "covered")
     best = F.max(F.struct("size", "n_matched", "n_windows", "changed")).alias("best")
-    judged = long.unionByName(near).groupBy("doc_id", "row", "item_id").agg(best).select("doc_id", "item_id", "best.n_matched", "best.n_windows", "best.changed", "row")
+    judged = long.unionByName(near).groupBy("doc_id", "row", "item_id").agg(best).select(
+        "doc_id",
+        "item_id",
+        "best.n_matched",
+        "best.n_windows",
+        "best.changed",
+        "row",
+    )
     one = F.lit(1).cast("bigint")
     return judged.unionByName(alone.select("doc_id", "item_id", one.alias("n_matched"), one.alias("n_windows"), F.lit(False).alias("changed"), "row"))

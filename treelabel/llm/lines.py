@@ -31,7 +31,10 @@ def boilerplate(pages: DataFrame, host: Column, text: str = "text", ratio: float
     """Keys of the lines to drop, with host, the pages that hold the line and all pages of the host."""
     host = F.coalesce(F.concat(F.lit("="), host), F.lit(""))
     keys = F.array_distinct(F.transform(F.filter(_lines(text), lambda x: F.trim(x) != ""), lambda x: _key(host, x)))
-    counts = pages.select(host.alias("__tl_host"), F.explode(keys).alias("__tl_key")).groupBy("__tl_host", "__tl_key").agg(F.count("*").alias("n_pages")).where(F.col("n_pages") >= min_pages)
+    counts = pages.select(
+        host.alias("__tl_host"),
+        F.explode(keys).alias("__tl_key"),
+    ).groupBy("__tl_host", "__tl_key").agg(F.count("*").alias("n_pages")).where(F.col("n_pages") >= min_pages)
     sizes = pages.select(host.alias("__tl_host")).groupBy("__tl_host").agg(F.count("*").alias("host_pages"))
     return counts.join(sizes, "__tl_host").where(F.col("n_pages") > ratio * F.col("host_pages"))
 
@@ -40,7 +43,11 @@ def drop_boilerplate(pages: DataFrame, host: Column, id_col: str = "doc_id", tex
     """The pages with `text` cleaned and, with `counts`, two more columns: n_lines and n_dropped."""
     keyed = F.coalesce(F.concat(F.lit("="), host), F.lit(""))
     found = boilerplate(pages, host, text, ratio, min_pages).select("__tl_key")
-    each = pages.select(F.col(id_col).alias("__tl_id"), F.xxhash64(text).alias("__tl_text"), F.explode(F.array_distinct(F.transform(_lines(text), lambda x: _key(keyed, x)))).alias("__tl_key"))
+    each = pages.select(
+        F.col(id_col).alias("__tl_id"),
+        F.xxhash64(text).alias("__tl_text"),
+        F.explode(F.array_distinct(F.transform(_lines(text), lambda x: _key(keyed, x)))).alias("__tl_key"),
+    )
     drops = each.join(found, "__tl_key", "left_semi").groupBy("__tl_id", "__tl_text").agg(F.collect_set("__tl_key").alias("__tl_drop"))
     same = pages[id_col].eqNullSafe(drops["__tl_id"]) & (F.xxhash64(pages[text]) == drops["__tl_text"])
     joined = pages.join(drops, same, "left").withColumn("__tl_all", _lines(text))

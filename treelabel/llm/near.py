@@ -99,7 +99,10 @@ def signed_sets(docs: DataFrame, k: int, id_col: str = "doc_id", text_col: str =
                 sizes.append(len(found))
                 digests.append(hashlib.blake2b(found.tobytes(), digest_size=16).digest() if len(found) else None)
                 signs.append(signature(found, k) if len(found) else None)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sizes, pa.int64()), pa.array(digests, pa.binary()), pa.array(signs, pa.binary())], names=["doc_id", "n_shingles", "digest", "sign"])
+            yield pa.RecordBatch.from_arrays(
+                [batch.column(0), pa.array(sizes, pa.int64()), pa.array(digests, pa.binary()), pa.array(signs, pa.binary())],
+                names=["doc_id", "n_shingles", "digest", "sign"],
+            )
 
     return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col)).mapInArrow(sign, "doc_id long, n_shingles long, digest binary, sign binary")
 
@@ -197,7 +200,10 @@ def connected(edges: DataFrame, local: int = LOCAL) -> DataFrame:
         low = both.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m"))
         large = both.join(low, "a").where("b > a and b > m").select(F.col("b").alias("a"), F.col("m").alias("b")).distinct()
         least = large.groupBy("a").agg(F.min("b").alias("m"))
-        small = large.join(least, "a").select(F.when(F.col("b") == F.col("m"), F.col("a")).otherwise(F.col("b")).alias("a"), F.col("m").alias("b")).where("a > b").distinct()
+        small = large.join(least, "a").select(
+            F.when(F.col("b") == F.col("m"), F.col("a")).otherwise(F.col("b")).alias("a"),
+            F.col("m").alias("b"),
+        ).where("a > b").distinct()
         edges, old = written(small, "stars"), edges
         discard(old)
         now = tuple(edges.agg(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first())
@@ -233,7 +239,12 @@ class _Confirming:
                     near = np.count_nonzero(_symbols(batch.column(2)) != _symbols(batch.column(3)), axis=1) <= bound
                     yield batch.select([0, 1]).filter(pa.array(near))
 
-        side = lambda c: self.classes.select(F.col("doc_id").alias(c), F.col("sign").alias(f"sign_{c}"), F.col("n_shingles").alias(f"n_{c}"), F.col("n_alone").alias(f"alone_{c}"))
+        side = lambda c: self.classes.select(
+            F.col("doc_id").alias(c),
+            F.col("sign").alias(f"sign_{c}"),
+            F.col("n_shingles").alias(f"n_{c}"),
+            F.col("n_alone").alias(f"alone_{c}"),
+        )
         joined = pairs.join(side("a"), "a").join(side("b"), "b")
         most = _reachable(*(F.col(c) for c in ("n_a", "n_b", "alone_a", "alone_b")))
         joined = joined.where(100 * most >= self.percent * (F.col("n_a") + F.col("n_b") - most))
@@ -271,13 +282,21 @@ def _against_pivot(texts: DataFrame, docs: DataFrame, first: DataFrame) -> DataF
                 has = np.isin(p, x, assume_unique=True)
                 held.append(np.packbits(has).tobytes())
                 extra.append(len(x) - int(has.sum()))
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(held, pa.binary()), pa.array(extra, pa.int64())], names=["doc_id", "pivot", "held", "extra"])
+            yield pa.RecordBatch.from_arrays(
+                [batch.column(0), batch.column(1), pa.array(held, pa.binary()), pa.array(extra, pa.int64())],
+                names=["doc_id", "pivot", "held", "extra"],
+            )
 
     pivots = texts.select(F.col("doc_id").alias("pivot"), F.col("text").alias("other"))
     joined = first.join(docs, "doc_id", "left_semi").join(texts, "doc_id").join(pivots, "pivot").select("doc_id", "pivot", "text", "other")
     once = joined.mapInArrow(mark, "doc_id long, pivot long, held binary, extra long")
     # An id that several texts share has no one answer, and none is given.
-    return once.groupBy("doc_id").agg(F.first("pivot").alias("pivot"), F.first("held").alias("held"), F.first("extra").alias("extra"), F.count("*").alias("n")).where("n = 1").drop("n")
+    return once.groupBy("doc_id").agg(
+        F.first("pivot").alias("pivot"),
+        F.first("held").alias("held"),
+        F.first("extra").alias("extra"),
+        F.count("*").alias("n"),
+    ).where("n = 1").drop("n")
 
 
 def _index_pairs(starts: list[int], ends: list[int], left: np.ndarray, right: np.ndarray, most: int = 100_000) -> Iterator[tuple[np.ndarray, np.ndarray]]:
@@ -358,8 +377,24 @@ def _cross_pairs(members: DataFrame, bound: int, percent: int) -> DataFrame:
     parts = 4 * int(members.sparkSession.conf.get("spark.sql.shuffle.partitions"))  # the work grows faster than the bytes
     placed = members.join(members.groupBy("key").agg(F.count("*").alias("n")), "key")
     placed = placed.withColumn("own", F.pmod(F.xxhash64("doc_id"), blocks).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), blocks - 1)))
-    unknown = [F.coalesce("pivot", F.lit(-1).cast("long")).alias("pivot"), F.coalesce("held", F.lit(b"")).alias("held"), F.coalesce("extra", F.lit(0).cast("long")).alias("extra"), F.col("held").isNotNull().alias("known")]
-    placed = placed.select("key", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "doc_id", "component", "sign", "n_shingles", "n_alone", *unknown)
+    unknown = [
+        F.coalesce("pivot", F.lit(-1).cast("long")).alias("pivot"),
+        F.coalesce("held", F.lit(b"")).alias("held"),
+        F.coalesce("extra", F.lit(0).cast("long")).alias("extra"),
+        F.col("held").isNotNull().alias("known"),
+    ]
+    placed = placed.select(
+        "key",
+        F.least("own", "other").alias("i"),
+        F.greatest("own", "other").alias("j"),
+        "own",
+        "doc_id",
+        "component",
+        "sign",
+        "n_shingles",
+        "n_alone",
+        *unknown,
+    )
 
     def pairs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         rest = None
@@ -422,7 +457,10 @@ def near_duplicates(docs: DataFrame, percent: int = 80, rounds: int = 2, id_col:
     # Shingles that no other text in an open bucket has can be in no intersection: texts with too many are done.
     doubtful = opened.select("doc_id").distinct()
     known = classes.join(doubtful, "doc_id", "left_semi").join(_alone(texts, doubtful), "doc_id", "left").withColumn("n_alone", F.coalesce("n_alone", F.lit(0)))
-    known = written(known.where(100 * (F.col("n_shingles") - F.col("n_alone")) >= percent * F.col("n_shingles")).select("doc_id", "sign", "n_shingles", "n_alone"), "known")
+    known = written(
+        known.where(100 * (F.col("n_shingles") - F.col("n_alone")) >= percent * F.col("n_shingles")).select("doc_id", "sign", "n_shingles", "n_alone"),
+        "known",
+    )
     confirm = _Confirming(known, texts, m, percent)
     opened, spent = written(_open(opened.join(known.select("doc_id"), "doc_id", "left_semi")), "open"), opened
     discard(spent)

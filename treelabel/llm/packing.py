@@ -77,7 +77,14 @@ def token_pieces(docs: DataFrame, tokenizer: str, capacity: int = 2048, end_id:
                 for k, at in enumerate(range(0, len(ids), capacity)):
                     piece = ids[at : at + capacity]
                     rows.append((name, k, at, len(piece), zlib.crc32(piece.astype("<u4").tobytes())))
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True) if rows else [()] * 5, (pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64()), strict=True)], names=["doc_id", "piece", "start", "length", "ids_crc32"])
+            yield pa.RecordBatch.from_arrays(
+                [pa.array(c, t) for c, t in zip(
+                    zip(*rows, strict=True) if rows else [()] * 5,
+                    (pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64()),
+                    strict=True,
+                )],
+                names=["doc_id", "piece", "start", "length", "ids_crc32"],
+            )
 
     return docs.select(F.col("doc_id").cast("long"), F.col("text")).mapInArrow(encode, _PIECES)
 
@@ -97,7 +104,10 @@ def pack(pieces: DataFrame, capacity: int = 2048, open_bins: int = 1024, sequenc
         bins, first = OpenBins(capacity, open_bins), TaskContext.get().partitionId() << 40
         for batch in batches:
             placed = [bins.place(x) for x in batch.column(at).to_pylist()]
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array([first + b for b, _ in placed], pa.int64()), pa.array([o for _, o in placed], pa.int64())], names=[*columns, "sequence_id", "offset"])
+            yield pa.RecordBatch.from_arrays(
+                [*batch.columns, pa.array([first + b for b, _ in placed], pa.int64()), pa.array([o for _, o in placed], pa.int64())],
+                names=[*columns, "sequence_id", "offset"],
+            )
 
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in pieces.schema)
     order = F.xxhash64("tl_row", *columns)  # the row's number spreads repeated ids and pieces

@@ -134,7 +134,12 @@ def _featured(text: Column, candidate: Column) -> Column:
         "for": hit(said), "against": hit(F.regexp_like(before, F.lit(AGAINST))), "clean": hit(F.regexp_like(before, F.lit(r"(?:^|\s|[:(,])$")) & F.regexp_like(after, F.lit(r"^(?:$|[\s.,;:)!?])"))),
         "groups": hit(F.size(F.split(F.trim(F.regexp_replace(match, "[^0-9A-Fa-f]+", " ")), " "))),
     } | {k: hit(kind == k) for k in KINDS}
-    return F.struct(candidate["kind"].alias("kind"), candidate["start"].alias("start"), candidate["end"].alias("end"), *[F.coalesce(v, F.lit(0.0)).alias(f"f_{n}") for n, v in values.items()])
+    return F.struct(
+        candidate["kind"].alias("kind"),
+        candidate["start"].alias("start"),
+        candidate["end"].alias("end"),
+        *[F.coalesce(v, F.lit(0.0)).alias(f"f_{n}") for n, v in values.items()],
+    )
 
 
 def candidates(text: Column) -> Column:
@@ -171,10 +176,19 @@ def examples(seed: int = 5, rounds: int = 220) -> list[tuple[str, str, int]]:
             ("ip", 0, ":".join(f"{r.randrange(60):02d}" for _ in range(4)), ["date", "score", some(1)]),
             ("card", 1, four(luhn(16), r.choice("./_")), ["my card", "visa", "credit card", "pay with"]),
             ("card", 0, four(digits(16), r.choice(" ./_-")), ["order", "serial", "ref", some(1)]),
-            ("phone", 1, r.choice([f"({area}) {a}-{b}", f"{area}-{a}-{b}", f"{area}.{a}.{b}", f"00{digits(2)} {area} {a} {b}"]), ["call", "phone", "tel", "mobile:", "dial"]),
+            (
+                "phone",
+                1,
+                r.choice([f"({area}) {a}-{b}", f"{area}-{a}-{b}", f"{area}.{a}.{b}", f"00{digits(2)} {area} {a} {b}"]),
+                ["call", "phone", "tel", "mobile:", "dial"],
+            ),
             ("phone", 0, r.choice([f"{area}-{a}-{b}", f"{area} {a} {b}", f"{area}.{a}.{b}"]), ["order", "part no", "ticket", "ref", "range", some(1)]),
         ]
-        out += [(f"{some(r.randint(2, 6))} {r.choice(lead)} {value}{r.choice(['', '.', ','])} {some(r.randint(2, 5))}", kind, label) for kind, label, value, lead in rows]
+        out += [(
+            f"{some(r.randint(2, 6))} {r.choice(lead)} {value}{r.choice(['', '.', ','])} {some(r.randint(2, 5))}",
+            kind,
+            label,
+        ) for kind, label, value, lead in rows]
     return out
 
 
@@ -187,7 +201,10 @@ class Chooser:
     def chosen(self, text: Column, base: Column) -> Column:
         """Candidates over their thresholds that overlap neither base spans nor likelier candidates."""
         overlaps = lambda x, y: (x["start"] < y["end"]) & (y["start"] < x["end"])
-        scored = F.transform(candidates(text), lambda x: F.struct(x["kind"].alias("kind"), x["start"].alias("start"), x["end"].alias("end"), self.trees.expression(lambda n: x[f"f_{n}"]).alias("p")))
+        scored = F.transform(
+            candidates(text),
+            lambda x: F.struct(x["kind"].alias("kind"), x["start"].alias("start"), x["end"].alias("end"), self.trees.expression(lambda n: x[f"f_{n}"]).alias("p")),
+        )
 
         def over(x: Column) -> Column:
             bar = F.lit(2.0)
@@ -207,7 +224,11 @@ def fit_chooser(spark: SparkSession, precision: float = 0.97, seed: int = 5) ->
     if (precision, seed) in _FITTED:
         return _FITTED[precision, seed]
     made = spark.createDataFrame(examples(seed), "text string, kind string, label int")
-    rows = made.select("kind", "label", F.explode(candidates(F.col("text"))).alias("c")).where("c.kind = kind").select("kind", "label", *[f"c.f_{n}" for n in FEATURES]).collect()
+    rows = made.select(
+        "kind",
+        "label",
+        F.explode(candidates(F.col("text"))).alias("c"),
+    ).where("c.kind = kind").select("kind", "label", *[f"c.f_{n}" for n in FEATURES]).collect()
     rows = sorted(map(tuple, rows), key=lambda x: hash(x[2:]))
     x, y, kinds = np.array([r[2:] for r in rows]), np.array([r[1] for r in rows]), np.array([r[0] for r in rows])
     trees = fit_trees(x, y, FEATURES)
@@ -229,7 +250,10 @@ def find_personal(docs: DataFrame, precision: float = 0.97) -> DataFrame:
     rows = rows.withColumn("base", F.concat(*KINDS))
     rows = rows.withColumn("added", chooser.chosen(F.col("text"), F.col("base")))
     said = lambda spans: F.transform(spans, lambda x: F.concat_ws(":", x["kind"], x["start"], x["end"]))
-    bare = lambda spans, k: F.transform(F.filter(spans, lambda x: x["kind"] == k), lambda x: F.struct(x["start"].alias("start"), x["end"].alias("end"), x["kind"].alias("kind")))
+    bare = lambda spans, k: F.transform(
+        F.filter(spans, lambda x: x["kind"] == k),
+        lambda x: F.struct(x["start"].alias("start"), x["end"].alias("end"), x["kind"].alias("kind")),
+    )
     everything = F.concat(*[F.sort_array(F.concat(bare(F.col(k), k), bare(F.col("added"), k))) for k in KINDS])
     return rows.select(
         "doc_id", *[F.size(k).cast("long").alias(f"n_{k}") for k in KINDS], F.sha2(F.array_join(said(F.col("base")), ","), 256).alias("base_sha256"),

@@ -69,7 +69,18 @@ def op10_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(table(spark, sf_dir, "documents", "doc_id", "text"), percent=85)
 
 
-QUERIES = {f.__name__: f for f in (op1_decontaminate, op2_line_dedup, op3_token_files, op4_toxicity, op5_quality, op6_packing, op7_nearest, op8_personal, op9_warc, op10_near_duplicates)}
+QUERIES = {f.__name__: f for f in (
+    op1_decontaminate,
+    op2_line_dedup,
+    op3_token_files,
+    op4_toxicity,
+    op5_quality,
+    op6_packing,
+    op7_nearest,
+    op8_personal,
+    op9_warc,
+    op10_near_duplicates,
+)}
 
 LINE_SQL = """
 WITH pages AS (SELECT doc_id, source, text, string_split(text, chr(10)) AS lines FROM documents),

@@ -119,7 +119,10 @@ def read_token_files(spark: SparkSession, out: str, with_ids: bool = False, batc
                     held = ids[int(cut[0]) : int(cut[-1])]
                     data = [held[a:b].astype("<u4").tobytes() for a, b in zip(cut[:-1] - cut[0], cut[1:] - cut[0], strict=True)]
                     yield pa.RecordBatch.from_arrays([
-                        pa.array([None if x == NULL_ID else x for x in names[at : at + batch].tolist()], pa.int64()), pa.array(base + cut[:-1], pa.int64()), pa.array(np.diff(cut), pa.int64()),
+                        pa.array(
+                            [None if x == NULL_ID else x for x in names[at : at + batch].tolist()],
+                            pa.int64(),
+                        ), pa.array(base + cut[:-1], pa.int64()), pa.array(np.diff(cut), pa.int64()),
                         pa.array([zlib.crc32(x) for x in data], pa.int64()), pa.array(data if with_ids else [None] * len(data), pa.binary()),
                     ], names=["doc_id", "start", "n_tokens", "ids_crc32", "ids"])
 

@@ -164,7 +164,10 @@ def nearest(vectors: DataFrame, queries: Column, k: int = 10, sample: int = 20_0
         for batch in batches:
             own = _nearest_centroids(_matrix(batch.column(0)), centroids, probes) if batch.num_rows else np.empty((0, probes))
             at = np.repeat(np.arange(batch.num_rows), own.shape[1])
-            yield pa.RecordBatch.from_arrays([*batch.take(pa.array(at, pa.int64())).columns, pa.array(own.reshape(-1), pa.int32())], names=["embedding", "query", "list"])
+            yield pa.RecordBatch.from_arrays(
+                [*batch.take(pa.array(at, pa.int64())).columns, pa.array(own.reshape(-1), pa.int32())],
+                names=["embedding", "query", "list"],
+            )
 
     listed = written(entries.mapInArrow(assign, f"embedding {kind}, ids array<long>, list int"), "lists")
     probing = written(wanted.mapInArrow(probe, f"embedding {kind}, query long, list int"), "probing")
@@ -196,4 +199,9 @@ def nearest(vectors: DataFrame, queries: Column, k: int = 10, sample: int = 20_0
     names = asked.select("vec_id", "embedding").join(wanted, "embedding").select(F.col("vec_id").alias("query_id"), "query").join(best, "query")
     own = F.array_position("best", F.struct(F.lit(0.0).alias("score"), F.col("query_id").alias("vec_id")))  # the row itself: its id at no distance
     others = F.slice(F.filter("best", lambda x, i: i != own - 1), 1, k)
-    return names.select("query_id", F.posexplode(others).alias("rank", "hit")).select("query_id", (F.col("rank") + 1).cast("int").alias("rank"), "hit.vec_id", "hit.score")
+    return names.select("query_id", F.posexplode(others).alias("rank", "hit")).select(
+        "query_id",
+        (F.col("rank") + 1).cast("int").alias("rank"),
+        "hit.vec_id",
+        "hit.score",
+    )

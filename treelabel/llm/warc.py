@@ -79,11 +79,21 @@ def write_archives(pages: DataFrame, out: str, segment: int = 32_768, least: int
     payload = F.coalesce(F.col("html"), F.lit("")).cast("binary")
     rows = pages.select(F.col("page_id").cast("long"), F.col("url").cast("string"), payload.alias("payload"), F.sha1(payload).alias("sha1"))
     # Payloads meet only the few digests that come more than once, and these are copied SALTS times, so that no task gets all copies of a page.
-    firsts = rows.where((F.octet_length("payload") >= least) & F.col("page_id").isNotNull()).groupBy("sha1").agg(F.min_by(F.struct("page_id", "url"), F.struct("page_id", "url")).alias("first"), F.count("*").alias("n")).where("n > 1").drop("n")
+    firsts = rows.where((F.octet_length("payload") >= least) & F.col("page_id").isNotNull()).groupBy("sha1").agg(
+        F.min_by(F.struct("page_id", "url"), F.struct("page_id", "url")).alias("first"),
+        F.count("*").alias("n"),
+    ).where("n > 1").drop("n")
     firsts = firsts.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
     salted = rows.withColumn("salt", F.pmod(F.xxhash64("page_id", "url"), F.lit(SALTS)).cast("int"))
     other = F.col("first.page_id") != F.col("page_id")
-    joined = salted.join(firsts, ["sha1", "salt"], "left").select("page_id", "url", "payload", "sha1", F.when(other, F.col("first.page_id")).alias("first"), F.when(other, F.col("first.url")).alias("first_url"))
+    joined = salted.join(firsts, ["sha1", "salt"], "left").select(
+        "page_id",
+        "url",
+        "payload",
+        "sha1",
+        F.when(other, F.col("first.page_id")).alias("first"),
+        F.when(other, F.col("first.url")).alias("first_url"),
+    )
 
     def write(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         store, folder = filesystem(out)
@@ -103,16 +113,47 @@ def write_archives(pages: DataFrame, out: str, segment: int = 32_768, least: int
                 if first is not None:
                     block = f"{http}Content-Length: {len(body)}\r\n\r\n".encode()
                     profile = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
-                    stream.write(_member([("WARC-Type", "revisit"), ("WARC-Record-ID", record), *shared, ("WARC-Profile", profile), ("WARC-Refers-To-Target-URI", _one_line(first_url.as_py())), ("WARC-Refers-To-Date", _DATE), ("Refers-To-Page-Id", first)], block))
+                    stream.write(
+                        _member(
+                            [
+                                ("WARC-Type", "revisit"),
+                                ("WARC-Record-ID", record),
+                                *shared,
+                                ("WARC-Profile", profile),
+                                ("WARC-Refers-To-Target-URI", _one_line(first_url.as_py())),
+                                ("WARC-Refers-To-Date", _DATE),
+                                ("Refers-To-Page-Id", first),
+                            ],
+                            block,
+                        ),
+                    )
                     continue
                 block = f"{http}Transfer-Encoding: chunked\r\n\r\n".encode() + chunked(body)
                 parts = [block[i : i + segment] for i in range(0, len(block), segment)]
                 numbered = [("WARC-Segment-Number", 1)] if len(parts) > 1 else []
-                stream.write(_member([("WARC-Type", "response"), ("WARC-Record-ID", record), *shared, ("Content-Type", "application/http; msgtype=response"), *numbered], parts[0]))
+                stream.write(
+                    _member(
+                        [("WARC-Type", "response"), ("WARC-Record-ID", record), *shared, ("Content-Type", "application/http; msgtype=response"), *numbered],
+                        parts[0],
+                    ),
+                )
                 for k, part in enumerate(parts[1:], 2):
                     own = f"<urn:uuid:{uuid.uuid5(uuid.NAMESPACE_OID, f'{name}/{count}/{k}')}>"
                     total = [("WARC-Segment-Total-Length", len(block))] if k == len(parts) else []
-                    stream.write(_member([("WARC-Type", "continuation"), ("WARC-Record-ID", own), ("WARC-Date", _DATE), target, ("WARC-Segment-Origin-ID", record), ("WARC-Segment-Number", k), *total], part))
+                    stream.write(
+                        _member(
+                            [
+                                ("WARC-Type", "continuation"),
+                                ("WARC-Record-ID", own),
+                                ("WARC-Date", _DATE),
+                                target,
+                                ("WARC-Segment-Origin-ID", record),
+                                ("WARC-Segment-Number", k),
+                                *total,
+                            ],
+                            part,
+                        ),
+                    )
         if stream is not None:
             stream.close()
             yield pa.RecordBatch.from_pydict({"name": [name]})
@@ -167,7 +208,17 @@ def read_records(spark: SparkSession, out: str, names: list[str]) -> DataFrame:
     """A row for each record as it stands in the files."""
 
     def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        schema = pa.schema([("record_id", pa.string()), ("record_type", pa.string()), ("page_id", pa.int64()), ("refers_to", pa.int64()), ("payload_digest", pa.string()), ("origin", pa.string()), ("segment", pa.int32()), ("total", pa.int64()), ("block", pa.binary())])
+        schema = pa.schema([
+            ("record_id", pa.string()),
+            ("record_type", pa.string()),
+            ("page_id", pa.int64()),
+            ("refers_to", pa.int64()),
+            ("payload_digest", pa.string()),
+            ("origin", pa.string()),
+            ("segment", pa.int32()),
+            ("total", pa.int64()),
+            ("block", pa.binary()),
+        ])
         store, folder = filesystem(out)
         number = lambda f, k: int(f[k]) if f.get(k) else None
         for batch in batches:
@@ -177,7 +228,17 @@ def read_records(spark: SparkSession, out: str, names: list[str]) -> DataFrame:
                     for f, block in parse(stream):
                         segment = number(f, "warc-segment-number")
                         origin = f.get("warc-segment-origin-id") or (f["warc-record-id"] if segment else None)
-                        rows.append((f["warc-record-id"], f["warc-type"], number(f, "page-id"), number(f, "refers-to-page-id"), f.get("warc-payload-digest", "").removeprefix("sha1:") or None, origin, segment, number(f, "warc-segment-total-length"), block))
+                        rows.append((
+                            f["warc-record-id"],
+                            f["warc-type"],
+                            number(f, "page-id"),
+                            number(f, "refers-to-page-id"),
+                            f.get("warc-payload-digest", "").removeprefix("sha1:") or None,
+                            origin,
+                            segment,
+                            number(f, "warc-segment-total-length"),
+                            block,
+                        ))
                         size += len(block)
                         if size > 4_000_000:
                             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), schema.types, strict=True)], schema=schema)
@@ -201,7 +262,12 @@ def reassemble(records: DataFrame) -> DataFrame:
         return pa.array((b"".join(x.as_py()) for x in blocks), pa.binary())
 
     complete = F.transform("parts", lambda x: x["segment"]) == F.sequence(F.lit(1), F.size("parts"))
-    joined = parts.withColumn("block", F.arrow_udf(join, "binary")(F.transform("parts", lambda x: x["block"]))).withColumn("block", F.when(complete & (F.octet_length("block") == F.col("total")), F.col("block")).otherwise(F.raise_error(F.concat(F.lit("incomplete segments of "), "origin")).cast("binary")))
+    joined = parts.withColumn("block", F.arrow_udf(join, "binary")(F.transform("parts", lambda x: x["block"]))).withColumn(
+        "block",
+        F.when(complete & (F.octet_length("block") == F.col("total")), F.col("block")).otherwise(
+            F.raise_error(F.concat(F.lit("incomplete segments of "), "origin")).cast("binary"),
+        ),
+    )
     return whole.unionByName(joined.select(*fields, "block"))
 
 
@@ -223,7 +289,17 @@ def payloads(records: DataFrame, with_payload: bool = False) -> DataFrame:
                     raise ValueError("a payload doesn't have the digest that its record states")
                 sizes.append(len(body))
                 bodies.append(body if with_payload else None)
-            yield pa.RecordBatch.from_arrays([batch.column("page_id"), pa.array(sizes, pa.int64()), batch.column("payload_digest"), batch.column("record_type"), batch.column("refers_to"), pa.array(bodies, pa.binary())], names=["page_id", "payload_bytes", "payload_digest", "record_type", "refers_to", "payload"])
+            yield pa.RecordBatch.from_arrays(
+                [
+                    batch.column("page_id"),
+                    pa.array(sizes, pa.int64()),
+                    batch.column("payload_digest"),
+                    batch.column("record_type"),
+                    batch.column("refers_to"),
+                    pa.array(bodies, pa.binary()),
+                ],
+                names=["page_id", "payload_bytes", "payload_digest", "record_type", "refers_to", "payload"],
+            )
 
     rows = records.mapInArrow(decode, "page_id long, payload_bytes long, payload_digest string, record_type string, refers_to long, payload binary")
     return rows if with_payload else rows.drop("payload")
