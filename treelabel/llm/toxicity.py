@@ -6,13 +6,15 @@
    letters or signs set apart by white space or punctuation) becomes a lattice: each sign may stand for some letters, a
    run for one or two of them, a separator for nothing or a word's edge. Viterbi decoding under the
    language model picks the likeliest letters. A token is decoded without the signs at its edges and, if some of these may be
-   letters, with them ('*' at an edge is emphasis). Tokens longer than LONGEST, runs counted as three, are keys or junk and stay as they are.
+   letters, with them ('*' at an edge is emphasis). Tokens and runs may be of any length: a run counts as three, and decoding takes time in
+   proportion to what is left.
 3. Scoring: words and word beginnings that labelled texts tie to toxic ones (a likelihood-ratio test with the bar
    raised by the number of candidates) are the features of a ridge logistic regression.
 
 Fitting uses a bounded sample of labelled rows (`documents`, `characters`); the language model and the scoring
 cover every whole text. Null and empty texts get the curve's score for no evidence. Without both kinds of
-labels every score is the toxic share, or 0.5.
+labels every score is the toxic share, or 0.5. Rows that repeat an id, or have none, are scored each by its own text (a null id counts as held
+out); other columns of the documents, whatever their names, are not read.
 """
 
 from __future__ import annotations
@@ -33,20 +35,53 @@ from pyspark.sql import functions as F
 
 from .fitting import fit_logistic, held_out, labelled_sample
 
-CLASSES, LONGEST, REMEMBERED, HASH_BITS = 27, 40, 100_000, 21
+CLASSES, REMEMBERED, HASH_BITS = 27, 50_000, 21
+TWICE, FOUR_TIMES = 0x155555, 0x0AAAAA  # what a slot is crossed with for a feature that comes so often
 # Which letters a sign may stand for.
-SIGNS = {"0": "o", "1": "il", "2": "z", "3": "e", "4": "a", "5": "s", "6": "g", "7": "t", "8": "b", "9": "g", "@": "a", "$": "s", "!": "il", "|": "il", "+": "t", "(": "c", "€": "e", "¡": "i", "£": "l"}
+SIGNS = {
+    "0": "o",
+    "1": "il",
+    "2": "z",
+    "3": "e",
+    "4": "a",
+    "5": "s",
+    "6": "g",
+    "7": "t",
+    "8": "b",
+    "9": "g",
+    "@": "a",
+    "$": "s",
+    "!": "il",
+    "|": "il",
+    "+": "t",
+    "(": "c",
+    "€": "e",
+    "¡": "i",
+    "£": "l",
+}
 _SIGN = "".join(re.escape(c) for c in SIGNS if not c.isalnum())
 _ONE = rf"(?:[^\W_]|[{_SIGN}])"
 _BETWEEN = re.compile(r"[\s.,;:/\\~\-_*]+")
 _SPACED = re.compile(rf"(?<!{_ONE}){_ONE}(?:{_BETWEEN.pattern}+{_ONE}(?!{_ONE})){{2,}}")
-_DISGUISED = re.compile(r"(?:[^\W\d_].*[0-9@$!|+(€¡£*]|[0-9@$!|+(€¡£].*[^\W\d_]|([^\W\d_])\1\1)")
+_LETTERS, _MARKS, _STARRED = re.compile(r"[^\W\d_]"), re.compile(r"[0-9@$!|+(€¡£]"), re.compile(r"[0-9@$!|+(€¡£*]")
+_THRICE = re.compile(r"([^\W\d_])\1\1")
+_PLAIN = ".,;:?\"'"  # signs that stand for no letter, around an ordinary word
 _EDGE = re.compile(r"^[^\w@$€£¡(|+]+|[^\w]+$")
 _OUTSIDE = re.compile(rf"^[^\w{_SIGN}]+|[^\w{_SIGN}]+$")
 _BARE = re.compile(r"^[^\w]+|[^\w]+$")
 _RUN = re.compile(r"(.)\1{3,}")
 
 
+def _disguised(token: str) -> bool:
+    """Whether a digit or sign that may be a letter comes after a letter or before one, or a letter three times on end."""
+    if token.isalpha():
+        return _THRICE.search(token) is not None
+    letter, mark = _LETTERS.search(token), _MARKS.search(token)
+    if letter and _STARRED.search(token, letter.end()) or mark and _LETTERS.search(token, mark.end()):
+        return True
+    return _THRICE.search(token) is not None
+
+
 def _letter(char: str) -> int:
     base = unicodedata.normalize("NFD", char.lower())[:1]
     return ord(base) - 96 if "a" <= base <= "z" else 0
@@ -55,8 +90,20 @@ def _letter(char: str) -> int:
 _CLASS = np.array([_letter(chr(c)) for c in range(0x250)] + [0], dtype=np.int64)
 
 
+class _Folds(dict):
+    """Code points -> letters without accents, found as they come."""
+
+    def __missing__(self, code: int) -> str:
+        k = _letter(chr(code))
+        self[code] = chr(96 + k) if k else chr(code)
+        return self[code]
+
+
+_FOLDS = _Folds()
+
+
 def _folded(word: str) -> str:
-    return "".join(chr(96 + k) if (k := _letter(c)) else c for c in word) if not word.isascii() else word
+    return word if word.isascii() else word.translate(_FOLDS)
 
 
 def letter_counts(docs: DataFrame, text: str = "text") -> np.ndarray:
@@ -142,21 +189,32 @@ def _features(word: str) -> list[str]:
 
 
 class Evidence:
-    """Features of a text, remembered by token: words and word beginnings, and that they come twice or four times."""
+    """Features of a text: words and word beginnings, and that they come twice or four times. With `wanted` only these are looked for.
+
+    Ordinary words are looked up at once; what other tokens are found to hold is remembered by token.
+    """
 
     def __init__(self, model: np.ndarray, wanted: dict[str, int] | None = None, memory: int = REMEMBERED):
         self.restore, self.known, self.memory = Restorer(model), {}, memory
         self.stems = None if wanted is None else {f.partition("#")[0] for f in wanted}
+        self.heads = None if wanted is None else {f.rstrip("~")[:4] for f in self.stems}
 
     def _of_words(self, words: list[str]) -> tuple[str, ...]:
-        return tuple(f for w in words if len(w) > 1 for f in _features(w) if self.stems is None or f in self.stems)
+        if self.heads is None:
+            return tuple(f for w in words if len(w) > 1 for f in _features(w))
+        likely = (w for w in words if len(w) > 1 and _folded(w[:4]) in self.heads)
+        return tuple(f for w in likely for f in _features(w) if f in self.stems)
 
     def _decoded(self, core: str) -> list[str] | None:
         """Words of a token that looks disguised."""
-        short = _RUN.sub(r"\1\1\1", core) if len(core) > LONGEST else core
-        return self.restore(short).split() if len(short) <= LONGEST and _DISGUISED.search(short) else None
+        return self.restore(_RUN.sub(r"\1\1\1", core)).split() if _disguised(core) else None
 
     def of_token(self, token: str) -> tuple[str, ...]:
+        word = token.strip(_PLAIN)
+        if word.isalpha() and not _THRICE.search(word := word.lower()):
+            if self.heads is not None and (word[:4] if word.isascii() else _folded(word[:4])) not in self.heads:
+                return ()
+            return self._of_words([word])
         if (found := self.known.get(token)) is None:
             lower = token.lower()
             core = _EDGE.sub("", lower)
@@ -172,6 +230,11 @@ class Evidence:
             self.known[token] = found
         return found
 
+    def spaced(self, text: str) -> Iterator[tuple[str, ...]]:
+        """Features of words whose letters are set apart."""
+        for m in _SPACED.finditer(text):
+            yield self._of_words(self.restore(_BETWEEN.sub(" ", m.group(0))).split())
+
     def of_text(self, text: str | None) -> set[str]:
         if not text:
             return set()
@@ -179,8 +242,8 @@ class Evidence:
         for token, n in Counter(text.split()).items():
             for f in self.of_token(token):
                 counts[f] += n
-        for m in _SPACED.finditer(text):
-            counts.update(self._of_words(self.restore(_BETWEEN.sub(" ", m.group(0))).split()))
+        for found in self.spaced(text):
+            counts.update(found)
         return {*counts, *(f"{f}#{k}" for f, n in counts.items() for k in (2, 4) if n >= k)}
 
 
@@ -212,7 +275,7 @@ def fit_toxicity(sample: list[tuple[str, int]], letters: np.ndarray, least: int
     model = ToxicityModel(toxic / len(sample) if sample else 0.5, letters)
     if not 0 < toxic < len(sample):
         return model
-    everything = Evidence(letters, memory=20_000)
+    everything = Evidence(letters, memory=10_000)
     rate = toxic / len(sample)
 
     def gain(n, m):
@@ -223,15 +286,41 @@ def fit_toxicity(sample: list[tuple[str, int]], letters: np.ndarray, least: int
         return np.where((n >= least) & (p > rate), value, 0)
 
     # First by hashed features in fixed arrays, so that no table of all features is held; then the likely ones by name.
-    hashed = np.zeros((2, 1 << HASH_BITS), dtype=np.int32)
-    slot = lambda f: zlib.crc32(f.encode()) & ((1 << HASH_BITS) - 1)
+    mask = (1 << HASH_BITS) - 1
+    slot = lambda f: zlib.crc32(f.encode()) & mask
+    hashed, seen = np.zeros((2, mask + 1), dtype=np.int32), {}
+
+    def slots(token: str) -> np.ndarray:
+        if (found := seen.get(token)) is None:
+            if len(seen) >= REMEMBERED:
+                seen.clear()
+            found = seen[token] = np.array([slot(f) for f in everything.of_token(token)], dtype=np.int64)
+        return found
+
     for text, y in sample:
-        hashed[y, list({slot(f) for f in everything.of_text(text)})] += 1
+        tokens = Counter(text.split())
+        parts = [slots(t) for t in tokens] + [np.array([slot(f) for f in found], dtype=np.int64) for found in everything.spaced(text)]
+        if parts:
+            times = np.repeat([*tokens.values(), *[1] * (len(parts) - len(tokens))], [len(p) for p in parts])
+            at, where = np.unique(np.concatenate(parts), return_inverse=True)
+            n = np.bincount(where, weights=times, minlength=len(at))
+            hashed[y, np.unique(np.concatenate([at, at[n >= 2] ^ TWICE, at[n >= 4] ^ FOUR_TIMES]))] += 1
     bar = 2 * math.log(max(2, int(((hashed.sum(0) >= least) & (hashed[1] > 0)).sum())))
     likely = gain(hashed[1], hashed[0]) >= bar / 2
+    every = np.arange(mask + 1)
+    useful = likely | likely[every ^ TWICE] | likely[every ^ FOUR_TIMES]
     named = (Counter(), Counter())
     for text, y in sample:
-        named[y].update(f for f in everything.of_text(text) if likely[slot(f)])
+        counts: Counter = Counter()
+        for token, n in Counter(text.split()).items():
+            if useful[slots(token)].any():
+                for f in everything.of_token(token):
+                    counts[f] += n
+        for found in everything.spaced(text):
+            counts.update(found)
+        for f, n in counts.items():
+            k = slot(f)
+            named[y].update(g for g, sure in ((f, likely[k]), (f"{f}#2", n >= 2 and likely[k ^ TWICE]), (f"{f}#4", n >= 4 and likely[k ^ FOUR_TIMES])) if sure)
     names = sorted(named[1])
     gains = [(-g, f) for f, g in zip(names, gain([named[1][f] for f in names], [named[0][f] for f in names]).tolist(), strict=True) if g >= bar]
     model.column = {f: k for k, (_, f) in enumerate(sorted(gains)[:features])}
@@ -249,7 +338,10 @@ def score_toxicity(docs: DataFrame, labels: DataFrame, documents: int = 3000, ch
     def score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         evidence = model.evidence()
         for batch in batches:
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([model.score(t.as_py(), evidence) for t in batch.column(1)], pa.float64())], names=["doc_id", "score"])
+            yield pa.RecordBatch.from_arrays(
+                [batch.column(0), pa.array([model.score(t.as_py(), evidence) for t in batch.column(1)], pa.float64())],
+                names=["doc_id", "score"],
+            )
 
     rows = docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(score, "doc_id long, score double")
     return rows.select("doc_id", held.alias("held_out"), "score", (F.col("score") >= threshold).cast("int").alias("predicted"))
