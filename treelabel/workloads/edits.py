@@ -28,8 +28,8 @@ from .queries import _dotted, _tree, query
 )))
 def subtree_count(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Descendants of every nation, as a difference of two running counts."""
-    nodes = store(stored(_tree("star", spark, sf_dir)))
-    return _dotted(contain(nodes.where("tag = 'nation'"), nodes, "count", "merge"), "n")
+    nodes = store(stored(_tree("star", spark, sf_dir).select("doc_id", "ords", "tag")))
+    return _dotted(contain(nodes.where("tag = 'nation'"), nodes.drop("tag"), "count", "merge"), "n")
 
 
 @query(q.with_star(f"SELECT {q.dotted('s.ords')} AS label_dotted, s.tag FROM star s WHERE len(s.ords) > 3 AND list_slice(s.ords, 1, 3) = [1, 3, 3]"))
