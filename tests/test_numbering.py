@@ -210,3 +210,27 @@ def test_stored_rows_go_when_discarded(spark):
     assert os.path.isdir(path)
     discard(rows, None, spark.range(1))
     assert not os.path.exists(path)
+
+
+def test_local_labels_read_rows_stored_once(spark):
+    from conftest import DATA
+
+    from treelabel.workloads.edits import local_labels
+
+    assert not [f for f in local_labels(spark, DATA).inputFiles() if "lineitem" in f]
+
+
+def test_parent_with_and_without_carets(spark):
+    from pyspark.sql import functions as F
+
+    from treelabel.functions.label import parent
+
+    def want(ords):
+        k = len(ords) - 1
+        while k > 0 and ords[k - 1] % 2 == 0:
+            k -= 1
+        return ords[:k]
+
+    lists = [[1], [1, 3], [1, 2, 1], [2, 1], [1, 3, 2, -4, 5], [1, 2, 3, 5], [-1, -3], [1, 0, 7]]
+    found = spark.createDataFrame([(x,) for x in [*lists, [], None]], "ords array<bigint>").select("ords", parent(F.col("ords")).alias("up")).collect()
+    assert [(r.ords, r.up) for r in found] == [(x, want(x)) for x in lists] + [([], None), (None, None)]

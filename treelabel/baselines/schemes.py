@@ -46,9 +46,13 @@ def dense_insert(nodes: DataFrame, up: list[int], rank: int, k: int = 1) -> Data
     return nodes.withColumns({"new_pre": moved(F.col("pre") >= rank, "pre"), "new_ed": moved(ends, "ed")})
 
 
-def local_label(nodes: DataFrame) -> DataFrame:
-    """Nodes with the parent's path and a dense position among its children."""
+def local_label(nodes: DataFrame, store=None) -> DataFrame:
+    """Nodes with the parent's path and a dense position among its children.
+
+    The rows are read four times; `store` keeps them, where they are dear to compute.
+    """
     up = nodes.withColumn("up", parent(F.col("ords")))
+    up = store(up) if store else up
     return Numbering(up, ["doc_id", "up"], ["ords"]).placed().withColumnRenamed("tl_place", "position")
 
 

@@ -460,7 +460,8 @@ def dense_insert(spark: SparkSession, sf_dir: str) -> DataFrame:
     "ELSE '' END AS up, (ords[len(ords)] + 1) // 2 AS position FROM star"
 )))
 def local_labels(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return _dotted(schemes.local_label(_tree("star", spark, sf_dir)), lb.to_dotted(F.col("up")).alias("up"), "position")
+    nodes = _tree("star", spark, sf_dir).select("doc_id", "ords")
+    return _dotted(schemes.local_label(nodes, store), lb.to_dotted(F.col("up")).alias("up"), "position")
 
 
 @query(
