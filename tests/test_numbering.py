@@ -234,3 +234,25 @@ def test_parent_with_and_without_carets(spark):
     lists = [[1], [1, 3], [1, 2, 1], [2, 1], [1, 3, 2, -4, 5], [1, 2, 3, 5], [-1, -3], [1, 0, 7]]
     found = spark.createDataFrame([(x,) for x in [*lists, [], None]], "ords array<bigint>").select("ords", parent(F.col("ords")).alias("up")).collect()
     assert [(r.ords, r.up) for r in found] == [(x, want(x)) for x in lists] + [([], None), (None, None)]
+
+
+def test_flat_joins_of_many_small_subtrees_test_few_pairs(spark):
+    import time
+
+    one = lambda c: F.array(F.col(c).cast("bigint"))
+    rows = spark.range(400_000).select(F.lit(0).alias("doc_id"), (2 * F.col("id") + 1).alias("at"), F.lit(2).alias("n"))
+    nodes = rows.select("doc_id", one("at").alias("flat"), F.array(F.when(F.col("at") % 20 == 1, F.col("at") + 18).otherwise(F.col("at"))).alias("ed"))
+    began = time.monotonic()
+    assert flat.flat_descendants_ed(nodes, nodes).count() == 40_000 * 9
+    assert time.monotonic() - began < 60  # 20 billion tests, where each node meets all roots of a long stretch
+
+
+def test_flat_joins_of_few_and_many_lengths_of_paths(spark):
+    paths = [[1] * n for n in range(1, 61)] + [[1, 1, 3, 5], [1, 1, 3], [1, 2, 3], [1, 2, 3, 1]]
+    nodes = spark.createDataFrame([(0, p, [i]) for i, p in enumerate(paths)], "doc_id bigint, ords array<bigint>, flat array<bigint>")
+    above = lambda p: [k for k in range(1, len(p)) if p[k - 1] % 2]
+    for lengths in (range(1, 61), (1, 3)):
+        roots = nodes.where(F.size("ords").isin(list(lengths)))
+        got = sorted((tuple(r.a_flat), tuple(r.d_flat)) for r in flat.flat_descendants_path(nodes, roots).collect())
+        want = sorted(((paths.index(p[:k]),), (i,)) for i, p in enumerate(paths) for k in above(p) if k in lengths and p[:k] in paths)
+        assert want and got == want

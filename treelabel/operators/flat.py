@@ -14,6 +14,8 @@ from ..functions.label import ancestors, parent, subtree_bound
 from .edit import gap_ordinals
 from .numbering import Numbering
 
+MOST_LENGTHS = 50  # lengths of roots' paths that are looked at one by one; beyond, every ancestor is looked up
+
 
 def global_rank(df: DataFrame, order: list[str], name: str = "rank", store=None) -> DataFrame:
     """Adds the row's place, from 1, in a total order, in which rows are cut into buckets; only their sizes meet in one task.
@@ -52,11 +54,13 @@ def with_ed(nodes: DataFrame, store=None) -> DataFrame:
     return with_ends(nodes, "tl_pre", "tl_ed", store).withColumns({"flat": odd("tl_pre"), "ed": odd("tl_ed")}).drop("tl_pre", "tl_ed")
 
 
-def flat_descendants_ed(nodes: DataFrame, roots: DataFrame, width: int = 100_000) -> DataFrame:
+def flat_descendants_ed(nodes: DataFrame, roots: DataFrame, width: int = 64) -> DataFrame:
     """Pairs (root, node) by end-descendant ids: nodes and roots have doc_id, flat and ed.
 
     The order is cut into stretches of `width` ordinals. A node lies in one; a root is copied to each that its subtree
-    reaches, so that the equality is on the stretch and the range is tested within it.
+    reaches, so that the equality is on the stretch and the range is tested within it. Stretches are short, as each node is tested
+    against every root of its stretch that doesn't hold it: fewer than width / 2 of them. A root's copies are one for each
+    width / 2 pairs that it gives, and two at most beyond these. So all work grows with nodes, roots and pairs.
     """
     stretch = lambda c: F.floor(F.element_at(c, 1) / width)
     a = roots.select("doc_id", F.col("flat").alias("a_flat"), F.col("ed").alias("a_ed"), F.explode(F.sequence(stretch("flat"), stretch("ed"))).alias("tl_at"))
@@ -65,8 +69,15 @@ def flat_descendants_ed(nodes: DataFrame, roots: DataFrame, width: int = 100_000
 
 
 def flat_descendants_path(nodes: DataFrame, roots: DataFrame) -> DataFrame:
-    """Pairs (root, node) by the path-label column: the index on it gives flat labels, by which rows are then found."""
-    ups = nodes.select("doc_id", F.col("flat").alias("d_flat"), F.explode(ancestors(F.col("ords"))).alias("path"))
+    """Pairs (root, node) by the path-label column: the index on it gives flat labels, by which rows are then found.
+
+    Only ancestors' paths as long as some root's are looked up.
+    """
+    found = roots.select(F.size("ords").alias("n")).distinct().orderBy("n").limit(MOST_LENGTHS + 1).collect()
+    paths = ancestors(F.col("ords"))
+    if len(found) <= MOST_LENGTHS:
+        paths = F.filter(paths, lambda path: F.size(path).isin([r.n for r in found]))
+    ups = nodes.select("doc_id", F.col("flat").alias("d_flat"), F.explode(paths).alias("path"))
     a = roots.select("doc_id", F.col("ords").alias("path"), F.col("flat").alias("a_flat"))
     return ups.join(a, ["doc_id", "path"]).select("doc_id", "a_flat", "d_flat")
 
