@@ -256,3 +256,24 @@ def test_flat_joins_of_few_and_many_lengths_of_paths(spark):
         got = sorted((tuple(r.a_flat), tuple(r.d_flat)) for r in flat.flat_descendants_path(nodes, roots).collect())
         want = sorted(((paths.index(p[:k]),), (i,)) for i, p in enumerate(paths) for k in above(p) if k in lengths and p[:k] in paths)
         assert want and got == want
+
+
+def test_docjoin_merges_large_documents(spark):
+    rows = [(doc, [1, 2 * i + 1, *([1] if leaf else [])]) for doc, n in ((1, 5), (2, 60), (3, 1)) for i in range(n) for leaf in (0, 1)]
+    nodes = joins.stored(spark.createDataFrame(rows, "doc_id bigint, ords array<bigint>"))
+    a, d = nodes.where("size(ords) = 2 and doc_id < 3"), nodes.where("size(ords) = 3 or doc_id = 3")
+    for mode in ("pairs", "desc", "anc", "anti", "count"):
+        key = lambda df: sorted(tuple(str(x) for x in r) for r in df.select(*sorted(df.columns)).collect())
+        want = key(joins.contain_naive(a, d, mode))
+        for most in (0, 100, 10**6):
+            assert want and key(joins.contain_docjoin(a, d, mode, most=most)) == want, (mode, most)
+
+
+def test_docjoin_of_one_large_document_has_no_join_on_the_document_alone(spark):
+    ids = spark.range(20_000)
+    ords = lambda *more: F.array(F.lit(1).cast("bigint"), 2 * F.col("id") + 1, *more).alias("ords")
+    a = joins.stored(ids.select(F.lit(0).cast("bigint").alias("doc_id"), ords()))
+    d = joins.stored(ids.select(F.lit(0).cast("bigint").alias("doc_id"), ords(F.lit(1).cast("bigint"))))
+    found = joins.contain(a, d, "desc", "docjoin")
+    text = found._jdf.queryExecution().executedPlan().toString()
+    assert "Window" in text and found.count() == 20_000
