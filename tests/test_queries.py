@@ -161,3 +161,15 @@ def test_scans_grow_with_predicates_one_by_one(spark):
     assert len(steps) == 1 and steps.pop() <= 4
     assert tags_of("//a[b/@c = 'x' and not(@d)]/e[1]") == {"a", "b", "c", "d", "e"}
     assert tags_of("//a/*") is tags_of("//a[text()]") is tags_of("//a/following::b") is tags_of("//a//b[1]") is None
+
+
+def test_axes_by_path_store_no_labels_and_no_values(spark, monkeypatch):
+    from treelabel.operators.axes import BY_LABEL
+    from treelabel.workloads import queries
+
+    kept = {}
+    monkeypatch.setattr(queries, "store", lambda df: kept.setdefault("rows", df))
+    for name in ("attribute", "child", "following"):
+        kept.clear()
+        QUERIES["axes_" + name](spark, DATA)
+        assert ("label" in kept["rows"].columns) == (name in BY_LABEL) and "value" not in kept["rows"].columns
