@@ -175,6 +175,6 @@ def test_axes_by_path_store_no_labels_and_no_values(spark, monkeypatch):
         assert ("label" in kept["rows"].columns) == (name in BY_LABEL) and "value" not in kept["rows"].columns
 
 
-@pytest.mark.parametrize("name", "capacity_20_bytes chain_135 code_tables fanout_bits".split())
+@pytest.mark.parametrize("name", "capacity_20_bytes chain_135 code_tables codec_examples fanout_bits".split())
 def test_codes_and_capacities_read_a_given_table(spark, name):
     assert [f for f in QUERIES[name](spark, DATA).inputFiles() if f.endswith("/lineitem.parquet")]
