@@ -178,3 +178,20 @@ def test_axes_by_path_store_no_labels_and_no_values(spark, monkeypatch):
 @pytest.mark.parametrize("name", "capacity_20_bytes chain_135 code_tables codec_examples fanout_bits".split())
 def test_codes_and_capacities_read_a_given_table(spark, name):
     assert [f for f in QUERIES[name](spark, DATA).inputFiles() if f.endswith("/lineitem.parquet")]
+
+
+@pytest.mark.parametrize("name", ["index_bytes", "star_attribute_labels"])
+def test_money_is_written_as_sql_writes_it(spark, tmp_path, name):
+    import duckdb
+
+    odd = "([-0.0, -0.001, -0.005, 0.005, 1.005, 9.995, -9.995, 99.995, NULL, 'nan', 'inf', '-inf', 1e15]::DOUBLE[])"
+    con = duckdb.connect()
+    keys = {"region": "r_regionkey", "nation": "n_nationkey", "customer": "c_custkey", "orders": "o_orderkey", "lineitem": "l_partkey"}
+    money = {"customer": ["c_acctbal"], "orders": ["o_totalprice"], "lineitem": ["l_quantity", "l_extendedprice"]}
+    for table, key in keys.items():
+        values = ", ".join(f"CASE WHEN {key} % 3 = 0 THEN {odd}[({key} % 13 + 1)::INT] ELSE {c} END AS {c}" for c in money.get(table, ()))
+        con.execute(f"COPY (SELECT * {f'REPLACE ({values})' if values else ''} FROM '{DATA}/{table}.parquet') TO '{tmp_path}/{table}.parquet'")
+        con.execute(f"CREATE VIEW {table} AS SELECT * FROM '{tmp_path}/{table}.parquet'")
+    assert con.execute("SELECT count(*) FROM customer WHERE printf('%.2f', c_acctbal) = '-0.00'").fetchall()[0][0]
+    got, want = rows_of(QUERIES[name](spark, str(tmp_path))), rows_of(_Relation(con, ORACLES[name]))
+    assert got == want
